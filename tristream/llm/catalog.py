@@ -8,6 +8,7 @@ import importlib
 MODULES = {
     "op1_minhash_near_dedup": "minhash",
     "op3_bpe_round_trip": "bpe",
+    "op8_mix_sources": "mixing",
 }
 
 
