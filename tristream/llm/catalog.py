@@ -7,6 +7,7 @@ import importlib
 #: query name -> module; each module has a function of the query's name and may have ORACLE_SQL.
 MODULES = {
     "op1_minhash_near_dedup": "minhash",
+    "op2_embedding_near_dedup": "crosspoly",
     "op3_bpe_round_trip": "bpe",
     "op8_mix_sources": "mixing",
 }
