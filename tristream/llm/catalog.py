@@ -9,6 +9,7 @@ MODULES = {
     "op1_minhash_near_dedup": "minhash",
     "op2_embedding_near_dedup": "crosspoly",
     "op3_bpe_round_trip": "bpe",
+    "op4_document_fingerprints": "fingerprint",
     "op8_mix_sources": "mixing",
 }
 
