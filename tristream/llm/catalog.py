@@ -11,6 +11,7 @@ MODULES = {
     "op3_bpe_round_trip": "bpe",
     "op4_document_fingerprints": "fingerprint",
     "op8_mix_sources": "mixing",
+    "op9_toxicity": "toxicity",
 }
 
 

@@ -96,3 +96,19 @@ def batches_of(column_batches: Iterator, budget: int, size_of) -> Iterator[list]
             group, units = [], 0
     if group:
         yield group
+
+
+def labelled_sample(labels: DataFrame, column: str, most: int, where=None) -> DataFrame:
+    """(doc_id, label) of at most about `most` labelled documents, chosen by a hash of the doc_id.
+
+    One row a document: the greatest label where rows repeat it.  Null ids and labels are left out.
+    """
+    rows = labels.where(F.col("doc_id").isNotNull() & F.col(column).isNotNull())
+    if where is not None:
+        rows = rows.where(where)
+    rows = rows.groupBy(F.col("doc_id").cast("long").alias("doc_id")).agg(F.max(column).cast("int").alias("label"))
+    n = rows.count()
+    if n > most:
+        grain = 1 << 30
+        rows = rows.where(F.pmod(F.xxhash64(F.col("doc_id"), F.lit(17)), F.lit(grain)) < int(most / n * grain))
+    return rows
