@@ -10,6 +10,7 @@ MODULES = {
     "op2_embedding_near_dedup": "crosspoly",
     "op3_bpe_round_trip": "bpe",
     "op4_document_fingerprints": "fingerprint",
+    "op5_secret_scan": "secrets",
     "op8_mix_sources": "mixing",
     "op9_toxicity": "toxicity",
 }
