@@ -11,6 +11,8 @@ MODULES = {
     "op3_bpe_round_trip": "bpe",
     "op4_document_fingerprints": "fingerprint",
     "op5_secret_scan": "secrets",
+    "op6_importance_resampling": "resample",
+    "op7_cross_entropy_difference": "xent",
     "op8_mix_sources": "mixing",
     "op9_toxicity": "toxicity",
 }
