@@ -15,6 +15,7 @@ MODULES = {
     "op7_cross_entropy_difference": "xent",
     "op8_mix_sources": "mixing",
     "op9_toxicity": "toxicity",
+    "op10_token_counts": "attribution",
 }
 
 
