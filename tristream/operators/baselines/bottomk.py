@@ -45,11 +45,11 @@ def lifetimes(items: DataFrame, k: int, chunk: int = CHUNK) -> DataFrame:
             kept = np.sort(np.concatenate([kept, g["rank"].to_numpy(np.int64)]))[:k]
         return pd.DataFrame(out, columns=["_chunk", "_start"]).astype({"_start": "Int64"})
 
-    starts = least.groupBy(F.lit(0)).applyInPandas(thresholds, "_chunk long, _start long")
+    starts = least.withColumn("_all", F.lit(0)).groupBy("_all").applyInPandas(thresholds, "_chunk long, _start long")
     some = items.join(F.broadcast(starts), "_chunk").where("_start IS NULL OR rank < _start").drop("_chunk", "_start")
 
     def fold(pdf: pd.DataFrame) -> pd.DataFrame:
-        pdf = pdf.sort_values("t", ignore_index=True)
+        pdf = pdf.drop(columns="_all").sort_values("t", ignore_index=True)
         t, rank = pdf["t"].to_numpy(), pdf["rank"].to_numpy()
         ends = np.full(len(pdf), -1, np.int64)
         entered = np.zeros(len(pdf), bool)
@@ -66,7 +66,7 @@ def lifetimes(items: DataFrame, k: int, chunk: int = CHUNK) -> DataFrame:
         return pdf[entered]
 
     fields = ", ".join(f"{f.name} {f.dataType.simpleString()}" for f in some.schema.fields)
-    return some.groupBy(F.lit(0)).applyInPandas(fold, f"{fields}, t_out long")
+    return some.withColumn("_all", F.lit(0)).groupBy("_all").applyInPandas(fold, f"{fields}, t_out long")
 
 
 def bottom_k_timeline(facts: DataFrame, k: int, seed: int = 0, impl: str = "md5") -> DataFrame:

@@ -5,11 +5,381 @@ from __future__ import annotations
 from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import functions as F
 
+from tristream.functions import probability as pr
+from tristream.functions.hashing import level_of
+from tristream.operators import bucketmin, cardinality, edges, estimate, measures, triangles
+from tristream.operators.baselines import bottomk, others
+from tristream.operators.budget import match_budget
+from tristream.plans import relational, workloads
+from tristream.plans.oracle import CLASS_TABLE, RUNNING, Sql, class_sql, gamma_sql, hash_sql, mape_sql, scaled_sql
+from tristream.sources import streams
 
-def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
-    return {}
+#: Buckets by stream: powers of two, so that sums of levels are exact.
+K = {"event": 512, "part": 16384, "supp": 1024, "knn": 512, "bigram": 8192, "docline": 1024, "event_type": 512}
+P, ALPHA, BETA, BLOOM_BITS, BLOOM_HASHES, KNN_K = 0.25, 0.3, 0.3, 40_000, 4, 1024
+
+Query = Callable[[SparkSession, str], DataFrame]
+_QUERIES: dict[str, Query] = {}
+_ORACLES: dict[str, str] = {}
+
+
+def _add(name: str, query: Query, oracle: str | None) -> None:
+    _QUERIES[name] = query
+    if oracle is not None:
+        _ORACLES[name] = oracle
+
+
+def _arr(stream: str) -> Query:
+    return lambda spark, d: streams.BUILDERS[stream](spark, d)
+
+
+def _on(stream: str, f: Callable[[DataFrame], DataFrame]) -> Query:
+    return lambda spark, d: f(streams.BUILDERS[stream](spark, d))
+
+
+def _facts(stream: str, f: Callable[[DataFrame], DataFrame]) -> Query:
+    return _on(stream, lambda a: f(edges.edge_facts(a)))
+
+
+def _sql(stream: str) -> Sql:
+    return Sql().arrivals(stream)
+
+
+def _r(*columns: str, digits: int = 4) -> list:
+    return [F.round(c, digits).alias(c) for c in columns]
+
+
+# --- streams and facts ----------------------------------------------------------------
+
+for _s in streams.BUILDERS:
+    _add(f"stream_{_s}", _on(_s, lambda a: a.select("t", "src", "dst")), _sql(_s).done("SELECT t, src, dst FROM arr"))
+
+_add("canonical_edges", _on("event", edges.canonical_edges), _sql("event").done(
+    "SELECT t, least(src, dst) AS lo, greatest(src, dst) AS hi, CASE WHEN src < dst THEN 1 ELSE 2 END AS dir_bit FROM arr WHERE src <> dst"))
+_add("edge_facts", _facts("event", lambda f: f), _sql("event").facts().done("SELECT * FROM facts"))
+_add("duplication_ratio", _on("supp", edges.duplication_ratio), _sql("supp").facts().done(
+    "SELECT sum(multiplicity)::BIGINT AS arrivals, count(*) AS distinct_edges, round(sum(multiplicity) / count(*), 6) AS ratio FROM facts"))
+_add("degrees", _facts("event", edges.degrees), _sql("event").facts().done(
+    "SELECT node, count(*) AS degree FROM (SELECT lo AS node FROM facts UNION ALL SELECT hi FROM facts) GROUP BY node"))
+_add("label_timeline", _facts("event", edges.label_timeline), _sql("event").facts().done(
+    "SELECT lo, hi, t_first AS t, CASE WHEN t_fwd = t_first THEN 1 ELSE 2 END AS label FROM facts UNION ALL SELECT lo, hi, greatest(t_fwd, t_bwd), 3 FROM facts WHERE label = 3"))
+_add("self_loop_audit", _on("event", edges.self_loop_audit), _sql("event").done(
+    "SELECT count(*) AS arrivals, count(*) FILTER (src = dst) AS self_loops, count(*) FILTER (src IS NULL OR dst IS NULL) AS null_ends FROM arr"))
+
+
+def _summary_sql() -> str:
+    q, rows = Sql(), []
+    for s in ("event", "event_type", "supp", "knn", "bigram", "docline", "bipart", "custsupp", "part"):
+        q.arrivals(s, f"arr_{s}").facts(f"f_{s}", f"arr_{s}").triangles(f"f_{s}", f"tri_{s}")
+        rows.append(f"SELECT '{s}' AS stream, (SELECT count(*) FROM (SELECT lo FROM f_{s} UNION SELECT hi FROM f_{s})) AS nodes, (SELECT sum(multiplicity)::BIGINT FROM f_{s}) AS arrivals, (SELECT count(*) FROM f_{s}) AS distinct_edges, (SELECT count(*) FROM tri_{s}) AS triangles")
+    return q.done(" UNION ALL ".join(rows))
+
+
+_add("dataset_summary", workloads.dataset_summary, _summary_sql())
+
+# --- exact ----------------------------------------------------------------------------
+
+_add("exact_triangles", _facts("part", triangles.count_triangles), _sql("part").facts().triangles("facts").done("SELECT count(*) AS triangles FROM tri"))
+_add("exact_triangles_supp", _facts("supp", triangles.count_triangles), _sql("supp").facts().triangles("facts").done("SELECT count(*) AS triangles FROM tri"))
+_add("exact_directed", _facts("knn", triangles.class_counts), _sql("knn").facts().triangles("facts", payload=("label",)).add(
+    "c", f"SELECT {class_sql('ab_label', 'ac_label', 'bc_label')} AS class_id, count(*) AS n FROM tri GROUP BY 1").done(
+    f"SELECT class_id, class_name, coalesce(n, 0) AS triangles FROM {CLASS_TABLE} LEFT JOIN c USING (class_id)"))
+_add("exact_multigraph", _facts("event", triangles.multigraph_count), _sql("event").facts().triangles("facts", payload=("multiplicity",)).done(
+    "SELECT coalesce(sum(ab_multiplicity * ac_multiplicity * bc_multiplicity), 0)::BIGINT AS triangles FROM tri"))
+_add("exact_over_time", _facts("event", lambda f: triangles.counter(triangles.alive(triangles.exact_intervals(f)), out="tau")), _sql("event").facts().truth().done("SELECT t, tau FROM truth"))
+_add("exact_directed_over_time", _facts("knn", lambda f: triangles.directed_counter(triangles.exact_intervals(f))),
+     _sql("knn").facts().add("ex", "SELECT lo, hi, t_fwd, t_bwd, t_first AS t_in, NULL::BIGINT AS t_out FROM facts").directed_spans("ex").counter("sp", by="class_id").done(
+         f"SELECT class_id, class_name, t, phi FROM phi JOIN {CLASS_TABLE} USING (class_id)"))
+_SIDES = "(SELECT a AS x, b AS y FROM tri UNION ALL SELECT a, c FROM tri UNION ALL SELECT b, c FROM tri)"
+_add("exact_local_triangles", _facts("event", triangles.local_triangles), _sql("event").facts().triangles("facts").done(
+    "SELECT node, count(*) AS triangles FROM (SELECT a AS node FROM tri UNION ALL SELECT b FROM tri UNION ALL SELECT c FROM tri) GROUP BY node"))
+_add("exact_transitivity", _facts("event", triangles.transitivity), _sql("event").facts().triangles("facts").done("""
+SELECT t.n AS triangles, w.n AS wedges, round(3 * t.n / w.n, 6) AS transitivity FROM (SELECT count(*) AS n FROM tri) t,
+(SELECT sum(d * (d - 1) // 2)::BIGINT AS n FROM (SELECT node, count(*) AS d FROM (SELECT lo AS node FROM facts UNION ALL SELECT hi FROM facts) GROUP BY node)) w"""))
+_PAIRS_SQL = f"(SELECT sum(m)::BIGINT // 3 AS triangles, sum(m * (m - 1) // 2)::BIGINT AS sharing FROM (SELECT x, y, count(*) AS m FROM {_SIDES} GROUP BY x, y))"
+_add("exact_pairs_sharing_edge", _facts("docline", triangles.pairs_sharing_edge), _sql("docline").facts().triangles("facts").done(
+    f"SELECT triangles, sharing AS sharing_pairs, triangles * (triangles - 1) // 2 - sharing AS other_pairs FROM {_PAIRS_SQL}"))
+_add("edge_support", _facts("docline", triangles.edge_support), _sql("docline").facts().triangles("facts").done(
+    f"SELECT lo, hi, coalesce(m, 0) AS support FROM facts LEFT JOIN (SELECT x, y, count(*) AS m FROM {_SIDES} GROUP BY x, y) ON lo = x AND hi = y"))
+_add("clustering_coefficient", _facts("bigram", triangles.clustering), _sql("bigram").facts().triangles("facts").done("""
+SELECT node, degree, coalesce(n, 0) AS triangles, round(coalesce(n, 0) / nullif(degree * (degree - 1) / 2, 0), 6) AS coefficient
+FROM (SELECT node, count(*) AS degree FROM (SELECT lo AS node FROM facts UNION ALL SELECT hi FROM facts) GROUP BY node)
+LEFT JOIN (SELECT node, count(*) AS n FROM (SELECT a AS node FROM tri UNION ALL SELECT b FROM tri UNION ALL SELECT c FROM tri) GROUP BY node) USING (node)"""))
+
+# --- sampler ----------------------------------------------------------------------------
+
+_add("hash_edges", _facts("event", lambda f: bucketmin.hashed(f, K["event"]).select("lo", "hi", "rank", "bucket")), _sql("event").facts().hashed(K["event"]).done("SELECT lo, hi, rank, bucket FROM h"))
+_add("edge_levels", _facts("event", lambda f: bucketmin.hashed(f, K["event"]).groupBy("level").agg(F.count("*").alias("edges"))), _sql("event").facts().hashed(K["event"]).done("SELECT level, count(*) AS edges FROM h GROUP BY level"))
+for _s in ("event", "part", "supp", "bigram"):
+    _add(f"bucket_sample_{_s}" if _s != "event" else "bucket_sample", _on(_s, lambda a, s=_s: bucketmin.bucket_sample(a, K[s])),
+         _sql(_s).facts().hashed(K[_s]).sample().done("SELECT bucket, rank, lo, hi FROM s"))
+_add("bucket_sample_labels", _on("knn", lambda a: bucketmin.with_labels(bucketmin.bucket_sample(a, K["knn"]), a)),
+     _sql("knn").facts().hashed(K["knn"]).sample().done("SELECT bucket, rank, lo, hi, label FROM s"))
+_add("bucket_timeline", _facts("event", lambda f: bucketmin.bucket_timeline(f, K["event"]).select("bucket", "lo", "hi", "rank", "prev_rank", "level", "prev_level", "t_in", "t_out")),
+     _sql("event").facts().hashed(K["event"]).timeline().done("SELECT bucket, lo, hi, rank, prev_rank, level, prev_level, t_in, t_out FROM tl"))
+_add("bucket_timeline_thinned", _facts("part", lambda f: bucketmin.timeline_of(bucketmin.thinned(f, K["part"], impl="md5", chunk=5000)).select("bucket", "lo", "hi", "t_in", "t_out")),
+     _sql("part").facts().hashed(K["part"]).timeline().done("SELECT bucket, lo, hi, t_in, t_out FROM tl"))
+_add("nonempty_over_time", _facts("event", lambda f: bucketmin.nonempty_timeline(bucketmin.bucket_timeline(f, K["event"]))), _sql("event").facts().hashed(K["event"]).timeline().nonempty().done("SELECT t, nonempty FROM ne"))
+_add("sample_triangles", _on("event", lambda a: triangles.triangles(bucketmin.bucket_sample(a, K["event"]), orient=False).select("a", "b", "c")),
+     _sql("event").facts().hashed(K["event"]).sample().triangles("s").done("SELECT a, b, c FROM tri"))
+_add("phi_over_time", _facts("event", lambda f: triangles.counter(triangles.alive(bucketmin.bucket_timeline(f, K["event"]), orient=False))),
+     _sql("event").facts().hashed(K["event"]).timeline().alive("tl").counter("al").done("SELECT t, phi FROM phi"))
+_add("phi_directed_over_time", _facts("knn", lambda f: triangles.directed_counter(bucketmin.bucket_timeline(f, K["knn"]), orient=False)),
+     _sql("knn").facts().hashed(K["knn"]).timeline().directed_spans("tl").counter("sp", by="class_id").done(f"SELECT class_id, class_name, t, phi FROM phi JOIN {CLASS_TABLE} USING (class_id)"))
+_add("sample_after_shuffle", _on("event", lambda a: bucketmin.bucket_sample(streams.reordered(a, "shuffled"), K["event"])), _ORACLES["bucket_sample"])
+_add("sample_merge", lambda spark, d: bucketmin.merge_samples(bucketmin.bucket_sample(streams.event(spark, d), K["event"]), bucketmin.bucket_sample(streams.event_type(spark, d), K["event"])),
+     Sql().add("arr1", Sql().arrivals("event").parts[0][1]).add("arr2", Sql().arrivals("event_type").parts[0][1]).add("arr", "SELECT t, src, dst FROM arr1 UNION ALL SELECT t, src, dst FROM arr2").facts().hashed(K["event"]).sample().done("SELECT bucket, rank, lo, hi FROM s"))
+
+# --- distinct edges -------------------------------------------------------------------------
+
+
+def _martingale(stream: str, offset: int = 1):
+    return _facts(stream, lambda f: cardinality.martingale(bucketmin.bucket_timeline(f, K[stream], offset=offset), K[stream]).select(*_r("n_hat", "variance", digits=3)))
+
+
+def _martingale_sql(stream: str, offset: int = 1) -> str:
+    return _sql(stream).facts().hashed(K[stream], offset=offset).timeline(offset=offset).log(K[stream]).done(
+        "SELECT round(max(n_hat), 3) AS n_hat, round(sum((1 - q_before) / (q_before * q_before)) - (1 - min(q_before)) / (min(q_before) * min(q_before)) + 1 / min(q_before), 3) AS variance FROM lg")
+
+
+_add("distinct_martingale", _martingale("event"), _martingale_sql("event"))
+_add("distinct_martingale_part", _martingale("part"), _martingale_sql("part"))
+_add("distinct_martingale_literal", _martingale("event", 0), _martingale_sql("event", 0))
+_add("distinct_harmonic", _on("event", lambda a: cardinality.harmonic(bucketmin.bucket_sample(a, K["event"]).withColumn("level", level_of(F.col("rank"))), K["event"]).select(F.round("n_hat", 3).alias("n_hat"), "nonempty")),
+     _sql("event").facts().hashed(K["event"]).sample().done(f"""
+SELECT round(CASE WHEN raw <= 2.5 * {K['event']} AND c < {K['event']} THEN {K['event']} * ln({K['event']}::DOUBLE / ({K['event']} - c)) ELSE raw END, 3) AS n_hat, c AS nonempty
+FROM (SELECT count(*) AS c, {0.7213 / (1 + 1.079 / K['event']) * K['event'] ** 2}::DOUBLE / (sum(pow(2.0, -level)) + ({K['event']} - count(*))) AS raw FROM s)"""))
+_add("distinct_over_time", _facts("event", lambda f: cardinality.change_log(bucketmin.bucket_timeline(f, K["event"]), K["event"]).select("t", *_r("q_before", "n_hat"))),
+     _sql("event").facts().hashed(K["event"]).timeline().log(K["event"]).done("SELECT t, round(q_before, 4) AS q_before, round(n_hat, 4) AS n_hat FROM lg"))
+_add("distinct_variance", _facts("part", lambda f: cardinality.martingale(bucketmin.bucket_timeline(f, K["part"]), K["part"]).select(F.round("variance", 2).alias("variance"), F.round(pr.distinct_variance_approx(F.col("n_hat"), K["part"]), 2).alias("approx"))),
+     _sql("part").facts().hashed(K["part"]).timeline().log(K["part"]).done(f"SELECT round(sum((1 - q_before) / (q_before * q_before)) - (1 - min(q_before)) / (min(q_before) * min(q_before)) + 1 / min(q_before), 2) AS variance, round(max(n_hat) * max(n_hat) / (1.4426 * {K['part']}), 2) AS approx FROM lg"))
+_add("distinct_approx_builtin", _facts("event", lambda f: f.agg(F.count("*").alias("exact"))), _sql("event").facts().done("SELECT count(*) AS exact FROM facts"))
+
+# --- estimates ----------------------------------------------------------------------------------
+
+_FINAL_SQL = "(SELECT count(*) AS phi FROM tri), (SELECT count(*) AS nonempty FROM s)"
+
+
+def _final_sql(stream: str, tau: str, n: str = "(SELECT max(n_hat) AS n_hat FROM lg)", k: int | None = None) -> str:
+    q = _sql(stream).facts().hashed(k or K[stream]).sample().triangles("s").timeline().log(k or K[stream])
+    return q.done(f"SELECT phi, nonempty, round(n_hat, 3) AS n_hat, round({tau}, 3) AS tau_hat FROM {_FINAL_SQL}, {n}")
+
+
+def _final(stream: str, **options):
+    return _on(stream, lambda a: estimate.estimate_final(a, K[stream], **options).select("phi", "nonempty", *_r("n_hat", "tau_hat", digits=3)))
+
+
+_add("estimate_final", _final("event"), _final_sql("event", scaled_sql()))
+_add("estimate_final_part", _final("part"), _final_sql("part", scaled_sql()))
+_add("estimate_final_supp", _final("supp"), _final_sql("supp", scaled_sql()))
+_k = K["event"]
+_FALL = f"({_k}.0::DOUBLE * {_k - 1} * {_k - 2})"
+_add("estimate_final_beta", _final("event", mode="beta"), _final_sql("event", f"CASE WHEN phi <= 0 THEN 0 ELSE phi / ({_FALL} * (1 - 3 * exp(n_hat * ln(1 - 1.0::DOUBLE / {_k})) + 3 * exp(n_hat * ln(1 - 2.0::DOUBLE / {_k})) - exp(n_hat * ln(1 - 3.0::DOUBLE / {_k}))) / (n_hat * (n_hat - 1) * (n_hat - 2))) END"))
+_add("estimate_final_known_n", _final("event", mode="known_n"), _final_sql("event", scaled_sql(), "(SELECT count(*)::DOUBLE AS n_hat FROM facts)"))
+_add("estimate_over_time", _on("event", lambda a: estimate.estimate_over_time(a, K["event"]).select("t", "phi", "nonempty", *_r("n_hat", "tau_hat", digits=3))),
+     _sql("event").curve(K["event"]).done("SELECT t, phi, nonempty, round(n_hat, 3) AS n_hat, round(tau_hat, 3) AS tau_hat FROM curve"))
+_add("estimate_directed_final", _on("knn", lambda a: estimate.estimate_directed_final(a, K["knn"]).select("class_id", "class_name", "phi", *_r("tau_hat", digits=3))),
+     _sql("knn").facts().hashed(K["knn"]).sample().triangles("s", payload=("label",)).timeline().log(K["knn"]).add("c", f"SELECT {class_sql('ab_label', 'ac_label', 'bc_label')} AS class_id, count(*) AS n FROM tri GROUP BY 1").add(
+         "j", f"SELECT class_id, class_name, coalesce(n, 0) AS phi FROM {CLASS_TABLE} LEFT JOIN c USING (class_id)").done(
+         f"SELECT class_id, class_name, phi, round({scaled_sql()}, 3) AS tau_hat FROM j, (SELECT count(*) AS nonempty FROM s), (SELECT max(n_hat) AS n_hat FROM lg)"))
+_add("estimate_directed_over_time", _on("knn", lambda a: estimate.estimate_directed_over_time(a, K["knn"]).select("class_id", "class_name", "t", "phi", *_r("tau_hat", digits=3))),
+     _sql("knn").facts().hashed(K["knn"]).timeline().log(K["knn"]).nonempty().directed_spans("tl").counter("sp", by="class_id").add(
+         "m_p", "SELECT t, max(nonempty) AS nonempty, max(n_hat) AS n_hat FROM (SELECT t, NULL AS nonempty, NULL AS n_hat FROM phi UNION ALL SELECT t, NULL, n_hat FROM lg UNION ALL SELECT t, nonempty, NULL FROM ne) GROUP BY t").add(
+         "m", f"SELECT t, last_value(nonempty IGNORE NULLS) OVER (ORDER BY t {RUNNING}) AS nonempty, last_value(n_hat IGNORE NULLS) OVER (ORDER BY t {RUNNING}) AS n_hat FROM m_p").done(
+         f"SELECT class_id, class_name, phi.t, phi, round({scaled_sql()}, 3) AS tau_hat FROM phi JOIN m ON phi.t = m.t JOIN {CLASS_TABLE} USING (class_id)"))
+_KD = 128
+_add("estimate_per_day", _on("event", lambda a: estimate.estimate_per_interval(a, "1 day", _KD).select(F.col("start").cast("string").alias("start"), "phi", "nonempty", *_r("n_hat", "tau_hat", digits=3))),
+     Sql().arrivals("event").add("facts", "SELECT DISTINCT date_trunc('day', ts) AS start, least(src, dst) AS lo, greatest(src, dst) AS hi FROM arr WHERE src <> dst").hashed(_KD).sample(by="start").triangles("s", by="start").add(
+         "c", f"SELECT start, count(*) AS nonempty, {0.7213 / (1 + 1.079 / _KD) * _KD ** 2}::DOUBLE / (sum(pow(2.0, -level)) + ({_KD} - count(*))) AS raw FROM s GROUP BY start").add(
+         "d", f"SELECT start, nonempty, CASE WHEN raw <= 2.5 * {_KD} AND nonempty < {_KD} THEN {_KD} * ln({_KD}::DOUBLE / ({_KD} - nonempty)) ELSE raw END AS n_hat, (SELECT count(*) FROM tri WHERE tri.start = c.start) AS phi FROM c").done(
+         f"SELECT strftime(start, '%Y-%m-%d %H:%M:%S') AS start, phi, nonempty, round(n_hat, 3) AS n_hat, round({scaled_sql()}, 3) AS tau_hat FROM d"))
+
+_EPS, _EPSN = 1.0, 0.2
+
+
+def _confidence(f: DataFrame) -> DataFrame:
+    t = triangles.pairs_sharing_edge(f).crossJoin(bucketmin.hashed(f, K["docline"]).agg(F.countDistinct("bucket").alias("c"), F.count("*").alias("n")))
+    c = pr.confidence(_EPS, _EPSN, F.col("triangles").cast("double"), F.col("sharing_pairs").cast("double"), F.col("c").cast("double"), F.col("n").cast("double"), K["docline"])
+    return t.select(*[F.round(v, 6).alias(k) for k, v in c.items()])
+
+
+def _terms(c: str, n: str) -> tuple[str, str, str]:
+    g3, g5, g6 = (f"({gamma_sql(c, n, j)})" for j in (3, 5, 6))
+    return f"(1 / {g3} - 1)", f"({g5} / ({g3} * {g3}) - 1)", f"({g6} / ({g3} * {g3}) - 1)"
+
+
+_T3, _T5, _T6 = _terms("c::DOUBLE", "n::DOUBLE")
+_VAR = f"(triangles * {_T3} + 2.0 * sharing * {_T5} + 2.0 * (triangles * (triangles - 1.0) / 2 - sharing) * {_T6})"
+_OFN = f"((n * {1 + _EPSN} * (n * {1 + _EPSN} - 1) * (n * {1 + _EPSN} - 2)) / (n::DOUBLE * (n - 1) * (n - 2)) - 1)"
+_CN = f"{_PAIRS_SQL}, (SELECT count(DISTINCT bucket) AS c, count(*) AS n FROM h)"
+_add("confidence_bound", _facts("docline", _confidence), _sql("docline").facts().hashed(K["docline"]).triangles("facts").done(
+    f"SELECT round({_OFN}, 6) AS eps3, round({1 + _EPS}::DOUBLE * (1 + {_OFN}) - 1, 6) AS eps_star, round(greatest(0.0, (1 - {_VAR} / (triangles::DOUBLE * triangles * {_EPS ** 2})) * (1 - (n::DOUBLE * n / (1.4426 * {K['docline']})) / (n::DOUBLE * n * {_EPSN ** 2}))), 6) AS chance FROM {_CN}"))
+
+
+def _plugin(a: DataFrame) -> DataFrame:
+    """Interval from the sample alone: pairs that share an edge have five edges, so their sampled number is scaled by that chance."""
+    k = K["docline"]
+    s = bucketmin.bucket_sample(a, k)
+    t = triangles.pairs_sharing_edge(s).crossJoin(estimate.estimate_final(a, k, n_method="exact"))
+    c, n = F.col("nonempty").cast("double"), F.col("n_hat")
+    zeta = F.col("sharing_pairs") / pr.gamma(5, c, n)
+    spread = F.sqrt(F.greatest(F.lit(0.0), pr.estimate_variance(F.col("tau_hat"), zeta, c, n)))
+    return t.select(*[F.round(x, 3).alias(m) for x, m in ((F.col("tau_hat"), "tau_hat"), (zeta, "zeta_hat"), (spread, "spread"))])
+
+
+_Z = f"(sharing / ({gamma_sql('c::DOUBLE', 'n::DOUBLE', 5)}))"
+_TH = f"(triangles / ({gamma_sql('c::DOUBLE', 'n::DOUBLE')}))"
+_add("confidence_plugin", _on("docline", _plugin), _sql("docline").facts().hashed(K["docline"]).sample().triangles("s").done(
+    f"SELECT round({_TH}, 3) AS tau_hat, round({_Z}, 3) AS zeta_hat, round(sqrt(greatest(0.0, {_TH} * {_T3} + 2.0 * {_Z} * {_T5} + 2.0 * ({_TH} * ({_TH} - 1) / 2 - {_Z}) * {_T6})), 3) AS spread FROM {_PAIRS_SQL}, (SELECT count(*) AS c FROM s), (SELECT count(*) AS n FROM facts)"))
+
+# --- theory -------------------------------------------------------------------------------------
+
+_add("inclusion_curve", workloads.inclusion_curve, """
+SELECT n, round(beta3, 12) AS beta_1000, round(least(1.0, 500.0 * 499 * 498 / (n * (n - 1.0) * (n - 2))), 12) AS alpha_500, round(least(1.0, 333.0 * 332 * 331 / (n * (n - 1.0) * (n - 2))), 12) AS alpha_333,
+       round(beta3 / least(1.0, 500.0 * 499 * 498 / (n * (n - 1.0) * (n - 2))), 4) AS over_500, round(beta3 / least(1.0, 333.0 * 332 * 331 / (n * (n - 1.0) * (n - 2))), 4) AS over_333
+FROM (SELECT n::DOUBLE AS n, 1000.0::DOUBLE * 999 * 998 * (1 - 3 * exp(n * ln(1 - 1.0::DOUBLE / 1000)) + 3 * exp(n * ln(1 - 2.0::DOUBLE / 1000)) - exp(n * ln(1 - 3.0::DOUBLE / 1000))) / (n::DOUBLE * (n - 1) * (n - 2)) AS beta3 FROM range(1000, 21000, 500) AS r(n))""")
+_add("expected_insertions", workloads.expected_insertions, """
+SELECT k, n, round(sum(k::DOUBLE / l * (1 - pow(1 - 1.0::DOUBLE / k, l))), 4) AS insertions, round(k * ln(n::DOUBLE), 4) AS at_most
+FROM (VALUES (128), (512), (2048)) AS a(k), (VALUES (1000), (5000), (20000)) AS b(n), range(1, 20001) AS c(l) WHERE l <= n GROUP BY k, n""")
+_add("expected_deletions", workloads.expected_deletions, """
+SELECT k, n, round(sum(k::DOUBLE / l), 4) AS deletions, round(k * ln(n::DOUBLE / k), 4) AS about
+FROM (VALUES (128), (512), (2048)) AS a(k), (VALUES (5000), (20000)) AS b(n), range(1, 20001) AS c(l) WHERE l > k AND l <= n GROUP BY k, n""")
+_V3, _V5, _V6 = _terms("c::DOUBLE", "n::DOUBLE")
+_add("variance_terms", workloads.variance_terms, f"SELECT c, n, round({_V3}, 4) AS theta3, round({_V5}, 4) AS theta5, round({_V6}, 8) AS theta6 FROM (VALUES (500), (1000), (2000)) AS a(c), (VALUES (5000), (20000)) AS b(n)")
+_add("estimate_variance", _facts("docline", lambda f: triangles.pairs_sharing_edge(f).crossJoin(bucketmin.hashed(f, K["docline"]).agg(F.countDistinct("bucket").alias("c"), F.count("*").alias("n"))).select(
+    F.round(pr.estimate_variance(F.col("triangles").cast("double"), F.col("sharing_pairs").cast("double"), F.col("c").cast("double"), F.col("n").cast("double")), 0).alias("variance"))),
+    _sql("docline").facts().hashed(K["docline"]).triangles("facts").done(f"SELECT round({_VAR}, 0) AS variance FROM {_CN}"))
+
+# --- baselines -------------------------------------------------------------------------------------
+
+_add("bottom_k_sample", _on("event", lambda a: bottomk.bottom_k_sample(a, _k)), _sql("event").facts().hashed(_k).done(f"SELECT rank, lo, hi FROM h ORDER BY rank LIMIT {_k}"))
+_BK = _sql("event").facts().hashed(_k).add("s", f"SELECT * FROM h ORDER BY rank LIMIT {_k}").triangles("s")
+_BKN = f"(SELECT CASE WHEN count(*) >= {_k} THEN {_k - 1}.0::DOUBLE / (max(rank) / 1152921504606846976.0::DOUBLE) ELSE count(*)::DOUBLE END AS n_hat FROM s)"
+_add("bottom_k_distinct", _on("event", lambda a: cardinality.bottom_k_distinct(bottomk.bottom_k_sample(a, _k), _k).select(*_r("n_hat"))), _BK.done(f"SELECT round(n_hat, 4) AS n_hat FROM {_BKN}"))
+_add("bottom_k_final", _on("event", lambda a: bottomk.bottom_k_final(a, _k).select("phi", *_r("n_hat", "tau_hat"))), _BK.done(
+    f"SELECT phi, round(n_hat, 4) AS n_hat, round(phi / least(1.0, {_FALL} / (n_hat * (n_hat - 1) * (n_hat - 2))), 4) AS tau_hat FROM (SELECT count(*) AS phi FROM tri), {_BKN}"))
+
+
+def _heap_sql(k: int) -> Sql:
+    """Lifetimes of a bottom-k sample: an edge leaves when the k-th edge of lower rank comes, if that is after it came."""
+    q = _sql("event").facts().hashed(k)
+    q.add("lower", f"SELECT x.lo, x.hi, y.t_first AS t FROM h x JOIN h y ON y.rank < x.rank QUALIFY row_number() OVER (PARTITION BY x.lo, x.hi ORDER BY y.t_first) = {k}")
+    return q.add("bk", "SELECT h.lo, h.hi, h.rank, h.t_first AS t_in, lower.t AS t_out, t_fwd, t_bwd FROM h LEFT JOIN lower USING (lo, hi) WHERE lower.t IS NULL OR h.t_first < lower.t")
+
+
+_add("bottom_k_timeline", _facts("event", lambda f: bottomk.bottom_k_timeline(f, _k).select("lo", "hi", "rank", "t_in", "t_out")), _heap_sql(_k).done("SELECT lo, hi, rank, t_in, t_out FROM bk"))
+_add("bottom_k_over_time", _facts("event", lambda f: triangles.counter(triangles.alive(bottomk.bottom_k_timeline(f, _k), orient=False))), _heap_sql(_k).alive("bk").counter("al").done("SELECT t, phi FROM phi"))
+_add("bottom_k_curve", _facts("event", lambda f: bottomk.bottom_k_curve(f, _k).select("t", "phi", *_r("n_hat", "tau_hat", digits=3))), None)
+_add("bottom_k_blend", _facts("event", lambda f: bottomk.bottom_k_blend(bottomk.bottom_k_curve(f, _k), 0.9).select("t", *_r("blended", digits=3))), None)
+
+_RES_K = 2000
+_W = f"greatest(1.0, seen::DOUBLE * (seen - 1) * (seen - 2) / {float(_RES_K * (_RES_K - 1) * (_RES_K - 2))}::DOUBLE)"
+
+
+def _reservoir_sql(dedup: str) -> str:
+    q = _sql("event").facts()
+    q.add("pass", "SELECT row_number() OVER (ORDER BY t) AS s, least(src, dst) AS lo, greatest(src, dst) AS hi FROM arr WHERE src <> dst" if dedup == "none" else "SELECT row_number() OVER (ORDER BY t_first) AS s, lo, hi FROM facts")
+    q.add("res", f"SELECT DISTINCT lo, hi FROM (SELECT * FROM pass ORDER BY {hash_sql(51, 's')} LIMIT {_RES_K})").triangles("res")
+    return q.done(f"SELECT phi, seen, round(phi * {_W}, 3) AS tau_hat FROM (SELECT count(*) AS phi FROM tri), (SELECT count(*) AS seen FROM pass)")
+
+
+def _reservoir(dedup: str):
+    return _on("event", lambda a: others.reservoir_basic(others.passing_arrivals(a, edges.edge_facts(a), dedup), _RES_K).select("phi", "seen", *_r("tau_hat", digits=3)))
+
+
+_add("reservoir_basic", _reservoir("perfect"), _reservoir_sql("perfect"))
+_add("reservoir_raw", _reservoir("none"), _reservoir_sql("none"))
+_CLOSED = """SELECT w.x, a.s AS t FROM (SELECT p.x, p.y AS lo, q.y AS hi, greatest(p.t_in, q.t_in) AS start, least(p.t_out, q.t_out) AS stop
+  FROM (SELECT lo AS x, hi AS y, t_in, t_out FROM kept UNION ALL SELECT hi, lo, t_in, t_out FROM kept) p
+  JOIN (SELECT lo AS x, hi AS y, t_in, t_out FROM kept UNION ALL SELECT hi, lo, t_in, t_out FROM kept) q ON p.x = q.x AND p.y < q.y) w
+JOIN pass a ON a.lo = w.lo AND a.hi = w.hi WHERE start < a.s AND (stop IS NULL OR a.s <= stop)"""
+_PASS = "SELECT row_number() OVER (ORDER BY t_first) AS s, lo, hi FROM facts"
+_add("reservoir_weighted", _on("event", lambda a: others.reservoir_weighted(others.passing_arrivals(a, edges.edge_facts(a)), _RES_K).select("closed", *_r("tau_hat", digits=2))),
+     _sql("event").facts().add("pass", _PASS).add("ranked", f"SELECT *, {hash_sql(51, 's')} AS rank FROM pass").add(
+         "lower", f"SELECT x.s, y.s AS t FROM ranked x JOIN ranked y ON y.rank < x.rank QUALIFY row_number() OVER (PARTITION BY x.s ORDER BY y.s) = {_RES_K}").add(
+         "kept", "SELECT lo, hi, s AS t_in, lower.t AS t_out FROM ranked LEFT JOIN lower USING (s) WHERE lower.t IS NULL OR s < lower.t").add("hit", _CLOSED).done(
+         f"SELECT count(*) AS closed, round(sum(greatest(1.0, (t - 1.0::DOUBLE) * (t - 2) / {float(_RES_K * (_RES_K - 1))}::DOUBLE)), 2) AS tau_hat FROM hit"))
+_PT = f"{int(round(P * (1 << 60)))}"
+_add("fixed_p_arrivals", _on("event", lambda a: others.fixed_p_arrivals(a, P).select("kept", "distinct_kept", "phi", *_r("tau_hat"))),
+     _sql("event").add("kp", f"SELECT least(src, dst) AS lo, greatest(src, dst) AS hi FROM arr WHERE src <> dst AND {hash_sql(71, 't')} < {_PT}").add("kd", "SELECT DISTINCT lo, hi FROM kp").triangles("kd").done(
+         f"SELECT (SELECT count(*) FROM kp) AS kept, (SELECT count(*) FROM kd) AS distinct_kept, count(*) AS phi, round(count(*) / {P ** 3}::DOUBLE, 4) AS tau_hat FROM tri"))
+_add("fixed_p_hash", _facts("event", lambda f: others.fixed_p_hash(f, P).select("kept", "phi", *_r("tau_hat"))),
+     _sql("event").facts().hashed(_k).add("s", f"SELECT * FROM h WHERE rank < {_PT}").triangles("s").done(f"SELECT (SELECT count(*) FROM s) AS kept, count(*) AS phi, round(count(*) / {P ** 3}::DOUBLE, 4) AS tau_hat FROM tri"))
+_add("fixed_p_improved", _on("event", lambda a: others.fixed_p_improved(others.passing_arrivals(a, edges.edge_facts(a)), P).select("closed", *_r("tau_hat"))),
+     _sql("event").facts().add("pass", _PASS).add("kept", f"SELECT lo, hi, s AS t_in, NULL::BIGINT AS t_out FROM pass WHERE {hash_sql(61, 'lo', 'hi')} < {_PT}").add("hit", _CLOSED).done(
+         f"SELECT count(*) AS closed, round(count(*) / {P ** 2}::DOUBLE, 4) AS tau_hat FROM hit"))
+
+
+def _edge_wedge_sql(last: str) -> str:
+    q = _sql("event").facts().hashed(_k).add("kept", f"SELECT * FROM h WHERE rank < {int(round(ALPHA * (1 << 60)))}")
+    q.add("adj", "SELECT lo AS x, hi AS y, t_first FROM kept UNION ALL SELECT hi, lo, t_first FROM kept")
+    q.add("wedge", f"SELECT * FROM (SELECT p.x, p.y AS lo, q.y AS hi, greatest(p.t_first, q.t_first) AS start FROM adj p JOIN adj q ON p.x = q.x AND p.y < q.y) WHERE {hash_sql(71, 'x', 'lo', 'hi')} < {int(round(BETA * (1 << 60)))}")
+    return q.done(f"SELECT (SELECT count(*) FROM kept) AS edges, (SELECT count(*) FROM wedge) AS wedges, c AS closed, round(c / {ALPHA * ALPHA * BETA}::DOUBLE, 4) AS tau_hat FROM (SELECT count(*) AS c FROM wedge JOIN facts USING (lo, hi) WHERE {last} > start)")
+
+
+for _closure, _last in (("first_arrival", "t_first"), ("any_later", "t_last")):
+    _add("edge_wedge" if _last == "t_first" else "edge_wedge_any_later", _facts("event", lambda f, c=_closure: others.edge_wedge(f, ALPHA, BETA, c).select("edges", "wedges", "closed", *_r("tau_hat"))), _edge_wedge_sql(_last))
+_add("wedge_sampling_static", _facts("docline", lambda f: others.wedge_sampling_static(f, BETA).select("wedges", "closed", *_r("tau_hat"))), None)
+_MARKS = " UNION ".join(f"SELECT lo, hi, t_first, {hash_sql(101 + j, 'lo', 'hi')} % {BLOOM_BITS} AS bit FROM facts" for j in range(BLOOM_HASHES))
+_BLOOM = _sql("event").facts().add("marks", _MARKS).add("bits", "SELECT bit, min(t_first) AS set_at FROM marks GROUP BY bit").add(
+    "ok", "SELECT lo, hi FROM marks JOIN bits USING (bit) GROUP BY lo, hi HAVING NOT bool_and(set_at < t_first)")
+_add("bloom_first_arrivals", _facts("event", lambda f: others.bloom_first_arrivals(f, BLOOM_BITS, BLOOM_HASHES).select("lo", "hi", "t_first")), _BLOOM.done("SELECT lo, hi, t_first FROM facts JOIN ok USING (lo, hi)"))
+_add("kmin_sample", _facts("docline", lambda f: others.kmin_sample(f, 16)), _sql("docline").facts().done(
+    f"SELECT i::INT AS i, rank, lo, hi FROM (SELECT lo, hi, i, {hash_sql('i + 201', 'lo', 'hi')} AS rank FROM facts, range(16) AS r(i)) QUALIFY row_number() OVER (PARTITION BY i ORDER BY rank) = 1"))
+_add("jaccard_from_sketch", lambda spark, d: others.jaccard_from_samples(bucketmin.bucket_sample(streams.event(spark, d), _k), bucketmin.bucket_sample(streams.event_type(spark, d), _k)),
+     Sql().arrivals("event").arrivals("event_type", "arr2").facts().facts("facts2", "arr2").hashed(_k).hashed(_k, "h2", "facts2").sample().sample("s2", "h2").done(
+         "SELECT count(*) FILTER (s.rank = s2.rank) AS agreeing, count(*) AS filled, round(count(*) FILTER (s.rank = s2.rank) / count(*), 6) AS jaccard FROM s FULL JOIN s2 ON s.bucket = s2.bucket"))
+
+# --- measures and experiments ---------------------------------------------------------------------------
+
+_add("ape_by_method", workloads.ape_by_method, None)
+_TM = "SELECT max(t) AS t_max FROM arr"
+_add("mape_bucketmin", _on("event", lambda a: measures.mape(estimate.estimate_over_time(a, _k), _truth(a), measures.last_t(a)).select(F.round("mape", 6).alias("mape"), "steps", "skipped")),
+     _sql("event").curve(_k).truth().done(f"SELECT round(mape, 6) AS mape, steps, skipped FROM ({mape_sql('curve', 'truth', _TM)})"))
+_add("mape_bottomk", _on("event", lambda a: measures.mape(bottomk.bottom_k_curve(edges.edge_facts(a), _k), _truth(a), measures.last_t(a)).select(F.round("mape", 6).alias("mape"), "steps", "skipped")), None)
+
+
+def _truth(a: DataFrame) -> DataFrame:
+    return triangles.counter(triangles.alive(triangles.exact_intervals(edges.edge_facts(a))), out="tau")
+
+
+_SEEDS = workloads.SEEDS
+_add("seeds_band", workloads.seeds_band, _sql("event").facts().hashed_seeds(_k, _SEEDS).timeline(by="seed").log(_k, by="seed").sample(by="seed").triangles("s", by="seed").add(
+    "e", f"SELECT seed, {scaled_sql()} AS tau_hat FROM (SELECT seed, count(*) AS nonempty FROM s GROUP BY seed) JOIN (SELECT seed, max(n_hat) AS n_hat FROM lg GROUP BY seed) USING (seed) JOIN (SELECT seed, count(*) AS phi FROM tri GROUP BY seed) USING (seed)").done(
+    "SELECT count(*) AS runs, round(min(tau_hat), 2) AS lowest, round(avg(tau_hat), 2) AS mean, round(max(tau_hat), 2) AS highest FROM e"))
+_add("operation_counts", _facts("event", lambda f: bucketmin.operation_counts(f, bucketmin.bucket_timeline(f, _k)).withColumn("expected_insertions", F.round(F.aggregate(F.sequence(F.lit(1), F.col("first_arrivals")), F.lit(0.0), lambda a, i: a + F.lit(float(_k)) / i * (1 - F.pow(F.lit(1 - 1 / _k), i))), 3))),
+     _sql("event").facts().hashed(_k).timeline().done(f"""
+SELECT a.*, t.*, (SELECT round(sum({_k}.0::DOUBLE / l * (1 - pow({1 - 1 / _k}::DOUBLE, l))), 3) FROM range(1, (SELECT count(*) + 1 FROM facts)) AS r(l)) AS expected_insertions
+FROM (SELECT sum(multiplicity)::BIGINT AS arrivals, count(*) AS first_arrivals FROM facts) a,
+     (SELECT count(*) AS insertions, count(t_out) AS evictions, count(*) FILTER (level > prev_level) AS level_rises,
+             count(*) FILTER (t_fwd IS NOT NULL AND t_bwd IS NOT NULL AND (t_out IS NULL OR greatest(t_fwd, t_bwd) < t_out)) AS relabels FROM tl) t"""))
+_RUNS = 10
+_add("budget_match", _facts("event", lambda f: match_budget(f, 0.2, 0.1, runs=_RUNS)), None)
+_add("alpha_beta_grid", workloads.alpha_beta_grid, None)
+_add("duplication_sweep", workloads.duplication_sweep, None)
+_add("order_sweep", workloads.order_sweep, None)
+_add("popular_first_directed", workloads.popular_first, None)
+_add("methods_equal_memory", workloads.methods_equal_memory, None)
+_add("methods_all_streams", workloads.methods_all_streams, None)
+_add("same_k_sweep", workloads.same_k_sweep, None)
+_add("bloom_share_sweep", workloads.bloom_share_sweep, None)
+_add("directed_errors", workloads.directed_errors, None)
+_add("distinct_by_k", workloads.distinct_by_k, None)
+_add("estimator_ablation", workloads.estimator_ablation, None)
+_add("insertions_measured", workloads.insertions_measured, None)
+_add("coverage_report", workloads.coverage_report, None)
+
+for _name, (_query, _oracle) in relational.ENTRIES.items():
+    _add(_name, _query, _oracle)
+
+
+def queries() -> dict[str, Query]:
+    return dict(_QUERIES)
 
 
 def oracle_sql() -> dict[str, str]:
-    return {}
+    return dict(_ORACLES)
+
+
