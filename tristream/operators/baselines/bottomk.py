@@ -14,6 +14,7 @@ from tristream.functions.probability import alpha3
 from tristream.operators.edges import canonical_edges
 from tristream.operators.prefix import filled_forward
 from tristream.operators.triangles import alive, count_triangles, counter
+from tristream.sources.tables import settled
 
 CHUNK = 1 << 16
 
@@ -94,8 +95,8 @@ def kth_rank_curve(timeline: DataFrame, k: int) -> DataFrame:
 
 
 def bottom_k_curve(facts: DataFrame, k: int, seed: int = 0, impl: str = "md5") -> DataFrame:
-    """(t, phi, n_hat, tau_hat) after each change."""
-    timeline = bottom_k_timeline(facts, k, seed, impl)
+    """(t, phi, n_hat, tau_hat) after each change; the timeline is computed once, by an action."""
+    timeline = settled(bottom_k_timeline(facts, k, seed, impl))
     phi = counter(alive(timeline, orient=False))
     points = phi.unionByName(kth_rank_curve(timeline, k), allowMissingColumns=True)
     points = points.groupBy("t").agg(F.max("phi").alias("phi"), F.max("n_hat").alias("n_hat"))

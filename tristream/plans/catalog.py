@@ -342,6 +342,7 @@ _add("mape_bottomk", _on("event", lambda a: measures.mape(bottomk.bottom_k_curve
 
 
 def _truth(a: DataFrame) -> DataFrame:
+    """Exact running count of a stream."""
     return triangles.counter(triangles.alive(triangles.exact_intervals(edges.edge_facts(a))), out="tau")
 
 

@@ -35,10 +35,8 @@ BEFORE = "ROWS BETWEEN UNBOUNDED PRECEDING AND 1 PRECEDING"
 
 def _line_pairs(column: str) -> str:
     return f"""
-SELECT row_number() OVER (ORDER BY x.l_orderkey, x.i, y.i) AS t, x.v AS src, y.v AS dst
-FROM (SELECT l_orderkey, {column} AS v, row_number() OVER (PARTITION BY l_orderkey ORDER BY l_linenumber, l_partkey, l_suppkey, l_quantity, l_extendedprice) AS i FROM lineitem) x
-JOIN (SELECT l_orderkey, {column} AS v, row_number() OVER (PARTITION BY l_orderkey ORDER BY l_linenumber, l_partkey, l_suppkey, l_quantity, l_extendedprice) AS i FROM lineitem) y
-ON x.l_orderkey = y.l_orderkey AND x.i < y.i"""
+SELECT row_number() OVER (ORDER BY x.l_orderkey, x.l_linenumber, y.l_linenumber, x.l_partkey, y.l_partkey, x.l_suppkey, y.l_suppkey) AS t, x.{column} AS src, y.{column} AS dst
+FROM lineitem x JOIN lineitem y ON x.l_orderkey = y.l_orderkey AND x.l_linenumber < y.l_linenumber"""
 
 
 STREAMS = {

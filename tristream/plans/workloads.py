@@ -13,6 +13,7 @@ from tristream.operators.baselines import bottomk, others
 from tristream.operators.budget import edge_wedge_sizes
 from tristream.operators.edges import edge_facts
 from tristream.sources import streams
+from tristream.sources.tables import settled
 
 SEEDS = 20
 K_EVENT = 512
@@ -22,6 +23,12 @@ def _union(parts: list[DataFrame]) -> DataFrame:
     return reduce(DataFrame.unionByName, parts)
 
 
+def _stream(spark: SparkSession, sf_dir: str, name: str) -> tuple[DataFrame, DataFrame]:
+    """Arrivals and facts of a stream, written once for the many plans that read them."""
+    arrivals = settled(streams.BUILDERS[name](spark, sf_dir))
+    return arrivals, settled(edge_facts(arrivals))
+
+
 def _named(df: DataFrame, **labels) -> DataFrame:
     return df.select(*[F.lit(v).alias(k) for k, v in labels.items()], "*")
 
@@ -106,6 +113,7 @@ def mape_by_seed(facts: DataFrame, arrivals: DataFrame, k: int, seeds: int) -> D
 def _final_errors(arrivals: DataFrame, facts: DataFrame, k: int, p: float, alpha: float, beta: float, heap_k: int, seeds: int, bloom: tuple | None = None, rest: float = 1.0) -> DataFrame:
     """(method, seed, tau_hat) at the end for every method."""
     one = []
+    passing = settled(others.passing_arrivals(arrivals, facts, "bloom", *bloom)) if bloom else None
     for s in range(seeds):
         one += [
             _named(bottomk.bottom_k_final(arrivals, heap_k, s, "xx64").select("tau_hat"), method="bottom_k", seed=s),
@@ -113,7 +121,6 @@ def _final_errors(arrivals: DataFrame, facts: DataFrame, k: int, p: float, alpha
             _named(others.edge_wedge(facts, alpha, beta, seed=s, impl="xx64").select("tau_hat"), method="edge_wedge", seed=s),
         ]
         if bloom:
-            passing = others.passing_arrivals(arrivals, facts, "bloom", *bloom)
             one += [
                 _named(others.reservoir_basic(passing, max(3, int(k * rest)), s, "xx64").select("tau_hat"), method="reservoir_basic", seed=s),
                 _named(others.reservoir_weighted(passing, max(3, int(k * rest)), s, "xx64").select("tau_hat"), method="reservoir_weighted", seed=s),
@@ -130,8 +137,7 @@ def _errors(estimates: DataFrame, facts: DataFrame, by: tuple = ("method",)) ->
 
 def ape_by_method(spark: SparkSession, sf_dir: str, k: int = 1500, seeds: int = 3) -> DataFrame:
     """(method, runs, mean_ape, mean_ratio) on the event stream under about equal memory."""
-    a = streams.event(spark, sf_dir)
-    f = edge_facts(a)
+    a, f = _stream(spark, sf_dir, "event")
     return _errors(_final_errors(a, f, k, 0.23, 0.2, 0.1, k // 3, seeds), f)
 
 
@@ -143,8 +149,7 @@ def _budget(facts: DataFrame, alpha: float, beta: float, runs: int = 5) -> tuple
 
 def methods_equal_memory(spark: SparkSession, sf_dir: str, alpha: float = 0.1, beta: float = 0.1, seeds: int = 2, share: float = 0.7) -> DataFrame:
     """(method, runs, mean_ape, mean_ratio) of all seven methods with the slots that edge-then-wedge takes."""
-    a = streams.event(spark, sf_dir)
-    f = edge_facts(a)
+    a, f = _stream(spark, sf_dir, "event")
     m, n = _budget(f, alpha, beta)
     m = min(m, n)
     return _errors(_final_errors(a, f, m, m / n, alpha, beta, max(3, m // 3), seeds, (max(64, int(m * share * 64)), 3), 1 - share), f)
@@ -154,8 +159,7 @@ def methods_all_streams(spark: SparkSession, sf_dir: str, alpha: float = 0.1, be
     """(stream, method, runs, mean_ape, mean_ratio) of four methods on the streams with triangles."""
     rows = []
     for name in ("event", "supp", "knn", "docline"):
-        a = streams.BUILDERS[name](spark, sf_dir)
-        f = edge_facts(a)
+        a, f = _stream(spark, sf_dir, name)
         m, n = _budget(f, alpha, beta)
         m = max(30, min(m, n))
         rows.append(_named(_errors(_final_errors(a, f, m, m / n, alpha, beta, max(10, m // 3), seeds), f), stream=name))
@@ -164,11 +168,10 @@ def methods_all_streams(spark: SparkSession, sf_dir: str, alpha: float = 0.1, be
 
 def bloom_share_sweep(spark: SparkSession, sf_dir: str, k: int = 1500, shares: tuple = (0.3, 0.7, 0.9)) -> DataFrame:
     """(share, method, ...) of the Bloom-guarded methods as the filter takes more of the memory."""
-    a = streams.event(spark, sf_dir)
-    f = edge_facts(a)
+    a, f = _stream(spark, sf_dir, "event")
     rows = []
     for share in shares:
-        passing = others.passing_arrivals(a, f, "bloom", int(k * share * 64), 3)
+        passing = settled(others.passing_arrivals(a, f, "bloom", int(k * share * 64), 3))
         size = int(k * (1 - share))
         e = [
             _named(others.reservoir_basic(passing, size, 0, "xx64").select("tau_hat"), method="reservoir_basic"),
@@ -181,8 +184,7 @@ def bloom_share_sweep(spark: SparkSession, sf_dir: str, k: int = 1500, shares: t
 
 def same_k_sweep(spark: SparkSession, sf_dir: str, ks: tuple = (500, 1000, 2000, 4000), seeds: int = 3) -> DataFrame:
     """(k, method, ...): bucket-min against bottom-k of the same k, and against fixed p of the same memory."""
-    a = streams.event(spark, sf_dir)
-    f = edge_facts(a)
+    a, f = _stream(spark, sf_dir, "event")
     n = f.count()
     rows = []
     for k in ks:
@@ -199,8 +201,7 @@ def alpha_beta_grid(spark: SparkSession, sf_dir: str, alphas: tuple = (0.1, 0.2,
 
     Cells that need more slots than there are distinct edges are left out.
     """
-    a = streams.event(spark, sf_dir)
-    f = edge_facts(a)
+    a, f = _stream(spark, sf_dir, "event")
     rows = []
     for alpha in alphas:
         for beta in betas:
@@ -215,11 +216,11 @@ def alpha_beta_grid(spark: SparkSession, sf_dir: str, alphas: tuple = (0.1, 0.2,
 
 def duplication_sweep(spark: SparkSession, sf_dir: str, bs: tuple = (1.0, 2.0, 4.0, 8.0), k: int = 1500) -> DataFrame:
     """(b, arrivals, method, ...) as each edge repeats b times on average, in shuffled order."""
-    f = edge_facts(streams.event(spark, sf_dir))
+    f = _stream(spark, sf_dir, "event")[1]
     rows = []
     for b in bs:
-        a = streams.repeat_and_shuffle(f, b)
-        g = edge_facts(a)
+        a = settled(streams.repeat_and_shuffle(f, b))
+        g = settled(edge_facts(a))
         e = [
             final_by_seed(g, k, 2, "xx64").select(F.lit("bucket_min").alias("method"), "tau_hat"),
             _named(others.edge_wedge(g, 0.2, 0.1, "any_later", impl="xx64").select("tau_hat"), method="edge_wedge_any_later"),
@@ -233,7 +234,7 @@ def duplication_sweep(spark: SparkSession, sf_dir: str, bs: tuple = (1.0, 2.0, 4
 
 def order_sweep(spark: SparkSession, sf_dir: str, k: int = K_EVENT) -> DataFrame:
     """(arrival_order, phi, nonempty, n_hat, tau_hat): the sample is the same in any order, the count of edges need not be."""
-    a = streams.event(spark, sf_dir).select("t", "src", "dst")
+    a = _stream(spark, sf_dir, "event")[0].select("t", "src", "dst")
     rows = [_named(estimate.estimate_final(a, k), arrival_order="original")]
     rows += [_named(estimate.estimate_final(streams.reordered(a, how), k), arrival_order=how) for how in ("reversed", "by_node", "shuffled")]
     return _union(rows)
@@ -241,7 +242,7 @@ def order_sweep(spark: SparkSession, sf_dir: str, k: int = K_EVENT) -> DataFrame
 
 def popular_first(spark: SparkSession, sf_dir: str, k: int = K_EVENT) -> DataFrame:
     """Directed counts over time where arcs to popular targets come first: classes turn into others with more mutual sides."""
-    a = streams.reordered(streams.knn(spark, sf_dir), "popular")
+    a = settled(streams.reordered(settled(streams.knn(spark, sf_dir)), "popular"))
     return estimate.estimate_directed_over_time(a, k)
 
 
@@ -249,8 +250,8 @@ def directed_errors(spark: SparkSession, sf_dir: str) -> DataFrame:
     """(stream, class_id, class_name, tau, tau_hat, ape) at the end."""
     rows = []
     for name, k in (("event", 3000), ("knn", 1500), ("bigram", 20000)):
-        a = streams.BUILDERS[name](spark, sf_dir)
-        truth = triangles.class_counts(edge_facts(a)).select("class_id", F.col("triangles").cast("double").alias("tau"))
+        a, f = _stream(spark, sf_dir, name)
+        truth = triangles.class_counts(f).select("class_id", F.col("triangles").cast("double").alias("tau"))
         e = estimate.estimate_directed_final(a, k, impl="xx64").join(truth, "class_id")
         e = e.select("class_id", "class_name", "tau", F.round("tau_hat", 3).alias("tau_hat"), F.round(F.abs(F.col("tau") - F.col("tau_hat")) / F.nullif(F.col("tau"), F.lit(0.0)), 6).alias("ape"))
         rows.append(_named(e, stream=name))
@@ -259,7 +260,7 @@ def directed_errors(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 def distinct_by_k(spark: SparkSession, sf_dir: str, ks: tuple = (128, 256, 512, 1024), seeds: int = SEEDS) -> DataFrame:
     """(k, level_offset, runs, mean_ratio, sd_ratio, predicted_sd): the distinct count against the truth."""
-    f = edge_facts(streams.event(spark, sf_dir))
+    f = _stream(spark, sf_dir, "event")[1]
     n = f.count()
     rows = []
     for k in ks:
@@ -272,11 +273,11 @@ def distinct_by_k(spark: SparkSession, sf_dir: str, ks: tuple = (128, 256, 512,
 
 def estimator_ablation(spark: SparkSession, sf_dir: str, ks: tuple = (256, 1024, 4096), seeds: int = SEEDS) -> DataFrame:
     """(k, mode, mean_ape, mean_ratio): scaling by non-empty buckets, by all buckets, and with the true number of edges."""
-    f = edge_facts(streams.event(spark, sf_dir))
+    f = _stream(spark, sf_dir, "event")[1]
     n = f.count()
     rows = []
     for k in ks:
-        base = final_by_seed(f, k, seeds, "xx64")
+        base = settled(final_by_seed(f, k, seeds, "xx64"))
         for mode in estimate.MODES:
             known = F.lit(float(n)) if mode == "known_n" else F.col("n_hat")
             tau = estimate.scaled(F.col("phi"), F.col("nonempty"), known, k, mode)
@@ -286,7 +287,7 @@ def estimator_ablation(spark: SparkSession, sf_dir: str, ks: tuple = (256, 1024,
 
 def insertions_measured(spark: SparkSession, sf_dir: str, ks: tuple = (128, 512, 2048)) -> DataFrame:
     """(k, insertions, predicted, deletions, predicted_deletions): records against their expectation, and a heap's replacements."""
-    f = edge_facts(streams.event(spark, sf_dir))
+    f = _stream(spark, sf_dir, "event")[1]
     n = f.count()
     rows = []
     for k in ks:
@@ -299,7 +300,7 @@ def insertions_measured(spark: SparkSession, sf_dir: str, ks: tuple = (128, 512,
 
 def coverage_report(spark: SparkSession, sf_dir: str, k: int = 3000, eps: float = 0.5, eps_n: float = 0.1, seeds: int = SEEDS) -> DataFrame:
     """One row (coverage, at_least): share of runs within the error of the bound, and the bound."""
-    f = edge_facts(streams.event(spark, sf_dir))
+    f = _stream(spark, sf_dir, "event")[1]
     p = triangles.pairs_sharing_edge(f).first()
     n = f.count()
     c = k * (1 - (1 - 1 / k) ** n)

@@ -35,12 +35,11 @@ def event_type(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def _line_pairs(spark: SparkSession, sf_dir: str, column: str) -> DataFrame:
-    lines = table(spark, sf_dir, "lineitem").select("l_orderkey", "l_linenumber", "l_partkey", "l_suppkey", "l_quantity", "l_extendedprice")
-    nth = F.row_number().over(Window.partitionBy("l_orderkey").orderBy("l_linenumber", "l_partkey", "l_suppkey", "l_quantity", "l_extendedprice"))
-    lines = lines.select("l_orderkey", nth.alias("i"), F.col(column).alias("src"))
-    later = lines.select("l_orderkey", F.col("i").alias("j"), F.col("src").alias("dst"))
+    lines = table(spark, sf_dir, "lineitem").select("l_orderkey", F.col("l_linenumber").alias("i"), F.col("l_partkey").alias("p1"), F.col("l_suppkey").alias("s1"), F.col(column).alias("src"))
+    later = lines.toDF("l_orderkey", "j", "p2", "s2", "dst")
     pairs = lines.join(later, "l_orderkey").where("i < j")
-    return numbered(pairs, F.floor(F.col("l_orderkey") / 256), [F.col("l_orderkey"), F.col("i"), F.col("j")]).select("t", "src", "dst")
+    order = [F.col(c) for c in ("l_orderkey", "i", "j", "p1", "p2", "s1", "s2")]
+    return numbered(pairs, F.floor(F.col("l_orderkey") / 256), order).select("t", "src", "dst")
 
 
 def part(spark: SparkSession, sf_dir: str) -> DataFrame:

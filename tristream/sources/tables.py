@@ -2,6 +2,9 @@
 
 from __future__ import annotations
 
+import tempfile
+import uuid
+
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
@@ -34,6 +37,21 @@ def read_arrival_stream(spark: SparkSession, path: str, schema: T.StructType, fi
     return spark.readStream.schema(schema).option("maxFilesPerTrigger", files_per_trigger).parquet(path)
 
 
+def settled(df: DataFrame) -> DataFrame:
+    """Write a result that several parts of a plan share to the shared folder, and read it back.
+
+    The folder is below spark.checkpoint.dir; a temporary one is set only where that is unset.
+    """
+    spark = df.sparkSession
+    base = spark.conf.get("spark.checkpoint.dir", None)
+    if not base:
+        base = tempfile.mkdtemp(prefix="tristream-")
+        spark.conf.set("spark.checkpoint.dir", base)
+    path = f"{base.rstrip('/')}/tristream/{uuid.uuid4().hex}"
+    df.write.parquet(path)
+    return spark.read.schema(df.schema).parquet(path)
+
+
 def run_to_nowhere(df: DataFrame) -> None:
     """Compute every row and keep none; for timing."""
     df.write.format("noop").mode("overwrite").save()
