@@ -18,7 +18,7 @@ import pyarrow.compute as pc
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from tristream.llm.common import WordHashes, cut, labelled_sample, mix, word_hashes
+from tristream.llm.common import WordHashes, cut, labelled_sample, mix, sliced, word_hashes
 
 VOCABULARY_SHARE, BIGRAM_SHARE = 1e-6, 1e-6
 WEIGHT, ADD = 0.6, 0.5
@@ -27,7 +27,12 @@ FLUSH = 1 << 21
 
 
 def _pairs(w: np.ndarray) -> np.ndarray:
-    return mix(w[:-1] * np.uint64(0x9E3779B97F4A7C15) + w[1:] * np.uint64(3))
+    return _gram(mix(w[:-1] * np.uint64(0x9E3779B97F4A7C15) + w[1:] * np.uint64(3)))
+
+
+def _gram(h: np.ndarray) -> np.ndarray:
+    """Hashes of 63 bits; the lowest bit is free for a mark."""
+    return h & ~np.uint64(1)
 
 
 def _count(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -35,34 +40,36 @@ def _count(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
     memo = WordHashes()
     held: list[tuple[np.ndarray, bool]] = []
 
-    def out(order: int) -> pa.RecordBatch:
-        grams = np.concatenate([_pairs(w) if order == 2 else w for w, _ in held])
-        good = np.concatenate([np.full(max(0, len(w) - order + 1), g, np.int64) for w, g in held])
-        at = np.argsort(grams, kind="stable")
-        grams, good = grams[at], good[at]
+    def out(order: int) -> Iterator[pa.RecordBatch]:
+        # the mark of target text rides on the hash, so one plain sort does
+        marked = np.concatenate([(_pairs(w) if order == 2 else _gram(w)) | np.uint64(g) for w, g in held])
+        marked.sort()
+        grams = _gram(marked)
         first = np.flatnonzero(np.append(True, grams[1:] != grams[:-1])[: len(grams)])
         n = np.diff(np.append(first, len(grams)))
-        t = np.add.reduceat(good, first) if len(first) else good[:0]
-        return pa.RecordBatch.from_arrays(
+        t = np.add.reduceat((marked & np.uint64(1)).astype(np.int64), first) if len(first) else n
+        batch = pa.RecordBatch.from_arrays(
             [pa.array(np.full(len(first), order, np.int32)), pa.array(grams[first].view(np.int64)), pa.array(n.astype(np.int32)), pa.array(t.astype(np.int32))],
             ["order", "gram", "n", "target_n"],
         )
+        for at in range(0, len(first), 1 << 17):
+            yield batch.slice(at, 1 << 17)
 
     size = 0
-    for b in batches:
+    for b in sliced(batches):
         for text, target in zip(b.column(0).to_pylist(), b.column(1).to_pylist(), strict=True):
             w = word_hashes(text, memo)
             if len(w):
                 held.append((w, target))
                 size += len(w)
             if size >= FLUSH:
-                yield out(1)
-                yield out(2)
+                yield from out(1)
+                yield from out(2)
                 held.clear()
                 size = 0
     if held:
-        yield out(1)
-        yield out(2)
+        yield from out(1)
+        yield from out(2)
 
 
 class Tables:
@@ -80,9 +87,9 @@ class Tables:
 
     def losses(self, w: np.ndarray) -> np.ndarray:
         """Target loss less background loss of each word of a text, in nats."""
-        at = np.searchsorted(self.words, w)
+        at = np.searchsorted(self.words, _gram(w))
         at[at == len(self.words)] = max(0, len(self.words) - 1)
-        known = self.words[at] == w if len(self.words) else np.zeros(len(w), bool)
+        known = self.words[at] == _gram(w) if len(self.words) else np.zeros(len(w), bool)
         at = np.where(known, at, len(self.words))
         p = self.unigram[:, at].copy()
         if len(w) > 1:
@@ -152,7 +159,7 @@ def score_documents(docs: DataFrame, tables: Tables) -> DataFrame:
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         memo = WordHashes()
-        for b in batches:
+        for b in sliced(batches):
             n, s = [], []
             for t in b.column(1).to_pylist():
                 w = word_hashes(t, memo)
