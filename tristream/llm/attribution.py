@@ -17,6 +17,8 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from tristream.llm.common import sliced
+
 LINE = re.compile(r"[^\n]*\n|[^\n]+")
 
 
@@ -70,7 +72,7 @@ def line_edges(text: str) -> tuple[list[int], np.ndarray]:
 def _run(shared, sections_of):
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         tool = Attributor(*shared.value)
-        for batch in batches:
+        for batch in sliced(batches):
             ids, texts = batch.column(0).to_pylist(), batch.column(1).to_pylist()
             given = batch.column(2).to_pylist() if batch.num_columns > 2 else [None] * len(ids)
             total, lists = [], []

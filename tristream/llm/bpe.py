@@ -15,6 +15,7 @@ bytes of one unfinished character.
 from __future__ import annotations
 
 import codecs
+import functools
 import hashlib
 import heapq
 import json
@@ -26,8 +27,10 @@ import regex
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from tristream.llm.common import sliced
+
 SLICE_CHARS = 1 << 16
-MEMO_PIECES, MEMO_LENGTH = 300_000, 48
+MEMO_PIECES, MEMO_LENGTH = 150_000, 48
 SHORT = 24
 
 
@@ -41,6 +44,36 @@ def byte_symbols() -> list[str]:
     return out
 
 
+#: Letters and numbers of Unicode 16 (first-last, hexadecimal) that this Python's Unicode tables lack.
+NEWER = """1C89-1C8A A7CB-A7CD A7D2-A7D2 A7D4-A7D4 A7DA-A7DC 105C0-105F3 10D40-10D65 10D6F-10D85 10EC2-10EC4 11380-11389
+1138B-1138B 1138E-1138E 11390-113B5 113B7-113B7 113D1-113D1 113D3-113D3 116D0-116E3 11BC0-11BE0 11BF0-11BF9 13460-143FA
+16100-1611D 16130-16139 16D40-16D6C 16D70-16D79 18CFF-18CFF 1CCF0-1CCF9 1E5D0-1E5ED 1E5F0-1E5FA""".split()
+#: Capitals newer than these tables (first-last) and how far up or down their small letters are.
+NEWER_CAPITALS = (
+    (0x1C89, 0x1C89, 1, 1), (0xA7CB, 0xA7CB, 1, -42343), (0xA7CC, 0xA7CE, 2, 1), (0xA7D2, 0xA7D4, 2, 1),
+    (0xA7DA, 0xA7DA, 1, 1), (0xA7DC, 0xA7DC, 1, -42561), (0x10D50, 0x10D65, 1, 32), (0x16EA0, 0x16EB8, 1, 27),
+)
+SMALL = {c: c + by for first, last, step, by in NEWER_CAPITALS for c in range(first, last + 1, step) if chr(c).lower() == chr(c)}
+
+
+@functools.cache
+def misread() -> str:
+    """A character class of the code points that the pattern engine takes for letters or numbers but Unicode leaves unassigned.
+
+    Its tables and those of the tokenizers differ there only; the lowest is past Latin-1.
+    """
+    every = "".join(map(chr, [*range(0xD800), *range(0xE000, 0x110000)]))
+    newer = {c for r in NEWER for a, b in [r.split("-")] for c in range(int(a, 16), int(b, 16) + 1)}
+    found = [ord(c) for c in regex.findall(r"[\p{L}\p{N}]", every) if unicodedata.category(c) == "Cn" and ord(c) not in newer]
+    ranges: list[list[int]] = []
+    for c in found:
+        if ranges and ranges[-1][1] == c - 1:
+            ranges[-1][1] = c
+        else:
+            ranges.append([c, c])
+    return "".join(f"\\U{a:08X}-\\U{b:08X}" for a, b in ranges) or "\\U0010FFFF"
+
+
 class MergeList:
     """Vocabulary and ranked merges, with the lookahead that they need."""
 
@@ -168,16 +201,32 @@ class Detokenizer:
             return self.utf8.decode(bytes(self.byte_of[c] for c in token))
         return self.utf8.decode(b"", True) + token
 
+    def feed_all(self, tokens: list[str]) -> str:
+        if self.raw and tokens:
+            lead, self.began = (" " if self.began else ""), True
+            return lead + " ".join(tokens)
+        return "".join([self.feed(t) for t in tokens])
+
     def finish(self) -> str:
         return "" if self.raw else self.utf8.decode(b"", True)
 
 
+def _latin(text: str) -> bool:
+    """Whether all characters are in Latin-1, below every code point that needs care; as fast as copying."""
+    try:
+        text.encode("latin-1")
+    except UnicodeEncodeError:
+        return False
+    return True
+
+
 class Codec:
     """Normalise, split, encode and decode as the tokenizer file says."""
 
-    def __init__(self, spec_text: str):
-        self.spec = spec = json.loads(spec_text)
+    def __init__(self, spec_text: str, odd: str | None = None):
+        spec = json.loads(spec_text)
         self.merges = MergeList(spec)
+        spec["model"].pop("merges")
         self.text_of = {i: t for t, i in self.merges.ids.items()}
         added = {x["content"]: x["id"] for x in spec.get("added_tokens", [])}
         self.added = added
@@ -193,9 +242,19 @@ class Codec:
         own = r"'s|'t|'re|'ve|'m|'ll|'d| ?\p{L}+| ?\p{N}+| ?[^\s\p{L}\p{N}]+|\s+(?!\S)|\s+"
         self.keeps_space = split is None and level.get("use_regex", True)
         # White space as the tokenizer's own pattern engine has it; not U+001C to U+001F
-        self.pieces = regex.compile((split["pattern"]["Regex"] if split else own).replace(r"\s", r"\p{White_Space}").replace(r"\S", r"\P{White_Space}"))
+        pattern = (split["pattern"]["Regex"] if split else own).replace(r"\s", r"\p{White_Space}").replace(r"\S", r"\P{White_Space}")
+        self.pieces = regex.compile(pattern)
+        odd = misread() if odd is None else odd
+        self.odd = regex.compile(f"[{odd}]")
+        self.newer_capital = regex.compile("[" + "".join(map(chr, SMALL)) + "]") if SMALL else regex.compile("(?!)")
+        strict = pattern
+        for kind in (r"\p{L}", r"\p{N}"):
+            strict = strict.replace(kind, f"[{kind}--[{odd}]]")
+        self.strict_pieces = regex.compile(strict, regex.V1)
         self.symbol = byte_symbols()
-        self.memo: dict[str, tuple[str, int, str]] = {}
+        #: Ids of pieces seen, as decimal text; tokens by that text.
+        self.memo: dict[str, str] = {}
+        self.token_of = {str(i): t for i, t in self.text_of.items()}
         self.detok = Detokenizer(spec)
 
     def _normal(self, text: str) -> str:
@@ -203,6 +262,8 @@ class Codec:
             text = unicodedata.normalize("NFC", text)
         if self.lower:  # letter by letter: no final sigma
             text = text.replace("Σ", "σ").lower()
+            if not _latin(text) and self.newer_capital.search(text):
+                text = text.translate(SMALL)
         return text
 
     def _slices(self, text: str) -> Iterator[str]:
@@ -243,9 +304,14 @@ class Codec:
                 yield [part], True
             elif part:
                 for chunk in self._slices(part):
-                    if found := self.pieces.findall(self._normal(chunk)):
+                    chunk = self._normal(chunk)
+                    if found := self._split(chunk):
                         yield found, False
 
+    def _split(self, chunk: str) -> list[str]:
+        strict = not _latin(chunk) and self.odd.search(chunk)
+        return (self.strict_pieces if strict else self.pieces).findall(chunk)
+
     def encode(self, text: str | None) -> list[int]:
         ids, of = [], self.merges.ids
         for found, special in self.piece_lists(text or ""):
@@ -260,36 +326,32 @@ class Codec:
         self.detok.reset()
         return "".join([self.detok.feed(self.text_of[i]) for i in ids if i in self.text_of]) + self.detok.finish()
 
-    def _remember(self, piece: str, special: bool = False) -> tuple[str, int, str]:
-        ids = [self.added[piece]] if special else [self.merges.ids[t] for t in self.tokens(piece) if t in self.merges.ids]
-        entry = (" ".join(map(str, ids)), len(ids), self.decode(ids) if self.detok.raw else "")
-        if len(piece) <= MEMO_LENGTH and not special:
+    def _remember(self, piece: str) -> str:
+        ids = " ".join([str(self.merges.ids[t]) for t in self.tokens(piece) if t in self.merges.ids])
+        if len(piece) <= MEMO_LENGTH:
             if len(self.memo) >= MEMO_PIECES:
                 self.memo.clear()
-            self.memo[piece] = entry
-        return entry
+            self.memo[piece] = ids
+        return ids
 
     def digests(self, text: str | None) -> tuple[int, str, str]:
-        """(tokens, SHA-256 of the ids, SHA-256 of the decoded text), fed piece by piece."""
+        """(tokens, SHA-256 of the ids, SHA-256 of the text decoded from them), fed slice by slice."""
         of_ids, of_text, n = hashlib.sha256(), hashlib.sha256(), 0
-        memo, began = self.memo, False
-        if not self.detok.raw:
-            ids = self.encode(text)
-            of_ids.update(" ".join(map(str, ids)).encode())
-            of_text.update(self.decode(ids).encode("utf-8", "surrogatepass"))
-            return len(ids), of_ids.hexdigest(), of_text.hexdigest()
+        memo, token_of, detok = self.memo, self.token_of, self.detok
+        detok.reset()
         for found, special in self.piece_lists(text or ""):
             if special:
-                entries = [self._remember(found[0], True)]
+                parts = [str(self.added[found[0]])]
             else:
-                entries = [memo[x] if x in memo else self._remember(x) for x in found]
-            entries = [x for x in entries if x[1]]
-            if entries:
-                lead = b" " if began else b""
-                of_ids.update(lead + " ".join([x[0] for x in entries]).encode())
-                of_text.update(lead + " ".join([x[2] for x in entries]).encode("utf-8", "surrogatepass"))
-                n += sum([x[1] for x in entries])
-                began = True
+                parts = [memo[x] if x in memo else self._remember(x) for x in found]
+            ids = " ".join(filter(None, parts))
+            if not ids:
+                continue
+            tokens = [token_of[i] for i in ids.split(" ")]
+            of_ids.update((" " + ids if n else ids).encode())
+            of_text.update(detok.feed_all(tokens).encode("utf-8", "surrogatepass"))
+            n += len(tokens)
+        of_text.update(detok.finish().encode("utf-8", "surrogatepass"))
         return n, of_ids.hexdigest(), of_text.hexdigest()
 
 
@@ -304,11 +366,11 @@ def tokenizer_text(path: str | None = None) -> str:
 
 
 def _map(docs: DataFrame, path: str | None, schema: str, columns: list[str], make) -> DataFrame:
-    spec = docs.sparkSession.sparkContext.broadcast(tokenizer_text(path))
+    spec = docs.sparkSession.sparkContext.broadcast((tokenizer_text(path), misread()))
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        codec, kinds = Codec(spec.value), None
-        for batch in batches:
+        codec = Codec(*spec.value)
+        for batch in sliced(batches):
             rows = [make(codec, i, t) for i, t in zip(batch.column(0).to_pylist(), batch.column(1).to_pylist(), strict=True)]
             values = list(zip(*rows, strict=True)) or [()] * len(columns)
             yield pa.RecordBatch.from_arrays([pa.array(v, KINDS[c]) for v, c in zip(values, columns, strict=True)], columns)

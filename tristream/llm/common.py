@@ -8,6 +8,7 @@ import uuid
 from collections.abc import Iterator
 
 import numpy as np
+import pyarrow as pa
 import xxhash
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
@@ -43,6 +44,13 @@ def keep_ids(df: DataFrame, ids: DataFrame, key: str, n_ids: int, how: str = "le
     return df.join(F.broadcast(ids) if n_ids <= BROADCAST_IDS else ids, key, how)
 
 
+def sliced(batches: Iterator[pa.RecordBatch], rows: int = 500) -> Iterator[pa.RecordBatch]:
+    """Arrow batches in slices, so that only few rows at a time are Python objects."""
+    for batch in batches:
+        for at in range(0, max(1, batch.num_rows), rows):
+            yield batch.slice(at, rows)
+
+
 class WordHashes(dict):
     """word -> 64-bit hash, remembered for up to `most` words and then begun anew."""
 
@@ -85,18 +93,6 @@ def shingles(words: np.ndarray, size: int) -> np.ndarray:
     return mix(out)
 
 
-def batches_of(column_batches: Iterator, budget: int, size_of) -> Iterator[list]:
-    """Regroup rows so that one group holds about `budget` units of work."""
-    group, units = [], 0
-    for row in column_batches:
-        group.append(row)
-        units += size_of(row)
-        if units >= budget:
-            yield group
-            group, units = [], 0
-    if group:
-        yield group
-
 
 def labelled_sample(labels: DataFrame, column: str, most: int, where=None) -> DataFrame:
     """(doc_id, label) of at most about `most` labelled documents, chosen by a hash of the doc_id.

@@ -28,7 +28,7 @@ import xxhash
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from tristream.llm.common import cut
+from tristream.llm.common import cut, sliced
 from tristream.llm.components import connected_components
 
 THRESHOLD = 0.95
@@ -101,7 +101,7 @@ def axis_codes(x: np.ndarray, k: int, tables: int, seed: int = 11) -> tuple[np.n
 
 def _keys(vectors: DataFrame) -> DataFrame:
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in batches:
+        for batch in sliced(batches):
             units = [unit(v) for v in batch.column(1).to_pylist()]
             data = [None if u is None else u.tobytes() for u in units]
             keys = [None if x is None else xxhash.xxh3_128_hexdigest(x) for x in data]
@@ -114,10 +114,9 @@ def _entries(reps: DataFrame, k: int, tables: int) -> DataFrame:
     """One row for each own and probed bucket of a vector, with what a block needs to compare it."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for whole in batches:
-            for at in range(0, len(whole), 1000):
-                batch = whole.slice(at, 1000)
-                rows = list(zip(*(batch.column(i).to_pylist() for i in range(3)), strict=True))
+        for whole in sliced(batches):
+            rows = list(zip(*(whole.column(i).to_pylist() for i in range(3)), strict=True))
+            if rows:
                 for dim in {len(r[1]) for r in rows}:
                     some = [r for r in rows if len(r[1]) == dim]
                     x = np.stack([np.frombuffer(r[1], np.float64) for r in some])

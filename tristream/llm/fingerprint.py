@@ -22,7 +22,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from tristream.llm.common import mix
+from tristream.llm.common import mix, sliced
 
 #: (bytes a window, windows a run, points of a feature)
 LONG, SHORT = (64, 64, 16), (16, 16, 4)
@@ -108,7 +108,7 @@ def fit_ranks(docs: DataFrame, text: str = "text") -> np.ndarray:
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         total, held, size = np.zeros((2, LEVELS + 1), np.int64), [], 0
-        for batch in batches:
+        for batch in sliced(batches):
             for t in batch.column(0).to_pylist():
                 held.append((t or "").encode("utf-8", "surrogatepass"))
                 size += len(held[-1])
@@ -255,7 +255,7 @@ def fingerprint_documents(docs: DataFrame, ranks: np.ndarray | None = None, doc_
             return pa.RecordBatch.from_arrays([pa.array([x[0] for x in held], pa.int64()), pa.array([encoded(f) for f in found], pa.string())], ["doc_id", "fingerprint"])
 
         held, size = [], 0
-        for batch in batches:
+        for batch in sliced(batches):
             for i, t in zip(batch.column(0).to_pylist(), batch.column(1).to_pylist(), strict=True):
                 held.append((i, (t or "").encode("utf-8", "surrogatepass")))
                 size += len(held[-1][1])
@@ -345,7 +345,7 @@ def edited_and_next(docs: DataFrame, ranks: np.ndarray | None = None, doc_id: st
             kinds = [pa.int64(), pa.int64(), pa.string(), pa.string(), pa.string(), pa.float64(), pa.float64()]
             return pa.RecordBatch.from_arrays([pa.array(c, k) for c, k in zip(cols, kinds, strict=True)], columns)
 
-        for batch in batches:
+        for batch in sliced(batches):
             for b, i, t, g in zip(*(batch.column(c).to_pylist() for c in range(4)), strict=True):
                 held.append((b, i, t or "", g))
                 size += len(held[-1][2])

@@ -18,7 +18,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from tristream.llm.common import WordHashes, cut, labelled_sample, mix
+from tristream.llm.common import WordHashes, cut, labelled_sample, mix, sliced
 
 BUCKETS, SMOOTH, TEMPER = 10_000, 1.0, 100
 MAX_TARGET = 200_000
@@ -36,7 +36,7 @@ def ngram_buckets(text: str | None, memo: WordHashes) -> np.ndarray:
 
 def _count(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
     memo, counts = WordHashes(), np.zeros((2, BUCKETS), np.int64)
-    for b in batches:
+    for b in sliced(batches):
         for text, target in zip(b.column(0).to_pylist(), b.column(1).to_pylist(), strict=True):
             n = np.bincount(ngram_buckets(text, memo), minlength=BUCKETS)
             counts[0] += n
@@ -64,7 +64,7 @@ def log_weights(docs: DataFrame, ratio: np.ndarray) -> DataFrame:
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         memo = WordHashes()
-        for b in batches:
+        for b in sliced(batches):
             grams = [ngram_buckets(t, memo) for t in b.column(1).to_pylist()]
             n = np.array([len(g) for g in grams], np.int64)
             # sums in whole millionths, the same in any order

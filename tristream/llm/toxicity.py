@@ -19,7 +19,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from tristream.llm.boosting import BoostedTrees, Isotonic
-from tristream.llm.common import WORD, labelled_sample
+from tristream.llm.common import WORD, labelled_sample, sliced
 
 #: Common insults, and second-person pronouns, of four languages.
 INSULTS = frozenset(
@@ -114,7 +114,7 @@ def _word_counts(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
             s.clear()
         return batch
 
-    for batch in batches:
+    for batch in sliced(batches):
         for text, label in zip(batch.column(0).to_pylist(), batch.column(1).to_pylist(), strict=True):
             sides[int(label > 0)].update(set(WORD.findall((text or "").lower())))
             if len(sides[0]) + len(sides[1]) > most:
@@ -153,7 +153,7 @@ class Model:
 
 def _feature_rows(sample: DataFrame, learned: dict[str, float]) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for b in batches:
+        for b in sliced(batches):
             x = [features(t, learned) for t in b.column(0).to_pylist()]
             yield pa.RecordBatch.from_arrays([b.column(1), b.column(2), pa.array(x, pa.list_(pa.float64()))], ["label", "fold", "x"])
 
@@ -193,7 +193,7 @@ def score_documents(docs: DataFrame, model: Model, doc_id: str = "doc_id", text:
     shared = docs.sparkSession.sparkContext.broadcast(model)
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for b in batches:
+        for b in sliced(batches):
             s = shared.value.score(b.column(1).to_pylist())
             yield pa.RecordBatch.from_arrays([b.column(0), pa.array(s, pa.float64()), pa.array((s >= REJECT).astype(np.int32))], ["doc_id", "score", "predicted"])
 
@@ -219,7 +219,7 @@ def stage_toxicity(spark, docs: DataFrame, sf_dir: str) -> DataFrame:
     shared, at = spark.sparkContext.broadcast(model), docs.columns.index("text")
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for b in batches:
+        for b in sliced(batches):
             yield b.filter(pa.array(shared.value.score(b.column(at).to_pylist()) < REJECT))
 
     return docs.mapInArrow(run, docs.schema)
