@@ -134,3 +134,36 @@ def test_martingale_is_the_end_of_its_log(stream):
     tl = bucketmin.bucket_timeline(f, 64)
     end = cardinality.change_log(tl, 64).orderBy(F.col("t").desc()).first().n_hat
     assert cardinality.martingale(tl, 64).first().n_hat == pytest.approx(end)
+
+
+def test_baseline_curves_end_where_their_finals_are(stream):
+    from tristream.operators.baselines import curves
+
+    _, a, f = stream
+    passing = others.passing_arrivals(a, f)
+    last = lambda c: c.orderBy(F.col("t").desc()).first().tau_hat
+    assert last(curves.fixed_p_curve(f, 0.6)) == pytest.approx(others.fixed_p_hash(f, 0.6).first().tau_hat)
+    assert last(curves.fixed_p_improved_curve(passing, 0.5)) == pytest.approx(others.fixed_p_improved(passing, 0.5).first().tau_hat)
+    assert last(curves.edge_wedge_curve(f, 0.6, 0.7)) == pytest.approx(others.edge_wedge(f, 0.6, 0.7).first().tau_hat)
+    assert last(curves.reservoir_basic_curve(passing, 200)) == pytest.approx(others.reservoir_basic(passing, 200).first().tau_hat)
+    assert last(curves.reservoir_weighted_curve(passing, 200)) == pytest.approx(others.reservoir_weighted(passing, 200).first().tau_hat)
+
+
+def test_lossless_until_the_first_conflict(stream):
+    pairs, a, f = stream
+    k = 4096
+    hit = bucketmin.first_conflict(f, k).first().t_conflict
+    rows = estimate.estimate_over_time(a, k, lossless=True).where(F.col("t") < hit).collect()
+    exact = {r.t: r.tau for r in triangles.counter(triangles.alive(triangles.exact_intervals(f)), out="tau").collect()}
+    exact = at_each(exact, len(pairs), 0)
+    assert rows and all(r.tau_hat == exact[r.t - 1] for r in rows)
+
+
+def test_sql_views(spark, sf):
+    from tristream.plans import workloads
+
+    workloads.register_views(spark, sf, k=64)
+    row = spark.sql("SELECT count(*) n, sum(cast(edge_bucket(64, 2, lo, hi) = bucket AS int)) b, sum(cast(edge_rank(1, lo, hi) = rank AS int)) r FROM sample").first()
+    assert row.n == row.b == row.r > 0
+    assert spark.sql("SELECT gamma_3(10, 10) g").first().g == 1
+    assert spark.sql("SELECT beta_3(1000, 20000) b").first().b == pytest.approx(1.2464e-4, rel=1e-4)

@@ -31,13 +31,13 @@ def bloom_first_arrivals(facts: DataFrame, bits: int, hashes: int, impl: str = "
 
 
 def passing_arrivals(arrivals: DataFrame, facts: DataFrame, dedup: str = "perfect", bits: int = 1 << 16, hashes: int = 3) -> DataFrame:
-    """(s, lo, hi): what a duplicate-blind sampler sees, numbered anew; dedup is none, perfect or bloom."""
+    """(s, t, lo, hi): what a duplicate-blind sampler sees, numbered anew; dedup is none, perfect or bloom."""
     if dedup == "none":
         rows = canonical_edges(arrivals).select("t", "lo", "hi")
     else:
         some = facts if dedup == "perfect" else bloom_first_arrivals(facts, bits, hashes)
         rows = some.select(F.col("t_first").alias("t"), "lo", "hi")
-    return numbered(rows, F.floor(F.col("t") / (1 << 16)), [F.col("t")], "s").select("s", "lo", "hi")
+    return numbered(rows, F.floor(F.col("t") / (1 << 16)), [F.col("t")], "s").select("s", "t", "lo", "hi")
 
 
 # --- reservoirs -----------------------------------------------------------------
@@ -55,7 +55,7 @@ def reservoir_basic(passing: DataFrame, k: int, seed: int = 0, impl: str = "md5"
     return row.select("phi", "seen", (F.col("phi") * weight).alias("tau_hat"))
 
 
-def _closed_wedges(intervals: DataFrame, arrivals: DataFrame) -> DataFrame:
+def closed_wedges(intervals: DataFrame, arrivals: DataFrame) -> DataFrame:
     """(t, u, v): wedges of sampled edges alive just before an arrival (lo, hi, t) that closes them."""
     ends = F.array(F.struct(F.col("lo").alias("x"), F.col("hi").alias("y")), F.struct(F.col("hi").alias("x"), F.col("lo").alias("y")))
     adj = intervals.select(F.inline(ends), "t_in", "t_out")
@@ -68,9 +68,10 @@ def _closed_wedges(intervals: DataFrame, arrivals: DataFrame) -> DataFrame:
 
 def reservoir_weighted(passing: DataFrame, k: int, seed: int = 0, impl: str = "md5") -> DataFrame:
     """One row (closed, tau_hat): each arrival counts the wedges it closes, weighed by the chance that both edges are kept."""
+    passing = passing.select("s", "lo", "hi")
     items = reservoir_items(passing, seed, impl).withColumnRenamed("s", "t")
     kept = lifetimes(items, k).select("lo", "hi", F.col("t").alias("t_in"), "t_out")
-    hits = _closed_wedges(kept, passing.withColumnRenamed("s", "t"))
+    hits = closed_wedges(kept, passing.withColumnRenamed("s", "t"))
     t = F.col("t").cast("double")
     weight = F.greatest(F.lit(1.0), (t - 1) * (t - 2) / float(k * (k - 1)))
     return hits.agg(F.count("*").alias("closed"), F.coalesce(F.sum(weight), F.lit(0.0)).alias("tau_hat"))
@@ -104,9 +105,9 @@ def fixed_p_hash(facts: DataFrame, p: float, seed: int = 0, impl: str = "md5") -
 
 def fixed_p_improved(passing: DataFrame, p: float, seed: int = 0, impl: str = "md5") -> DataFrame:
     """One row (closed, tau_hat): each new edge counts the sampled wedges it closes, over p^2, before a coin decides on itself."""
-    arrivals = passing.withColumnRenamed("s", "t")
+    arrivals = passing.select(F.col("s").alias("t"), "lo", "hi")
     kept = arrivals.where(hash60(F.col("lo"), F.col("hi"), seed=COIN_SEED + seed, impl=impl) < threshold(p))
-    hits = _closed_wedges(kept.select("lo", "hi", F.col("t").alias("t_in"), F.lit(None).cast("long").alias("t_out")), arrivals)
+    hits = closed_wedges(kept.select("lo", "hi", F.col("t").alias("t_in"), F.lit(None).cast("long").alias("t_out")), arrivals)
     return hits.agg(F.count("*").alias("closed"), (F.count("*") / p**2).alias("tau_hat"))
 
 

@@ -91,6 +91,16 @@ def nonempty_timeline(timeline: DataFrame, by: tuple = ()) -> DataFrame:
     return running_sums(fills, "t", {"nonempty": "one"}, by).select(*by, "t", F.col("nonempty").cast("long").alias("nonempty"))
 
 
+def first_conflict(facts: DataFrame, k: int, seed: int = 0, impl: str = "md5") -> DataFrame:
+    """One row `t_conflict`: when an edge first finds its bucket taken; null if none ever does.
+
+    Until then every distinct edge is in the sample, so the count in the sample is exact.
+    """
+    w = Window.partitionBy("bucket").orderBy("t_first")
+    second = hashed(facts, k, seed, impl).select("t_first", F.row_number().over(w).alias("i")).where("i = 2")
+    return second.agg(F.min("t_first").alias("t_conflict"))
+
+
 def operation_counts(facts: DataFrame, timeline: DataFrame) -> DataFrame:
     """One row: arrivals, first arrivals, insertions, evictions, level rises and label upgrades of sampled edges."""
     arrivals = facts.agg(F.coalesce(F.sum("multiplicity"), F.lit(0)).alias("arrivals"), F.count("*").alias("first_arrivals"))

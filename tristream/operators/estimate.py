@@ -7,7 +7,7 @@ from pyspark.sql import functions as F
 
 from tristream.functions.hashing import level_of
 from tristream.functions.probability import beta, gamma
-from tristream.operators.bucketmin import bucket_sample, bucket_timeline, hashed, nonempty_timeline, with_labels
+from tristream.operators.bucketmin import bucket_sample, bucket_timeline, first_conflict, hashed, nonempty_timeline, with_labels
 from tristream.operators.cardinality import change_log, harmonic, martingale
 from tristream.operators.edges import edge_facts
 from tristream.operators.prefix import filled_forward
@@ -76,9 +76,18 @@ def scaled_curve(phi: DataFrame, n: DataFrame, c: DataFrame, k: int, by: tuple =
     return points.select(*keys, "phi", "nonempty", "n_hat", scaled(F.col("phi"), F.col("nonempty"), F.col("n_hat"), k, mode).alias("tau_hat"))
 
 
-def estimate_over_time(arrivals: DataFrame, k: int, seed: int = 0, impl: str = "md5", mode: str = "conditional") -> DataFrame:
-    """Task 1: the curve of the estimate."""
-    return curve_of(bucket_timeline(edge_facts(arrivals), k, seed, impl), k, mode=mode)
+def estimate_over_time(arrivals: DataFrame, k: int, seed: int = 0, impl: str = "md5", mode: str = "conditional", lossless: bool = False) -> DataFrame:
+    """Task 1: the curve of the estimate.
+
+    lossless: until an edge first finds its bucket taken, the sample is the whole graph, so its count stands as it is.
+    """
+    facts = edge_facts(arrivals)
+    curve = curve_of(bucket_timeline(facts, k, seed, impl), k, mode=mode)
+    if lossless:
+        exact = F.col("t_conflict").isNull() | (F.col("t") < F.col("t_conflict"))
+        curve = curve.crossJoin(F.broadcast(first_conflict(facts, k, seed, impl)))
+        curve = curve.withColumn("tau_hat", F.when(exact, F.col("phi").cast("double")).otherwise(F.col("tau_hat"))).drop("t_conflict")
+    return curve
 
 
 def estimate_directed_over_time(arrivals: DataFrame, k: int, seed: int = 0, impl: str = "md5") -> DataFrame:

@@ -10,7 +10,7 @@ from pyspark.sql import functions as F
 from tristream.functions import probability as pr
 from tristream.functions.hashing import level_of
 from tristream.operators import bucketmin, cardinality, edges, estimate, measures, triangles
-from tristream.operators.baselines import bottomk, others
+from tristream.operators.baselines import bottomk, curves, others
 from tristream.operators.budget import match_budget
 from tristream.plans import relational, workloads
 from tristream.plans.oracle import CLASS_TABLE, RUNNING, Sql, class_sql, gamma_sql, hash_sql, mape_sql, scaled_sql
@@ -231,6 +231,7 @@ def _plugin(a: DataFrame) -> DataFrame:
 
 _Z = f"(sharing / ({gamma_sql('c::DOUBLE', 'n::DOUBLE', 5)}))"
 _TH = f"(triangles / ({gamma_sql('c::DOUBLE', 'n::DOUBLE')}))"
+_add("sql_views_curve", workloads.sql_views_curve, _ORACLES["estimate_over_time"])
 _add("confidence_plugin", _on("docline", _plugin), _sql("docline").facts().hashed(K["docline"]).sample().triangles("s").done(
     f"SELECT round({_TH}, 3) AS tau_hat, round({_Z}, 3) AS zeta_hat, round(sqrt(greatest(0.0, {_TH} * {_T3} + 2.0 * {_Z} * {_T5} + 2.0 * ({_TH} * ({_TH} - 1) / 2 - {_Z}) * {_T6})), 3) AS spread FROM {_PAIRS_SQL}, (SELECT count(*) AS c FROM s), (SELECT count(*) AS n FROM facts)"))
 
@@ -296,6 +297,7 @@ _CLOSED = """SELECT w.x, a.s AS t FROM (SELECT p.x, p.y AS lo, q.y AS hi, greate
   JOIN (SELECT lo AS x, hi AS y, t_in, t_out FROM kept UNION ALL SELECT hi, lo, t_in, t_out FROM kept) q ON p.x = q.x AND p.y < q.y) w
 JOIN pass a ON a.lo = w.lo AND a.hi = w.hi WHERE start < a.s AND (stop IS NULL OR a.s <= stop)"""
 _PASS = "SELECT row_number() OVER (ORDER BY t_first) AS s, lo, hi FROM facts"
+_PASS_T = "SELECT row_number() OVER (ORDER BY t_first) AS s, t_first AS t, lo, hi FROM facts"
 _add("reservoir_weighted", _on("event", lambda a: others.reservoir_weighted(others.passing_arrivals(a, edges.edge_facts(a)), _RES_K).select("closed", *_r("tau_hat", digits=2))),
      _sql("event").facts().add("pass", _PASS).add("ranked", f"SELECT *, {hash_sql(51, 's')} AS rank FROM pass").add(
          "lower", f"SELECT x.s, y.s AS t FROM ranked x JOIN ranked y ON y.rank < x.rank QUALIFY row_number() OVER (PARTITION BY x.s ORDER BY y.s) = {_RES_K}").add(
@@ -312,10 +314,12 @@ _add("fixed_p_improved", _on("event", lambda a: others.fixed_p_improved(others.p
          f"SELECT count(*) AS closed, round(count(*) / {P ** 2}::DOUBLE, 4) AS tau_hat FROM hit"))
 
 
-def _edge_wedge_sql(last: str) -> str:
+def _edge_wedge_sql(last: str, curve: bool = False) -> str:
     q = _sql("event").facts().hashed(_k).add("kept", f"SELECT * FROM h WHERE rank < {int(round(ALPHA * (1 << 60)))}")
     q.add("adj", "SELECT lo AS x, hi AS y, t_first FROM kept UNION ALL SELECT hi, lo, t_first FROM kept")
     q.add("wedge", f"SELECT * FROM (SELECT p.x, p.y AS lo, q.y AS hi, greatest(p.t_first, q.t_first) AS start FROM adj p JOIN adj q ON p.x = q.x AND p.y < q.y) WHERE {hash_sql(71, 'x', 'lo', 'hi')} < {int(round(BETA * (1 << 60)))}")
+    if curve:
+        return q.done(f"SELECT t, round(sum(c) OVER (ORDER BY t {RUNNING}) / {ALPHA * ALPHA * BETA}::DOUBLE, 3) AS tau_hat FROM (SELECT {last} AS t, count(*) AS c FROM wedge JOIN facts USING (lo, hi) WHERE {last} > start GROUP BY {last})")
     return q.done(f"SELECT (SELECT count(*) FROM kept) AS edges, (SELECT count(*) FROM wedge) AS wedges, c AS closed, round(c / {ALPHA * ALPHA * BETA}::DOUBLE, 4) AS tau_hat FROM (SELECT count(*) AS c FROM wedge JOIN facts USING (lo, hi) WHERE {last} > start)")
 
 
@@ -332,6 +336,18 @@ _add("jaccard_from_sketch", lambda spark, d: others.jaccard_from_samples(bucketm
      Sql().arrivals("event").arrivals("event_type", "arr2").facts().facts("facts2", "arr2").hashed(_k).hashed(_k, "h2", "facts2").sample().sample("s2", "h2").done(
          "SELECT count(*) FILTER (s.rank = s2.rank) AS agreeing, count(*) AS filled, round(count(*) FILTER (s.rank = s2.rank) / count(*), 6) AS jaccard FROM s FULL JOIN s2 ON s.bucket = s2.bucket"))
 
+_add("estimate_over_time_lossless", _on("docline", lambda a: estimate.estimate_over_time(a, K["docline"], lossless=True).select("t", "phi", *_r("tau_hat", digits=3))),
+     _sql("docline").curve(K["docline"]).add("tc", "SELECT min(t_first) AS t_conflict FROM (SELECT t_first, row_number() OVER (PARTITION BY bucket ORDER BY t_first) AS i FROM h) WHERE i = 2").done(
+         "SELECT t, phi, round(CASE WHEN t_conflict IS NULL OR t < t_conflict THEN phi::DOUBLE ELSE tau_hat END, 3) AS tau_hat FROM curve, tc"))
+_add("fixed_p_curve", _facts("event", lambda f: curves.fixed_p_curve(f, P).select("t", *_r("tau_hat"))),
+     _sql("event").facts().hashed(_k).add("fp", f"SELECT lo, hi, t_first AS t_in, NULL::BIGINT AS t_out FROM h WHERE rank < {_PT}").alive("fp").counter("al").done(f"SELECT t, round(phi / {P ** 3}::DOUBLE, 4) AS tau_hat FROM phi"))
+_add("fixed_p_improved_curve", _on("event", lambda a: curves.fixed_p_improved_curve(others.passing_arrivals(a, edges.edge_facts(a)), P).select("t", *_r("tau_hat"))),
+     _sql("event").facts().add("pass", _PASS_T).add("kept", f"SELECT lo, hi, s AS t_in, NULL::BIGINT AS t_out FROM pass WHERE {hash_sql(61, 'lo', 'hi')} < {_PT}").add("hit", _CLOSED).done(
+         f"SELECT pass.t, round(sum(c) OVER (ORDER BY pass.t {RUNNING}) / {P ** 2}::DOUBLE, 4) AS tau_hat FROM (SELECT t AS s, count(*) AS c FROM hit GROUP BY t) JOIN pass USING (s)"))
+_add("edge_wedge_curve", _facts("event", lambda f: curves.edge_wedge_curve(f, ALPHA, BETA).select("t", *_r("tau_hat", digits=3))), _edge_wedge_sql("t_first", True))
+_add("reservoir_basic_curve", _on("event", lambda a: curves.reservoir_basic_curve(others.passing_arrivals(a, edges.edge_facts(a)), _RES_K).select("t", *_r("tau_hat", digits=3))), None)
+_add("reservoir_weighted_curve", _on("event", lambda a: curves.reservoir_weighted_curve(others.passing_arrivals(a, edges.edge_facts(a)), _RES_K).select("t", *_r("tau_hat", digits=2))), None)
+
 # --- measures and experiments ---------------------------------------------------------------------------
 
 _add("ape_by_method", workloads.ape_by_method, None)
@@ -362,6 +378,7 @@ _add("alpha_beta_grid", workloads.alpha_beta_grid, None)
 _add("duplication_sweep", workloads.duplication_sweep, None)
 _add("order_sweep", workloads.order_sweep, None)
 _add("popular_first_directed", workloads.popular_first, None)
+_add("mape_by_method", workloads.mape_by_method, None)
 _add("methods_equal_memory", workloads.methods_equal_memory, None)
 _add("methods_all_streams", workloads.methods_all_streams, None)
 _add("same_k_sweep", workloads.same_k_sweep, None)

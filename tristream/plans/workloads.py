@@ -9,7 +9,7 @@ from pyspark.sql import functions as F
 
 from tristream.functions import probability as pr
 from tristream.operators import bucketmin, cardinality, estimate, measures, triangles
-from tristream.operators.baselines import bottomk, others
+from tristream.operators.baselines import bottomk, curves, others
 from tristream.operators.budget import edge_wedge_sizes
 from tristream.operators.edges import edge_facts
 from tristream.sources import streams
@@ -155,6 +155,27 @@ def methods_equal_memory(spark: SparkSession, sf_dir: str, alpha: float = 0.1, b
     return _errors(_final_errors(a, f, m, m / n, alpha, beta, max(3, m // 3), seeds, (max(64, int(m * share * 64)), 3), 1 - share), f)
 
 
+def mape_by_method(spark: SparkSession, sf_dir: str, alpha: float = 0.1, beta: float = 0.1, share: float = 0.7) -> DataFrame:
+    """(method, mape, steps, skipped) over the whole event stream, all methods with the slots that edge-then-wedge takes."""
+    a, f = _stream(spark, sf_dir, "event")
+    m, n = _budget(f, alpha, beta)
+    m = min(m, n)
+    p, rest = m / n, max(3, int(m * (1 - share)))
+    truth = settled(triangles.counter(triangles.alive(triangles.exact_intervals(f)), out="tau"))
+    passing = settled(others.passing_arrivals(a, f, "bloom", max(64, int(m * share * 64)), 3))
+    made = {
+        "bucket_min": estimate.curve_of(settled(bucketmin.bucket_timeline(f, m, impl="xx64")), m).select("t", "tau_hat"),
+        "bottom_k": bottomk.bottom_k_curve(f, max(3, m // 3), impl="xx64").select("t", "tau_hat"),
+        "fixed_p_hash": curves.fixed_p_curve(f, p, impl="xx64"),
+        "fixed_p_improved": curves.fixed_p_improved_curve(passing, p * (1 - share), impl="xx64"),
+        "reservoir_basic": curves.reservoir_basic_curve(passing, rest, impl="xx64"),
+        "reservoir_weighted": curves.reservoir_weighted_curve(passing, rest, impl="xx64"),
+        "edge_wedge": curves.edge_wedge_curve(f, alpha, beta, impl="xx64"),
+    }
+    end = measures.last_t(a)
+    return _union([_named(measures.mape(settled(c), truth, end), method=name) for name, c in made.items()])
+
+
 def methods_all_streams(spark: SparkSession, sf_dir: str, alpha: float = 0.1, beta: float = 0.1, seeds: int = 2) -> DataFrame:
     """(stream, method, runs, mean_ape, mean_ratio) of four methods on the streams with triangles."""
     rows = []
@@ -307,3 +328,22 @@ def coverage_report(spark: SparkSession, sf_dir: str, k: int = 3000, eps: float
     bound = pr.confidence(eps, eps_n, float(p.triangles), float(p.sharing_pairs), c, float(n), float(k))
     star = spark.range(1).select(bound["eps_star"].alias("s"), bound["chance"].alias("c")).first()
     return measures.coverage(final_by_seed(f, k, seeds, "xx64"), float(p.triangles), star.s).withColumn("at_least", F.lit(round(star.c, 6)))
+
+
+def register_views(spark: SparkSession, sf_dir: str, stream: str = "event", k: int = K_EVENT) -> None:
+    """Temporary views for SQL users: arrivals, edge_facts, timeline, sample, triangles, curve, and the scalar functions."""
+    from tristream.functions.sql import register
+
+    register(spark)
+    a, f = _stream(spark, sf_dir, stream)
+    tl = settled(bucketmin.bucket_timeline(f, k))
+    sample = tl.where("t_out IS NULL").select("bucket", "rank", "lo", "hi")
+    views = {"arrivals": a, "edge_facts": f, "timeline": tl, "sample": sample, "triangles": triangles.triangles(sample, orient=False), "curve": estimate.curve_of(tl, k)}
+    for name, df in views.items():
+        df.createOrReplaceTempView(name)
+
+
+def sql_views_curve(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """The curve of the estimate, read through the views."""
+    register_views(spark, sf_dir)
+    return spark.sql("SELECT t, phi, nonempty, round(n_hat, 3) AS n_hat, round(tau_hat, 3) AS tau_hat FROM curve")
