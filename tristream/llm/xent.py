@@ -23,7 +23,7 @@ from tristream.llm.common import WordHashes, cut, labelled_sample, mix, sliced,
 VOCABULARY_SHARE, BIGRAM_SHARE = 1e-6, 1e-6
 WEIGHT, ADD = 0.6, 0.5
 MAX_TARGET = 200_000
-FLUSH = 1 << 21
+FLUSH = 1 << 20
 
 
 def _pairs(w: np.ndarray) -> np.ndarray:
