@@ -106,6 +106,7 @@ def test_exact_counts(stream):
     es = {(min(p), max(p)) for p in pairs if p[0] != p[1]}
     assert triangles.count_triangles(f).first().triangles == replay.count(es)
     assert triangles.count_triangles(f, orient=False).first().triangles == replay.count(es)
+    assert triangles.triangles(f).count() == replay.count(es)
     labels = {(r.lo, r.hi): r.label for r in f.collect()}
     assert {r.class_id: r.triangles for r in triangles.class_counts(f).collect()} == replay.directed_counts(labels)
 

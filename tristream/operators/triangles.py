@@ -49,10 +49,26 @@ def triangles(edges: DataFrame, payload: tuple = (), by: tuple = (), orient: boo
 
 def count_triangles(edges: DataFrame, by: tuple = (), orient: bool = True) -> DataFrame:
     """One row (by...: as many as have triangles) with `triangles`."""
+    if orient and not by:
+        return count_by_sets(edges)
     t = triangles(edges, (), by, orient)
     return (t.groupBy(*by) if by else t.groupBy()).agg(F.count("*").alias("triangles"))
 
 
+def count_by_sets(edges: DataFrame) -> DataFrame:
+    """Count from sets of outgoing neighbours: for each oriented edge, how many both ends point at.
+
+    No row per wedge is made, which pays on dense graphs; orientation bounds a set by about sqrt(2 E).
+    """
+    deg = edges.select(F.explode(F.array("lo", "hi")).alias("node")).groupBy("node").agg(F.count("*").alias("d"))
+    e = edges.select("lo", "hi").join(deg.toDF("lo", "lo_d"), "lo").join(deg.toDF("hi", "hi_d"), "hi")
+    low_first = F.struct("lo_d", "lo") < F.struct("hi_d", "hi")
+    e = e.select(F.when(low_first, F.col("lo")).otherwise(F.col("hi")).alias("u"), F.when(low_first, F.col("hi")).otherwise(F.col("lo")).alias("v"))
+    out = e.groupBy("u").agg(F.collect_list("v").alias("us"))
+    pairs = e.join(out, "u").join(out.toDF("v", "vs"), "v")
+    return pairs.agg(F.coalesce(F.sum(F.size(F.array_intersect("us", "vs")).cast("long")), F.lit(0)).alias("triangles"))
+
+
 def with_class(t: DataFrame, label: str = "label") -> DataFrame:
     """Add class_id and class_name from the sides' labels."""
     t = t.withColumn("class_id", classify_triangle(F.col(f"ab.{label}"), F.col(f"ac.{label}"), F.col(f"bc.{label}")))
