@@ -124,6 +124,18 @@ def test_cross_entropy_difference(spark, docs, words):
     assert {r.score for r in xent.cross_entropy_difference(docs(rows), labels.limit(0)).collect()} == {0.0}
 
 
+def test_rare_words_and_pairs_count_in_large_corpora(spark, docs, words):
+    common = " ".join(words(300, 1))
+    rows = [(i, common) for i in range(4000)]  # over a million words: a word seen once is below a millionth
+    rows += [(5000 + i, " ".join(f"rare{i}x{j} rare{i}y{j}" for j in range(20))) for i in range(6)] + [(6000, "rare0x0 rare0y0 rare1x1 unlike")]
+    labels = labelled(spark, [(5000, 1, 0), (5001, 1, 0), (7, 1, 0)])
+    out = {r.doc_id: r for r in xent.cross_entropy_difference(docs(rows, clash=False), labels).collect()}
+    corpus, target = [t for _, t in rows], [t for i, t in rows if i in (5000, 5001, 7)]
+    assert len(out) == len(rows)
+    for i in (0, 5000, 5005, 6000):
+        assert out[i].score == pytest.approx(brute_score(dict(rows)[i], corpus, target), abs=1e-6)
+
+
 def test_trees_and_calibration():
     rng = np.random.default_rng(1)
     x = rng.normal(size=(3000, 6))

@@ -1,10 +1,11 @@
 """Language-model scores by cross-entropy difference.
 
-A target and a background bigram model share one vocabulary: the words that make up at least
-VOCABULARY_SHARE of the corpus's words, and one symbol for all others.  Bigrams count from
-BIGRAM_SHARE on.  Both cutoffs are shares, so tables have at most 1 / share
-entries at any corpus size, and both models count over all documents.  A document's score is
-the mean over its tokens of the target's loss less the background's: the
+A target and a background bigram model share one vocabulary: every word of the corpus, and one
+symbol for words outside it.  Words and bigrams count from their first occurrence on, so both models
+grow with the corpus and no table of them is gathered in one place.  Texts are kept as runs of about
+RUN words.  Each run asks for the counts of its distinct words and bigrams; askers are dealt by
+hash into slots, where the counts of all runs are summed, and the sums go back to the runs that asked.
+A document's score is the mean over its tokens of the target's loss less the background's: the
 lower, the more it resembles target text.
 """
 
@@ -14,160 +15,236 @@ from collections.abc import Iterator
 
 import numpy as np
 import pyarrow as pa
-import pyarrow.compute as pc
+from pyspark import TaskContext
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from tristream.llm.common import WordHashes, cut, labelled_sample, mix, sliced, word_hashes
 
-VOCABULARY_SHARE, BIGRAM_SHARE = 1e-6, 1e-6
 WEIGHT, ADD = 0.6, 0.5
 MAX_TARGET = 200_000
-FLUSH = 1 << 20
+RUN = 1 << 20
+#: Slots are 2^SLOT_BITS at least, and more once there are more runs than half of them.
+SLOT_BITS = 11
+RUNS = "run long, slot int, ids array<long>, x binary, y binary, z binary, words long, targets long"
+REPLIES = "run long, slot int, x binary, y binary"
 
 
-def _pairs(w: np.ndarray) -> np.ndarray:
-    return _gram(mix(w[:-1] * np.uint64(0x9E3779B97F4A7C15) + w[1:] * np.uint64(3)))
+def _word_grams(h: np.ndarray) -> np.ndarray:
+    """Hashes of 62 bits; of the lowest two, one tells bigrams from words and one is free for a mark."""
+    return h & ~np.uint64(3)
 
 
-def _gram(h: np.ndarray) -> np.ndarray:
-    """Hashes of 63 bits; the lowest bit is free for a mark."""
-    return h & ~np.uint64(1)
+def _pair_grams(first: np.ndarray, second: np.ndarray) -> np.ndarray:
+    return _word_grams(mix(first * np.uint64(0x9E3779B97F4A7C15) + second * np.uint64(3))) | np.uint64(2)
 
 
-def _count(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-    """(order, gram, n, target_n): counts of words and pairs of words, summed over runs of documents."""
-    memo = WordHashes()
-    held: list[tuple[np.ndarray, bool]] = []
+def _narrow(x: np.ndarray) -> bytes:
+    """Whole numbers in as few bytes each as the greatest takes, all lowest bytes first; the first byte tells how many."""
+    wide = max(1, (int(x.max(initial=0)).bit_length() + 7) // 8)
+    return bytes([wide]) + x.astype("<u8").view(np.uint8).reshape(-1, 8)[:, :wide].T.tobytes()
 
-    def out(order: int) -> Iterator[pa.RecordBatch]:
-        # the mark of target text rides on the hash, so one plain sort does
-        marked = np.concatenate([(_pairs(w) if order == 2 else _gram(w)) | np.uint64(g) for w, g in held])
-        marked.sort()
-        grams = _gram(marked)
-        first = np.flatnonzero(np.append(True, grams[1:] != grams[:-1])[: len(grams)])
-        n = np.diff(np.append(first, len(grams)))
-        t = np.add.reduceat((marked & np.uint64(1)).astype(np.int64), first) if len(first) else n
-        batch = pa.RecordBatch.from_arrays(
-            [pa.array(np.full(len(first), order, np.int32)), pa.array(grams[first].view(np.int64)), pa.array(n.astype(np.int32)), pa.array(t.astype(np.int32))],
-            ["order", "gram", "n", "target_n"],
-        )
-        for at in range(0, len(first), 1 << 17):
-            yield batch.slice(at, 1 << 17)
 
-    size = 0
-    for b in sliced(batches):
-        for text, target in zip(b.column(0).to_pylist(), b.column(1).to_pylist(), strict=True):
-            w = word_hashes(text, memo)
-            if len(w):
-                held.append((w, target))
-                size += len(w)
-            if size >= FLUSH:
-                yield from out(1)
-                yield from out(2)
-                held.clear()
-                size = 0
-    if held:
-        yield from out(1)
-        yield from out(2)
-
-
-class Tables:
-    """Sorted hashes of the vocabulary and of the frequent bigrams, with counts in both models."""
-
-    def __init__(self, words: tuple, pairs: tuple, totals: tuple[int, int]):
-        self.words, self.word_n = words[0], np.stack(words[1:])
-        self.pairs, self.pair_n = pairs[0], np.stack(pairs[1:])
-        self.totals = np.array(totals, float)
-        size = len(self.words) + 1
-        rest = self.totals - self.word_n.sum(1)
-        counts = np.concatenate([self.word_n, rest[:, None]], 1)  # the last is every other word
-        self.unigram = (counts + ADD) / (self.totals[:, None] + ADD * size)
-        self.context = np.maximum(counts, 1.0)
-
-    def losses(self, w: np.ndarray) -> np.ndarray:
-        """Target loss less background loss of each word of a text, in nats."""
-        at = np.searchsorted(self.words, _gram(w))
-        at[at == len(self.words)] = max(0, len(self.words) - 1)
-        known = self.words[at] == _gram(w) if len(self.words) else np.zeros(len(w), bool)
-        at = np.where(known, at, len(self.words))
-        p = self.unigram[:, at].copy()
-        if len(w) > 1:
-            # pairs of known words have a bigram part; others count as 0 there
-            h = _pairs(w)
-            i = np.searchsorted(self.pairs, h)
-            i[i == len(self.pairs)] = max(0, len(self.pairs) - 1)
-            hit = (self.pairs[i] == h) if len(self.pairs) else np.zeros(len(h), bool)
-            seen = np.where(hit, self.pair_n[:, i] if len(self.pairs) else 0.0, 0.0)
-            p[:, 1:] = WEIGHT * seen / self.context[:, at[:-1]] + (1 - WEIGHT) * p[:, 1:]
-        return np.log(p[0]) - np.log(p[1])  # counts of all text come first
-
-
-def fit_tables(docs: DataFrame, target_ids: DataFrame) -> Tables:
-    """Counts over all documents; target_ids (at most MAX_TARGET) tells the target's documents."""
-    ids = target_ids.select(F.col("doc_id").alias("_target_id")).distinct()
-    rows = docs.join(F.broadcast(ids), docs.doc_id == F.col("_target_id"), "left")
-    rows = rows.select("text", F.col("_target_id").isNotNull().alias("target"))
-    partial = rows.mapInArrow(_count, "order int, gram long, n int, target_n int")
-    counts = partial.groupBy("order", "gram").agg(F.sum("n").alias("n"), F.sum("target_n").alias("target_n"))
-    # totals of each order and what may be frequent, in one written table
-    kept = cut(_frequent(counts))
-    totals = {r.order: (r.n, r.t) for r in kept.where("gram IS NULL").groupBy("order").agg(F.sum("n").alias("n"), F.sum("target_n").alias("t")).collect()}
-    total = totals.get(1, (0, 0))
-    share = F.when(F.col("order") == 1, VOCABULARY_SHARE).otherwise(BIGRAM_SHARE)
-    table = kept.where(F.col("gram").isNotNull() & (F.col("n") >= share * total[0])).toArrow()
+def _widened(b: bytes) -> np.ndarray:
+    part = np.frombuffer(b, np.uint8, offset=1).reshape(b[0], -1).T
+    out = np.zeros((len(part), 8), np.uint8)
+    out[:, : b[0]] = part
+    return out.view("<u8").ravel()
 
-    def side(order: int) -> tuple:
-        t = table.filter(pc.equal(table["order"], order))
-        g = t["gram"].to_numpy().view(np.uint64)
-        at = np.argsort(g)
-        return g[at], t["n"].to_numpy()[at].astype(float), t["target_n"].to_numpy()[at].astype(float)
 
-    return Tables(side(1), side(2), total)
+def _squeezed(b: bytes) -> bytes:
+    return len(b).to_bytes(8, "little") + pa.compress(b, "zstd", asbytes=True)
 
 
-def _frequent(counts: DataFrame) -> DataFrame:
-    """Of each partition of final counts: its totals (gram null), and grams above the share of its own total.
+def _unsqueezed(b: bytes) -> bytes:
+    return pa.decompress(b[8:], int.from_bytes(b[:8], "little"), "zstd", asbytes=True)
+
+
+def _packed(x: np.ndarray) -> bytes:
+    """Counts in a byte each, and those of 255 and above once more at the end."""
+    return len(x).to_bytes(4, "little") + np.minimum(x, 255).astype(np.uint8).tobytes() + x[x >= 255].astype("<i8").tobytes()
+
+
+def _unpacked(b: bytes) -> np.ndarray:
+    n = int.from_bytes(b[:4], "little")
+    x = np.frombuffer(b, np.uint8, n, 4).astype(np.int64)
+    x[x == 255] = np.frombuffer(b, "<i8", offset=4 + n)
+    return x
+
+
+def _steps(grams: np.ndarray) -> bytes:
+    """Grams in order as the first and the steps between; their lowest bit is 0."""
+    half = grams >> np.uint64(1)
+    return half[:1].tobytes() + _narrow(np.diff(half))
 
-    Grams are dealt by hash, so a gram at or above a share of all is at or above that share of its partition's.
-    """
+
+def _grams(b: bytes) -> np.ndarray:
+    return np.cumsum(np.concatenate([np.frombuffer(b, np.uint64, 1), _widened(b[8:])]), dtype=np.uint64) << np.uint64(1)
+
+
+def _encode(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    """Runs of documents: ids, sizes with the target mark (x), distinct words (y), and each token's place among these (z)."""
+    memo, part, nth = WordHashes(), TaskContext.get().partitionId(), 0
+    ids: list = []
+    sizes: list[int] = []
+    held: list[np.ndarray] = []
+    size = wanted = 0
+
+    def out() -> pa.RecordBatch:
+        words, at = np.unique(np.concatenate(held), return_inverse=True)
+        row = {
+            "run": pa.array([part << 32 | nth], pa.int64()), "slot": pa.array([-1], pa.int32()), "ids": pa.array([ids], pa.list_(pa.int64())),
+            "x": pa.array([np.array(sizes, np.int64).tobytes()]), "y": pa.array([words.tobytes()]), "z": pa.array([_squeezed(_narrow(at))]),
+            "words": pa.array([size], pa.int64()), "targets": pa.array([wanted], pa.int64()),
+        }
+        return pa.RecordBatch.from_arrays(list(row.values()), list(row))
+
+    for b in sliced(batches):
+        for doc, text, target in zip(b.column(0).to_pylist(), b.column(1).to_pylist(), b.column(2).to_pylist(), strict=True):
+            w = _word_grams(word_hashes(text, memo))
+            ids.append(doc)
+            sizes.append(len(w) << 1 | target)
+            held.append(w)
+            size += len(w)
+            wanted += len(w) * target
+            if size >= RUN or len(ids) >= RUN:
+                yield out()
+                nth += 1
+                ids, sizes, held = [], [], []
+                size = wanted = 0
+    if ids:
+        yield out()
+
+
+class Run:
+    """A run's texts, as read back."""
+
+    def __init__(self, sizes: bytes, words: bytes, at: bytes):
+        marked = np.frombuffer(sizes, np.int64)
+        self.sizes, self.target = marked >> 1, marked & 1
+        self.words, self.at = np.frombuffer(words, np.uint64), _widened(_unsqueezed(at)).astype(np.int64)
+        self.doc = np.repeat(np.arange(len(self.sizes)), self.sizes)
+        self.second = np.flatnonzero(self.doc[1:] == self.doc[:-1]) + 1  # tokens with one before them in their text
+        self.pairs = _pair_grams(self.words[self.at[self.second - 1]], self.words[self.at[self.second]])
+
+    def counts(self) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+        """Distinct grams in order, and their counts in all text and in target text."""
+        target = self.target[self.doc]
+        # the mark of target text rides on the hash, so one plain sort does
+        marked = self.pairs | target[self.second].astype(np.uint64)
+        marked.sort()
+        grams = marked & ~np.uint64(1)
+        first = np.flatnonzero(np.append(True, grams[1:] != grams[:-1])[: len(grams)])
+        n = np.diff(np.append(first, len(grams)))
+        t = np.add.reduceat((marked & np.uint64(1)).astype(np.int64), first) if len(first) else n
+        grams = np.concatenate([self.words, grams[first]])
+        n = np.concatenate([np.bincount(self.at, minlength=len(self.words)), n])
+        t = np.concatenate([np.bincount(self.at[target == 1], minlength=len(self.words)), t])
+        order = np.argsort(grams)
+        return grams[order], n[order], t[order]
+
+    def losses(self, n: np.ndarray, t: np.ndarray, totals: np.ndarray, vocabulary: int) -> np.ndarray:
+        """Mean target loss less background loss of each document, in nats; n and t go with the grams of `counts`."""
+        grams = np.concatenate([self.words, np.unique(self.pairs)])
+        grams.sort()
+        count = np.stack([n, t]).astype(float)
+        word = count[:, np.searchsorted(grams, self.words)]
+        p = ((word + ADD) / (totals[:, None] + ADD * (vocabulary + 1)))[:, self.at]
+        pair = count[:, np.searchsorted(grams, self.pairs)]
+        context = np.maximum(word, 1.0)[:, self.at[self.second - 1]]
+        p[:, self.second] = WEIGHT * pair / context + (1 - WEIGHT) * p[:, self.second]
+        total = np.bincount(self.doc, np.log(p[0]) - np.log(p[1]), len(self.sizes))  # counts of all text come first
+        return total / np.maximum(self.sizes, 1)
+
+
+def _ask(bits: int):
+    """Runs to (run, slot, x, y, z): a slot's distinct grams, their counts, and their counts in target text."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        names = ["order", "gram", "n", "target_n"]
-        totals = np.zeros((3, 2), np.int64)
-        held: list[pa.RecordBatch] = []
         for b in batches:
-            order, n, t = b.column(0).to_numpy(), b.column(2).to_numpy(), b.column(3).to_numpy()
-            for o in (1, 2):
-                totals[o] += n[order == o].sum(), t[order == o].sum()
-            share = np.where(order == 1, VOCABULARY_SHARE, BIGRAM_SHARE)
-            some = b.filter(pa.array(n >= share * totals[1, 0]))
-            held.append(pa.RecordBatch.from_arrays([some.column(i) for i in range(4)], names))
-        for b in held:
-            order, n = b.column(0).to_numpy(), b.column(2).to_numpy()
-            yield b.filter(pa.array(n >= np.where(order == 1, VOCABULARY_SHARE, BIGRAM_SHARE) * totals[1, 0]))
+            for i in range(b.num_rows):
+                name, *row = (b.column(c)[i].as_py() for c in range(4))
+                grams, n, t = Run(*row).counts()
+                slot = (grams >> np.uint64(64 - bits)).astype(np.int32)
+                at = np.flatnonzero(np.append(True, slot[1:] != slot[:-1])[: len(slot)])
+                ends = np.append(at, len(slot))[1:]
+                for k in range(0, len(at), 256):
+                    cuts = list(zip(at[k : k + 256].tolist(), ends[k : k + 256].tolist(), strict=True))
+                    yield pa.RecordBatch.from_arrays(
+                        [pa.array([name] * len(cuts), pa.int64()), pa.array(slot[at[k : k + 256]])]
+                        + [pa.array([f(x[i:j]) for i, j in cuts], pa.binary()) for x, f in ((grams, _steps), (n, _packed), (t, _packed))],
+                        ["run", "slot", "x", "y", "z"],
+                    )
+
+    return run
+
+
+def _grouped(batches: Iterator[pa.RecordBatch], column: int) -> Iterator[list[tuple]]:
+    """Rows of equal value in a column, which come one after another."""
+    held: list[tuple] = []
+    for b in batches:
+        for row in zip(*(b.column(c).to_pylist() for c in range(b.num_columns)), strict=True):
+            if held and held[0][column] != row[column]:
+                yield held
+                held = []
+            held.append(row)
+    if held:
+        yield held
+
+
+def _answer(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    """(run, slot, x, y): sums of all runs' counts, in the order in which a run asked for them."""
+    for rows in _grouped(batches, 1):
+        asked = [_grams(r[2]) for r in rows]
+        place = np.unique(np.concatenate(asked), return_inverse=True)[1]
+        sums = []
+        for c in (3, 4):
+            count = np.concatenate([_unpacked(r[c]) for r in rows])
+            sums.append(np.bincount(place, count).astype(np.int64)[place])
+        ends = np.cumsum([len(a) for a in asked])
+        cuts = list(zip((ends - [len(a) for a in asked]).tolist(), ends.tolist(), strict=True))
         yield pa.RecordBatch.from_arrays(
-            [pa.array([1, 2], pa.int32()), pa.array([None, None], pa.int64()), pa.array(totals[1:, 0]), pa.array(totals[1:, 1])], names
+            [pa.array([r[0] for r in rows], pa.int64()), pa.array([r[1] for r in rows], pa.int32())] + [pa.array([_packed(s[i:j]) for i, j in cuts], pa.binary()) for s in sums],
+            ["run", "slot", "x", "y"],
         )
 
-    return counts.select("order", "gram", "n", "target_n").mapInArrow(run, "order int, gram long, n long, target_n long")
+
+def _vocabulary(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    for b in batches:
+        for row in b.column(0).to_pylist():
+            words = pa.array(np.frombuffer(row, np.int64))
+            for at in range(0, len(words), 1 << 17):
+                yield pa.RecordBatch.from_arrays([words[at : at + (1 << 17)]], ["word"])
 
 
-def score_documents(docs: DataFrame, tables: Tables) -> DataFrame:
-    """(doc_id, n_tokens, score) of whole texts; a text without words scores 0."""
-    shared = docs.sparkSession.sparkContext.broadcast(tables)  # at most 1 / share entries a table
+def _score(totals: tuple[int, int], vocabulary: int):
+    """A run with its answers, by slot, to (doc_id, n_tokens, score)."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        memo = WordHashes()
-        for b in sliced(batches):
-            n, s = [], []
-            for t in b.column(1).to_pylist():
-                w = word_hashes(t, memo)
-                n.append(len(w))
-                s.append(float(shared.value.losses(w).mean()) if len(w) else 0.0)
-            yield pa.RecordBatch.from_arrays([b.column(0), pa.array(n, pa.int64()), pa.array(s, pa.float64())], ["doc_id", "n_tokens", "score"])
+        for rows in _grouped(batches, 0):
+            _, _, ids, sizes, words, at = rows[0]
+            texts = Run(sizes, words, at)
+            n, t = (np.concatenate([np.zeros(0, np.int64), *[_unpacked(r[c]) for r in rows[1:]]]) for c in (3, 4))
+            score = texts.losses(n, t, np.array(totals, float), vocabulary) if totals[1] else np.zeros(len(ids))
+            yield pa.RecordBatch.from_arrays([pa.array(ids, pa.int64()), pa.array(texts.sizes), pa.array(score)], ["doc_id", "n_tokens", "score"])
 
-    return docs.mapInArrow(run, "doc_id long, n_tokens long, score double")
+    return run
+
+
+def score_documents(docs: DataFrame, target_ids: DataFrame) -> DataFrame:
+    """(doc_id, n_tokens, score) of whole texts; target_ids (at most MAX_TARGET) tells the target's documents."""
+    ids = target_ids.select(F.col("doc_id").alias("_target_id")).distinct()
+    rows = docs.join(F.broadcast(ids), docs.doc_id == F.col("_target_id"), "left")
+    rows = rows.select("doc_id", "text", F.col("_target_id").isNotNull().alias("target"))
+    runs = cut(rows.mapInArrow(_encode, RUNS))
+    size = runs.agg(F.count("*").alias("runs"), F.coalesce(F.sum("words"), F.lit(0)).alias("words"), F.coalesce(F.sum("targets"), F.lit(0)).alias("targets")).first()
+    vocabulary = runs.select("y").mapInArrow(_vocabulary, "word long").distinct().count()
+    bits = max(SLOT_BITS, int(size.runs).bit_length() + 1)
+    asked = runs.select("run", "x", "y", "z").mapInArrow(_ask(bits), "run long, slot int, x binary, y binary, z binary")
+    replies = asked.repartition("slot").sortWithinPartitions("slot").mapInArrow(_answer, REPLIES)
+    texts = runs.select("run", "slot", "ids", "x", "y", "z")
+    both = texts.unionByName(replies, allowMissingColumns=True).repartition("run").sortWithinPartitions("run", "slot")
+    return both.mapInArrow(_score((size.words, size.targets), vocabulary), "doc_id long, n_tokens long, score double")
 
 
 def cross_entropy_difference(docs: DataFrame, labels: DataFrame, column: str = "quality", doc_id: str = "doc_id", text: str = "text") -> DataFrame:
@@ -178,10 +255,7 @@ def cross_entropy_difference(docs: DataFrame, labels: DataFrame, column: str = "
     """
     rows = docs.select(F.col(doc_id).cast("long").alias("doc_id"), F.col(text).alias("text"))
     target = labelled_sample(labels, column, MAX_TARGET, F.col(column) > 0)
-    tables = fit_tables(rows, target)
-    if not tables.totals[1]:
-        return score_documents(rows, tables).withColumn("score", F.lit(0.0))
-    return score_documents(rows, tables)
+    return score_documents(rows, target)
 
 
 def op7_cross_entropy_difference(spark, sf_dir: str) -> DataFrame:
