@@ -136,6 +136,30 @@ def test_rare_words_and_pairs_count_in_large_corpora(spark, docs, words):
         assert out[i].score == pytest.approx(brute_score(dict(rows)[i], corpus, target), abs=1e-6)
 
 
+@pytest.mark.parametrize("broadcast", [3, 1000])
+def test_every_labelled_document_is_target_text(spark, docs, words, monkeypatch, broadcast):
+    from tristream.llm import common
+
+    for module in (xent, resample):
+        monkeypatch.setattr(module, "MAX_TARGET", 3, raising=False)
+    monkeypatch.setattr(common, "BROADCAST_IDS", broadcast)
+    rows = [(i, " ".join(words(40, i))) for i in range(40)] + [(None, "of no name")]
+    labels = labelled(spark, [(i, 1, 0) for i in range(20)] + [(5, 0, 0), (30, 0, 0), (None, 1, 0)])
+    target = [t for i, t in rows if i is not None and i < 20]
+    out = {r.doc_id: r for r in xent.cross_entropy_difference(docs(rows), labels).collect()}
+    for i, t in rows:
+        assert out[i].score == pytest.approx(brute_score(t, [t for _, t in rows], target), abs=1e-6)
+    memo, counts = resample.WordHashes(), np.full((2, resample.BUCKETS), resample.SMOOTH)
+    for i, t in rows:
+        n = np.bincount(resample.ngram_buckets(t, memo), minlength=resample.BUCKETS)
+        counts += [n, n * (i is not None and i < 20)]
+    p = np.log(counts) - np.log(counts.sum(1, keepdims=True))
+    weights = {r.doc_id: r.log_weight for r in resample.importance_sample(docs(rows), labels).collect()}
+    for i, t in rows:
+        g = resample.ngram_buckets(t, memo)
+        assert weights[i] == pytest.approx((p[1] - p[0])[g].mean() * min(len(g), resample.TEMPER), abs=1e-4)
+
+
 def test_trees_and_calibration():
     rng = np.random.default_rng(1)
     x = rng.normal(size=(3000, 6))

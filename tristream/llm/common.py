@@ -108,3 +108,11 @@ def labelled_sample(labels: DataFrame, column: str, most: int, where=None) -> Da
         grain = 1 << 30
         rows = rows.where(F.pmod(F.xxhash64(F.col("doc_id"), F.lit(17)), F.lit(grain)) < int(most / n * grain))
     return rows
+
+
+def with_target(docs: DataFrame, labels: DataFrame, column: str) -> DataFrame:
+    """(doc_id, text, target): target tells documents with a label above 0 in a column, however many there are."""
+    ids = labels.where(F.col("doc_id").isNotNull() & (F.col(column) > 0)).select(F.col("doc_id").cast("long").alias("_target_id")).distinct()
+    side = F.broadcast(ids) if ids.count() <= BROADCAST_IDS else ids
+    rows = docs.join(side, docs.doc_id == F.col("_target_id"), "left")
+    return rows.select("doc_id", "text", F.col("_target_id").isNotNull().alias("target"))

@@ -18,10 +18,9 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from tristream.llm.common import WordHashes, cut, labelled_sample, mix, sliced
+from tristream.llm.common import WordHashes, cut, mix, sliced, with_target
 
 BUCKETS, SMOOTH, TEMPER = 10_000, 1.0, 100
-MAX_TARGET = 200_000
 BINS, EDGE_ROWS = 4096, 100_000
 TOKEN = re.compile(r"\w+|[^\w\s]+")
 
@@ -46,11 +45,9 @@ def _count(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
     yield pa.RecordBatch.from_arrays([pa.array(at.astype(np.int32)), pa.array(counts[0][at]), pa.array(counts[1][at])], ["bucket", "raw_n", "target_n"])
 
 
-def fit_ratio(docs: DataFrame, target_ids: DataFrame) -> np.ndarray:
+def fit_ratio(docs: DataFrame) -> np.ndarray:
     """log p(bucket | target) - log p(bucket | all); BUCKETS counts come to the driver, whatever the corpus."""
-    ids = target_ids.select(F.col("doc_id").alias("_target_id")).distinct()
-    rows = docs.join(F.broadcast(ids), docs.doc_id == F.col("_target_id"), "left")
-    rows = rows.select("text", F.col("_target_id").isNotNull().alias("target")).mapInArrow(_count, "bucket int, raw_n long, target_n long")
+    rows = docs.select("text", "target").mapInArrow(_count, "bucket int, raw_n long, target_n long")
     counts = np.full((2, BUCKETS), SMOOTH)
     for r in rows.groupBy("bucket").agg(F.sum("raw_n").alias("raw_n"), F.sum("target_n").alias("target_n")).collect():
         counts[:, r.bucket] += r.raw_n, r.target_n
@@ -105,7 +102,7 @@ def place_of_kth(rows: DataFrame, k: int, key: str = "key", ties: tuple = ("doc_
 def importance_sample(docs: DataFrame, labels: DataFrame, column: str = "quality", share: float | None = None, seed: int = 3, doc_id: str = "doc_id", text: str = "text") -> DataFrame:
     """(doc_id, log_weight, gumbel_key, selected), one row per input row.
 
-    Target text: at most MAX_TARGET documents labelled 1, by hash.  `share` of the rows are
+    Target text: all documents labelled 1.  `share` of the rows are
     selected; by default the share of good ones among labelled documents (all without labels).
     Texts without words weigh 0; rows that repeat a doc_id share their noise; a null doc_id
     has noise of its own kind and comes last among ties.
@@ -114,8 +111,7 @@ def importance_sample(docs: DataFrame, labels: DataFrame, column: str = "quality
     if share is None:
         share = labels.where(F.col(column).isNotNull()).agg(F.avg((F.col(column) > 0).cast("double"))).first()[0]
         share = 1.0 if share is None else share
-    target = labelled_sample(labels, column, MAX_TARGET, F.col(column) > 0)
-    weights = log_weights(rows, fit_ratio(rows, target))
+    weights = log_weights(rows, fit_ratio(with_target(rows, labels, column)))
     u = (F.pmod(F.xxhash64(F.lit(seed), F.coalesce("doc_id", F.lit(-1))), F.lit(1 << 50)) + 0.5) / float(1 << 50)
     keyed = cut(weights.withColumn("gumbel_key", F.col("log_weight") - F.log(-F.log(u))))
     n = keyed.count()

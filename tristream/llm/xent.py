@@ -19,10 +19,9 @@ from pyspark import TaskContext
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from tristream.llm.common import WordHashes, cut, labelled_sample, mix, sliced, word_hashes
+from tristream.llm.common import WordHashes, cut, mix, sliced, with_target, word_hashes
 
 WEIGHT, ADD = 0.6, 0.5
-MAX_TARGET = 200_000
 RUN = 1 << 20
 #: Slots are 2^SLOT_BITS at least, and more once there are more runs than half of them.
 SLOT_BITS = 11
@@ -231,12 +230,9 @@ def _score(totals: tuple[int, int], vocabulary: int):
     return run
 
 
-def score_documents(docs: DataFrame, target_ids: DataFrame) -> DataFrame:
-    """(doc_id, n_tokens, score) of whole texts; target_ids (at most MAX_TARGET) tells the target's documents."""
-    ids = target_ids.select(F.col("doc_id").alias("_target_id")).distinct()
-    rows = docs.join(F.broadcast(ids), docs.doc_id == F.col("_target_id"), "left")
-    rows = rows.select("doc_id", "text", F.col("_target_id").isNotNull().alias("target"))
-    runs = cut(rows.mapInArrow(_encode, RUNS))
+def score_documents(docs: DataFrame) -> DataFrame:
+    """(doc_id, n_tokens, score) of whole texts (doc_id, text, target)."""
+    runs = cut(docs.mapInArrow(_encode, RUNS))
     size = runs.agg(F.count("*").alias("runs"), F.coalesce(F.sum("words"), F.lit(0)).alias("words"), F.coalesce(F.sum("targets"), F.lit(0)).alias("targets")).first()
     vocabulary = runs.select("y").mapInArrow(_vocabulary, "word long").distinct().count()
     bits = max(SLOT_BITS, int(size.runs).bit_length() + 1)
@@ -254,8 +250,7 @@ def cross_entropy_difference(docs: DataFrame, labels: DataFrame, column: str = "
     repeat a doc_id are scored each by its own text.
     """
     rows = docs.select(F.col(doc_id).cast("long").alias("doc_id"), F.col(text).alias("text"))
-    target = labelled_sample(labels, column, MAX_TARGET, F.col(column) > 0)
-    return score_documents(rows, target)
+    return score_documents(with_target(rows, labels, column))
 
 
 def op7_cross_entropy_difference(spark, sf_dir: str) -> DataFrame:
