@@ -24,8 +24,8 @@ CONTEXT, SHORTEST, LONGEST = 48, 12, 400
 THRESHOLD = 0.5
 TREES, DEPTH, FINDINGS = 40, 7, 6_000
 OPEN, CLOSE, MASK = "\x02", "\x03", "[SECRET]"
-#: A run of token characters with a digit in it, or of 24 at least.
-CANDIDATE = r"(?<![A-Za-z0-9+/_=-])(?:[A-Za-z+/_=-]*+[0-9][A-Za-z0-9+/_=-]*+|[A-Za-z+/_=-]{24,}+)"
+#: A run of token characters with a digit in it, or of 24 at least; '=' only pads its end, so NAME=value is two runs.
+CANDIDATE = r"(?<![A-Za-z0-9+/_-])(?:[A-Za-z+/_-]*+[0-9][A-Za-z0-9+/_-]*+|[A-Za-z+/_-]{24,}+)(?:={1,2}(?![A-Za-z0-9+/_=-]))?+"
 #: Words and letter pairs that are frequent in text and identifiers, and cues beside a candidate.
 DICTIONARY = (
     "the|and|for|that|this|with|from|have|not|are|was|you|all|can|get|set|new|old|key|your|api|here|test|example|sample|demo|dummy|"
