@@ -54,6 +54,15 @@ def test_secrets_of_env_files(spark, docs, forest):
     assert all(texts[i][r.start : r.start + len(r.secret)] == r.secret for i, r in by.items())
 
 
+def test_long_secrets(spark, docs, forest):
+    import base64
+
+    key = base64.b64encode(random.Random(8).randbytes(1217)).decode()
+    texts = {1: f'private_key = "{key}"', 2: f"PRIVATE_KEY={key}", 3: f"Authorization: Bearer eyJ{key[:900].replace('/', '_').replace('+', '-')}"}
+    found = {r.doc_id: r.secret for r in secrets.scan(docs(list(texts.items())), forest).collect()}
+    assert all(len(found[i]) > 900 and texts[i].rstrip('"').endswith(found[i]) for i in texts)
+
+
 def test_redaction(spark, docs, forest):
     key = "f3ef4d6b2755a36d7d9c25bd72c4d5f67e061fda"
     d = docs([(1, f'token = "{key}" x'), (2, "clean"), (None, f'token = "{key}"'), (3, None)])

@@ -20,7 +20,7 @@ from pyspark.sql import functions as F
 
 from tristream.llm.common import cut
 
-CONTEXT, SHORTEST, LONGEST = 48, 12, 400
+CONTEXT, SHORTEST, HEAD = 48, 12, 64
 THRESHOLD = 0.5
 TREES, DEPTH, FINDINGS = 40, 7, 6_000
 OPEN, CLOSE, MASK = "\x02", "\x03", "[SECRET]"
@@ -63,7 +63,7 @@ def with_features(found: DataFrame) -> DataFrame:
         "f_digits": _share("[0-9]"),
         "f_upper": _share("[A-Z]"),
         "f_hex": flag(F.col("_low").rlike("^[0-9a-f]+$")),
-        "f_distinct": F.size(F.array_distinct("_chars")) / F.col("f_length"),
+        "f_distinct": F.size(F.array_distinct(F.slice("_chars", 1, HEAD))) / F.least("f_length", F.lit(float(HEAD))),  # of its head, or it falls with length
         "f_entropy": entropy,
         "f_dictionary": _share(f"({DICTIONARY})", "_low"),
         "f_pairs": F.regexp_count("_low", F.lit(f"(?=({PAIRS}))")) / F.col("f_length"),
@@ -137,7 +137,7 @@ def candidates(docs: DataFrame, doc_id: str = "doc_id", text: str = "text") -> D
     """(doc_id, nth, start, candidate, before) of every whole text.
 
     Candidates are put between marks and the text is split at these, so that each piece is a
-    candidate with what follows it; running lengths give places.  Runs of LONGEST or more are not candidates.
+    candidate with what follows it; running lengths give places.  Runs of any length from SHORTEST on are candidates.
     """
     value = F.translate(F.col(text), OPEN + CLOSE, "  ")
     rows = docs.select(F.col(doc_id).alias("doc_id"), value.alias("text")).where(F.col("text").rlike(CANDIDATE))
@@ -155,7 +155,7 @@ def candidates(docs: DataFrame, doc_id: str = "doc_id", text: str = "text") -> D
     up_to = Window.partitionBy("doc_id", "row").orderBy("nth").rowsBetween(Window.unboundedPreceding, -1)
     rows = rows.withColumn("start", F.coalesce(F.sum("x.n").over(up_to), F.lit(0)))
     return rows.where("nth > 0").select("doc_id", "nth", "start", F.col("x.candidate").alias("candidate"), F.col("x.before").alias("before")).where(
-        F.length("candidate").between(SHORTEST, LONGEST - 1)
+        F.length("candidate") >= SHORTEST
     )
 
 
