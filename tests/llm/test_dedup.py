@@ -175,10 +175,96 @@ def test_hadamard_is_orthogonal():
     assert np.allclose(h @ h.T, np.eye(16))
 
 
-def test_count_is_over_all_documents(spark, docs, words):
-    d = docs([(i, "the same five words here " + " ".join(words(30, i))) for i in range(60)])
-    w = minhash.fit_weights(d.select(F.col("doc_id"), F.col("text")))
-    from tristream.llm.common import WordHashes, shingles, word_hashes
+def stored(docs):
+    return minhash.shingled(docs.select(F.monotonically_increasing_id().alias("row"), "doc_id", minhash._text_key("text").alias("text_key"), "text"))
+
+
+def test_idf_counts_documents_but_not_copies(spark, docs, words):
+    from tristream.llm.common import WordHashes
+
+    common, base = "the same five words here", " ".join(words(100, 99))
+    d = docs([(i, f"{common} " + " ".join(words(30, i))) for i in range(60)] + [(100 + i, base + f" x{i}") for i in range(60)])
+    w = minhash.fit_weights(stored(d))
+    h = lambda t: minhash.shingle_counts(t, WordHashes())[0]
+    shared, own, copied = w.of(h(common))[0], w.of(h(" ".join(words(30, 3)[:5])))[0], w.of(h(base)).mean()
+    assert 55 <= w.docs <= 64 and shared == pytest.approx(np.log1p(w.docs / 60), abs=0.1)
+    assert own == pytest.approx(np.log1p(w.docs), abs=0.01) and copied > 0.75 * own
+
+
+def weighted_truth(texts, threshold=0.8):
+    """Pairs of rows by weighted Jaccard similarity, df counted exactly over documents that share no min-hash with an earlier one."""
+    from tristream.llm.common import WordHashes, mix
+
+    memo = WordHashes()
+    sets = [minhash.shingle_counts(t, memo) for t in texts]
+    seen, df, n = [set() for _ in range(minhash.SKETCHES)], Counter(), 0
+    for h, _ in sets:
+        low = [int(mix(h * k).min()) for k in minhash._SKETCH_KEYS] if len(h) else []
+        if low and not any(x in s for x, s in zip(low, seen, strict=True)):
+            n += 1
+            df.update(h.tolist())
+        for x, s in zip(low, seen, strict=False):
+            s.add(x)
+    maps = [{x: c * np.log1p(n / max(1, df[x])) for x, c in zip(h.tolist(), tf.tolist(), strict=True)} for h, tf in sets]
+    holders = {}
+    for i, m in enumerate(maps):
+        for x in m:
+            holders.setdefault(x, []).append(i)
+    shared = Counter()
+    for held in holders.values():
+        for a, i in enumerate(held):
+            for j in held[:a]:
+                shared[j, i] += 1
+    total = [sum(m.values()) for m in maps]
+    out = {}
+    for i, j in shared:
+        if len(maps[i].keys() & maps[j].keys()) * 3 > min(len(maps[i]), len(maps[j])):
+            both = sum(min(v, maps[j].get(x, 0)) for x, v in maps[i].items())
+            out[i, j] = both / (total[i] + total[j] - both)
+    return out
+
+
+def test_recall_against_brute_force_weighted_similarity(spark):
+    """On the documents, and on texts that share long passages: every pair from 0.8 on ends in one class, and no class without such a link."""
+    d = spark.read.parquet("/root/testdata/sf0.01/documents.parquet").select("doc_id", "text")
+    rows = [(r.doc_id, r.text) for r in d.collect()]
+    r = random.Random(8)
+    for i, (_, t) in list(enumerate(rows))[:120]:  # near copies at all distances, and strangers that share a third of their words
+        w = (t or "").split()
+        if len(w) > 60:
+            rows.append((10_000 + i, " ".join(edited(w, 1 + r.randrange(len(w) // 25), i))))
+            rows.append((20_000 + i, " ".join(rows[0][1].split()[:200] + w[: 2 * 200])))
+    got = classes(minhash.near_duplicates(spark.createDataFrame(rows, "doc_id long, text string")))
+    sim = weighted_truth([t for _, t in rows])
+    ids = [i for i, _ in rows]
+    near = [(i, j) for (i, j), s in sim.items() if s >= 0.8]
+    found = sum(got[ids[i]] == got[ids[j]] for i, j in near)
+    assert len(near) > 120 and found >= 0.95 * len(near)
+    root = {i: i for i in ids}
 
-    h = shingles(word_hashes("the same five words here", WordHashes()), 5)
-    assert w.of(h)[0] == pytest.approx(minhash.FLOOR) and w.of(h + np.uint64(12345))[0] > 0.8
+    def find(x):
+        while root[x] != x:
+            x = root[x]
+        return x
+
+    for (i, j), s in sim.items():
+        if s >= 0.78:
+            a, b = find(ids[i]), find(ids[j])
+            root[max(a, b)] = min(a, b)
+    assert all(find(i) == find(c) for i, c in got.items())
+
+
+def test_one_id_with_different_texts(spark, docs, words):
+    a, b = words(120, 1), words(120, 2)
+    d = docs([(1, " ".join(a)), (1, " ".join(b)), (2, " ".join(edited(a, 1, 1))), (3, " ".join(edited(b, 1, 2))), (4, " ".join(words(120, 3)))])
+    out = minhash.near_duplicates(d).collect()
+    assert sorted((r.doc_id, r.class_id, r.class_size, r.kept) for r in out) == [(1, 1, 2, True), (1, 1, 2, True), (2, 1, 2, False), (3, 1, 2, False), (4, 4, 1, True)]
+    assert sorted((r.doc_id, r.text) for r in minhash.stage_dedup(spark, d, "").collect()) == sorted([(1, " ".join(a)), (1, " ".join(b)), (4, " ".join(words(120, 3)))])
+
+
+def test_a_bucket_with_many_components(spark, docs, words, monkeypatch):
+    """Strangers that share most of their words fill common buckets; blocks are met pairwise and links between components are found."""
+    monkeypatch.setattr(minhash, "BLOCK", 16)
+    base = words(100, 5)
+    texts = [(i, " ".join(base + words(60, 100 + i // 2) + words(3, 300 + i))) for i in range(120)]
+    assert classes(minhash.near_duplicates(docs(texts))) == {i: i - i % 2 for i in range(120)}

@@ -15,6 +15,8 @@ from pyspark.sql import functions as F
 
 #: Rows of ids that may be broadcast: 16 MB of longs.  Beyond it the join shuffles.
 BROADCAST_IDS = 2_000_000
+#: Keys that may hold more than one part in so many of all rows: as many at most, so their facts can be broadcast.
+HEAVY_KEYS = 1_000
 WORD = re.compile(r"\w+")
 
 
@@ -23,9 +25,14 @@ def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
 
 
 def work_dir(spark: SparkSession) -> str:
-    """A new folder below spark.checkpoint.dir; a temporary one is set only where that is unset."""
+    """A new folder below spark.checkpoint.dir.
+
+    Where that is unset, a temporary one is set in local mode; on a cluster it is an error, as executors share no local folder.
+    """
     base = spark.conf.get("spark.checkpoint.dir", None)
     if not base:
+        if not spark.conf.get("spark.master", "local").startswith("local"):
+            raise RuntimeError("set spark.checkpoint.dir to a folder that the driver and all executors share")
         base = tempfile.mkdtemp(prefix="tristream-")
         spark.conf.set("spark.checkpoint.dir", base)
     return f"{base.rstrip('/')}/tristream/{uuid.uuid4().hex}"
@@ -44,6 +51,19 @@ def keep_ids(df: DataFrame, ids: DataFrame, key: str, n_ids: int, how: str = "le
     return df.join(F.broadcast(ids) if n_ids <= BROADCAST_IDS else ids, key, how)
 
 
+def join_heavy(rows: DataFrame, facts: DataFrame, key: str, size: str, total: int) -> DataFrame:
+    """Inner join of rows with one fact row a key, with no key's rows in one task.
+
+    `size` counts a key's rows among `total`, so at most HEAVY_KEYS keys hold more than total / HEAVY_KEYS of them: these facts
+    are broadcast, and all other keys are joined as they come.  `facts` is read three times and should be a written table.
+    """
+    bound = max(64, total // HEAVY_KEYS)
+    heavy = facts.where(F.col(size) > bound)
+    hot = rows.join(F.broadcast(heavy), key)
+    cold = rows.join(F.broadcast(heavy.select(key)), key, "left_anti").join(facts.where(F.col(size) <= bound), key)
+    return hot.unionByName(cold)
+
+
 def sliced(batches: Iterator[pa.RecordBatch], rows: int = 500) -> Iterator[pa.RecordBatch]:
     """Arrow batches in slices, so that only few rows at a time are Python objects."""
     for batch in batches:
