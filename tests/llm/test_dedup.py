@@ -156,9 +156,41 @@ def test_a_bucket_of_many_blocks(spark):
     assert {r.n_links for r in got} == {1299} and {r.component_id for r in got} == {0} and sum(r.kept for r in got) == 1
 
 
+def test_one_id_with_different_vectors(spark):
+    rng = np.random.default_rng(9)
+    a, b, c = ([float(np.float32(x)) for x in rng.normal(size=64)] for _ in range(3))
+    near = lambda v: [float(np.float32(x + 0.01)) for x in v]
+    rows = [(1, a, 0), (1, b, 0), (2, near(a), 0), (3, near(b), 0), (4, c, 0), (4, c, 0)]
+    got = sorted((r.vec_id, r.n_links, r.component_id) for r in crosspoly.near_vectors(vectors(spark, rows)).collect())
+    assert got == [(1, 1, 1), (1, 1, 1), (2, 1, 1), (3, 1, 1), (4, 1, 4), (4, 1, 4)]
+
+
+@pytest.mark.parametrize("dimension", [8, 48, 200])
+def test_other_dimensions_against_brute_force(spark, dimension):
+    rng = np.random.default_rng(dimension)
+    rows = []
+    for g in range(12):
+        c = rng.normal(size=dimension)
+        rows += [(g * 50 + i, [float(np.float32(x)) for x in c + rng.normal(size=dimension) * 0.2], 0) for i in range(12)]
+    got = {r.vec_id: (r.n_links, r.component_id) for r in crosspoly.near_vectors(vectors(spark, rows)).collect()}
+    assert got == brute(rows)
+
+
+def test_signs_lose_no_pair_at_the_threshold():
+    rng = np.random.default_rng(3)
+    x = rng.normal(size=(20000, 64))
+    x /= np.linalg.norm(x, axis=1, keepdims=True)
+    z = rng.normal(size=x.shape)
+    z -= (z * x).sum(1, keepdims=True) * x
+    z /= np.linalg.norm(z, axis=1, keepdims=True)
+    a, b = crosspoly.sketches(x), crosspoly.sketches(0.95 * x + np.sqrt(1 - 0.95**2) * z)
+    differ = np.bitwise_count((a ^ b).view(np.uint64)).sum(1)
+    assert differ.max() <= crosspoly.sketch_limit(0.95) < 45
+
+
 @pytest.mark.parametrize("k", [1, 2, 3])
 def test_chance_to_agree(k):
-    rng = np.random.default_rng(1)
+    rng = np.random.default_rng(77)
     x = rng.normal(size=(1500, 64))
     x /= np.linalg.norm(x, axis=1, keepdims=True)
     z = rng.normal(size=x.shape)
@@ -167,7 +199,7 @@ def test_chance_to_agree(k):
     y = 0.95 * x + np.sqrt(1 - 0.95**2) * z
     (a, p), (b, q) = crosspoly.axis_codes(x, k, 3), crosspoly.axis_codes(y, k, 3)
     hit = (a == b) | (p == b[:, :, None]).any(2) | (q == a[:, :, None]).any(2)
-    assert hit.mean() > crosspoly.AGREE[k]
+    assert hit.mean() > crosspoly.agreement(64, k, 0.95)
 
 
 def test_hadamard_is_orthogonal():

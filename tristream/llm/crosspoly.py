@@ -8,17 +8,20 @@ closest axis.  A pair is a candidate where one's own bucket is among the
 other's own or probed ones; candidates are verified by cosine in double precision.
 
 `k` follows from the number of vectors, so that buckets of unrelated vectors stay
-small at any size, and `tables` from `k`, so that the chance to miss a pair at
-the threshold stays below MISS.
-
-Large buckets are dealt into blocks by a hash, and every two blocks of a
-bucket are one unit of work that ends in counts and a spanning forest, never in
-a list of pairs.  A pair is counted in the first bucket of all that it
-shares, so no distinct over pairs is needed.  Equal vectors are one class.
+small at any size, and `tables` from the chance to agree at the threshold, measured for the dimension at hand, so that the
+chance to miss a pair at the threshold stays below MISS.
+
+Buckets hold numbers and SKETCH_BITS signs of two more rotations, not vectors.  Large buckets are dealt into blocks by a hash, and
+every two blocks of a bucket are one unit of work.  A first pass over units keeps the members whose signs are likely
+for a pair at the threshold; these alone bring their vectors to the second, which ends in counts and a
+spanning forest, never in a list of pairs.  A pair is counted in the first bucket of all that it
+shares, so no distinct over pairs is needed.  Equal vectors are one class, and classes have numbers of their own, so rows
+that repeat a vec_id with different vectors are vectors by themselves.
 """
 
 from __future__ import annotations
 
+import functools
 import math
 from collections.abc import Iterator
 
@@ -28,21 +31,50 @@ import xxhash
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from tristream.llm.common import cut, sliced
+from tristream.llm.common import cut, join_heavy, sliced
 from tristream.llm.components import connected_components
 
 THRESHOLD = 0.95
 BUCKET, BLOCK = 64, 512
-#: Least chance that two vectors at the threshold share a hash when probes count; measured, dimension 64.
-AGREE = {1: 0.85, 2: 0.66, 3: 0.48, 4: 0.33}
 MISS = 1e-5
+SKETCH_BITS, LOST = 128, 1e-8
+#: Heavy buckets that may be broadcast.
+BROADCAST_BUCKETS = 200_000
 
 
-def hash_shape(n: int, dimension: int) -> tuple[int, int]:
+def hash_shape(n: int, dimension: int, threshold: float = THRESHOLD) -> tuple[int, int]:
     """(hashes a bucket, tables) for n vectors."""
     sides = 2 * padded(dimension)
     k = min(4, max(1, math.ceil(math.log(max(1, n / BUCKET)) / math.log(sides))))
-    return k, math.ceil(math.log(MISS) / math.log(1 - AGREE[k]))
+    return k, max(1, math.ceil(math.log(MISS) / math.log(1 - agreement(dimension, k, threshold))))
+
+
+@functools.cache
+def agreement(dimension: int, k: int, threshold: float, pairs: int = 4000) -> float:
+    """Chance that two vectors at the threshold share a bucket of a table when probes count, less three standard errors; drawn by a fixed seed."""
+    if dimension < 2 or threshold >= 1:
+        return 1 - MISS
+    rng = np.random.default_rng(1)
+    x = rng.normal(size=(pairs, dimension))
+    x /= np.linalg.norm(x, axis=1, keepdims=True)
+    z = rng.normal(size=x.shape)
+    z -= (z * x).sum(1, keepdims=True) * x
+    z /= np.linalg.norm(z, axis=1, keepdims=True)
+    y = threshold * x + math.sqrt(1 - threshold**2) * z
+    (a, p), (b, q) = axis_codes(x, k, 2), axis_codes(y, k, 2)
+    hit = ((a == b) | (p == b[:, :, None]).any(2) | (q == a[:, :, None]).any(2)).mean()
+    return float(np.clip(hit - 3 * math.sqrt(hit * (1 - hit) / pairs), MISS, 1 - MISS))
+
+
+def sketch_limit(threshold: float, bits: int = SKETCH_BITS, lost: float = LOST) -> int:
+    """Most signs in which a pair at the threshold differs, but for a chance of `lost`."""
+    p = math.acos(max(-1.0, min(1.0, threshold))) / math.pi
+    left = 1.0
+    for m in range(bits):
+        left -= math.comb(bits, m) * p**m * (1 - p) ** (bits - m)
+        if left <= lost:
+            return m
+    return bits
 
 
 def padded(d: int) -> int:
@@ -71,6 +103,21 @@ def unit(v: list | None) -> np.ndarray | None:
     return x / np.sqrt((x * x).sum())
 
 
+def sketches(x: np.ndarray, seed: int = 23) -> np.ndarray:
+    """SKETCH_BITS signs of rotated unit vectors as two longs each."""
+    d = padded(x.shape[1])
+    wide = np.zeros((len(x), d))
+    wide[:, : x.shape[1]] = x
+    rng = np.random.default_rng(seed)
+    signs: list[np.ndarray] = []
+    while sum(s.shape[1] for s in signs) < SKETCH_BITS:
+        y = wide
+        for _ in range(3):
+            y = hadamard(y * rng.choice((-1.0, 1.0), d))
+        signs.append(y[:, :SKETCH_BITS] > 0)
+    return np.packbits(np.concatenate(signs, axis=1)[:, :SKETCH_BITS], axis=1).view(np.int64)
+
+
 def axis_codes(x: np.ndarray, k: int, tables: int, seed: int = 11) -> tuple[np.ndarray, np.ndarray]:
     """Own codes (n, tables) and probed codes (n, tables, k) of unit vectors."""
     n, d0 = x.shape
@@ -102,44 +149,95 @@ def axis_codes(x: np.ndarray, k: int, tables: int, seed: int = 11) -> tuple[np.n
 def _keys(vectors: DataFrame) -> DataFrame:
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in sliced(batches):
-            units = [unit(v) for v in batch.column(1).to_pylist()]
+            units = [unit(v) for v in batch.column(2).to_pylist()]
             data = [None if u is None else u.tobytes() for u in units]
             keys = [None if x is None else xxhash.xxh3_128_hexdigest(x) for x in data]
-            yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(keys, pa.string()), pa.array(data, pa.binary())], ["vec_id", "key", "unit"])
+            yield pa.RecordBatch.from_arrays([batch.column(0), batch.column(1), pa.array(keys, pa.string()), pa.array(data, pa.binary())], ["row", "vec_id", "key", "unit"])
+
+    return vectors.mapInArrow(run, "row long, vec_id long, key string, unit binary")
 
-    return vectors.mapInArrow(run, "vec_id long, key string, unit binary")
 
+CODED = "rep long, copies long, dim int, unit binary, s1 long, s2 long, codes array<long>"
 
-def _entries(reps: DataFrame, k: int, tables: int) -> DataFrame:
-    """One row for each own and probed bucket of a vector, with what a block needs to compare it."""
+
+def _coded(reps: DataFrame, k: int, tables: int) -> DataFrame:
+    """Vectors (rep, unit, copies) with their signs and, table by table, the codes of their own and probed buckets."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for whole in sliced(batches):
             rows = list(zip(*(whole.column(i).to_pylist() for i in range(3)), strict=True))
-            if rows:
-                for dim in {len(r[1]) for r in rows}:
-                    some = [r for r in rows if len(r[1]) == dim]
-                    x = np.stack([np.frombuffer(r[1], np.float64) for r in some])
-                    own, probes = axis_codes(x, k, tables)
-                    codes = np.concatenate([own[:, :, None], probes], axis=2)
-                    n, per = len(some), tables * (k + 1)
-                    table = np.tile(np.repeat(np.arange(tables), k + 1), n)
-                    bucket = [f"{dim}:{t}:{c}" for t, c in zip(table.tolist(), codes.reshape(-1).tolist(), strict=True)]
-                    every = [x for r, c in zip(some, codes, strict=True) for x in [c.tobytes()] * per]
-                    yield pa.RecordBatch.from_arrays(
-                        [
-                            pa.array(bucket),
-                            pa.array(table.astype(np.int32)),
-                            pa.array(np.tile(np.arange(k + 1) == 0, n * tables)),
-                            pa.array(np.repeat(np.array([r[0] for r in some], np.int64), per)),
-                            pa.array(np.repeat(np.array([r[2] for r in some], np.int64), per)),
-                            pa.array([u for r in some for u in [r[1]] * per], pa.binary()),
-                            pa.array(every, pa.binary()),
-                        ],
-                        ["bucket", "at", "own", "rep", "copies", "unit", "codes"],
-                    )
-
-    return reps.mapInArrow(run, "bucket string, at int, own boolean, rep long, copies long, unit binary, codes binary")
+            for dim in {len(r[1]) for r in rows}:
+                some = [r for r in rows if len(r[1]) == dim]
+                x = np.stack([np.frombuffer(r[1], np.float64) for r in some])
+                own, probes = axis_codes(x, k, tables)
+                codes = np.concatenate([own[:, :, None], probes], axis=2).reshape(len(some), -1)
+                signs = sketches(x)
+                columns = [
+                    pa.array([r[0] for r in some], pa.int64()), pa.array([r[2] for r in some], pa.int64()), pa.array([dim // 8] * len(some), pa.int32()),
+                    pa.array([r[1] for r in some], pa.binary()), pa.array(signs[:, 0]), pa.array(signs[:, 1]), pa.array(list(codes), pa.list_(pa.int64())),
+                ]
+                yield pa.RecordBatch.from_arrays(columns, [c.split()[0] for c in CODED.split(", ")])
+
+    return reps.select("rep", "unit", "copies").mapInArrow(run, CODED)
+
+
+def _grouped(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.Table]:
+    """Tables of the rows of each unit (dim, at, code, i, j) with two or more, in partitions sorted by these."""
+
+    def edges(t: pa.Table) -> np.ndarray:
+        new = np.zeros(len(t), bool)
+        new[0] = True
+        for c in UNIT:
+            x = t[c].to_numpy()
+            new[1:] |= x[1:] != x[:-1]
+        return np.append(np.flatnonzero(new), len(t))
+
+    rest: pa.Table | None = None
+    for batch in batches:
+        if not batch.num_rows:
+            continue
+        t = pa.Table.from_batches([batch])
+        t = t if rest is None else pa.concat_tables([rest, t])
+        at = edges(t)
+        for a, b in zip(at[:-2], at[1:-1], strict=True):
+            if b - a > 1:
+                yield t.slice(a, b - a)
+        rest = t.slice(at[-2])
+    if rest is not None and len(rest) > 1:
+        yield rest
+
+
+UNIT = ("dim", "at", "code", "i", "j")
+
+
+def _likely(t: pa.Table, limit: int) -> tuple[np.ndarray, np.ndarray]:
+    """Places (x, y) of the pairs of a unit, each once, one of whose own bucket it is and whose signs differ in `limit` at most."""
+    own, side, rep = t["own"].to_numpy(), t["side"].to_numpy(), t["rep"].to_numpy()
+    none = np.zeros(0, np.int64)
+    if not own.any():
+        return none, none
+    left, right = (np.flatnonzero(side == 0), np.flatnonzero(side == 1)) if side.any() else (np.arange(len(t)),) * 2
+    differ = np.zeros((len(left), len(right)), np.uint8)
+    for c in ("s1", "s2"):
+        s = t[c].to_numpy()
+        differ += np.bitwise_count(s[left].view(np.uint64)[:, None] ^ s[right].view(np.uint64)[None, :])
+    near = (differ <= limit) & (own[left][:, None] | own[right][None, :])
+    x, y = np.nonzero(near)
+    x, y = left[x], right[y]
+    keep = rep[x] != rep[y] if side.any() else rep[x] < rep[y]
+    return x[keep], y[keep]
+
+
+def _promising(limit: int):
+    """Only those rows of each unit that are in a likely pair."""
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for t in _grouped(batches):
+            x, y = _likely(t, limit)
+            if len(x):
+                yield from t.take(pa.array(np.unique(np.concatenate([x, y])))).combine_chunks().to_batches()
+
+    return run
 
 
 def _roots(n: int, a: np.ndarray, b: np.ndarray) -> np.ndarray:
@@ -156,77 +254,68 @@ def _roots(n: int, a: np.ndarray, b: np.ndarray) -> np.ndarray:
         root = after
 
 
-def _compare(threshold: float, k: int, tables: int):
-    """Counts and spanning links of every (bucket, i, j) of a partition sorted by these."""
+def _compare(threshold: float, k: int, tables: int, limit: int):
+    """Counts and spanning links of every unit, whose rows have their vectors and codes."""
 
     def block(t: pa.Table) -> tuple | None:
-        rep, copies = t["rep"].to_numpy(), t["copies"].to_numpy()
-        own, side, at = t["own"].to_numpy(), t["side"].to_numpy(), int(t["at"][0].as_py())
-        if not own.any() or len(rep) < 2:
+        a, b = _likely(t, limit)
+        if not len(a):
             return None
-        x = np.stack([np.frombuffer(u, np.float64) for u in t["unit"].to_pylist()])
-        codes = np.stack([np.frombuffer(c, np.int64) for c in t["codes"].to_pylist()]).reshape(-1, tables, k + 1)
-        if side.any():  # two blocks of a bucket
-            left, right = np.flatnonzero(side == 0), np.flatnonzero(side == 1)
-        else:
-            left = right = np.arange(len(rep))
-        if not len(left) or not len(right):
-            return None
-        close = x[left] @ x[right].T >= threshold
-        close &= own[left][:, None] | own[right][None, :]
-        i, j = np.nonzero(close)
-        i, j = left[i], right[j]
-        keep = rep[i] != rep[j] if side.any() else rep[i] < rep[j]
-        i, j = i[keep], j[keep]
+        rep, copies, at = t["rep"].to_numpy(), t["copies"].to_numpy(), int(t["at"][0].as_py())
+        unit = np.stack([np.frombuffer(u, np.float64) for u in t["unit"].to_pylist()])
+        names, inverse = np.unique(rep, return_inverse=True)
+        links, i, j = np.zeros(len(names)), [], []
+        for cut_at in range(0, len(a), 1 << 16):  # so many pairs at a time
+            p, q = a[cut_at : cut_at + (1 << 16)], b[cut_at : cut_at + (1 << 16)]
+            close = np.einsum("nd,nd->n", unit[p], unit[q]) >= threshold
+            i.append(p[close])
+            j.append(q[close])
+        i, j = np.concatenate(i), np.concatenate(j)
         if not len(i):
             return None
-        # the first bucket that both share: the earliest table, then the least code in it
-        ci, cj = codes[i], codes[j]
-        never = np.int64(1 << 62)
-        mine = np.where((cj == ci[:, :, :1]).any(2), ci[:, :, 0], never)
-        theirs = np.where((ci == cj[:, :, :1]).any(2), cj[:, :, 0], never)
-        shared = np.minimum(mine, theirs)
-        first = (shared < never).argmax(1)
-        here = int(t["bucket"][0].as_py().rsplit(":", 1)[1])
-        keep = (first == at) & (shared[np.arange(len(i)), first] == here)
+        codes = np.array(t["codes"].to_pylist(), np.int64).reshape(-1, tables, k + 1)
+        here, keep = int(t["code"][0].as_py()), []
+        for cut_at in range(0, len(i), 1 << 14):
+            # the first bucket that both share: the earliest table, then the least code in it
+            ci, cj = codes[i[cut_at : cut_at + (1 << 14)]], codes[j[cut_at : cut_at + (1 << 14)]]
+            never = np.int64(1 << 62)
+            mine = np.where((cj == ci[:, :, :1]).any(2), ci[:, :, 0], never)
+            theirs = np.where((ci == cj[:, :, :1]).any(2), cj[:, :, 0], never)
+            shared = np.minimum(mine, theirs)
+            first = (shared < never).argmax(1)
+            keep.append((first == at) & (shared[np.arange(len(ci)), first] == here))
+        keep = np.concatenate(keep)
         i, j = i[keep], j[keep]
         if not len(i):
             return None
-        names, inverse = np.unique(rep, return_inverse=True)
-        a, b = inverse[i], inverse[j]
-        links = np.bincount(a, copies[j], len(names)) + np.bincount(b, copies[i], len(names))
-        root = _roots(len(names), a, b)
+        x, y = inverse[i], inverse[j]
+        links = np.bincount(x, copies[j], len(names)) + np.bincount(y, copies[i], len(names))
+        root = _roots(len(names), x, y)
         hit = np.flatnonzero(links)
         return names[hit], links[hit].astype(np.int64), names[root[hit]]
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        rest: pa.Table | None = None
-
-        def groups(t: pa.Table, last: bool) -> tuple[list[pa.Table], pa.Table | None]:
-            key = t["unit_of_work"].combine_chunks().to_numpy(zero_copy_only=False)
-            edges = np.append(np.flatnonzero(np.append(True, key[1:] != key[:-1])), len(key))
-            spans = list(zip(edges[:-1], edges[1:], strict=True))
-            if not last:
-                spans, tail = spans[:-1], t.slice(edges[-2])
-            else:
-                tail = None
-            return [t.slice(a, b - a) for a, b in spans if b - a > 1], tail
-
-        def out(found: list) -> pa.RecordBatch:
-            cols = [np.concatenate(c) if found else np.array([], np.int64) for c in (zip(*found, strict=True) if found else ([], [], []))]
-            return pa.RecordBatch.from_arrays([pa.array(c) for c in cols], ["rep", "n", "root"])
-
-        for batch in batches:
-            t = pa.Table.from_batches([batch])
-            t = t if rest is None else pa.concat_tables([rest, t])
-            done, rest = groups(t, False) if len(t) else ([], t)
-            yield out([x for g in done if (x := block(g)) is not None])
-        if rest is not None and len(rest):
-            yield out([x for g in groups(rest, True)[0] if (x := block(g)) is not None])
+        for t in _grouped(batches):
+            if (found := block(t)) is not None:
+                yield pa.RecordBatch.from_arrays([pa.array(c) for c in found], ["rep", "n", "root"])
 
     return run
 
 
+def _dealt(coded: DataFrame, k: int) -> DataFrame:
+    """(dim, at, code, i, j, side, own, rep, s1, s2): own and probed buckets, those above BLOCK rows as pairs of blocks."""
+    slots = coded.select("rep", "dim", "s1", "s2", F.posexplode("codes").alias("slot", "code"))
+    entries = cut(slots.select("dim", F.expr(f"slot div {k + 1}").cast("int").alias("at"), "code", (F.col("slot") % (k + 1) == 0).alias("own"), "rep", "s1", "s2"))
+    keys = ["dim", "at", "code"]
+    sizes = entries.groupBy(*keys).agg(F.count("*").alias("n"), F.max("own").alias("owned")).where(F.col("n") > 1)
+    large = cut(sizes.where(F.col("n") > BLOCK).select(*keys, F.when(F.col("owned"), F.ceil(F.col("n") / BLOCK)).otherwise(0).cast("int").alias("blocks")))
+    side = F.broadcast(large) if large.count() <= BROADCAST_BUCKETS else large
+    blocks = F.coalesce("blocks", F.lit(1))
+    e = entries.join(side, keys, "left").withColumn("mine", F.when(blocks > 0, F.pmod(F.xxhash64("rep"), F.greatest(blocks, F.lit(1)))).cast("int"))
+    e = e.where(blocks > 0).withColumn("other", F.explode(F.sequence(F.lit(0), blocks - 1)))
+    return e.select(*keys, F.least("mine", "other").alias("i"), F.greatest("mine", "other").alias("j"), (F.col("mine") > F.col("other")).cast("int").alias("side"), "own", "rep", "s1", "s2")
+
+
 def near_vectors(
     vectors: DataFrame, threshold: float = THRESHOLD, shape: tuple[int, int] | None = None,
     vec_id: str = "vec_id", embedding: str = "embedding",
@@ -236,38 +325,30 @@ def near_vectors(
     n_links: other vectors with a cosine of at least `threshold` that were found, equal ones
     included; component_id: least vec_id reachable by links.  Vectors that are null, empty, zero or hold
     a null or non-finite component link with nothing, and so do vectors of different length or
-    without a vec_id.  An empty table gives an empty result; other columns are not read.
+    without a vec_id.  Rows that repeat a vec_id are vectors by themselves, each with the links of its own vector.  An empty table gives an empty result; other columns are not read.
     """
-    rows = vectors.select(F.col(vec_id).cast("long").alias("vec_id"), F.col(embedding).alias("embedding"))
+    rows = vectors.select(F.monotonically_increasing_id().alias("row"), F.col(vec_id).cast("long").alias("vec_id"), F.col(embedding).alias("embedding"))
     keyed = cut(_keys(rows))
     valid = keyed.where("key IS NOT NULL AND vec_id IS NOT NULL")
-    classes = cut(valid.groupBy("key").agg(F.min("vec_id").alias("rep"), F.count("*").alias("copies")))
+    classes = cut(valid.groupBy("key").agg(F.min("row").alias("rep"), F.min("vec_id").alias("low"), F.count("*").alias("copies")))
     n = classes.count()
     dimension = (valid.agg(F.max(F.length("unit"))).first()[0] or 8) // 8
-    k, tables = shape or hash_shape(n, dimension)
-    reps = valid.join(classes, (valid.key == classes.key) & (valid.vec_id == classes.rep)).select("rep", "unit", "copies").dropDuplicates(["rep"])
-    entries = cut(_entries(reps, k, tables))
-    sizes = entries.groupBy("bucket").agg(F.count("*").alias("rows"), F.max("own").alias("owned")).where("rows > 1 AND owned")
-    sizes = sizes.select("bucket", F.ceil(F.col("rows") / BLOCK).cast("int").alias("blocks"))
-    dealt = entries.join(sizes, "bucket").withColumn("mine", F.pmod(F.xxhash64("rep"), "blocks").cast("int"))
-    other = F.explode(F.sequence(F.lit(0), F.col("blocks") - 1))
-    dealt = dealt.withColumn("other", other).withColumn(
-        "unit_of_work", F.concat_ws(":", "bucket", F.least("mine", "other"), F.greatest("mine", "other"))
-    )
-    dealt = dealt.withColumn("side", (F.col("mine") > F.col("other")).cast("int"))
-    dealt = dealt.select("unit_of_work", "bucket", "at", "own", "rep", "copies", "unit", "codes", "side")
-    found = dealt.repartition("unit_of_work").sortWithinPartitions("unit_of_work").mapInArrow(
-        _compare(threshold, k, tables), "rep long, n long, root long"
-    )
-    found = cut(found)
+    k, tables = shape or hash_shape(n, dimension, threshold)
+    limit = sketch_limit(threshold)
+    reps = valid.select(F.col("row").alias("rep"), "unit").join(classes.select("rep", "copies"), "rep")
+    coded = cut(_coded(reps, k, tables))
+    dealt = _dealt(coded, k)
+    kinds = ", ".join(f"{f.name} {f.dataType.simpleString()}" for f in dealt.schema.fields)
+    some = cut(dealt.repartition(*UNIT).sortWithinPartitions(*UNIT).mapInArrow(_promising(limit), kinds))
+    whole = some.join(coded.select("rep", "copies", "unit", "codes"), "rep")
+    found = cut(whole.repartition(*UNIT).sortWithinPartitions(*UNIT).mapInArrow(_compare(threshold, k, tables, limit), "rep long, n long, root long"))
     linked = found.groupBy("rep").agg(F.sum("n").alias("n"))
     labels = connected_components(found.select("rep", "root"), "rep", "root").withColumnRenamed("node", "rep")
-    final = classes.join(linked, "rep", "left").join(labels, "rep", "left").select(
-        "key",
-        (F.coalesce("n", F.lit(0)) + F.col("copies") - 1).alias("n_links"),
-        F.coalesce("component", "rep").alias("component_id"),
-    )
-    out = valid.select("vec_id", "key").join(final, "key").select("vec_id", "n_links", "component_id")
+    final = classes.join(linked, "rep", "left").join(labels, "rep", "left")
+    final = cut(final.select("key", "low", "copies", (F.coalesce("n", F.lit(0)) + F.col("copies") - 1).alias("n_links"), F.coalesce("component", "rep").alias("part")))
+    groups = cut(final.groupBy("part").agg(F.min("low").alias("component_id"), F.count("*").alias("members")))
+    final = cut(join_heavy(final, groups, "part", "members", n).select("key", "copies", "n_links", "component_id"))
+    out = join_heavy(valid.select("vec_id", "key"), final, "key", "copies", valid.count()).select("vec_id", "n_links", "component_id")
     alone = keyed.where("key IS NULL OR vec_id IS NULL").select(
         "vec_id", F.lit(0).cast("long").alias("n_links"), F.col("vec_id").alias("component_id")
     )
