@@ -95,12 +95,12 @@ def test_importance_sample_keeps_good_text(spark, docs, words):
 def test_place_of_kth(spark, monkeypatch):
     r = random.Random(3)
     values = [(i, float(r.choice([r.random(), 0.5]))) for i in range(500)]
-    df = spark.createDataFrame(values, "doc_id long, key double")
+    df = spark.createDataFrame(values, "doc_id long, key double").withColumn("noise", F.lit(0))
     monkeypatch.setattr(resample, "EDGE_ROWS", 5)
     monkeypatch.setattr(resample, "BINS", 16)
     order = sorted(values, key=lambda x: (-x[1], x[0]))
     for k in (1, 7, 250, 499):
-        assert resample.place_of_kth(df, k) == (order[k - 1][1], order[k - 1][0])
+        assert resample.place_of_kth(df, k) == (order[k - 1][1], order[k - 1][0], 0)
     assert resample.place_of_kth(df, 500) is None
 
 
@@ -171,10 +171,34 @@ def test_every_labelled_document_is_target_text(spark, docs, words, monkeypatch,
         n = np.bincount(resample.ngram_buckets(t, memo), minlength=resample.BUCKETS)
         counts += [n, n * (i is not None and i < 20)]
     p = np.log(counts) - np.log(counts.sum(1, keepdims=True))
-    weights = {r.doc_id: r.log_weight for r in resample.importance_sample(docs(rows), labels).collect()}
+    weights, tempered = ({r.doc_id: r.log_weight for r in resample.importance_sample(docs(rows), labels, temper=x).collect()} for x in (None, 30))
     for i, t in rows:
         g = resample.ngram_buckets(t, memo)
-        assert weights[i] == pytest.approx((p[1] - p[0])[g].mean() * min(len(g), resample.TEMPER), abs=1e-4)
+        assert weights[i] == pytest.approx((p[1] - p[0])[g].sum(), abs=1e-4)
+        assert tempered[i] == pytest.approx((p[1] - p[0])[g].mean() * min(len(g), 30), abs=1e-4)
+
+
+def test_selection_against_brute_force(spark, docs, words):
+    rows = [(i, " ".join(words(5 + i % 90, i))) for i in range(300)] + [(7, "another text"), (7, "another text"), (None, "a b c"), (None, "d e f"), (None, None), (901, None)]
+    labels = labelled(spark, [(i, int(i % 3 == 0), 0) for i in range(0, 300, 5)])
+    for share in (0.0, 0.07, 0.5, 0.993, 1.0):
+        out = resample.importance_sample(docs(rows), labels, share=share).collect()
+        k = round(share * len(rows))
+        best = sorted(out, key=lambda r: (-r.gumbel_key, r.doc_id is None, r.doc_id))
+        chosen = [r for r in best if r.selected]
+        # the equal rows of document 7 are taken together
+        assert chosen == best[: len(chosen)] and k <= len(chosen) <= k + (1 if k else 0)
+
+
+def test_sampling_follows_the_weights(spark, docs):
+    """Of pairs of documents with given weights, one is drawn: the share of draws is the odds of the weights."""
+    rows = docs([(i, "good" if i % 2 else "bad") for i in range(4000)])
+    labels = labelled(spark, [(1, 1, 0), (3, 1, 0), (2, 0, 0)])
+    out = resample.importance_sample(rows, labels).collect()
+    by = {r.doc_id: r for r in out}
+    odds = np.exp(by[1].log_weight - by[0].log_weight)
+    wins = np.mean([by[i + 1].gumbel_key > by[i].gumbel_key for i in range(0, 4000, 2)])
+    assert odds > 1.5 and abs(wins - odds / (1 + odds)) < 0.035
 
 
 def test_trees_and_calibration():
