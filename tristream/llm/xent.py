@@ -1,7 +1,8 @@
 """Language-model scores by cross-entropy difference.
 
 A target and a background bigram model share one vocabulary: every word of the corpus, and one
-symbol for words outside it.  Words and bigrams count from their first occurrence on, so both models
+symbol for words outside it; both have the same order, smoothing and interpolation, and the background counts all documents.
+Words and bigrams count from their first occurrence on, so both models
 grow with the corpus and no table of them is gathered in one place.  Texts are kept as runs of about
 RUN words.  Each run asks for the counts of its distinct words and bigrams; askers are dealt by
 hash into slots, where the counts of all runs are summed, and the sums go back to the runs that asked.
@@ -23,6 +24,7 @@ from tristream.llm.common import WordHashes, cut, mix, sliced, with_target, word
 
 WEIGHT, ADD = 0.6, 0.5
 RUN = 1 << 20
+GRAM_BITS = 48
 #: Slots are 2^SLOT_BITS at least, and more once there are more runs than half of them.
 SLOT_BITS = 11
 RUNS = "run long, slot int, ids array<long>, x binary, y binary, z binary, words long, targets long"
@@ -30,8 +32,11 @@ REPLIES = "run long, slot int, x binary, y binary"
 
 
 def _word_grams(h: np.ndarray) -> np.ndarray:
-    """Hashes of 62 bits; of the lowest two, one tells bigrams from words and one is free for a mark."""
-    return h & ~np.uint64(3)
+    """Numbers of GRAM_BITS; of the lowest two, one tells bigrams from words and one is free for a mark.
+
+    46 bits of hash tell grams apart: of 10^9 distinct ones, one in 70,000 shares its count with another.
+    """
+    return h >> np.uint64(64 - GRAM_BITS) & ~np.uint64(3)
 
 
 def _pair_grams(first: np.ndarray, second: np.ndarray) -> np.ndarray:
@@ -164,7 +169,7 @@ def _ask(bits: int):
             for i in range(b.num_rows):
                 name, *row = (b.column(c)[i].as_py() for c in range(4))
                 grams, n, t = Run(*row).counts()
-                slot = (grams >> np.uint64(64 - bits)).astype(np.int32)
+                slot = (grams >> np.uint64(GRAM_BITS - bits)).astype(np.int32)
                 at = np.flatnonzero(np.append(True, slot[1:] != slot[:-1])[: len(slot)])
                 ends = np.append(at, len(slot))[1:]
                 for k in range(0, len(at), 256):
