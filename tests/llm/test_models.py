@@ -252,10 +252,33 @@ def test_pipeline(spark):
     for name, stage in pipeline.STAGES:
         from tristream.llm.common import cut
 
+        kept = docs.collect()
         docs = cut(stage(spark, docs, SF))
         seen.append(docs.count())
         if name != "bpe_encode":
             assert docs.columns == columns
     assert seen[0] >= seen[1] == seen[2] and seen[4] == seen[3]
+    from collections import Counter
+
+    rows = lambda df: Counter((r.doc_id, r.source, r.n_tokens, tuple(r.ids), r.same) for r in df.collect())
     final = pipeline.run(spark, SF)
-    assert {tuple(r) for r in final.collect()} == {tuple(r) for r in docs.collect()}
+    assert rows(final) == rows(docs)
+    # ids are those of the tokenizers library on the texts that the stage before kept
+    from tristream import _tokenizer_assets
+    from tokenizers import Tokenizer
+
+    library = Tokenizer.from_file(str(_tokenizer_assets.path("word_bpe_49k.json")))
+    library.no_truncation()
+    library.no_padding()
+    want = Counter()
+    for r in kept:
+        ids = library.encode(r.text or "", add_special_tokens=False).ids
+        want[r.doc_id, r.source, len(ids), tuple(ids), library.decode(ids, skip_special_tokens=False) == (r.text or "")] += 1
+    assert rows(docs) == want
+
+
+def test_encoded_rows_without_text(spark, docs):
+    from tristream.llm.bpe import stage_encode
+
+    out = sorted((r.doc_id or 0, r.source, r.n_tokens, r.ids, r.same) for r in stage_encode(spark, docs([(1, None), (2, ""), (None, "a a", "b")]), "").collect())
+    assert out[1:] == [(1, "a", 0, [], True), (2, "a", 0, [], True)] and out[0][1] == "b" and out[0][2] == len(out[0][3]) > 0

@@ -334,6 +334,17 @@ class Codec:
             self.memo[piece] = ids
         return ids
 
+    def remembered(self, text: str) -> list[int]:
+        """`encode`, by way of the memo of pieces."""
+        ids, memo = [], self.memo
+        for found, special in self.piece_lists(text):
+            if special:
+                ids.append(self.added[found[0]])
+            else:
+                for piece in found:
+                    ids += map(int, (memo[piece] if piece in memo else self._remember(piece)).split())
+        return ids
+
     def digests(self, text: str | None) -> tuple[int, str, str]:
         """(tokens, SHA-256 of the ids, SHA-256 of the text decoded from them), fed slice by slice."""
         of_ids, of_text, n = hashlib.sha256(), hashlib.sha256(), 0
@@ -421,5 +432,21 @@ def op3_bpe_round_trip(spark, sf_dir: str) -> DataFrame:
 
 
 def stage_encode(spark, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Pipeline stage: token counts and digests of what the pipeline kept, with the source of each document."""
-    return encode_decode_digests(docs)
+    """Pipeline stage: (doc_id, source, n_tokens, ids, same) of what the pipeline kept, one row per input row.
+
+    ids are the token ids of the whole text; same tells whether they decode to it, which a normalising tokenizer need not do.
+    A null text has no ids.
+    """
+    spec = spark.sparkContext.broadcast((tokenizer_text(), misread()))
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        codec = Codec(*spec.value)
+        for batch in sliced(batches, 100):
+            texts = [t or "" for t in batch.column(2).to_pylist()]
+            ids = [codec.remembered(t) for t in texts]
+            same = [codec.decode(x) == t for x, t in zip(ids, texts, strict=True)]
+            columns = [batch.column(0), batch.column(1), pa.array([len(x) for x in ids], pa.int64()), pa.array(ids, pa.list_(pa.int32())), pa.array(same)]
+            yield pa.RecordBatch.from_arrays(columns, ["doc_id", "source", "n_tokens", "ids", "same"])
+
+    rows = docs.select(F.col("doc_id").cast("long").alias("doc_id"), "source", "text")
+    return rows.mapInArrow(run, "doc_id long, source string, n_tokens long, ids array<int>, same boolean")
