@@ -238,6 +238,46 @@ def test_toxicity(spark, docs, words):
     assert toxicity.score_documents(docs(rows).limit(0), model).count() == 0
 
 
+def brute_lexicon(rows):
+    """Words by z and log-odds, from plain counts of (text, label)."""
+    from collections import Counter
+
+    words = [(set(t.lower().split()), y) for t, y in rows]
+    n1, n0 = sum(y for _, y in words), sum(1 - y for _, y in words)
+    toxic, clean = (Counter(w for ws, y in words if y == side for w in ws) for side in (1, 0))
+    out = {}
+    for w, c in toxic.items():
+        pooled = (c + clean[w]) / (n1 + n0)
+        z = (c / n1 - clean[w] / n0) / np.sqrt(pooled * (1 - pooled) * (1 / n1 + 1 / n0) + 1e-12)
+        odds = np.log(((c + 0.5) / (n1 + 1)) / ((clean[w] + 0.5) / (n0 + 1)))
+        if c >= toxicity.LEAST_DOCS and z > toxicity.LEAST_Z and odds > toxicity.LEAST_ODDS:
+            out[w] = odds
+    return out
+
+
+def test_lexicons_leave_their_fold_out(spark, words):
+    rng = random.Random(6)
+    rows = []
+    for i in range(600):
+        w = words(30, i) + ([f"bad{rng.randrange(8)}"] if i % 3 == 0 else [])
+        w += ["leak"] if i % 3 == 0 and i % 5 == 2 else []  # told by one fold alone
+        rows.append((" ".join(w), int(i % 3 == 0), i % 5))
+    found = toxicity.learn_lexicons(spark.createDataFrame(rows, "text string, label int, fold int"))
+    for got, without in zip(found, (-1, *range(5)), strict=True):
+        want = brute_lexicon([(t, y) for t, y, f in rows if f != without])
+        assert got.keys() == want.keys() and all(got[w] == pytest.approx(want[w]) for w in want)
+    assert "leak" in found[0] and "leak" not in found[3] and len(found[0]) > 5
+
+
+def test_held_out_accuracy_on_the_documents(spark):
+    sf = "/root/testdata/sf0.01"
+    out = {r.doc_id: r for r in toxicity.op9_toxicity(spark, sf).collect()}
+    labels = {r.doc_id: r.toxic for r in spark.read.parquet(f"{sf}/labels.parquet").collect()}
+    held = [i for i in labels if out[i].held_out]
+    right = np.mean([out[i].predicted == labels[i] for i in held])
+    assert len(held) > 30 and right > 0.95 and all((r.score >= 0.7) == (r.predicted == 1) for r in out.values())
+
+
 def test_features_see_obfuscation():
     f = dict(zip(toxicity.NAMES, toxicity.features("You are an 1d10t, i d i o t!! SOOOO", {}), strict=True))
     assert f["unmasked"] > 0 and f["spaced"] > 0 and f["stretched"] > 0 and f["exclaimed"] > 0

@@ -2,12 +2,13 @@
 
 Features are rates over the whole text: lexicon densities, second-person pronouns
 near lexicon words, capitals, punctuation and obfuscation.  One lexicon is fixed;
-the other is learned from the words of labelled training documents.  Nothing but
+the other is learned from the words of labelled training documents; what calibrates a fold is learned without it.  Nothing but
 the text enters a score.
 """
 
 from __future__ import annotations
 
+import functools
 import math
 import re
 from collections import Counter
@@ -39,13 +40,18 @@ OBFUSCATED = re.compile(r"\b(?=\w*[^\W\d_])(?=[\w@$!]*[\d@$!])[\w@$!]{3,24}\b")
 SPACED = re.compile(r"\b(?:[^\W\d_][ .*_-]){3,12}[^\W\d_]\b")
 STRETCHED = re.compile(r"([^\W\d_])\1{3,}")
 NEAR_WORDS = 4
-MAX_TRAIN, MAX_LEARNED, FOLDS, REJECT = 50_000, 300, 5, 0.7
+MAX_TRAIN, FOLDS, REJECT = 50_000, 5, 0.7
+LEAST_Z, LEAST_ODDS, LEAST_DOCS = 6, 1.5, 3
 NAMES = (
     "fixed_density", "fixed_hits", "learned_density", "learned_hits", "learned_weight", "learned_top", "learned_kinds",
     "pronoun_density", "near_density", "near_share", "capital_share", "shouted_share", "exclaimed", "asked",
     "punctuation", "symbols", "obfuscated", "unmasked", "spaced", "stretched", "words",
 )
 
+#: The features that the learned lexicon enters.
+DEPENDENT = ("learned_density", "learned_hits", "learned_weight", "learned_top", "learned_kinds", "near_density", "near_share", "unmasked", "spaced")
+_DEPENDENT = [NAMES.index(n) for n in DEPENDENT]
+
 _CLASS = np.zeros(256, np.int64)
 _CLASS[[ord(c) for c in "ABCDEFGHIJKLMNOPQRSTUVWXYZ"]] = 1
 _CLASS[[ord(c) for c in "abcdefghijklmnopqrstuvwxyz"]] = 2
@@ -54,88 +60,101 @@ _CLASS[[ord(c) for c in ".,;:'\"()-"]] = 5
 _CLASS[[ord(c) for c in "#$%&*+/<=>@[\\]^_`{|}~"]] = 6
 
 
+class Reading:
+    """A whole text, read once; `features` goes with a learned lexicon."""
+
+    def __init__(self, text: str | None):
+        self.text = text or ""
+        self.lower = self.text.lower()
+        self.words = WORD.findall(self.lower)
+        self.counts = Counter(self.words)
+        self.fixed = sum(self.counts[w] for w in INSULTS & self.counts.keys())
+        self.pronouns = sum(self.counts[w] for w in SECOND_PERSON & self.counts.keys())
+        self.at = np.array([i for i, w in enumerate(self.words) if w in SECOND_PERSON]) if self.pronouns else None
+        self.raw = OBFUSCATED.findall(self.lower) if any(c in self.lower for c in "0123456789@$!") else []
+        self.masked = [m.rstrip("!").translate(LEET) for m in self.raw]
+        self.spaced = [re.sub(r"[ .*_-]", "", m) for m in SPACED.findall(self.lower)]
+
+    def features(self, learned: dict[str, float]) -> list[float]:
+        """The NAMES; all 0 for a text without words."""
+        n = len(self.words)
+        if not n:
+            return [0.0] * len(NAMES)
+        hits = learned.keys() & self.counts.keys()
+        n_learned = sum(self.counts[w] for w in hits)
+        weight = sum(learned[w] * self.counts[w] for w in sorted(hits))
+        near = 0
+        if self.pronouns and (self.fixed or n_learned):
+            for i, w in enumerate(self.words):
+                if w in INSULTS or w in learned:
+                    j = np.searchsorted(self.at, i - NEAR_WORDS)
+                    near += bool(j < len(self.at) and self.at[j] <= i + NEAR_WORDS)
+        unmasked = sum(plain != m and (plain in INSULTS or plain in learned) for m, plain in zip(self.raw, self.masked, strict=True))
+        spaced = sum(x in INSULTS or x in learned for x in self.spaced)
+        kind, shouted, stretched = self.shape
+        chars, total = len(self.text), self.fixed + n_learned
+        return [
+            self.fixed / n, math.log1p(self.fixed), n_learned / n, math.log1p(n_learned), weight / n,
+            max((learned[w] for w in hits), default=0.0), float(len(hits)),
+            self.pronouns / n, near / n, near / total if total else 0.0,
+            kind[1] / max(1, kind[1] + kind[2]), shouted / n, kind[3] / chars, kind[4] / chars, kind[5] / chars, kind[6] / chars,
+            len(self.masked) / n, unmasked / n, spaced / n, stretched / n, math.log1p(n),
+        ]
+
+    @functools.cached_property
+    def shape(self) -> tuple:
+        """Bytes by class, shouted words, stretched letters."""
+        kind = np.bincount(_CLASS[np.frombuffer(self.text.encode("utf-8", "surrogatepass"), np.uint8)], minlength=7)
+        shouted = sum(c for w, c in Counter(WORD.findall(self.text)).items() if len(w) > 1 and w.isupper())
+        return kind, shouted, sum(1 for _ in STRETCHED.finditer(self.lower))
+
+
 def features(text: str | None, learned: dict[str, float]) -> list[float]:
     """The NAMES of a whole text; all 0 for an empty or null one."""
-    text = text or ""
-    lower = text.lower()
-    words = WORD.findall(lower)
-    n = len(words)
-    if not n:
-        return [0.0] * len(NAMES)
-    counts = Counter(words)
-    fixed = sum(counts[w] for w in INSULTS & counts.keys())
-    hits = learned.keys() & counts.keys()
-    n_learned = sum(counts[w] for w in hits)
-    weight = sum(learned[w] * counts[w] for w in hits)
-    pronouns = sum(counts[w] for w in SECOND_PERSON & counts.keys())
-    near = 0
-    if pronouns and (fixed or n_learned):
-        at = np.array([i for i, w in enumerate(words) if w in SECOND_PERSON])
-        for i, w in enumerate(words):
-            if w in INSULTS or w in learned:
-                j = np.searchsorted(at, i - NEAR_WORDS)
-                near += bool(j < len(at) and at[j] <= i + NEAR_WORDS)
-    kind = np.bincount(_CLASS[np.frombuffer(text.encode("utf-8", "surrogatepass"), np.uint8)], minlength=7)
-    chars = len(text)
-    shouted = sum(c for w, c in Counter(WORD.findall(text)).items() if len(w) > 1 and w.isupper())
-    masked = unmasked = 0
-    if any(c in lower for c in "0123456789@$!"):
-        for m in OBFUSCATED.findall(lower):
-            masked += 1
-            plain = m.rstrip("!").translate(LEET)
-            unmasked += plain != m and (plain in INSULTS or plain in learned)
-    spaced = 0
-    for m in SPACED.findall(lower):
-        joined = re.sub(r"[ .*_-]", "", m)
-        spaced += joined in INSULTS or joined in learned
-    stretched = sum(1 for _ in STRETCHED.finditer(lower))
-    total = fixed + n_learned
-    return [
-        fixed / n, math.log1p(fixed), n_learned / n, math.log1p(n_learned), weight / n,
-        max((learned[w] for w in hits), default=0.0), float(len(hits)),
-        pronouns / n, near / n, near / total if total else 0.0,
-        kind[1] / max(1, kind[1] + kind[2]), shouted / n, kind[3] / chars, kind[4] / chars, kind[5] / chars, kind[6] / chars,
-        masked / n, unmasked / n, spaced / n, stretched / n, math.log1p(n),
-    ]
+    return Reading(text).features(learned)
 
 
 def _word_counts(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-    """word, toxic documents and clean documents that hold it."""
-    sides: tuple[Counter, Counter] = (Counter(), Counter())
+    """(word, fold, toxic, clean): documents of a fold that hold the word."""
+    counts: Counter = Counter()
     most = 400_000
 
     def out() -> pa.RecordBatch:
-        words = list(sides[0].keys() | sides[1].keys())
-        batch = pa.RecordBatch.from_arrays(
-            [pa.array(words, pa.string()), pa.array([sides[1][w] for w in words], pa.int64()), pa.array([sides[0][w] for w in words], pa.int64())],
-            ["word", "toxic", "clean"],
-        )
-        for s in sides:
-            s.clear()
-        return batch
+        keys = list({k[:2] for k in counts})
+        columns = [pa.array([k[0] for k in keys], pa.string()), pa.array([k[1] for k in keys], pa.int32())]
+        columns += [pa.array([counts[(*k, side)] for k in keys], pa.int64()) for side in (True, False)]
+        counts.clear()
+        return pa.RecordBatch.from_arrays(columns, ["word", "fold", "toxic", "clean"])
 
     for batch in sliced(batches):
-        for text, label in zip(batch.column(0).to_pylist(), batch.column(1).to_pylist(), strict=True):
-            sides[int(label > 0)].update(set(WORD.findall((text or "").lower())))
-            if len(sides[0]) + len(sides[1]) > most:
+        for text, label, fold in zip(*(batch.column(i).to_pylist() for i in range(3)), strict=True):
+            counts.update((w, fold, label > 0) for w in set(WORD.findall((text or "").lower())))
+            if len(counts) > most:
                 yield out()
     yield out()
 
 
-def learn_lexicon(sample: DataFrame) -> dict[str, float]:
-    """Words far likelier in toxic documents of the sample, with their log-odds; at most MAX_LEARNED."""
-    totals = {r.label: r.n for r in sample.groupBy((F.col("label") > 0).cast("int").alias("label")).agg(F.count("*").alias("n")).collect()}
-    n1, n0 = totals.get(1, 0), totals.get(0, 0)
-    if not n1 or not n0:
-        return {}
-    counts = sample.select("text", "label").mapInArrow(_word_counts, "word string, toxic long, clean long")
-    counts = counts.groupBy("word").agg(F.sum("toxic").alias("toxic"), F.sum("clean").alias("clean")).where("toxic >= 3")
-    p1, p0 = F.col("toxic") / n1, F.col("clean") / n0
-    pooled = (F.col("toxic") + F.col("clean")) / (n1 + n0)
+def learn_lexicons(sample: DataFrame) -> list[dict[str, float]]:
+    """Words far likelier in toxic documents, with their log-odds: from all of the sample, then without each fold in turn.
+
+    How many words pass is bounded by the sample: each is in LEAST_DOCS toxic documents and stands out by LEAST_Z.
+    """
+    totals = sample.groupBy("fold").agg(F.sum((F.col("label") > 0).cast("int")).alias("toxic"), F.sum((F.col("label") <= 0).cast("int")).alias("clean")).collect()
+    sizes = [tuple(sum(r[c] for r in totals if r.fold != without) for c in ("toxic", "clean")) for without in (-1, *range(FOLDS))]
+    counts = sample.select("text", "label", "fold").mapInArrow(_word_counts, "word string, fold int, toxic long, clean long")
+    part = lambda c, f: F.coalesce(F.sum(F.when(F.col("fold") != f, F.col(c))), F.lit(0))
+    sums = [F.struct(F.lit(i).alias("i"), part("toxic", f).alias("toxic"), part("clean", f).alias("clean")) for i, f in enumerate((-1, *range(FOLDS)))]
+    counts = counts.groupBy("word").agg(F.array(*sums).alias("sums")).select("word", F.inline("sums")).where(F.col("toxic") >= LEAST_DOCS)
+    table = F.array(*[F.struct(F.lit(float(a)).alias("n1"), F.lit(float(b)).alias("n0")) for a, b in sizes])
+    counts = counts.withColumn("n", F.element_at(table, F.col("i") + 1)).where("n.n1 > 0 AND n.n0 > 0")
+    n1, n0 = F.col("n.n1"), F.col("n.n0")
+    p1, p0, pooled = F.col("toxic") / n1, F.col("clean") / n0, (F.col("toxic") + F.col("clean")) / (n1 + n0)
     z = (p1 - p0) / F.sqrt(pooled * (1 - pooled) * (1 / n1 + 1 / n0) + 1e-12)
     odds = F.log(((F.col("toxic") + 0.5) / (n1 + 1)) / ((F.col("clean") + 0.5) / (n0 + 1)))
-    best = counts.select("word", z.alias("z"), odds.alias("odds")).where("z > 6 AND odds > 1.5")
-    return {r.word: r.odds for r in best.orderBy(F.col("z").desc(), "word").limit(MAX_LEARNED).collect()}
+    out: list[dict[str, float]] = [{} for _ in sizes]
+    for r in counts.select("i", "word", z.alias("z"), odds.alias("odds")).where((F.col("z") > LEAST_Z) & (F.col("odds") > LEAST_ODDS)).orderBy("i", "word").collect():
+        out[r.i][r.word] = r.odds
+    return out
 
 
 class Model:
@@ -147,45 +166,54 @@ class Model:
     def score(self, texts: list[str | None]) -> np.ndarray:
         if self.trees is None:
             return np.full(len(texts), self.base)
-        x = np.array([features(t, self.learned) for t in texts]).reshape(len(texts), len(NAMES))
-        return self.calibration.of(self.trees.raw(x))
+        x = np.array([features(t, self.learned) for t in texts], np.float32).reshape(len(texts), len(NAMES))
+        return self.calibration.of(self.trees.raw(x.astype(float)))
+
 
+def _feature_rows(sample: DataFrame, lexicons: list[dict[str, float]]) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
+    """(x, dependent, y, fold): features with the lexicon of all, and the dependent ones with the lexicon without each fold."""
 
-def _feature_rows(sample: DataFrame, learned: dict[str, float]) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for b in sliced(batches):
-            x = [features(t, learned) for t in b.column(0).to_pylist()]
-            yield pa.RecordBatch.from_arrays([b.column(1), b.column(2), pa.array(x, pa.list_(pa.float64()))], ["label", "fold", "x"])
-
-    rows = sample.select("text", "label", "fold").mapInArrow(run, "label int, fold int, x array<double>").toArrow()
-    rows = rows.combine_chunks()
-    x = np.array(rows["x"].to_pylist(), float).reshape(len(rows), len(NAMES))
+            x = []
+            for t in b.column(0).to_pylist():
+                read = Reading(t)
+                x.append(read.features(lexicons[0]))
+                for learned in lexicons[1:]:
+                    own = x[-1] if learned.items() == lexicons[0].items() else read.features(learned)
+                    x[-1] = x[-1] + [own[i] for i in _DEPENDENT]
+            yield pa.RecordBatch.from_arrays([b.column(1), b.column(2), pa.array(x, pa.list_(pa.float32()))], ["label", "fold", "x"])
+
+    rows = sample.select("text", "label", "fold").mapInArrow(run, "label int, fold int, x array<float>").toArrow().combine_chunks()
+    wide = rows["x"].combine_chunks().flatten().to_numpy().astype(float).reshape(len(rows), len(NAMES) + FOLDS * len(DEPENDENT))
     y, fold = rows["label"].to_numpy() > 0, rows["fold"].to_numpy()
-    order = np.lexsort((*x.T, fold, y))  # the same model whatever the order of rows
-    return x[order], y[order].astype(float), fold[order]
+    order = np.lexsort((*wide.T, fold, y))  # the same model whatever the order of rows
+    wide = wide[order]
+    return wide[:, : len(NAMES)], wide[:, len(NAMES) :].reshape(len(wide), FOLDS, len(DEPENDENT)), y[order].astype(float), fold[order]
 
 
 def fit(docs: DataFrame, labels: DataFrame, column: str = "toxic", most: int = MAX_TRAIN, doc_id: str = "doc_id", text: str = "text", where=None) -> Model:
     """Train on at most `most` labelled documents (by hash); without both classes, the score is the toxic share.
 
-    Their features, 21 doubles a document, come to the driver: 8 MB at the bound.  Calibration is fitted
-    on predictions for folds that the trees in question have not seen.
+    Their features, 66 numbers a document, come to the driver: 13 MB at the bound.  Calibration is fitted
+    on predictions for folds that neither the lexicon nor the trees in question have seen.
     """
     picked = labelled_sample(labels, column, most, where)
     rows = docs.select(F.col(doc_id).cast("long").alias("doc_id"), F.col(text).alias("text"))
     sample = rows.join(F.broadcast(picked), "doc_id")
     sample = sample.select("text", "label", F.pmod(F.xxhash64("doc_id"), F.lit(FOLDS)).cast("int").alias("fold"))
-    learned = learn_lexicon(sample)
-    x, y, fold = _feature_rows(sample, learned)
+    lexicons = learn_lexicons(sample)
+    x, dependent, y, fold = _feature_rows(sample, lexicons)
     if not len(y) or y.min() == y.max():
-        return Model(learned, None, None, float(y.mean()) if len(y) else 0.0)
+        return Model(lexicons[0], None, None, float(y.mean()) if len(y) else 0.0)
     held = np.empty(len(y))
     for f in range(FOLDS):
         out = fold == f
         if out.any():
-            inside = y[~out]
-            held[out] = BoostedTrees().fit(x[~out], inside).raw(x[out]) if len(inside) and inside.min() < inside.max() else 0.0
-    return Model(learned, BoostedTrees().fit(x, y), Isotonic().fit(held, y), float(y.mean()))
+            inside, own = y[~out], x.copy()
+            own[:, _DEPENDENT] = dependent[:, f]
+            held[out] = BoostedTrees().fit(own[~out], inside).raw(own[out]) if len(inside) and inside.min() < inside.max() else 0.0
+    return Model(lexicons[0], BoostedTrees().fit(x, y), Isotonic().fit(held, y), float(y.mean()))
 
 
 def score_documents(docs: DataFrame, model: Model, doc_id: str = "doc_id", text: str = "text") -> DataFrame:
