@@ -1,11 +1,12 @@
 """Secret scans: candidate strings, and a random forest that removes false positives.
 
-Candidates are whole runs of token characters that hold a digit or are long.  Each
+Candidates are whole runs of token characters that hold a digit, are long, or stand after ':' or '='.  Each
 is described by its length, its changes of character class, how much of it
 dictionary words and common letter pairs cover, whether it stands in a path, and the
 words before it.  A forest trained on labelled findings decides.  Findings are labelled by how
 they were made: `labelled_findings` writes secrets and look-alikes by rule, and a
-table of one's own findings can take its place.
+table of one's own findings can take its place.  Half of the words in its look-alikes are put together from syllables, so that
+the share that DICTIONARY covers does not give them away; a list of findings that it did not write is in the tests.
 
 Everything here is DataFrame expressions and JVM estimators; no Python runs on executors.
 """
@@ -20,12 +21,12 @@ from pyspark.sql import functions as F
 
 from tristream.llm.common import cut
 
-CONTEXT, SHORTEST, HEAD = 48, 12, 64
+CONTEXT, SHORTEST, HEAD = 48, 8, 64
 THRESHOLD = 0.5
 TREES, DEPTH, FINDINGS = 40, 7, 6_000
 OPEN, CLOSE, MASK = "\x02", "\x03", "[SECRET]"
-#: A run of token characters with a digit in it, or of 24 at least; '=' only pads its end, so NAME=value is two runs.
-CANDIDATE = r"(?<![A-Za-z0-9+/_-])(?:[A-Za-z+/_-]*+[0-9][A-Za-z0-9+/_-]*+|[A-Za-z+/_-]{24,}+)(?:={1,2}(?![A-Za-z0-9+/_=-]))?+"
+#: A run of token characters with a digit in it, of 24 at least, or of 8 after ':' or '='; '=' only pads its end, so NAME=value is two runs.
+CANDIDATE = r"(?<![A-Za-z0-9+/_-])(?:[A-Za-z+/_-]*+[0-9][A-Za-z0-9+/_-]*+|[A-Za-z+/_-]{24,}+|(?<=[:=][\"' ]{0,3})[A-Za-z+/_-]{8,}+)(?:={1,2}(?![A-Za-z0-9+/_=-]))?+"
 #: Words and letter pairs that are frequent in text and identifiers, and cues beside a candidate.
 DICTIONARY = (
     "the|and|for|that|this|with|from|have|not|are|was|you|all|can|get|set|new|old|key|your|api|here|test|example|sample|demo|dummy|"
@@ -87,14 +88,20 @@ def labelled_findings(spark, n: int = FINDINGS, seed: int = 29) -> DataFrame:
     raw = lambda salt, k: F.substring(F.regexp_replace(F.base64(F.unhex(F.sha2(F.concat_ws(":", F.lit(seed), F.lit(salt), F.col("id")), 512))), r"[+/=\s]", ""), 1, k)
     pick = lambda salt, k: F.pmod(F.xxhash64(F.lit(seed), F.lit(salt), F.col("id")), F.lit(k))
     one_of = lambda salt, xs: F.element_at(F.array(*map(F.lit, xs)), (pick(salt, len(xs)) + 1).cast("int"))
-    words = DICTIONARY.split("|")
-    word = lambda salt: one_of(salt, words[:90])
+    words, syllables = DICTIONARY.split("|")[:90], "ka lo mi ter san vo rel pin dor ga nu bel tis mar que zen lin fo rad hu wo sty ek pra".split()
+    spoken = lambda salt: F.concat(*[one_of(f"{salt}{i}", syllables) for i in range(3)])
+    made = {s: F.when(pick(f"{s}?", 2) == 0, one_of(s, words)).otherwise(spoken(s)).alias(s) for s in ("w1", "w2", "w3", "w5")}
+    base = cut(spark.range(n, numPartitions=1).select("id", *made.values()))
+    word = F.col
+    letters = lambda salt, k: F.substring(F.regexp_replace(F.base64(F.unhex(F.sha2(F.concat_ws(":", F.lit(seed), F.lit(salt), F.col("id")), 512))), "[^A-Za-z]", ""), 1, k)
     digits = lambda salt, k: F.substring(F.regexp_replace(hexes(salt, 128), "[a-f]", ""), 1, k)
     cue = F.concat(
         one_of("c0", ["of the ", "in that ", "", "export ", "  ", "set ", "und die ", "de la "]),
         one_of("c1", ["token", "api_key", "secret", "password", "access_key", "AUTH_TOKEN", "client_secret", "private_key"]),
         one_of("c2", [" = \"", "=", ": ", ":\"", " = '", "\": \""]),
     )
+    pass_cue = F.concat(one_of("c4", ["", "DB_", "admin ", "my "]), one_of("c5", ["password", "passwd", "PASSWORD", "pwd", "secret"]), one_of("c2", [" = \"", "=", ": ", ":\"", " = '", "\": \""]))
+    field = F.concat(one_of("c6", ["name", "title", "type", "mode", "status", "note", "class", "label", "Summary", "topic", "group", "format"]), one_of("c7", [": ", "=", " = \"", ": \"", " : "]))
     plain = one_of("c3", ["and the ", "on with ", "was of ", "see ", "le la ", "die und ", "- ", ""])
     some_hex = F.when(pick("h", 3) == 0, hexes("h", 32)).when(pick("h", 3) == 1, hexes("h", 40)).otherwise(hexes("h", 64))
     named = F.concat_ws("_", word("w1"), word("w2"), word("w3"), one_of("w4", ["1", "2", "v2", "2024", "01", "x86"]))
@@ -106,7 +113,10 @@ def labelled_findings(spark, n: int = FINDINGS, seed: int = 29) -> DataFrame:
         (F.concat(F.lit("ghp_"), raw("r", 36)), F.when(pick("q", 2) == 0, cue).otherwise(plain), 1),
         (F.concat(F.lit("sk_live_"), raw("r", 24)), F.when(pick("q", 2) == 0, cue).otherwise(plain), 1),
         (F.concat(F.lit("eyJ"), raw("r", 60)), F.when(pick("q", 2) == 0, F.lit("Authorization: Bearer ")).otherwise(cue), 1),
-        (some_hex, cue, 1), (raw("r", 32), cue, 1),
+        (some_hex, cue, 1), (raw("r", 32), cue, 1), (letters("l", 12), pass_cue, 1), (F.lower(letters("l", 14)), pass_cue, 1), (raw("r", 10), pass_cue, 1), (raw("r", 16), pass_cue, 1),
+        (F.concat(F.initcap(word("w1")), digits("d", 4)), pass_cue, 1),
+        (F.concat(word("w1"), word("w2")), field, 0), (F.concat(word("w1"), F.lit("_"), word("w2")), field, 0), (F.concat(F.initcap(word("w1")), F.initcap(word("w2"))), field, 0),
+        (F.concat(word("w1"), word("w2")), one_of("n", ["password: ", "token: ", "secret = ", "access key: "]), 0), (F.concat(word("w1"), F.lit("-"), word("w2"), F.lit("-"), word("w3"), F.lit("-"), word("w5")), plain, 0),
         (some_hex, one_of("n", ["commit ", "sha256: ", "md5 ", "checksum = ", "digest: ", "revision ", "etag: "]), 0),
         (uuid, one_of("n", ["uuid: ", "id = ", "request id ", "", "session "]), 0),
         (F.concat(F.lit("/"), word("w1"), F.lit("/"), word("w2"), F.lit("/"), hexes("p", 12)), one_of("n", ["http://site.org", "see ", "src="]), 0),
@@ -120,7 +130,7 @@ def labelled_findings(spark, n: int = FINDINGS, seed: int = 29) -> DataFrame:
     ]
     kind = F.pmod("id", F.lit(len(cases)))
     pick_case = lambda at: F.coalesce(*[F.when(kind == i, x if at < 2 else F.lit(c[2])) for i, c in enumerate(cases) for x in [c[at]]])
-    return spark.range(n, numPartitions=1).select(pick_case(0).alias("candidate"), pick_case(1).alias("before"), pick_case(2).cast("double").alias("label"))
+    return base.select(pick_case(0).alias("candidate"), pick_case(1).alias("before"), pick_case(2).cast("double").alias("label"))
 
 
 def fit_forest(findings: DataFrame, seed: int = 5) -> RandomForestClassificationModel:
@@ -140,54 +150,63 @@ def candidates(docs: DataFrame, doc_id: str = "doc_id", text: str = "text") -> D
     candidate with what follows it; running lengths give places.  Runs of any length from SHORTEST on are candidates.
     """
     value = F.translate(F.col(text), OPEN + CLOSE, "  ")
-    rows = docs.select(F.col(doc_id).alias("doc_id"), value.alias("text")).where(F.col("text").rlike(CANDIDATE))
+    rows = docs.select(F.col(doc_id).alias("doc_id"), _text_key(text).alias("text_key"), value.alias("text")).where(F.col("text").rlike(CANDIDATE))
     marked = F.regexp_replace("text", f"({CANDIDATE})", f"{OPEN}$1{CLOSE}")
     pieces = F.split(marked, OPEN)
     # lengths of the text up to each piece, without marks, from one pass over the pieces
-    rows = rows.select("doc_id", pieces.alias("pieces"))
+    rows = rows.select("doc_id", "text_key", F.monotonically_increasing_id().alias("row"), pieces.alias("pieces"))
     ends = F.transform("pieces", lambda p, i: F.struct(p.alias("p"), F.when(i > 0, F.length(p) - 1).otherwise(F.length(p)).alias("n")))
-    rows = rows.select("doc_id", ends.alias("ends"))
+    rows = rows.select("doc_id", "text_key", "row", ends.alias("ends"))
     before = F.transform("ends", lambda e, i: F.struct(
         F.substring_index(e["p"], CLOSE, 1).alias("candidate"), e["n"].alias("n"),
         F.when(i > 0, F.right(F.translate(F.element_at("ends", F.greatest(i, F.lit(1)))["p"], CLOSE, ""), F.lit(CONTEXT))).alias("before"),
     ))
-    rows = rows.select("doc_id", F.xxhash64("ends").alias("row"), F.posexplode(before).alias("nth", "x"))
-    up_to = Window.partitionBy("doc_id", "row").orderBy("nth").rowsBetween(Window.unboundedPreceding, -1)
+    rows = rows.select("doc_id", "text_key", "row", F.posexplode(before).alias("nth", "x"))
+    up_to = Window.partitionBy("row").orderBy("nth").rowsBetween(Window.unboundedPreceding, -1)
     rows = rows.withColumn("start", F.coalesce(F.sum("x.n").over(up_to), F.lit(0)))
-    return rows.where("nth > 0").select("doc_id", "nth", "start", F.col("x.candidate").alias("candidate"), F.col("x.before").alias("before")).where(
+    return rows.where("nth > 0").select("doc_id", "text_key", "start", F.col("x.candidate").alias("candidate"), F.col("x.before").alias("before")).where(
         F.length("candidate") >= SHORTEST
     )
 
 
+def _text_key(text: str):
+    """Tells rows apart that repeat a doc_id, or have none."""
+    return F.xxhash64(F.coalesce(F.col(text), F.lit("")))
+
+
 def scan(docs: DataFrame, forest: RandomForestClassificationModel | None = None, threshold: float = THRESHOLD, doc_id: str = "doc_id", text: str = "text") -> DataFrame:
-    """(doc_id, start, secret, score): candidates that the forest takes for secrets; start counts characters from 0.
+    """(doc_id, text_key, start, secret, score): candidates that the forest takes for secrets; start counts characters from 0.
 
-    Null and empty texts have none; rows that repeat one doc_id and text repeat their findings once.
+    Null and empty texts have none; rows that repeat a doc_id with different texts have findings of their own, told apart
+    by text_key, a hash of the text; rows equal in both repeat their findings once.
     """
     forest = forest or fit_forest(labelled_findings(docs.sparkSession))
     found = _vectors(with_features(candidates(docs, doc_id, text).distinct()))
     scored = forest.transform(found).withColumn("score", vector_to_array("probability")[1])
-    return scored.where(F.col("score") >= threshold).select("doc_id", "start", F.col("candidate").alias("secret"), "score")
+    return scored.where(F.col("score") >= threshold).select("doc_id", "text_key", "start", F.col("candidate").alias("secret"), "score")
+
+
+def _joined(docs: DataFrame, lists: DataFrame, doc_id: str, text: str) -> DataFrame:
+    """Rows of `docs` with what was found in them, in columns _found...; lists has _id and _key."""
+    side = F.broadcast(lists) if lists.count() <= 100_000 else lists
+    return docs.join(side, docs[doc_id].eqNullSafe(F.col("_id")) & (_text_key(text) == F.col("_key")), "left")
 
 
 def op5_secret_scan(spark, sf_dir: str) -> DataFrame:
     """Every document with its number of secrets, where they start, how long they are, and their hashes."""
     docs = spark.read.parquet(f"{sf_dir}/documents.parquet")
-    found = scan(docs).groupBy("doc_id").agg(
-        F.count("*").alias("n"),
-        F.sort_array(F.collect_list(F.struct("start", F.length("secret").alias("length"), F.sha2("secret", 256).alias("sha256")))).alias("found"),
+    found = scan(docs).groupBy(F.col("doc_id").alias("_id"), F.col("text_key").alias("_key")).agg(
+        F.sort_array(F.collect_list(F.struct("start", F.length("secret").alias("length"), F.sha2("secret", 256).alias("sha256")))).alias("_found"),
     )
-    ids = docs.select("doc_id")
-    joined = ids.join(found.withColumnRenamed("doc_id", "_id"), F.col("doc_id").eqNullSafe(F.col("_id")), "left")
-    return joined.select("doc_id", F.coalesce("n", F.lit(0)).alias("n_secrets"), F.coalesce("found", F.array().cast(found.schema["found"].dataType)).alias("secrets"))
+    found = cut(found)
+    rows = _joined(docs.select("doc_id", "text"), found, "doc_id", "text")
+    return rows.select("doc_id", F.coalesce(F.size("_found"), F.lit(0)).cast("long").alias("n_secrets"), F.coalesce("_found", F.array().cast(found.schema["_found"].dataType)).alias("secrets"))
 
 
 def redact(docs: DataFrame, found: DataFrame, doc_id: str = "doc_id", text: str = "text") -> DataFrame:
     """Documents with the secrets found in them masked; other columns stay as they were."""
-    lists = found.groupBy(F.col("doc_id").alias("_found_id")).agg(F.sort_array(F.collect_set("secret"), asc=False).alias("_found"))
-    lists = cut(lists)
-    side = F.broadcast(lists) if lists.count() <= 100_000 else lists
-    joined = docs.join(side, docs[doc_id].eqNullSafe(side["_found_id"]), "left")
+    lists = found.groupBy(F.col("doc_id").alias("_id"), F.col("text_key").alias("_key")).agg(F.sort_array(F.collect_set("secret"), asc=False).alias("_found"))
+    joined = _joined(docs, cut(lists), doc_id, text)
     masked = F.aggregate("_found", F.col(text), lambda t, s: F.replace(t, s, F.lit(MASK)))
     return joined.withColumn(text, F.when(F.col("_found").isNull(), F.col(text)).otherwise(masked)).select(*docs.columns)
 
