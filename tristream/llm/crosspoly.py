@@ -35,7 +35,7 @@ from tristream.llm.common import cut, join_heavy, sliced
 from tristream.llm.components import connected_components
 
 THRESHOLD = 0.95
-BUCKET, BLOCK = 64, 512
+BUCKET, BLOCK = 64, 256
 MISS = 1e-5
 SKETCH_BITS, LOST = 128, 1e-8
 #: Heavy buckets that may be broadcast.
