@@ -82,11 +82,11 @@ def test_edge_cases(spark, arrivals, pairs, n):
     a = arrivals(pairs)
     assert triangles.count_triangles(edges.edge_facts(a)).first().triangles == n
     for k in (1, 3, 4096):
-        row = estimate.estimate_final(a, k).first()
+        row = estimate.estimate_final(a, k, impl="md5").first()
         assert row.phi <= n and row.tau_hat >= 0
         if k == 4096 and row.phi == n and n:
             assert row.tau_hat == pytest.approx(n, rel=0.2)
-    assert estimate.estimate_over_time(a, 8).count() >= 0
+    assert estimate.estimate_over_time(a, 8, impl="md5").count() >= 0
     assert {r.triangles for r in triangles.class_counts(edges.edge_facts(a)).collect()} >= {0}
 
 

@@ -39,7 +39,7 @@ def test_event_stream_curve(spark, sf, k):
     a = streams.event(spark, sf)
     pairs = pairs_of(a)
     want, slots = replay.bucket_min(pairs, k)
-    got = {r.t: (r.phi, r.nonempty, r.n_hat) for r in estimate.estimate_over_time(a, k).collect()}
+    got = {r.t: (r.phi, r.nonempty, r.n_hat) for r in estimate.estimate_over_time(a, k, impl="md5").collect()}
     got = at_each(got, len(pairs), (0, 0, 0.0))
     assert [g[:2] for g in got] == [w[:2] for w in want]
     assert all(abs(g[2] - w[2]) < 1e-6 for g, w in zip(got, want, strict=True))
@@ -49,15 +49,25 @@ def test_event_stream_curve(spark, sf, k):
 def test_random_stream_curve(stream):
     pairs, a, f = stream
     want, _ = replay.bucket_min(pairs, 128)
-    got = {r.t: r.phi for r in triangles.counter(triangles.alive(bucketmin.bucket_timeline(f, 128), orient=False)).collect()}
+    got = {r.t: r.phi for r in triangles.counter(triangles.alive(bucketmin.bucket_timeline(f, 128))).collect()}
     assert at_each(got, len(pairs), 0) == [w[0] for w in want]
 
 
 def test_thinning_loses_nothing(stream):
-    _, _, f = stream
-    full = {tuple(r) for r in bucketmin.bucket_timeline(f, 32).select("bucket", "lo", "hi", "t_in", "t_out").collect()}
-    thin = bucketmin.timeline_of(bucketmin.thinned(f, 32, impl="md5", chunk=50))
-    assert {tuple(r) for r in thin.select("bucket", "lo", "hi", "t_in", "t_out").collect()} == full
+    _, a, f = stream
+    full = {tuple(r) for r in bucketmin.bucket_timeline(f, 32).select("bucket", "lo", "hi", "rank", "prev_rank", "level", "t_in", "t_out", "t_fwd", "t_bwd").collect()}
+    for arrivals in (a, a.repartition(5), a.orderBy(F.col("t").desc())):
+        few = bucketmin.thinned(arrivals, 32, impl="md5", rows=16)
+        assert few.count() <= a.count() and (arrivals is not a or few.count() < 0.9 * a.count())
+        got = bucketmin.arrival_timeline(arrivals, 32, impl="md5", directions=True).select("bucket", "lo", "hi", "rank", "prev_rank", "level", "t_in", "t_out", "t_fwd", "t_bwd")
+        assert {tuple(r) for r in got.collect()} == full
+
+
+def test_no_shuffle_of_the_stream_on_the_way_to_an_estimate(stream):
+    """Arrivals pass the thinning filter before the first exchange."""
+    _, a, _ = stream
+    plan = bucketmin.arrival_timeline(a, 32)._jdf.queryExecution().executedPlan().toString()
+    assert plan.index("Exchange") < plan.index("MapInArrow") and plan[plan.index("MapInArrow"):].count("Exchange") == 0
 
 
 @pytest.mark.parametrize("k", [20, 100])
@@ -65,7 +75,7 @@ def test_bottom_k(stream, k):
     pairs, a, f = stream
     want, held = replay.bottom_k(pairs, k)
     tl = bottomk.bottom_k_timeline(f, k)
-    got = {r.t: r.phi for r in triangles.counter(triangles.alive(tl, orient=False)).collect()}
+    got = {r.t: r.phi for r in triangles.counter(triangles.alive(tl)).collect()}
     assert at_each(got, len(pairs), 0) == want
     assert {(r.lo, r.hi) for r in bottomk.bottom_k_sample(a, k).collect()} == held
     small = bottomk.lifetimes(bottomk.ranked(f).select("lo", "hi", "rank", F.col("t_first").alias("t")), k, chunk=37)
@@ -85,7 +95,7 @@ def test_bloom(stream, bits, hashes):
 def test_directed_curves(stream):
     pairs, a, f = stream
     tl = bucketmin.bucket_timeline(f, 128)
-    rows = triangles.directed_counter(tl, orient=False).collect()
+    rows = triangles.directed_counter(tl).collect()
     by_class = {i: {r.t: r.phi for r in rows if r.class_id == i} for i in range(1, 8)}
     for t in (150, 333, 512, 700):
         labels = {}
@@ -97,7 +107,7 @@ def test_directed_curves(stream):
         want = replay.directed_counts({(s[1], s[2]): labels[s[1], s[2]] for s in slots.values()})
         assert {i: at_each(by_class[i], t, 0)[-1] for i in range(1, 8)} == want
     # classes add up to the undirected counter at every time
-    phi = at_each({r.t: r.phi for r in triangles.counter(triangles.alive(tl, orient=False)).collect()}, len(pairs), 0)
+    phi = at_each({r.t: r.phi for r in triangles.counter(triangles.alive(tl)).collect()}, len(pairs), 0)
     assert [sum(x) for x in zip(*[at_each(by_class[i], len(pairs), 0) for i in range(1, 8)], strict=True)] == phi
 
 
@@ -105,7 +115,7 @@ def test_exact_counts(stream):
     pairs, a, f = stream
     es = {(min(p), max(p)) for p in pairs if p[0] != p[1]}
     assert triangles.count_triangles(f).first().triangles == replay.count(es)
-    assert triangles.count_triangles(f, orient=False).first().triangles == replay.count(es)
+    assert triangles.count_triangles(f).first().triangles == replay.count(es)
     assert triangles.triangles(f).count() == replay.count(es)
     labels = {(r.lo, r.hi): r.label for r in f.collect()}
     assert {r.class_id: r.triangles for r in triangles.class_counts(f).collect()} == replay.directed_counts(labels)
@@ -126,7 +136,7 @@ def test_weighted_reservoir_and_edge_wedge_find_all_when_they_keep_all(stream):
 def test_lossless_when_buckets_suffice(stream):
     _, a, f = stream
     tau = triangles.count_triangles(f).first().triangles
-    row = estimate.estimate_final(a, 1 << 22, n_method="exact").first()
+    row = estimate.estimate_final(a, 1 << 22, impl="md5", n_method="exact").first()
     assert row.phi == tau and row.tau_hat == pytest.approx(tau)
 
 
@@ -154,7 +164,7 @@ def test_lossless_until_the_first_conflict(stream):
     pairs, a, f = stream
     k = 4096
     hit = bucketmin.first_conflict(f, k).first().t_conflict
-    rows = estimate.estimate_over_time(a, k, lossless=True).where(F.col("t") < hit).collect()
+    rows = estimate.estimate_over_time(a, k, impl="md5", lossless=True).where(F.col("t") < hit).collect()
     exact = {r.t: r.tau for r in triangles.counter(triangles.alive(triangles.exact_intervals(f)), out="tau").collect()}
     exact = at_each(exact, len(pairs), 0)
     assert rows and all(r.tau_hat == exact[r.t - 1] for r in rows)

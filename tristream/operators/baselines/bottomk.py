@@ -97,7 +97,7 @@ def kth_rank_curve(timeline: DataFrame, k: int) -> DataFrame:
 def bottom_k_curve(facts: DataFrame, k: int, seed: int = 0, impl: str = "md5") -> DataFrame:
     """(t, phi, n_hat, tau_hat) after each change; the timeline is computed once, by an action."""
     timeline = settled(bottom_k_timeline(facts, k, seed, impl))
-    phi = counter(alive(timeline, orient=False))
+    phi = counter(alive(timeline))
     points = phi.unionByName(kth_rank_curve(timeline, k), allowMissingColumns=True)
     points = points.groupBy("t").agg(F.max("phi").alias("phi"), F.max("n_hat").alias("n_hat"))
     points = filled_forward(points, "t", ["phi", "n_hat"]).select("t", F.coalesce("phi", F.lit(0)).alias("phi"), F.coalesce("n_hat", F.lit(0.0)).alias("n_hat"))
@@ -110,7 +110,7 @@ def bottom_k_final(arrivals: DataFrame, k: int, seed: int = 0, impl: str = "md5"
     from tristream.operators.cardinality import bottom_k_distinct
 
     sample = bottom_k_sample(arrivals, k, seed, impl)
-    row = count_triangles(sample, orient=False).withColumnRenamed("triangles", "phi").crossJoin(bottom_k_distinct(sample, k))
+    row = count_triangles(sample).withColumnRenamed("triangles", "phi").crossJoin(bottom_k_distinct(sample, k))
     n = F.greatest(F.col("n_hat"), F.lit(3.0))
     return row.select("phi", "n_hat", F.when(F.col("phi") > 0, F.col("phi") / alpha3(float(k), n)).otherwise(0.0).alias("tau_hat"))
 

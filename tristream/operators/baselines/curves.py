@@ -16,7 +16,7 @@ from tristream.sources.tables import settled
 def fixed_p_curve(facts: DataFrame, p: float, seed: int = 0, impl: str = "md5") -> DataFrame:
     """phi / p^3: sampled edges never leave."""
     s = fixed_p_sample(facts, p, seed, impl).select("lo", "hi", F.col("t_first").alias("t_in"), F.lit(None).cast("long").alias("t_out"))
-    return counter(alive(s, orient=False)).select("t", (F.col("phi") / p**3).alias("tau_hat"))
+    return counter(alive(s)).select("t", (F.col("phi") / p**3).alias("tau_hat"))
 
 
 def _summed(hits: DataFrame) -> DataFrame:
@@ -52,7 +52,7 @@ def reservoir_weighted_curve(passing: DataFrame, k: int, seed: int = 0, impl: st
 
 def reservoir_basic_curve(passing: DataFrame, k: int, seed: int = 0, impl: str = "md5") -> DataFrame:
     """phi times the weight of its place in the stream, which grows with every passing arrival; for de-duplicated streams."""
-    phi = counter(alive(reservoir_lifetimes(passing, k, seed, impl), orient=False)).withColumnRenamed("t", "s")
+    phi = counter(alive(reservoir_lifetimes(passing, k, seed, impl))).withColumnRenamed("t", "s")
     points = passing.select("s", "t").join(phi, "s", "left")
     points = filled_forward(points, "s", ["phi"])
     s = F.col("s").cast("double")

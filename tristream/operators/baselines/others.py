@@ -49,7 +49,7 @@ def reservoir_basic(passing: DataFrame, k: int, seed: int = 0, impl: str = "md5"
     Copies of one edge in the sample count once.
     """
     sample = reservoir_items(passing, seed, impl).orderBy("rank").limit(k).select("lo", "hi").distinct()
-    row = count_triangles(sample, orient=False).withColumnRenamed("triangles", "phi").crossJoin(passing.agg(F.count("*").alias("seen")))
+    row = count_triangles(sample).withColumnRenamed("triangles", "phi").crossJoin(passing.agg(F.count("*").alias("seen")))
     s = F.col("seen").cast("double")
     weight = F.greatest(F.lit(1.0), s * (s - 1) * (s - 2) / float(k * (k - 1) * (k - 2)))
     return row.select("phi", "seen", (F.col("phi") * weight).alias("tau_hat"))
@@ -87,7 +87,7 @@ def fixed_p_arrivals(arrivals: DataFrame, p: float, seed: int = 0) -> DataFrame:
     """
     kept = canonical_edges(arrivals).where(hash60(F.col("t"), seed=COIN_SEED + 10 + seed) < threshold(p))
     edges = kept.select("lo", "hi").distinct()
-    row = count_triangles(edges, orient=False).withColumnRenamed("triangles", "phi").crossJoin(kept.agg(F.count("*").alias("kept"))).crossJoin(edges.agg(F.count("*").alias("distinct_kept")))
+    row = count_triangles(edges).withColumnRenamed("triangles", "phi").crossJoin(kept.agg(F.count("*").alias("kept"))).crossJoin(edges.agg(F.count("*").alias("distinct_kept")))
     return row.select("kept", "distinct_kept", "phi", (F.col("phi") / p**3).alias("tau_hat"))
 
 
@@ -99,7 +99,7 @@ def fixed_p_sample(facts: DataFrame, p: float, seed: int = 0, impl: str = "md5")
 def fixed_p_hash(facts: DataFrame, p: float, seed: int = 0, impl: str = "md5") -> DataFrame:
     """One row (kept, phi, tau_hat): phi / p^3."""
     s = fixed_p_sample(facts, p, seed, impl)
-    row = count_triangles(s, orient=False).withColumnRenamed("triangles", "phi").crossJoin(s.agg(F.count("*").alias("kept")))
+    row = count_triangles(s).withColumnRenamed("triangles", "phi").crossJoin(s.agg(F.count("*").alias("kept")))
     return row.select("kept", "phi", (F.col("phi") / p**3).alias("tau_hat"))
 
 

@@ -2,6 +2,10 @@
 
 from __future__ import annotations
 
+from collections.abc import Iterator
+
+import numpy as np
+import pyarrow as pa
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
@@ -54,24 +58,63 @@ def bucket_timeline(facts: DataFrame, k: int, seed: int = 0, impl: str = "md5",
     return timeline_of(hashed(facts, k, seed, impl, offset), offset=offset)
 
 
+def arrival_timeline(arrivals: DataFrame, k: int, seed: int = 0, impl: str = "xx64", offset: int = 1, directions: bool = False) -> DataFrame:
+    """The timeline straight from arrivals, without making edges distinct.
+
+    A repeat has its edge's rank, which is never below the least so far, so the test for records needs no first arrivals.
+    Tasks pass on only what can be a record (`thinned`); with `directions`, t_fwd and t_bwd come from a second pass over the arrivals
+    of edges that ever were in the sample.
+    """
+    few = thinned(arrivals, k, seed, impl)
+    records = timeline_of(few.withColumn("level", level_of(F.col("rank"), offset)), offset=offset)
+    if not directions:
+        return records
+    e = canonical_edges(arrivals).join(records.select("lo", "hi"), ["lo", "hi"], "left_semi")
+    first = lambda bit: F.min(F.when(F.col("dir_bit") == bit, F.col("t")))
+    return records.join(e.groupBy("lo", "hi").agg(first(1).alias("t_fwd"), first(2).alias("t_bwd")), ["lo", "hi"])
+
+
 def timeline_of(h: DataFrame, by: tuple = (), offset: int = 1) -> DataFrame:
+    """The same from hashed edges (by..., t_first, lo, hi, rank, bucket, level), with t_fwd and t_bwd if they have these."""
     keys = [*by, "bucket"]
     w = Window.partitionBy(*keys).orderBy("t_first", "lo", "hi")
     h = h.withColumn("prev_rank", F.min("rank").over(w.rowsBetween(Window.unboundedPreceding, -1)))
     records = h.where("prev_rank IS NULL OR rank < prev_rank")
     records = records.withColumn("t_out", F.lead("t_first").over(w))
     prev_level = F.when(F.col("prev_rank").isNull(), 0).otherwise(level_of(F.col("prev_rank"), offset))
-    return records.select(*keys, "lo", "hi", "rank", "prev_rank", "level", prev_level.alias("prev_level"), F.col("t_first").alias("t_in"), "t_out", "t_fwd", "t_bwd")
+    both = [c for c in ("t_fwd", "t_bwd") if c in h.columns]
+    return records.select(*keys, "lo", "hi", "rank", "prev_rank", "level", prev_level.alias("prev_level"), F.col("t_first").alias("t_in"), "t_out", *both)
 
 
-def thinned(facts: DataFrame, k: int, seed: int = 0, impl: str = "xx64", chunk: int = 1 << 20) -> DataFrame:
-    """Facts that are records of their bucket within a chunk of time: a superset of the true records.
+def thinned(arrivals: DataFrame, k: int, seed: int = 0, impl: str = "xx64", rows: int = 0) -> DataFrame:
+    """(t_first, lo, hi, rank, bucket) of the arrivals that can be records of their bucket: a superset of the records.
 
-    Each chunk sends at most about k ln(chunk) rows on, so the shuffle by bucket does not carry all edges.
+    Each task keeps the least rank so far of every bucket (16 bytes a bucket) and drops what comes after one that is no greater;
+    about k ln(edges / k) rows a task stay, so the shuffle by bucket does not carry the stream.  Rows are taken `rows`
+    at a time; partitions need not be in order of t.
     """
-    h = hashed(facts, k, seed, impl).withColumn("_chunk", F.floor(F.col("t_first") / chunk))
-    w = Window.partitionBy("_chunk", "bucket").orderBy("t_first", "lo", "hi").rowsBetween(Window.unboundedPreceding, -1)
-    return h.withColumn("_low", F.min("rank").over(w)).where("_low IS NULL OR rank < _low").drop("_chunk", "_low")
+    h = hashed(canonical_edges(arrivals), k, seed, impl).select(F.col("t").alias("t_first"), "lo", "hi", "rank", "bucket")
+    step = rows or max(2048, k // 4)
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        least, since = np.full(k, np.iinfo(np.int64).max), np.zeros(k, np.int64)
+        for batch in batches:
+            t, rank, bucket = (batch.column(i).to_numpy() for i in (0, 3, 4))
+            keep = np.ones(len(t), bool)
+            for at in range(0, len(t), step):
+                some = slice(at, at + step)
+                b, r, when = bucket[some], rank[some], t[some]
+                stay = ~((least[b] <= r) & (since[b] < when))
+                keep[some] = stay
+                at_low = np.flatnonzero(stay & (r < least[b]))
+                if len(at_low):
+                    at_low = at_low[np.lexsort((when[at_low], r[at_low], b[at_low]))]
+                    of = b[at_low]
+                    first = at_low[np.append(True, of[1:] != of[:-1])]
+                    least[b[first]], since[b[first]] = r[first], when[first]
+            yield batch.filter(pa.array(keep))
+
+    return h.mapInArrow(run, h.schema)
 
 
 def merge_samples(a: DataFrame, b: DataFrame) -> DataFrame:
@@ -81,10 +124,6 @@ def merge_samples(a: DataFrame, b: DataFrame) -> DataFrame:
     return low.select("bucket", "rank", "lo", "hi")
 
 
-def nonempty(sample: DataFrame) -> DataFrame:
-    return sample.agg(F.count("*").alias("nonempty"))
-
-
 def nonempty_timeline(timeline: DataFrame, by: tuple = ()) -> DataFrame:
     """(by..., t, nonempty) after each first fill of a bucket."""
     fills = timeline.where("prev_rank IS NULL").select(*by, F.col("t_in").alias("t"), F.lit(1).alias("one"))

@@ -7,11 +7,12 @@ from pyspark.sql import functions as F
 
 from tristream.functions.hashing import level_of
 from tristream.functions.probability import beta, gamma
-from tristream.operators.bucketmin import bucket_sample, bucket_timeline, first_conflict, hashed, nonempty_timeline, with_labels
+from tristream.operators.bucketmin import arrival_timeline, first_conflict, hashed, nonempty_timeline, with_labels
 from tristream.operators.cardinality import change_log, harmonic, martingale
-from tristream.operators.edges import edge_facts
+from tristream.operators.edges import canonical_edges, edge_facts
 from tristream.operators.prefix import filled_forward
-from tristream.operators.triangles import alive, class_counts, class_table, count_triangles, counter, directed_counter
+from tristream.operators.triangles import alive, class_counts, count_triangles, counter, directed_counter
+from tristream.sources.tables import settled
 
 MODES = ("conditional", "beta", "known_n")
 
@@ -31,37 +32,41 @@ def scaled(phi: Column, nonempty: Column, n: Column, k: int, mode: str = "condit
     return F.when((phi <= 0) | (nonempty < 3), F.lit(0.0)).otherwise(phi / chance)
 
 
-def n_hat_of(arrivals: DataFrame, k: int, seed: int, impl: str, method: str) -> DataFrame:
+def n_hat_of(timeline: DataFrame, k: int, method: str, arrivals: DataFrame) -> DataFrame:
     """One row n_hat: `martingale` (depends on the order), `harmonic` (mergeable) or `exact`."""
     if method == "martingale":
-        return martingale(bucket_timeline(edge_facts(arrivals), k, seed, impl), k).select("n_hat")
+        return martingale(timeline, k).select("n_hat")
     if method == "harmonic":
-        s = bucket_sample(arrivals, k, seed, impl).withColumn("level", level_of(F.col("rank")))
-        return harmonic(s, k).select("n_hat")
-    return edge_facts(arrivals).agg(F.count("*").cast("double").alias("n_hat"))
+        return harmonic(timeline.where("t_out IS NULL"), k).select("n_hat")
+    return canonical_edges(arrivals).select("lo", "hi").distinct().agg(F.count("*").cast("double").alias("n_hat"))
 
 
-def estimate_final(arrivals: DataFrame, k: int, seed: int = 0, impl: str = "md5", mode: str = "conditional", n_method: str = "martingale") -> DataFrame:
-    """Task 2: one row (phi, nonempty, n_hat, tau_hat) at the end of the stream."""
-    sample = bucket_sample(arrivals, k, seed, impl)
-    n = n_hat_of(arrivals, k, seed, impl, "exact" if mode == "known_n" else n_method)
-    phi = count_triangles(sample, orient=False).withColumnRenamed("triangles", "phi")
+def estimate_final(arrivals: DataFrame, k: int, seed: int = 0, impl: str = "xx64", mode: str = "conditional", n_method: str = "martingale") -> DataFrame:
+    """Task 2: one row (phi, nonempty, n_hat, tau_hat) at the end of the stream.
+
+    One pass over arrivals, whose records are written; sample and distinct count come from these few rows.
+    """
+    timeline = settled(arrival_timeline(arrivals, k, seed, impl))
+    sample = timeline.where("t_out IS NULL")
+    n = n_hat_of(timeline, k, "exact" if mode == "known_n" else n_method, arrivals)
+    phi = count_triangles(sample).withColumnRenamed("triangles", "phi")
     row = phi.crossJoin(sample.agg(F.count("*").alias("nonempty"))).crossJoin(n.select(F.coalesce("n_hat", F.lit(0.0)).alias("n_hat")))
     return row.select("phi", "nonempty", "n_hat", scaled(F.col("phi"), F.col("nonempty"), F.col("n_hat"), k, mode).alias("tau_hat"))
 
 
-def estimate_directed_final(arrivals: DataFrame, k: int, seed: int = 0, impl: str = "md5", n_method: str = "martingale") -> DataFrame:
+def estimate_directed_final(arrivals: DataFrame, k: int, seed: int = 0, impl: str = "xx64", n_method: str = "martingale") -> DataFrame:
     """Task 4: (class_id, class_name, phi, tau_hat), all seven classes."""
-    sample = bucket_sample(arrivals, k, seed, impl)
-    counts = class_counts(with_labels(sample, arrivals), orient=False).withColumnRenamed("triangles", "phi")
-    n = n_hat_of(arrivals, k, seed, impl, n_method)
+    timeline = settled(arrival_timeline(arrivals, k, seed, impl))
+    sample = timeline.where("t_out IS NULL").select("bucket", "rank", "lo", "hi")
+    counts = class_counts(with_labels(sample, arrivals)).withColumnRenamed("triangles", "phi")
+    n = n_hat_of(timeline, k, n_method, arrivals)
     row = counts.crossJoin(sample.agg(F.count("*").alias("nonempty"))).crossJoin(n.select(F.coalesce("n_hat", F.lit(0.0)).alias("n_hat")))
     return row.select("class_id", "class_name", "phi", scaled(F.col("phi"), F.col("nonempty"), F.col("n_hat"), k).alias("tau_hat"))
 
 
 def curve_of(timeline: DataFrame, k: int, by: tuple = (), mode: str = "conditional") -> DataFrame:
     """(by..., t, phi, nonempty, n_hat, tau_hat) after each change of any of them."""
-    phi = counter(alive(timeline, by=by, orient=False), by)
+    phi = counter(alive(timeline, by=by), by)
     n = change_log(timeline, k, by).select(*by, "t", "n_hat")
     c = nonempty_timeline(timeline, by)
     return scaled_curve(phi, n, c, k, by, mode)
@@ -76,25 +81,27 @@ def scaled_curve(phi: DataFrame, n: DataFrame, c: DataFrame, k: int, by: tuple =
     return points.select(*keys, "phi", "nonempty", "n_hat", scaled(F.col("phi"), F.col("nonempty"), F.col("n_hat"), k, mode).alias("tau_hat"))
 
 
-def estimate_over_time(arrivals: DataFrame, k: int, seed: int = 0, impl: str = "md5", mode: str = "conditional", lossless: bool = False) -> DataFrame:
+def estimate_over_time(arrivals: DataFrame, k: int, seed: int = 0, impl: str = "xx64", mode: str = "conditional", lossless: bool = False) -> DataFrame:
     """Task 1: the curve of the estimate.
 
     lossless: until an edge first finds its bucket taken, the sample is the whole graph, so its count stands as it is.
     """
-    facts = edge_facts(arrivals)
-    curve = curve_of(bucket_timeline(facts, k, seed, impl), k, mode=mode)
+    curve = curve_of(settled(arrival_timeline(arrivals, k, seed, impl)), k, mode=mode)
     if lossless:
         exact = F.col("t_conflict").isNull() | (F.col("t") < F.col("t_conflict"))
-        curve = curve.crossJoin(F.broadcast(first_conflict(facts, k, seed, impl)))
+        curve = curve.crossJoin(F.broadcast(first_conflict(edge_facts(arrivals), k, seed, impl)))
         curve = curve.withColumn("tau_hat", F.when(exact, F.col("phi").cast("double")).otherwise(F.col("tau_hat"))).drop("t_conflict")
     return curve
 
 
-def estimate_directed_over_time(arrivals: DataFrame, k: int, seed: int = 0, impl: str = "md5") -> DataFrame:
+def estimate_directed_over_time(arrivals: DataFrame, k: int, seed: int = 0, impl: str = "xx64") -> DataFrame:
     """Task 3: (class_id, class_name, t, phi, tau_hat) after each change of a class's counter."""
-    timeline = bucket_timeline(edge_facts(arrivals), k, seed, impl)
-    phi = directed_counter(timeline, orient=False)
-    scale = scaled_curve(counter(alive(timeline, orient=False)), change_log(timeline, k).select("t", "n_hat"), nonempty_timeline(timeline), k)
+    return directed_curve_of(settled(arrival_timeline(arrivals, k, seed, impl, directions=True)), k)
+
+
+def directed_curve_of(timeline: DataFrame, k: int) -> DataFrame:
+    phi = directed_counter(timeline)
+    scale = scaled_curve(counter(alive(timeline)), change_log(timeline, k).select("t", "n_hat"), nonempty_timeline(timeline), k)
     # every change of a class's counter is at a record or an upgrade; the latest scale at or before it holds
     marks = phi.select("t").distinct().unionByName(scale.select("t", "nonempty", "n_hat"), allowMissingColumns=True)
     marks = marks.groupBy("t").agg(F.max("nonempty").alias("nonempty"), F.max("n_hat").alias("n_hat"))
@@ -102,18 +109,13 @@ def estimate_directed_over_time(arrivals: DataFrame, k: int, seed: int = 0, impl
     return phi.join(marks, "t").select("class_id", "class_name", "t", "phi", scaled(F.col("phi"), F.col("nonempty"), F.col("n_hat"), k).alias("tau_hat"))
 
 
-def estimate_per_interval(arrivals: DataFrame, width: str, k: int, seed: int = 0, impl: str = "md5") -> DataFrame:
+def estimate_per_interval(arrivals: DataFrame, width: str, k: int, seed: int = 0, impl: str = "xx64") -> DataFrame:
     """Task 2 for every interval of `width` ('1 day') by itself: (start, phi, nonempty, n_hat, tau_hat), with the mergeable count."""
     start = F.window("ts", width)["start"]
     e = arrivals.where("src <> dst").select(start.alias("start"), F.least("src", "dst").alias("lo"), F.greatest("src", "dst").alias("hi"))
     h = hashed(e, k, seed, impl)
     s = h.groupBy("start", "bucket").agg(F.min("rank").alias("rank"), F.min_by("lo", "rank").alias("lo"), F.min_by("hi", "rank").alias("hi"))
     s = s.withColumn("level", level_of(F.col("rank")))
-    phi = count_triangles(s, ("start",), orient=False).withColumnRenamed("triangles", "phi")
+    phi = count_triangles(s, ("start",)).withColumnRenamed("triangles", "phi")
     n = harmonic(s, k, ("start",)).join(phi, "start", "left").withColumn("phi", F.coalesce("phi", F.lit(0)))
     return n.select("start", "phi", "nonempty", "n_hat", scaled(F.col("phi"), F.col("nonempty"), F.col("n_hat"), k).alias("tau_hat"))
-
-
-def class_zero_filled(counts: DataFrame) -> DataFrame:
-    """Counts by class with the classes that are missing at 0."""
-    return class_table(counts.sparkSession).join(counts, "class_id", "left").select("class_id", "class_name", F.coalesce("triangles", F.lit(0)).alias("triangles"))

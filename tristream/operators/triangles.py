@@ -13,11 +13,12 @@ from tristream.functions.classify import BACKWARD, CLASSES, FORWARD, MUTUAL, cla
 from tristream.operators.prefix import running_sums
 
 
-def triangles(edges: DataFrame, payload: tuple = (), by: tuple = (), orient: bool = True) -> DataFrame:
+def triangles(edges: DataFrame, payload: tuple = (), by: tuple = (), orient: bool = True, alive_together: bool = False) -> DataFrame:
     """(by..., a, b, c, ab, ac, bc) with a < b < c; ab, ac and bc are structs of the edges' `payload`.
 
-    Edges (lo, hi, payload...) are distinct within `by`.  orient=False orders by id, which
-    saves the degree pass on small samples.
+    Edges (lo, hi, payload...) are distinct within `by`.  orient=False orders by id, which saves the degree pass but lets a hub
+    of low id make a wedge of every two of its edges.  alive_together drops wedges whose sides' lifetimes, t_in and t_out of
+    the payload, do not meet, before they are closed.
     """
     by = list(by)
     side = F.struct(*[F.col(c) for c in payload]) if payload else F.struct(F.lit(1).alias("one"))
@@ -35,6 +36,9 @@ def triangles(edges: DataFrame, payload: tuple = (), by: tuple = (), orient: boo
     first = e.select(*by, "u", F.col("v").alias("v1"), F.col("vd").alias("d1"), F.col("p").alias("p1"))
     second = e.select(*by, "u", F.col("v").alias("v2"), F.col("vd").alias("d2"), F.col("p").alias("p2"))
     wedges = first.join(second, [*by, "u"]).where(F.struct("d1", "v1") < F.struct("d2", "v2"))
+    if alive_together:
+        end = F.least("p1.t_out", "p2.t_out")
+        wedges = wedges.where(end.isNull() | (F.greatest("p1.t_in", "p2.t_in") < end))
     close = e.select(*by, F.col("u").alias("v1"), F.col("v").alias("v2"), F.col("p").alias("p3"))
     t = wedges.join(close, [*by, "v1", "v2"])
     t = t.withColumns({"a": F.least("u", "v1", "v2"), "c": F.greatest("u", "v1", "v2")})
@@ -99,7 +103,7 @@ def multigraph_count(facts: DataFrame) -> DataFrame:
 
 def alive(intervals: DataFrame, payload: tuple = (), by: tuple = (), orient: bool = True) -> DataFrame:
     """Triangles of edges with lifetimes [t_in, t_out): those whose sides are ever alive together, with [t_open, t_close)."""
-    t = triangles(intervals, ("t_in", "t_out", *payload), by, orient)
+    t = triangles(intervals, ("t_in", "t_out", *payload), by, orient, alive_together=True)
     t = t.withColumns({"t_open": F.greatest("ab.t_in", "ac.t_in", "bc.t_in"), "t_close": F.least("ab.t_out", "ac.t_out", "bc.t_out")})
     return t.where("t_close IS NULL OR t_open < t_close")
 

@@ -119,14 +119,14 @@ _add("bucket_sample_labels", _on("knn", lambda a: bucketmin.with_labels(bucketmi
      _sql("knn").facts().hashed(K["knn"]).sample().done("SELECT bucket, rank, lo, hi, label FROM s"))
 _add("bucket_timeline", _facts("event", lambda f: bucketmin.bucket_timeline(f, K["event"]).select("bucket", "lo", "hi", "rank", "prev_rank", "level", "prev_level", "t_in", "t_out")),
      _sql("event").facts().hashed(K["event"]).timeline().done("SELECT bucket, lo, hi, rank, prev_rank, level, prev_level, t_in, t_out FROM tl"))
-_add("bucket_timeline_thinned", _facts("part", lambda f: bucketmin.timeline_of(bucketmin.thinned(f, K["part"], impl="md5", chunk=5000)).select("bucket", "lo", "hi", "t_in", "t_out")),
+_add("bucket_timeline_thinned", _on("part", lambda a: bucketmin.arrival_timeline(a, K["part"], impl="md5").select("bucket", "lo", "hi", "t_in", "t_out")),
      _sql("part").facts().hashed(K["part"]).timeline().done("SELECT bucket, lo, hi, t_in, t_out FROM tl"))
 _add("nonempty_over_time", _facts("event", lambda f: bucketmin.nonempty_timeline(bucketmin.bucket_timeline(f, K["event"]))), _sql("event").facts().hashed(K["event"]).timeline().nonempty().done("SELECT t, nonempty FROM ne"))
-_add("sample_triangles", _on("event", lambda a: triangles.triangles(bucketmin.bucket_sample(a, K["event"]), orient=False).select("a", "b", "c")),
+_add("sample_triangles", _on("event", lambda a: triangles.triangles(bucketmin.bucket_sample(a, K["event"])).select("a", "b", "c")),
      _sql("event").facts().hashed(K["event"]).sample().triangles("s").done("SELECT a, b, c FROM tri"))
-_add("phi_over_time", _facts("event", lambda f: triangles.counter(triangles.alive(bucketmin.bucket_timeline(f, K["event"]), orient=False))),
+_add("phi_over_time", _facts("event", lambda f: triangles.counter(triangles.alive(bucketmin.bucket_timeline(f, K["event"])))),
      _sql("event").facts().hashed(K["event"]).timeline().alive("tl").counter("al").done("SELECT t, phi FROM phi"))
-_add("phi_directed_over_time", _facts("knn", lambda f: triangles.directed_counter(bucketmin.bucket_timeline(f, K["knn"]), orient=False)),
+_add("phi_directed_over_time", _facts("knn", lambda f: triangles.directed_counter(bucketmin.bucket_timeline(f, K["knn"]))),
      _sql("knn").facts().hashed(K["knn"]).timeline().directed_spans("tl").counter("sp", by="class_id").done(f"SELECT class_id, class_name, t, phi FROM phi JOIN {CLASS_TABLE} USING (class_id)"))
 _add("sample_after_shuffle", _on("event", lambda a: bucketmin.bucket_sample(streams.reordered(a, "shuffled"), K["event"])), _ORACLES["bucket_sample"])
 _add("sample_merge", lambda spark, d: bucketmin.merge_samples(bucketmin.bucket_sample(streams.event(spark, d), K["event"]), bucketmin.bucket_sample(streams.event_type(spark, d), K["event"])),
@@ -168,7 +168,7 @@ def _final_sql(stream: str, tau: str, n: str = "(SELECT max(n_hat) AS n_hat FROM
 
 
 def _final(stream: str, **options):
-    return _on(stream, lambda a: estimate.estimate_final(a, K[stream], **options).select("phi", "nonempty", *_r("n_hat", "tau_hat", digits=3)))
+    return _on(stream, lambda a: estimate.estimate_final(a, K[stream], impl="md5", **options).select("phi", "nonempty", *_r("n_hat", "tau_hat", digits=3)))
 
 
 _add("estimate_final", _final("event"), _final_sql("event", scaled_sql()))
@@ -178,19 +178,19 @@ _k = K["event"]
 _FALL = f"({_k}.0::DOUBLE * {_k - 1} * {_k - 2})"
 _add("estimate_final_beta", _final("event", mode="beta"), _final_sql("event", f"CASE WHEN phi <= 0 THEN 0 ELSE phi / ({_FALL} * (1 - 3 * exp(n_hat * ln(1 - 1.0::DOUBLE / {_k})) + 3 * exp(n_hat * ln(1 - 2.0::DOUBLE / {_k})) - exp(n_hat * ln(1 - 3.0::DOUBLE / {_k}))) / (n_hat * (n_hat - 1) * (n_hat - 2))) END"))
 _add("estimate_final_known_n", _final("event", mode="known_n"), _final_sql("event", scaled_sql(), "(SELECT count(*)::DOUBLE AS n_hat FROM facts)"))
-_add("estimate_over_time", _on("event", lambda a: estimate.estimate_over_time(a, K["event"]).select("t", "phi", "nonempty", *_r("n_hat", "tau_hat", digits=3))),
+_add("estimate_over_time", _on("event", lambda a: estimate.estimate_over_time(a, K["event"], impl="md5").select("t", "phi", "nonempty", *_r("n_hat", "tau_hat", digits=3))),
      _sql("event").curve(K["event"]).done("SELECT t, phi, nonempty, round(n_hat, 3) AS n_hat, round(tau_hat, 3) AS tau_hat FROM curve"))
-_add("estimate_directed_final", _on("knn", lambda a: estimate.estimate_directed_final(a, K["knn"]).select("class_id", "class_name", "phi", *_r("tau_hat", digits=3))),
+_add("estimate_directed_final", _on("knn", lambda a: estimate.estimate_directed_final(a, K["knn"], impl="md5").select("class_id", "class_name", "phi", *_r("tau_hat", digits=3))),
      _sql("knn").facts().hashed(K["knn"]).sample().triangles("s", payload=("label",)).timeline().log(K["knn"]).add("c", f"SELECT {class_sql('ab_label', 'ac_label', 'bc_label')} AS class_id, count(*) AS n FROM tri GROUP BY 1").add(
          "j", f"SELECT class_id, class_name, coalesce(n, 0) AS phi FROM {CLASS_TABLE} LEFT JOIN c USING (class_id)").done(
          f"SELECT class_id, class_name, phi, round({scaled_sql()}, 3) AS tau_hat FROM j, (SELECT count(*) AS nonempty FROM s), (SELECT max(n_hat) AS n_hat FROM lg)"))
-_add("estimate_directed_over_time", _on("knn", lambda a: estimate.estimate_directed_over_time(a, K["knn"]).select("class_id", "class_name", "t", "phi", *_r("tau_hat", digits=3))),
+_add("estimate_directed_over_time", _on("knn", lambda a: estimate.estimate_directed_over_time(a, K["knn"], impl="md5").select("class_id", "class_name", "t", "phi", *_r("tau_hat", digits=3))),
      _sql("knn").facts().hashed(K["knn"]).timeline().log(K["knn"]).nonempty().directed_spans("tl").counter("sp", by="class_id").add(
          "m_p", "SELECT t, max(nonempty) AS nonempty, max(n_hat) AS n_hat FROM (SELECT t, NULL AS nonempty, NULL AS n_hat FROM phi UNION ALL SELECT t, NULL, n_hat FROM lg UNION ALL SELECT t, nonempty, NULL FROM ne) GROUP BY t").add(
          "m", f"SELECT t, last_value(nonempty IGNORE NULLS) OVER (ORDER BY t {RUNNING}) AS nonempty, last_value(n_hat IGNORE NULLS) OVER (ORDER BY t {RUNNING}) AS n_hat FROM m_p").done(
          f"SELECT class_id, class_name, phi.t, phi, round({scaled_sql()}, 3) AS tau_hat FROM phi JOIN m ON phi.t = m.t JOIN {CLASS_TABLE} USING (class_id)"))
 _KD = 128
-_add("estimate_per_day", _on("event", lambda a: estimate.estimate_per_interval(a, "1 day", _KD).select(F.col("start").cast("string").alias("start"), "phi", "nonempty", *_r("n_hat", "tau_hat", digits=3))),
+_add("estimate_per_day", _on("event", lambda a: estimate.estimate_per_interval(a, "1 day", _KD, impl="md5").select(F.col("start").cast("string").alias("start"), "phi", "nonempty", *_r("n_hat", "tau_hat", digits=3))),
      Sql().arrivals("event").add("facts", "SELECT DISTINCT date_trunc('day', ts) AS start, least(src, dst) AS lo, greatest(src, dst) AS hi FROM arr WHERE src <> dst").hashed(_KD).sample(by="start").triangles("s", by="start").add(
          "c", f"SELECT start, count(*) AS nonempty, {0.7213 / (1 + 1.079 / _KD) * _KD ** 2}::DOUBLE / (sum(pow(2.0, -level)) + ({_KD} - count(*))) AS raw FROM s GROUP BY start").add(
          "d", f"SELECT start, nonempty, CASE WHEN raw <= 2.5 * {_KD} AND nonempty < {_KD} THEN {_KD} * ln({_KD}::DOUBLE / ({_KD} - nonempty)) ELSE raw END AS n_hat, (SELECT count(*) FROM tri WHERE tri.start = c.start) AS phi FROM c").done(
@@ -222,7 +222,7 @@ def _plugin(a: DataFrame) -> DataFrame:
     """Interval from the sample alone: pairs that share an edge have five edges, so their sampled number is scaled by that chance."""
     k = K["docline"]
     s = bucketmin.bucket_sample(a, k)
-    t = triangles.pairs_sharing_edge(s).crossJoin(estimate.estimate_final(a, k, n_method="exact"))
+    t = triangles.pairs_sharing_edge(s).crossJoin(estimate.estimate_final(a, k, impl="md5", n_method="exact"))
     c, n = F.col("nonempty").cast("double"), F.col("n_hat")
     zeta = F.col("sharing_pairs") / pr.gamma(5, c, n)
     spread = F.sqrt(F.greatest(F.lit(0.0), pr.estimate_variance(F.col("tau_hat"), zeta, c, n)))
@@ -271,7 +271,7 @@ def _heap_sql(k: int) -> Sql:
 
 
 _add("bottom_k_timeline", _facts("event", lambda f: bottomk.bottom_k_timeline(f, _k).select("lo", "hi", "rank", "t_in", "t_out")), _heap_sql(_k).done("SELECT lo, hi, rank, t_in, t_out FROM bk"))
-_add("bottom_k_over_time", _facts("event", lambda f: triangles.counter(triangles.alive(bottomk.bottom_k_timeline(f, _k), orient=False))), _heap_sql(_k).alive("bk").counter("al").done("SELECT t, phi FROM phi"))
+_add("bottom_k_over_time", _facts("event", lambda f: triangles.counter(triangles.alive(bottomk.bottom_k_timeline(f, _k)))), _heap_sql(_k).alive("bk").counter("al").done("SELECT t, phi FROM phi"))
 _add("bottom_k_curve", _facts("event", lambda f: bottomk.bottom_k_curve(f, _k).select("t", "phi", *_r("n_hat", "tau_hat", digits=3))), None)
 _add("bottom_k_blend", _facts("event", lambda f: bottomk.bottom_k_blend(bottomk.bottom_k_curve(f, _k), 0.9).select("t", *_r("blended", digits=3))), None)
 
@@ -336,7 +336,7 @@ _add("jaccard_from_sketch", lambda spark, d: others.jaccard_from_samples(bucketm
      Sql().arrivals("event").arrivals("event_type", "arr2").facts().facts("facts2", "arr2").hashed(_k).hashed(_k, "h2", "facts2").sample().sample("s2", "h2").done(
          "SELECT count(*) FILTER (s.rank = s2.rank) AS agreeing, count(*) AS filled, round(count(*) FILTER (s.rank = s2.rank) / count(*), 6) AS jaccard FROM s FULL JOIN s2 ON s.bucket = s2.bucket"))
 
-_add("estimate_over_time_lossless", _on("docline", lambda a: estimate.estimate_over_time(a, K["docline"], lossless=True).select("t", "phi", *_r("tau_hat", digits=3))),
+_add("estimate_over_time_lossless", _on("docline", lambda a: estimate.estimate_over_time(a, K["docline"], impl="md5", lossless=True).select("t", "phi", *_r("tau_hat", digits=3))),
      _sql("docline").curve(K["docline"]).add("tc", "SELECT min(t_first) AS t_conflict FROM (SELECT t_first, row_number() OVER (PARTITION BY bucket ORDER BY t_first) AS i FROM h) WHERE i = 2").done(
          "SELECT t, phi, round(CASE WHEN t_conflict IS NULL OR t < t_conflict THEN phi::DOUBLE ELSE tau_hat END, 3) AS tau_hat FROM curve, tc"))
 _add("fixed_p_curve", _facts("event", lambda f: curves.fixed_p_curve(f, P).select("t", *_r("tau_hat"))),
@@ -352,7 +352,7 @@ _add("reservoir_weighted_curve", _on("event", lambda a: curves.reservoir_weighte
 
 _add("ape_by_method", workloads.ape_by_method, None)
 _TM = "SELECT max(t) AS t_max FROM arr"
-_add("mape_bucketmin", _on("event", lambda a: measures.mape(estimate.estimate_over_time(a, _k), _truth(a), measures.last_t(a)).select(F.round("mape", 6).alias("mape"), "steps", "skipped")),
+_add("mape_bucketmin", _on("event", lambda a: measures.mape(estimate.estimate_over_time(a, _k, impl="md5"), _truth(a), measures.last_t(a)).select(F.round("mape", 6).alias("mape"), "steps", "skipped")),
      _sql("event").curve(_k).truth().done(f"SELECT round(mape, 6) AS mape, steps, skipped FROM ({mape_sql('curve', 'truth', _TM)})"))
 _add("mape_bottomk", _on("event", lambda a: measures.mape(bottomk.bottom_k_curve(edges.edge_facts(a), _k), _truth(a), measures.last_t(a)).select(F.round("mape", 6).alias("mape"), "steps", "skipped")), None)
 

@@ -73,7 +73,7 @@ def join_theta_grid(spark, d):
 def join_outer_zero_fill(spark, d):
     """Classes of sampled triangles, missing ones at 0."""
     a = streams.knn(spark, d)
-    return triangles.class_counts(bucketmin.with_labels(bucketmin.bucket_sample(a, K), a), orient=False)
+    return triangles.class_counts(bucketmin.with_labels(bucketmin.bucket_sample(a, K), a))
 
 
 def join_bipartite_attributes(spark, d):
@@ -210,7 +210,7 @@ def fn_json(spark, d):
 def pivot_census(spark, d):
     """Classes of sampled triangles as columns."""
     a = streams.knn(spark, d)
-    c = triangles.with_class(triangles.triangles(bucketmin.with_labels(bucketmin.bucket_sample(a, K), a), ("label",), orient=False))
+    c = triangles.with_class(triangles.triangles(bucketmin.with_labels(bucketmin.bucket_sample(a, K), a), ("label",)))
     p = c.groupBy().pivot("class_id", [1, 2, 3, 4, 5, 6, 7]).agg(F.count(F.lit(1)))
     return p.select(*[F.coalesce(F.col(str(i)), F.lit(0)).alias(f"class_{i}") for i in range(1, 8)])
 

@@ -87,7 +87,7 @@ def final_by_seed(facts: DataFrame, k: int, seeds: int = SEEDS, impl: str = "md5
     """(seed, phi, nonempty, n_hat, tau_hat) of the bucket sampler at the end, for every seed at once."""
     tl = bucketmin.timeline_of(bucketmin.hashed_for_seeds(facts, k, seeds, impl), ("seed",))
     sample = tl.where("t_out IS NULL")
-    phi = triangles.count_triangles(sample, ("seed",), orient=False).withColumnRenamed("triangles", "phi")
+    phi = triangles.count_triangles(sample, ("seed",)).withColumnRenamed("triangles", "phi")
     c = sample.groupBy("seed").agg(F.count("*").alias("nonempty"))
     n = cardinality.martingale(tl, k, ("seed",)).select("seed", "n_hat")
     rows = c.join(n, "seed").join(phi, "seed", "left").withColumn("phi", F.coalesce("phi", F.lit(0)))
@@ -256,15 +256,15 @@ def duplication_sweep(spark: SparkSession, sf_dir: str, bs: tuple = (1.0, 2.0, 4
 def order_sweep(spark: SparkSession, sf_dir: str, k: int = K_EVENT) -> DataFrame:
     """(arrival_order, phi, nonempty, n_hat, tau_hat): the sample is the same in any order, the count of edges need not be."""
     a = _stream(spark, sf_dir, "event")[0].select("t", "src", "dst")
-    rows = [_named(estimate.estimate_final(a, k), arrival_order="original")]
-    rows += [_named(estimate.estimate_final(streams.reordered(a, how), k), arrival_order=how) for how in ("reversed", "by_node", "shuffled")]
+    rows = [_named(estimate.estimate_final(a, k, impl="md5"), arrival_order="original")]
+    rows += [_named(estimate.estimate_final(streams.reordered(a, how), k, impl="md5"), arrival_order=how) for how in ("reversed", "by_node", "shuffled")]
     return _union(rows)
 
 
 def popular_first(spark: SparkSession, sf_dir: str, k: int = K_EVENT) -> DataFrame:
     """Directed counts over time where arcs to popular targets come first: classes turn into others with more mutual sides."""
     a = settled(streams.reordered(settled(streams.knn(spark, sf_dir)), "popular"))
-    return estimate.estimate_directed_over_time(a, k)
+    return estimate.estimate_directed_over_time(a, k, impl="md5")
 
 
 def directed_errors(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -338,7 +338,7 @@ def register_views(spark: SparkSession, sf_dir: str, stream: str = "event", k: i
     a, f = _stream(spark, sf_dir, stream)
     tl = settled(bucketmin.bucket_timeline(f, k))
     sample = tl.where("t_out IS NULL").select("bucket", "rank", "lo", "hi")
-    views = {"arrivals": a, "edge_facts": f, "timeline": tl, "sample": sample, "triangles": triangles.triangles(sample, orient=False), "curve": estimate.curve_of(tl, k)}
+    views = {"arrivals": a, "edge_facts": f, "timeline": tl, "sample": sample, "triangles": triangles.triangles(sample), "curve": estimate.curve_of(tl, k)}
     for name, df in views.items():
         df.createOrReplaceTempView(name)
 

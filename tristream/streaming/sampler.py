@@ -99,7 +99,7 @@ def change_stream(stream: DataFrame, k: int, shards: int = 8, seed: int = 0) ->
 def refreshed_estimate(sample: DataFrame, k: int) -> DataFrame:
     """One row (phi, nonempty, n_hat, tau_hat) of a sample as it stands, for use in foreachBatch."""
     s = sample.withColumn("level", level_of(F.col("rank")))
-    row = count_triangles(s, orient=False).withColumnRenamed("triangles", "phi").crossJoin(harmonic(s, k))
+    row = count_triangles(s).withColumnRenamed("triangles", "phi").crossJoin(harmonic(s, k))
     n = F.greatest("n_hat", F.col("nonempty").cast("double"))
     return row.select("phi", "nonempty", "n_hat", F.when(F.col("phi") > 0, F.col("phi") / gamma(3, F.col("nonempty"), n)).otherwise(0.0).alias("tau_hat"))
 
