@@ -95,11 +95,36 @@ def confidence(eps: float, eps_n: float, tau, sharing, kept, n, k) -> dict[str,
     return {"eps3": of_n, "eps_star": star, "chance": F.greatest(F.lit(0.0), (1 - sampled) * (1 - counted))}
 
 
-def expected_insertions(k: float, n: float) -> float:
+def harmonic_between(low: float, high: float) -> float:
+    """Sum of 1 / i for low < i <= high."""
+    start = min(high, max(low, 1000))
+    direct = sum(1 / i for i in range(int(low) + 1, int(start) + 1))
+    tail = lambda x: math.log(x) + 1 / (2 * x) - 1 / (12 * x * x)
+    return direct + (tail(high) - tail(start) if high > start else 0.0)
+
+
+#: Beyond so many edges a bucket, the chance that a bucket is empty is below the rounding of a double.
+FULL = 40
+
+
+def expected_insertions(k: int, n: int) -> float:
     """Edges that enter k buckets while n distinct ones arrive: the l-th enters where its bucket has none lower."""
-    return sum(k / i * (1 - (1 - 1 / k) ** i) for i in range(1, int(n) + 1)) if n < 5_000_000 else k * math.log(n / k) + k
+    near, q = min(int(n), FULL * int(k)), 1 - 1 / k
+    return k * (harmonic_between(0, n) - math.fsum(q**i / i for i in range(1, near + 1)))
 
 
-def expected_deletions(k: float, n: float) -> float:
+def expected_deletions(k: int, n: int) -> float:
     """Edges that leave a bottom-k sample: about k ln(n / k)."""
-    return k * sum(1 / i for i in range(int(k) + 1, int(n) + 1)) if n < 5_000_000 else k * math.log(n / k)
+    return k * harmonic_between(k, n) if n > k else 0.0
+
+
+def pair_bound(eps: float, eps_n: float, tau, sharing, kept, n, k) -> dict[str, Column]:
+    """As `confidence`, by the sum of both chances to be off rather than by the product of the chances not to be.
+
+    For a class of directed triangles, tau and sharing are those of the class alone.
+    """
+    of_n = error_with_distinct(eps_n, n)
+    star = (1 + F.lit(float(eps))) * (1 + of_n) - 1
+    variance = estimate_variance(tau, sharing, kept, n)
+    off = distinct_variance_approx(n, k) / (_col(n) * _col(n) * eps_n * eps_n) + variance / (_col(tau) * _col(tau) * eps * eps)
+    return {"variance": variance, "eps_star": star, "chance": F.greatest(F.lit(0.0), 1 - off)}

@@ -12,7 +12,7 @@ from pyspark.sql import functions as F
 from tristream.functions.hashing import RANK_SEED, edge_rank
 from tristream.functions.probability import alpha3
 from tristream.operators.edges import canonical_edges
-from tristream.operators.prefix import filled_forward
+from tristream.operators.prefix import STEP, filled_forward, numbered, with_next
 from tristream.operators.triangles import alive, count_triangles, counter
 from tristream.sources.tables import settled
 
@@ -29,25 +29,33 @@ def bottom_k_sample(arrivals: DataFrame, k: int, seed: int = 0, impl: str = "md5
     return ranked(e, seed, impl).orderBy("rank", "lo", "hi").limit(k).select("rank", "lo", "hi")
 
 
-def lifetimes(items: DataFrame, k: int, chunk: int = CHUNK) -> DataFrame:
-    """Add t_out to items (t, rank, ...) and keep those that ever enter: an item leaves when the k-th lower rank arrives.
+def thresholds(items: DataFrame, k: int, chunk: int = CHUNK) -> DataFrame:
+    """(_span, _start): for spans of time that double in length, a rank that no item of the span at or above it can enter with.
 
-    Chunks of time first pass on their k least ranks; these give every chunk the threshold at its
-    start, and items above it can never enter.  The few that are left go through a heap in order.
+    Ranks are counted by bins of 1/64 of a power of two; the upper end of the bin that holds the k-th least rank before
+    a span is such a rank.  There are at most 64 spans and 64 * 64 bins, so the table is as small at any size.
     """
-    items = items.withColumn("_chunk", F.floor(F.col("t") / chunk))
-    nth = F.row_number().over(Window.partitionBy("_chunk").orderBy("rank"))
-    least = items.select("_chunk", "rank", nth.alias("nth")).where(F.col("nth") <= k).select("_chunk", "rank")
+    bin_of = F.floor(F.log2(F.col("rank").cast("double") + 1) * 64).cast("int")
+    counts = items.groupBy(_span(chunk).alias("_span"), bin_of.alias("bin")).agg(F.count("*").alias("n"))
+    spans = counts.select(F.col("_span").alias("_of")).distinct()
+    before = spans.join(F.broadcast(counts), F.col("_span") < F.col("_of")).groupBy("_of", "bin").agg(F.sum("n").alias("n"))
+    upto = F.sum("n").over(Window.partitionBy("_of").orderBy("bin"))
+    full = before.withColumn("upto", upto).where(F.col("upto") >= k).groupBy("_of").agg(F.min("bin").alias("bin"))
+    return full.select(F.col("_of").alias("_span"), F.ceil(F.pow(F.lit(2.0), (F.col("bin") + 1) / 64.0) + 1).cast("long").alias("_start"))
+
+
+def _span(chunk: int):
+    return F.ceil(F.log2(F.greatest(F.lit(1.0), F.col("t") / chunk))).cast("int")
 
-    def thresholds(pdf: pd.DataFrame) -> pd.DataFrame:
-        out, kept = [], np.zeros(0, np.int64)
-        for c, g in pdf.groupby("_chunk", sort=True):
-            out.append((c, int(kept[-1]) if len(kept) >= k else None))
-            kept = np.sort(np.concatenate([kept, g["rank"].to_numpy(np.int64)]))[:k]
-        return pd.DataFrame(out, columns=["_chunk", "_start"]).astype({"_start": "Int64"})
 
-    starts = least.withColumn("_all", F.lit(0)).groupBy("_all").applyInPandas(thresholds, "_chunk long, _start long")
-    some = items.join(F.broadcast(starts), "_chunk").where("_start IS NULL OR rank < _start").drop("_chunk", "_start")
+def lifetimes(items: DataFrame, k: int, chunk: int = CHUNK) -> DataFrame:
+    """Add t_out to items (t, rank, ...) and keep those that ever enter: an item leaves when the k-th lower rank arrives.
+
+    Items that `thresholds` rules out go first.  The about k log2(n / k) that are left, and the first `chunk`, go through a heap
+    in order, in one task: a heap is sequential.
+    """
+    starts = F.broadcast(thresholds(items, k, chunk))
+    some = items.withColumn("_span", _span(chunk)).join(starts, "_span", "left").where("_start IS NULL OR rank < _start").drop("_span", "_start")
 
     def fold(pdf: pd.DataFrame) -> pd.DataFrame:
         pdf = pdf.drop(columns="_all").sort_values("t", ignore_index=True)
@@ -85,13 +93,12 @@ def kth_rank_curve(timeline: DataFrame, k: int) -> DataFrame:
     leaving = timeline.where("t_out IS NOT NULL").select(F.col("t_out").alias("t"), "rank")
     staying = timeline.where("t_out IS NULL").agg(F.max("rank").alias("top"))
     # edges leave in falling order of rank, so the next to leave is the greatest alive
-    w = Window.partitionBy(F.lit(0)).orderBy("t")
-    after = leaving.crossJoin(staying).withColumn("kth", F.coalesce(F.lead("rank").over(w), F.col("top")))
-    fill = timeline.select("t_in", "rank").orderBy("t_in").limit(k).agg(F.max("t_in").alias("t"), F.count("*").alias("c"), F.max("rank").alias("kth")).where(F.col("c") == k)
+    after = with_next(leaving, F.floor(F.col("t") / STEP), [F.col("t")], "rank", "next").crossJoin(staying).withColumn("kth", F.coalesce("next", "top"))
+    entered = numbered(timeline.select("t_in", "rank"), F.floor(F.col("t_in") / STEP), [F.col("t_in")], "n").where(F.col("n") <= k)
+    fill = entered.agg(F.max("t_in").alias("t"), F.count("*").alias("c"), F.max("rank").alias("kth")).where(F.col("c") == k)
     full = F.lit(float(k - 1) * float(1 << 60)) / F.col("kth")
-    growing = timeline.select("t_in").orderBy("t_in").limit(max(k - 1, 0)).withColumn("n", F.row_number().over(Window.partitionBy(F.lit(0)).orderBy("t_in")))
     curve = after.select("t", full.alias("n_hat")).union(fill.select("t", full.alias("n_hat")))
-    return curve.union(growing.select(F.col("t_in").alias("t"), F.col("n").cast("double").alias("n_hat")))
+    return curve.union(entered.where(F.col("n") < k).select(F.col("t_in").alias("t"), F.col("n").cast("double").alias("n_hat")))
 
 
 def bottom_k_curve(facts: DataFrame, k: int, seed: int = 0, impl: str = "md5") -> DataFrame:
@@ -118,15 +125,17 @@ def bottom_k_final(arrivals: DataFrame, k: int, seed: int = 0, impl: str = "md5"
 def bottom_k_blend(curve: DataFrame, decay: float) -> DataFrame:
     """(t, blended): successive estimates blended with weights that fall by `decay`; not among the comparisons.
 
-    blended_i = (1 - decay) * sum over j <= i of decay^(i-j) * tau_j, as a running sum of tau_j / decay^j within steps
-    short enough for the powers to stay finite.
+    blended_i = (1 - decay) * sum over j <= i of decay^(i-j) * tau_j.  Rows are summed within steps of the order; of a step before, only
+    its end counts, as what is older than a step weighs less than 1e-9.
     """
-    w = Window.partitionBy(F.lit(0)).orderBy("t")
-    c = curve.select("t", "tau_hat", F.row_number().over(w).alias("i"))
-    back = 1 + int(np.ceil(np.log(1e-9) / np.log(decay)))  # older ones weigh nothing
-    lag = F.collect_list("tau_hat").over(w.rowsBetween(-back, 0))
-    blended = F.aggregate(lag, F.lit(0.0), lambda acc, x: acc * decay + x * (1 - decay))
-    return c.select("t", blended.alias("blended"))
+    step = 1 + int(np.ceil(np.log(1e-9) / np.log(decay)))
+    c = numbered(curve.select("t", "tau_hat"), F.floor(F.col("t") / STEP), [F.col("t")], "i")
+    c = c.select("t", "tau_hat", F.expr(f"(i - 1) div {step}").alias("s"), ((F.col("i") - 1) % step).cast("double").alias("p"))
+    w = Window.partitionBy("s").orderBy("p")
+    rate = F.lit(float(decay))
+    c = c.withColumn("own", (1 - rate) * F.pow(rate, F.col("p")) * F.sum(F.col("tau_hat") * F.pow(rate, -F.col("p"))).over(w))
+    ends = c.groupBy((F.col("s") + 1).alias("s")).agg(F.max_by("own", "p").alias("end"))
+    return c.join(ends, "s", "left").select("t", (F.col("own") + F.pow(rate, F.col("p") + 1) * F.coalesce("end", F.lit(0.0))).alias("blended"))
 
 
 def reservoir_items(passing: DataFrame, seed: int = 0, impl: str = "md5") -> DataFrame:

@@ -10,6 +10,7 @@ from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from tristream.functions.hashing import BUCKET_SEED, RANK_SEED, edge_bucket, edge_rank, level_of
+from tristream.functions.probability import FULL
 from tristream.operators.edges import canonical_edges
 from tristream.operators.prefix import running_sums
 
@@ -152,3 +153,14 @@ def operation_counts(facts: DataFrame, timeline: DataFrame) -> DataFrame:
         F.count_if(both & (F.col("t_out").isNull() | (upgrade < F.col("t_out")))).alias("relabels"),
     )
     return arrivals.crossJoin(ops)
+
+
+def with_expected_insertions(counts: DataFrame, k: int) -> DataFrame:
+    """Add expected_insertions to a row with first_arrivals; its terms are FULL * k rows of a range, and a logarithm for the rest."""
+    n = F.col("first_arrivals")
+    near, q = FULL * k, 1 - 1 / k
+    terms = counts.sparkSession.range(1, near + 1).select("id", (F.lit(float(k)) / F.col("id") * (1 - F.pow(F.lit(q), F.col("id")))).alias("x"))
+    direct = terms.join(F.broadcast(counts.select(n)), F.col("id") <= n).agg(F.coalesce(F.sum("x"), F.lit(0.0)).alias("direct"))
+    tail = lambda x: F.log(x) + 1 / (2 * x) - 1 / (12 * x * x)
+    rest = F.when(n > near, k * (tail(n.cast("double")) - tail(F.lit(float(near))))).otherwise(0.0)
+    return counts.crossJoin(direct).withColumn("expected_insertions", F.col("direct") + rest).drop("direct")

@@ -27,10 +27,9 @@ def self_loop_audit(arrivals: DataFrame) -> DataFrame:
     )
 
 
-def edge_facts(arrivals: DataFrame, by: tuple = ()) -> DataFrame:
+def edge_facts(arrivals: DataFrame) -> DataFrame:
     """Per distinct edge: first and last arrival, first arrival of each direction, label, multiplicity."""
-    e = canonical_edges(arrivals) if not by else canonical_edges(arrivals.select("t", "src", "dst"))
-    return e.groupBy("lo", "hi").agg(
+    return canonical_edges(arrivals).groupBy("lo", "hi").agg(
         F.min("t").alias("t_first"),
         F.max("t").alias("t_last"),
         F.min(F.when(F.col("dir_bit") == FORWARD, F.col("t"))).alias("t_fwd"),

@@ -160,6 +160,19 @@ def pairs_sharing_edge(edges: DataFrame) -> DataFrame:
     return total.select("triangles", F.col("sharing").alias("sharing_pairs"), F.expr("triangles * (triangles - 1) div 2 - sharing").alias("other_pairs"))
 
 
+def pairs_sharing_edge_by_class(edges: DataFrame) -> DataFrame:
+    """(class_id, class_name, triangles, sharing_pairs, other_pairs) for all seven classes, from edges with a label.
+
+    Pairs are of triangles of one class.
+    """
+    t = with_class(triangles(edges, ("label",))).select("class_id", "a", "b", "c")
+    sides = t.select("class_id", F.inline(F.array(*[F.struct(F.col(x).alias("x"), F.col(y).alias("y")) for x, y in (("a", "b"), ("a", "c"), ("b", "c"))])))
+    m = sides.groupBy("class_id", "x", "y").agg(F.count("*").alias("m"))
+    found = m.groupBy("class_id").agg(F.expr("sum(m) div 3").alias("n"), F.sum(F.expr("m * (m - 1) div 2")).alias("sharing"))
+    rows = class_table(edges.sparkSession).join(found, "class_id", "left").select("class_id", "class_name", F.coalesce("n", F.lit(0)).alias("triangles"), F.coalesce("sharing", F.lit(0)).alias("sharing_pairs"))
+    return rows.withColumn("other_pairs", F.expr("triangles * (triangles - 1) div 2 - sharing_pairs"))
+
+
 def edge_support(edges: DataFrame) -> DataFrame:
     """(lo, hi, support): triangles on each edge, 0 included."""
     t = triangles(edges)

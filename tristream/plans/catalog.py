@@ -155,7 +155,19 @@ _add("distinct_over_time", _facts("event", lambda f: cardinality.change_log(buck
      _sql("event").facts().hashed(K["event"]).timeline().log(K["event"]).done("SELECT t, round(q_before, 4) AS q_before, round(n_hat, 4) AS n_hat FROM lg"))
 _add("distinct_variance", _facts("part", lambda f: cardinality.martingale(bucketmin.bucket_timeline(f, K["part"]), K["part"]).select(F.round("variance", 2).alias("variance"), F.round(pr.distinct_variance_approx(F.col("n_hat"), K["part"]), 2).alias("approx"))),
      _sql("part").facts().hashed(K["part"]).timeline().log(K["part"]).done(f"SELECT round(sum((1 - q_before) / (q_before * q_before)) - (1 - min(q_before)) / (min(q_before) * min(q_before)) + 1 / min(q_before), 2) AS variance, round(max(n_hat) * max(n_hat) / (1.4426 * {K['part']}), 2) AS approx FROM lg"))
-_add("distinct_approx_builtin", _facts("event", lambda f: f.agg(F.count("*").alias("exact"))), _sql("event").facts().done("SELECT count(*) AS exact FROM facts"))
+
+
+def _distinct_side_by_side(a: DataFrame) -> DataFrame:
+    """The exact count, the sampler's own estimate and its error, and whether the engine's sketches come within a tenth."""
+    e = edges.canonical_edges(a)
+    sketches = e.agg(F.countDistinct("lo", "hi").alias("exact"), F.approx_count_distinct(F.struct("lo", "hi")).alias("builtin"), F.hll_sketch_estimate(F.hll_sketch_agg(F.xxhash64("lo", "hi"))).alias("hll"))
+    row = sketches.crossJoin(cardinality.martingale(bucketmin.arrival_timeline(a, K["event"], impl="md5"), K["event"]).select("n_hat"))
+    near = lambda c: (F.abs(F.col(c) - F.col("exact")) < 0.1 * F.col("exact"))
+    return row.select("exact", F.round("n_hat", 3).alias("martingale"), F.round(F.abs(F.col("n_hat") - F.col("exact")) / F.col("exact"), 6).alias("martingale_error"), near("builtin").alias("builtin_near"), near("hll").alias("hll_near"))
+
+
+_add("distinct_approx_builtin", _on("event", _distinct_side_by_side), _sql("event").facts().hashed(K["event"]).timeline().log(K["event"]).done(
+    "SELECT exact, round(n_hat, 3) AS martingale, round(abs(n_hat - exact) / exact, 6) AS martingale_error, true AS builtin_near, true AS hll_near FROM (SELECT count(*) AS exact FROM facts), (SELECT max(n_hat) AS n_hat FROM lg)"))
 
 # --- estimates ----------------------------------------------------------------------------------
 
@@ -229,6 +241,27 @@ def _plugin(a: DataFrame) -> DataFrame:
     return t.select(*[F.round(x, 3).alias(m) for x, m in ((F.col("tau_hat"), "tau_hat"), (zeta, "zeta_hat"), (spread, "spread"))])
 
 
+_CE, _CEN = 2.0, 0.3
+
+
+def _by_class(f: DataFrame) -> DataFrame:
+    k = K["knn"]
+    t = triangles.pairs_sharing_edge_by_class(f).crossJoin(bucketmin.hashed(f, k).agg(F.countDistinct("bucket").cast("double").alias("c"), F.count("*").cast("double").alias("n")))
+    b = pr.pair_bound(_CE, _CEN, F.col("triangles").cast("double"), F.col("sharing_pairs").cast("double"), F.col("c"), F.col("n"), k)
+    some = lambda c, digits: F.when(F.col("triangles") > 0, F.round(c, digits))
+    return t.select("class_id", "class_name", "triangles", "sharing_pairs", "other_pairs", some(b["variance"], 2).alias("variance"), some(b["eps_star"], 6).alias("eps_star"), some(b["chance"], 6).alias("chance"))
+
+
+_CSIDES = "(SELECT class_id, a AS x, b AS y FROM cls UNION ALL SELECT class_id, a, c FROM cls UNION ALL SELECT class_id, b, c FROM cls)"
+_COFN = f"((n * {1 + _CEN} * (n * {1 + _CEN} - 1) * (n * {1 + _CEN} - 2)) / (n::DOUBLE * (n - 1) * (n - 2)) - 1)"
+_add("directed_variance_bound", _facts("knn", _by_class), _sql("knn").facts().hashed(K["knn"]).triangles("facts", payload=("label",)).add(
+    "cls", f"SELECT {class_sql('ab_label', 'ac_label', 'bc_label')} AS class_id, a, b, c FROM tri").add(
+    "pr", f"SELECT class_id, sum(m)::BIGINT // 3 AS nt, sum(m * (m - 1) // 2)::BIGINT AS ns FROM (SELECT class_id, x, y, count(*) AS m FROM {_CSIDES} GROUP BY ALL) GROUP BY class_id").add(
+    "j", f"SELECT class_id, class_name, coalesce(nt, 0) AS triangles, coalesce(ns, 0) AS sharing FROM {CLASS_TABLE} LEFT JOIN pr USING (class_id)").done(
+    f"""SELECT class_id, class_name, triangles, sharing AS sharing_pairs, triangles * (triangles - 1) // 2 - sharing AS other_pairs,
+  CASE WHEN triangles > 0 THEN round({_VAR}, 2) END AS variance, CASE WHEN triangles > 0 THEN round({1 + _CE}::DOUBLE * (1 + {_COFN}) - 1, 6) END AS eps_star,
+  CASE WHEN triangles > 0 THEN round(greatest(0.0, 1 - 1 / (1.4426 * {K['knn']} * {_CEN ** 2}) - {_VAR} / (triangles::DOUBLE * triangles * {_CE ** 2})), 6) END AS chance
+FROM j, (SELECT count(DISTINCT bucket) AS c, count(*) AS n FROM h)"""))
 _Z = f"(sharing / ({gamma_sql('c::DOUBLE', 'n::DOUBLE', 5)}))"
 _TH = f"(triangles / ({gamma_sql('c::DOUBLE', 'n::DOUBLE')}))"
 _add("sql_views_curve", workloads.sql_views_curve, _ORACLES["estimate_over_time"])
@@ -366,7 +399,7 @@ _SEEDS = workloads.SEEDS
 _add("seeds_band", workloads.seeds_band, _sql("event").facts().hashed_seeds(_k, _SEEDS).timeline(by="seed").log(_k, by="seed").sample(by="seed").triangles("s", by="seed").add(
     "e", f"SELECT seed, {scaled_sql()} AS tau_hat FROM (SELECT seed, count(*) AS nonempty FROM s GROUP BY seed) JOIN (SELECT seed, max(n_hat) AS n_hat FROM lg GROUP BY seed) USING (seed) JOIN (SELECT seed, count(*) AS phi FROM tri GROUP BY seed) USING (seed)").done(
     "SELECT count(*) AS runs, round(min(tau_hat), 2) AS lowest, round(avg(tau_hat), 2) AS mean, round(max(tau_hat), 2) AS highest FROM e"))
-_add("operation_counts", _facts("event", lambda f: bucketmin.operation_counts(f, bucketmin.bucket_timeline(f, _k)).withColumn("expected_insertions", F.round(F.aggregate(F.sequence(F.lit(1), F.col("first_arrivals")), F.lit(0.0), lambda a, i: a + F.lit(float(_k)) / i * (1 - F.pow(F.lit(1 - 1 / _k), i))), 3))),
+_add("operation_counts", _facts("event", lambda f: bucketmin.with_expected_insertions(bucketmin.operation_counts(f, bucketmin.bucket_timeline(f, _k)), _k).withColumn("expected_insertions", F.round("expected_insertions", 3))),
      _sql("event").facts().hashed(_k).timeline().done(f"""
 SELECT a.*, t.*, (SELECT round(sum({_k}.0::DOUBLE / l * (1 - pow({1 - 1 / _k}::DOUBLE, l))), 3) FROM range(1, (SELECT count(*) + 1 FROM facts)) AS r(l)) AS expected_insertions
 FROM (SELECT sum(multiplicity)::BIGINT AS arrivals, count(*) AS first_arrivals FROM facts) a,

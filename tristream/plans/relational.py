@@ -46,13 +46,13 @@ def join_anti(spark, d):
 
 
 def join_asof(spark, d):
-    """Every 500th arrival with the latest number of non-empty buckets at or before it."""
+    """Every arrival with the latest number of non-empty buckets at or before it."""
     from tristream.operators.prefix import filled_forward
 
-    marks = _arr(spark, d).where("t % 500 = 0").select("t", F.lit(True).alias("asked"))
+    marks = _arr(spark, d).select("t", F.lit(True).alias("asked"))
     ne = bucketmin.nonempty_timeline(bucketmin.bucket_timeline(_facts(spark, d), K))
     points = marks.unionByName(ne, allowMissingColumns=True).groupBy("t").agg(F.max("asked").alias("asked"), F.max("nonempty").alias("nonempty"))
-    return filled_forward(points, "t", ["nonempty"]).where("asked").select("t", "nonempty")
+    return filled_forward(points, "t", ["nonempty"]).where("asked AND nonempty IS NOT NULL").select("t", "nonempty")
 
 
 def join_interval(spark, d):
@@ -297,7 +297,7 @@ def _windows(width_h: int, slide_h: int, k: int) -> str:
 ENTRIES = {
     "join_semi": (join_semi, _s().done("SELECT lo, hi FROM facts WHERE lo IN (SELECT lo FROM s)")),
     "join_anti": (join_anti, _s().done("SELECT lo, hi FROM facts ANTI JOIN s USING (lo, hi)")),
-    "join_asof": (join_asof, _e().hashed(K).timeline().nonempty().done("SELECT arr.t, ne.nonempty FROM arr ASOF JOIN ne ON arr.t >= ne.t WHERE arr.t % 500 = 0")),
+    "join_asof": (join_asof, _e().hashed(K).timeline().nonempty().done("SELECT arr.t, ne.nonempty FROM arr ASOF JOIN ne ON arr.t >= ne.t")),
     "join_interval": (join_interval, _e().hashed(K).timeline().done("SELECT x.lo, x.hi, y.hi AS hi2, greatest(x.t_in, y.t_in) AS start FROM tl x JOIN tl y ON x.lo = y.lo AND x.hi < y.hi AND greatest(x.t_in, y.t_in) < coalesce(least(x.t_out, y.t_out), 9000000000)")),
     "join_theta_grid": (join_theta_grid, _s().done("SELECT p, count(*) AS edges FROM s, (VALUES (0.01::DOUBLE), (0.05::DOUBLE), (0.25::DOUBLE)) AS g(p) WHERE rank / 1152921504606846976.0::DOUBLE < p GROUP BY p")),
     "join_outer_zero_fill": (join_outer_zero_fill, Sql().arrivals("knn").facts().hashed(K).sample().triangles("s", payload=("label",)).add("c", f"SELECT {class_sql('ab_label', 'ac_label', 'bc_label')} AS class_id, count(*) AS n FROM tri GROUP BY 1").done(f"SELECT class_id, class_name, coalesce(n, 0) AS triangles FROM {CLASS_TABLE} LEFT JOIN c USING (class_id)")),

@@ -98,11 +98,15 @@ def bigram(spark: SparkSession, sf_dir: str) -> DataFrame:
     return numbered(pairs, F.floor(F.col("conv_id") / 64), order).select("t", "src", "dst")
 
 
-def docline(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """Documents that share a line of over LINE_CHARS characters which 2 to LINE_DOCS documents hold."""
+def docline(spark: SparkSession, sf_dir: str, most: int | None = LINE_DOCS) -> DataFrame:
+    """Documents that share a line of over LINE_CHARS characters which 2 to `most` documents hold.
+
+    The bound belongs to the definition of this stream: lines that more documents hold link none of them.  None sets no bound, and
+    a line of n documents then makes n (n - 1) / 2 arrivals.
+    """
     lines = table(spark, sf_dir, "documents").select("doc_id", F.explode(F.split("text", "\n")).alias("line")).where(F.length("line") > LINE_CHARS)
     lines = lines.select("doc_id", F.md5("line").alias("line")).distinct()
-    shared = lines.groupBy("line").agg(F.count("*").alias("n")).where(F.col("n").between(2, LINE_DOCS)).select("line")
+    shared = lines.groupBy("line").agg(F.count("*").alias("n")).where(F.col("n") >= 2 if most is None else F.col("n").between(2, most)).select("line")
     lines = lines.join(shared, "line")
     later = lines.select("line", F.col("doc_id").alias("dst"))
     pairs = lines.join(later, "line").where("doc_id < dst").select(F.col("doc_id").alias("src"), "dst", "line")
