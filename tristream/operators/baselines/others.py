@@ -55,13 +55,13 @@ def reservoir_basic(passing: DataFrame, k: int, seed: int = 0, impl: str = "md5"
     return row.select("phi", "seen", (F.col("phi") * weight).alias("tau_hat"))
 
 
-def closed_wedges(intervals: DataFrame, arrivals: DataFrame) -> DataFrame:
-    """(t, u, v): wedges of sampled edges alive just before an arrival (lo, hi, t) that closes them."""
+def closed_wedges(intervals: DataFrame, arrivals: DataFrame, by: tuple = ()) -> DataFrame:
+    """(by..., x, lo, hi, t): wedges of sampled edges alive just before an arrival (lo, hi, t) that closes them."""
     ends = F.array(F.struct(F.col("lo").alias("x"), F.col("hi").alias("y")), F.struct(F.col("hi").alias("x"), F.col("lo").alias("y")))
-    adj = intervals.select(F.inline(ends), "t_in", "t_out")
-    one = adj.select("x", F.col("y").alias("lo"), F.col("t_in").alias("i1"), F.col("t_out").alias("o1"))
-    two = adj.select("x", F.col("y").alias("hi"), F.col("t_in").alias("i2"), F.col("t_out").alias("o2"))
-    wedges = one.join(two, "x").where("lo < hi").select("x", "lo", "hi", F.greatest("i1", "i2").alias("start"), F.least("o1", "o2").alias("stop"))
+    adj = intervals.select(*by, F.inline(ends), "t_in", "t_out")
+    one = adj.select(*by, "x", F.col("y").alias("lo"), F.col("t_in").alias("i1"), F.col("t_out").alias("o1"))
+    two = adj.select(*by, "x", F.col("y").alias("hi"), F.col("t_in").alias("i2"), F.col("t_out").alias("o2"))
+    wedges = one.join(two, [*by, "x"]).where("lo < hi").select(*by, "x", "lo", "hi", F.greatest("i1", "i2").alias("start"), F.least("o1", "o2").alias("stop"))
     wedges = wedges.where("stop IS NULL OR start < stop")
     return wedges.join(arrivals, ["lo", "hi"]).where("start < t AND (stop IS NULL OR t <= stop)")
 

@@ -100,10 +100,11 @@ def estimate_directed_over_time(arrivals: DataFrame, k: int, seed: int = 0, impl
 
 
 def directed_curve_of(timeline: DataFrame, k: int) -> DataFrame:
-    phi = directed_counter(timeline)
-    scale = scaled_curve(counter(alive(timeline)), change_log(timeline, k).select("t", "n_hat"), nonempty_timeline(timeline), k)
+    """The same from a timeline with t_fwd and t_bwd."""
+    phi = settled(directed_counter(timeline))
     # every change of a class's counter is at a record or an upgrade; the latest scale at or before it holds
-    marks = phi.select("t").distinct().unionByName(scale.select("t", "nonempty", "n_hat"), allowMissingColumns=True)
+    marks = phi.select("t").distinct().unionByName(change_log(timeline, k).select("t", "n_hat"), allowMissingColumns=True)
+    marks = marks.unionByName(nonempty_timeline(timeline), allowMissingColumns=True)
     marks = marks.groupBy("t").agg(F.max("nonempty").alias("nonempty"), F.max("n_hat").alias("n_hat"))
     marks = filled_forward(marks, "t", ["nonempty", "n_hat"])
     return phi.join(marks, "t").select("class_id", "class_name", "t", "phi", scaled(F.col("phi"), F.col("nonempty"), F.col("n_hat"), k).alias("tau_hat"))

@@ -42,16 +42,6 @@ def grouped_records(hashed: DataFrame) -> DataFrame:
     return hashed.groupBy("bucket").applyInPandas(fold, "bucket int, lo long, hi long, t_in long")
 
 
-def mean_pandas(df: DataFrame, key: str, value: str) -> DataFrame:
-    """A grouped aggregate in pandas."""
-
-    @F.pandas_udf("double")
-    def mean(v: pd.Series) -> float:
-        return float(v.mean())
-
-    return df.groupBy(key).agg(mean(F.col(value)).alias("mean"))
-
-
 def register_changes(spark) -> None:
     """The table function sampled_changes(table): entries of sorted rows (bucket, rank) that are records, as SQL."""
 

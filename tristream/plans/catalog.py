@@ -196,11 +196,17 @@ _add("estimate_directed_final", _on("knn", lambda a: estimate.estimate_directed_
      _sql("knn").facts().hashed(K["knn"]).sample().triangles("s", payload=("label",)).timeline().log(K["knn"]).add("c", f"SELECT {class_sql('ab_label', 'ac_label', 'bc_label')} AS class_id, count(*) AS n FROM tri GROUP BY 1").add(
          "j", f"SELECT class_id, class_name, coalesce(n, 0) AS phi FROM {CLASS_TABLE} LEFT JOIN c USING (class_id)").done(
          f"SELECT class_id, class_name, phi, round({scaled_sql()}, 3) AS tau_hat FROM j, (SELECT count(*) AS nonempty FROM s), (SELECT max(n_hat) AS n_hat FROM lg)"))
-_add("estimate_directed_over_time", _on("knn", lambda a: estimate.estimate_directed_over_time(a, K["knn"], impl="md5").select("class_id", "class_name", "t", "phi", *_r("tau_hat", digits=3))),
-     _sql("knn").facts().hashed(K["knn"]).timeline().log(K["knn"]).nonempty().directed_spans("tl").counter("sp", by="class_id").add(
-         "m_p", "SELECT t, max(nonempty) AS nonempty, max(n_hat) AS n_hat FROM (SELECT t, NULL AS nonempty, NULL AS n_hat FROM phi UNION ALL SELECT t, NULL, n_hat FROM lg UNION ALL SELECT t, nonempty, NULL FROM ne) GROUP BY t").add(
-         "m", f"SELECT t, last_value(nonempty IGNORE NULLS) OVER (ORDER BY t {RUNNING}) AS nonempty, last_value(n_hat IGNORE NULLS) OVER (ORDER BY t {RUNNING}) AS n_hat FROM m_p").done(
-         f"SELECT class_id, class_name, phi.t, phi, round({scaled_sql()}, 3) AS tau_hat FROM phi JOIN m ON phi.t = m.t JOIN {CLASS_TABLE} USING (class_id)"))
+
+
+def _directed_curve_sql(q: Sql) -> str:
+    return q.facts().hashed(K["knn"]).timeline().log(K["knn"]).nonempty().directed_spans("tl").counter("sp", by="class_id").add(
+        "m_p", "SELECT t, max(nonempty) AS nonempty, max(n_hat) AS n_hat FROM (SELECT t, NULL AS nonempty, NULL AS n_hat FROM phi UNION ALL SELECT t, NULL, n_hat FROM lg UNION ALL SELECT t, nonempty, NULL FROM ne) GROUP BY t").add(
+        "m", f"SELECT t, last_value(nonempty IGNORE NULLS) OVER (ORDER BY t {RUNNING}) AS nonempty, last_value(n_hat IGNORE NULLS) OVER (ORDER BY t {RUNNING}) AS n_hat FROM m_p").done(
+        f"SELECT class_id, class_name, phi.t, phi, round({scaled_sql()}, 3) AS tau_hat FROM phi JOIN m ON phi.t = m.t JOIN {CLASS_TABLE} USING (class_id)")
+
+
+_DIRECTED_COLUMNS = ("class_id", "class_name", "t", "phi")
+_add("estimate_directed_over_time", _on("knn", lambda a: estimate.estimate_directed_over_time(a, K["knn"], impl="md5").select(*_DIRECTED_COLUMNS, *_r("tau_hat", digits=3))), _directed_curve_sql(_sql("knn")))
 _KD = 128
 _add("estimate_per_day", _on("event", lambda a: estimate.estimate_per_interval(a, "1 day", _KD, impl="md5").select(F.col("start").cast("string").alias("start"), "phi", "nonempty", *_r("n_hat", "tau_hat", digits=3))),
      Sql().arrivals("event").add("facts", "SELECT DISTINCT date_trunc('day', ts) AS start, least(src, dst) AS lo, greatest(src, dst) AS hi FROM arr WHERE src <> dst").hashed(_KD).sample(by="start").triangles("s", by="start").add(
@@ -305,8 +311,20 @@ def _heap_sql(k: int) -> Sql:
 
 _add("bottom_k_timeline", _facts("event", lambda f: bottomk.bottom_k_timeline(f, _k).select("lo", "hi", "rank", "t_in", "t_out")), _heap_sql(_k).done("SELECT lo, hi, rank, t_in, t_out FROM bk"))
 _add("bottom_k_over_time", _facts("event", lambda f: triangles.counter(triangles.alive(bottomk.bottom_k_timeline(f, _k)))), _heap_sql(_k).alive("bk").counter("al").done("SELECT t, phi FROM phi"))
-_add("bottom_k_curve", _facts("event", lambda f: bottomk.bottom_k_curve(f, _k).select("t", "phi", *_r("n_hat", "tau_hat", digits=3))), None)
-_add("bottom_k_blend", _facts("event", lambda f: bottomk.bottom_k_blend(bottomk.bottom_k_curve(f, _k), 0.9).select("t", *_r("blended", digits=3))), None)
+
+
+def _heap_curve_sql(k: int) -> Sql:
+    """Curve of a bottom-k sample: its size, or (k - 1) / r_k from the greatest rank alive once it is full."""
+    q = _heap_sql(k).alive("bk").counter("al")
+    q.add("pts", "SELECT p.t_in AS t, count(*) AS c, max(b.rank) AS top FROM bk p JOIN bk b ON b.t_in <= p.t_in AND (b.t_out IS NULL OR b.t_out > p.t_in) GROUP BY p.t_in")
+    q.add("npts", f"SELECT t, CASE WHEN c >= {k} THEN {k - 1}.0::DOUBLE * 1152921504606846976.0 / top ELSE c::DOUBLE END AS n_hat FROM pts")
+    q.add("fpts", f"SELECT t, coalesce(last_value(phi IGNORE NULLS) OVER (ORDER BY t {RUNNING}), 0) AS phi, n_hat, greatest(n_hat, 3.0::DOUBLE) AS n FROM npts LEFT JOIN phi USING (t)")
+    return q.add("curve", f"SELECT t, phi, n_hat, CASE WHEN phi > 0 THEN phi / least(1.0, {float(k * (k - 1) * (k - 2))}::DOUBLE / (n * (n - 1) * (n - 2))) ELSE 0.0::DOUBLE END AS tau_hat FROM fpts")
+
+
+_add("bottom_k_curve", _facts("event", lambda f: bottomk.bottom_k_curve(f, _k).select("t", "phi", *_r("n_hat", "tau_hat", digits=3))), _heap_curve_sql(_k).done("SELECT t, phi, round(n_hat, 3) AS n_hat, round(tau_hat, 3) AS tau_hat FROM curve"))
+_add("bottom_k_blend", _facts("event", lambda f: bottomk.bottom_k_blend(bottomk.bottom_k_curve(f, _k), 0.9).select("t", *_r("blended", digits=1))), _heap_curve_sql(_k).add("c", "SELECT t, tau_hat, row_number() OVER (ORDER BY t) AS i FROM curve").done(
+    "SELECT x.t, round(sum(0.1::DOUBLE * pow(0.9::DOUBLE, x.i - y.i) * y.tau_hat), 1) AS blended FROM c x JOIN c y ON y.i <= x.i GROUP BY x.t"))
 
 _RES_K = 2000
 _W = f"greatest(1.0, seen::DOUBLE * (seen - 1) * (seen - 2) / {float(_RES_K * (_RES_K - 1) * (_RES_K - 2))}::DOUBLE)"
@@ -358,7 +376,10 @@ def _edge_wedge_sql(last: str, curve: bool = False) -> str:
 
 for _closure, _last in (("first_arrival", "t_first"), ("any_later", "t_last")):
     _add("edge_wedge" if _last == "t_first" else "edge_wedge_any_later", _facts("event", lambda f, c=_closure: others.edge_wedge(f, ALPHA, BETA, c).select("edges", "wedges", "closed", *_r("tau_hat"))), _edge_wedge_sql(_last))
-_add("wedge_sampling_static", _facts("docline", lambda f: others.wedge_sampling_static(f, BETA).select("wedges", "closed", *_r("tau_hat"))), None)
+_add("wedge_sampling_static", _facts("docline", lambda f: others.wedge_sampling_static(f, BETA).select("wedges", "closed", *_r("tau_hat"))), _sql("docline").facts().add("adj", "SELECT lo AS x, hi AS y FROM facts UNION ALL SELECT hi, lo FROM facts").add(
+    "w", f"SELECT * FROM (SELECT p.x, p.y AS lo, q.y AS hi FROM adj p JOIN adj q ON p.x = q.x AND p.y < q.y) WHERE {hash_sql(71, 'x', 'lo', 'hi')} < {int(round(BETA * (1 << 60)))}").add(
+    "n", "SELECT (SELECT count(*) FROM w) AS wedges, (SELECT count(*) FROM w SEMI JOIN facts USING (lo, hi)) AS closed, (SELECT sum(d * (d - 1) // 2)::DOUBLE FROM (SELECT x, count(*) AS d FROM adj GROUP BY x)) AS total").done(
+    "SELECT wedges, closed, round(closed / wedges * total / 3, 4) AS tau_hat FROM n"))
 _MARKS = " UNION ".join(f"SELECT lo, hi, t_first, {hash_sql(101 + j, 'lo', 'hi')} % {BLOOM_BITS} AS bit FROM facts" for j in range(BLOOM_HASHES))
 _BLOOM = _sql("event").facts().add("marks", _MARKS).add("bits", "SELECT bit, min(t_first) AS set_at FROM marks GROUP BY bit").add(
     "ok", "SELECT lo, hi FROM marks JOIN bits USING (bit) GROUP BY lo, hi HAVING NOT bool_and(set_at < t_first)")
@@ -378,8 +399,15 @@ _add("fixed_p_improved_curve", _on("event", lambda a: curves.fixed_p_improved_cu
      _sql("event").facts().add("pass", _PASS_T).add("kept", f"SELECT lo, hi, s AS t_in, NULL::BIGINT AS t_out FROM pass WHERE {hash_sql(61, 'lo', 'hi')} < {_PT}").add("hit", _CLOSED).done(
          f"SELECT pass.t, round(sum(c) OVER (ORDER BY pass.t {RUNNING}) / {P ** 2}::DOUBLE, 4) AS tau_hat FROM (SELECT t AS s, count(*) AS c FROM hit GROUP BY t) JOIN pass USING (s)"))
 _add("edge_wedge_curve", _facts("event", lambda f: curves.edge_wedge_curve(f, ALPHA, BETA).select("t", *_r("tau_hat", digits=3))), _edge_wedge_sql("t_first", True))
-_add("reservoir_basic_curve", _on("event", lambda a: curves.reservoir_basic_curve(others.passing_arrivals(a, edges.edge_facts(a)), _RES_K).select("t", *_r("tau_hat", digits=3))), None)
-_add("reservoir_weighted_curve", _on("event", lambda a: curves.reservoir_weighted_curve(others.passing_arrivals(a, edges.edge_facts(a)), _RES_K).select("t", *_r("tau_hat", digits=2))), None)
+_RES = _sql("event").facts().add("pass", _PASS_T).add("ranked", f"SELECT *, {hash_sql(51, 's')} AS rank FROM pass").add(
+    "lower", f"SELECT x.s, y.s AS t FROM ranked x JOIN ranked y ON y.rank < x.rank QUALIFY row_number() OVER (PARTITION BY x.s ORDER BY y.s) = {_RES_K}").add(
+    "kept", "SELECT lo, hi, s AS t_in, lower.t AS t_out FROM ranked LEFT JOIN lower USING (s) WHERE lower.t IS NULL OR s < lower.t")
+_RES_B, _RES_W = Sql(), Sql()
+_RES_B.parts, _RES_W.parts = list(_RES.parts), list(_RES.parts)
+_add("reservoir_basic_curve", _on("event", lambda a: curves.reservoir_basic_curve(others.passing_arrivals(a, edges.edge_facts(a)), _RES_K).select("t", *_r("tau_hat", digits=3))), _RES_B.alive("kept").counter("al").done(
+    f"SELECT pass.t, round(coalesce(last_value(phi IGNORE NULLS) OVER (ORDER BY s {RUNNING}), 0) * greatest(1.0, s::DOUBLE * (s - 1) * (s - 2) / {float(_RES_K * (_RES_K - 1) * (_RES_K - 2))}::DOUBLE), 3) AS tau_hat FROM pass LEFT JOIN phi ON phi.t = s"))
+_add("reservoir_weighted_curve", _on("event", lambda a: curves.reservoir_weighted_curve(others.passing_arrivals(a, edges.edge_facts(a)), _RES_K).select("t", *_r("tau_hat", digits=0))), _RES_W.add("hit", _CLOSED).done(
+    f"SELECT pass.t, round(sum(w) OVER (ORDER BY s {RUNNING}), 0) AS tau_hat FROM (SELECT t AS s, sum(greatest(1.0, (t - 1.0::DOUBLE) * (t - 2) / {float(_RES_K * (_RES_K - 1))}::DOUBLE)) AS w FROM hit GROUP BY t) JOIN pass USING (s)"))
 
 # --- measures and experiments ---------------------------------------------------------------------------
 
@@ -387,7 +415,7 @@ _add("ape_by_method", workloads.ape_by_method, None)
 _TM = "SELECT max(t) AS t_max FROM arr"
 _add("mape_bucketmin", _on("event", lambda a: measures.mape(estimate.estimate_over_time(a, _k, impl="md5"), _truth(a), measures.last_t(a)).select(F.round("mape", 6).alias("mape"), "steps", "skipped")),
      _sql("event").curve(_k).truth().done(f"SELECT round(mape, 6) AS mape, steps, skipped FROM ({mape_sql('curve', 'truth', _TM)})"))
-_add("mape_bottomk", _on("event", lambda a: measures.mape(bottomk.bottom_k_curve(edges.edge_facts(a), _k), _truth(a), measures.last_t(a)).select(F.round("mape", 6).alias("mape"), "steps", "skipped")), None)
+_add("mape_bottomk", _on("event", lambda a: measures.mape(bottomk.bottom_k_curve(edges.edge_facts(a), _k), _truth(a), measures.last_t(a)).select(F.round("mape", 6).alias("mape"), "steps", "skipped")), _heap_curve_sql(_k).truth().done(f"SELECT round(mape, 6) AS mape, steps, skipped FROM ({mape_sql('curve', 'truth', _TM)})"))
 
 
 def _truth(a: DataFrame) -> DataFrame:
@@ -405,12 +433,39 @@ SELECT a.*, t.*, (SELECT round(sum({_k}.0::DOUBLE / l * (1 - pow({1 - 1 / _k}::D
 FROM (SELECT sum(multiplicity)::BIGINT AS arrivals, count(*) AS first_arrivals FROM facts) a,
      (SELECT count(*) AS insertions, count(t_out) AS evictions, count(*) FILTER (level > prev_level) AS level_rises,
              count(*) FILTER (t_fwd IS NOT NULL AND t_bwd IS NOT NULL AND (t_out IS NULL OR greatest(t_fwd, t_bwd) < t_out)) AS relabels FROM tl) t"""))
-_RUNS = 10
-_add("budget_match", _facts("event", lambda f: match_budget(f, 0.2, 0.1, runs=_RUNS)), None)
+_RUNS = 100
+_add("budget_match", _facts("event", lambda f: match_budget(f, 0.2, 0.1, runs=_RUNS)), _sql("event").facts().add("e", f"SELECT lo, hi, seed FROM facts, range({_RUNS}) AS r(seed) WHERE {hash_sql('seed * 2 + 1', 'lo', 'hi')} < {int(round(0.2 * (1 << 60)))}").add(
+    "adj", "SELECT seed, lo AS x, hi AS y FROM e UNION ALL SELECT seed, hi, lo FROM e").add(
+    "w", f"SELECT * FROM (SELECT p.seed, p.x, p.y AS lo, q.y AS hi FROM adj p JOIN adj q ON p.seed = q.seed AND p.x = q.x AND p.y < q.y) WHERE {hash_sql('seed + 71', 'x', 'lo', 'hi')} < {int(round(0.1 * (1 << 60)))}").add(
+    "b", f"SELECT (SELECT count(*) FROM e) / {_RUNS}.0::DOUBLE + 2 * (SELECT count(*) FROM w) / {_RUNS}.0::DOUBLE AS m, (SELECT count(*) FROM facts) AS n").add(
+    "o", """SELECT m, n, unnest([
+  {method: 'edge_wedge', k: NULL::BIGINT, p: 0.2::DOUBLE, bits: NULL::BIGINT}, {method: 'bucket_min', k: floor(m)::BIGINT, p: NULL, bits: NULL},
+  {method: 'bottom_k_equal_memory', k: floor(m / 3)::BIGINT, p: NULL, bits: NULL}, {method: 'bottom_k_same_k', k: floor(m)::BIGINT, p: NULL, bits: NULL},
+  {method: 'fixed_p_hash', k: NULL, p: m / n, bits: NULL}, {method: 'fixed_p_improved', k: NULL, p: m * (1 - 0.7::DOUBLE) / n, bits: floor(m * 0.7::DOUBLE * 64)::BIGINT},
+  {method: 'reservoir_basic', k: floor(m * (1 - 0.7::DOUBLE))::BIGINT, p: NULL, bits: floor(m * 0.7::DOUBLE * 64)::BIGINT},
+  {method: 'reservoir_weighted', k: floor(m * (1 - 0.7::DOUBLE))::BIGINT, p: NULL, bits: floor(m * 0.7::DOUBLE * 64)::BIGINT}]) AS x FROM b WHERE m <= n""").done(
+    "SELECT x.method, x.k, round(x.p, 6) AS p, x.bits FROM o"))
 _add("alpha_beta_grid", workloads.alpha_beta_grid, None)
 _add("duplication_sweep", workloads.duplication_sweep, None)
-_add("order_sweep", workloads.order_sweep, None)
-_add("popular_first_directed", workloads.popular_first, None)
+_ORDERS = {
+    "original": "SELECT t, src, dst FROM arr", "reversed": "SELECT (SELECT max(t) FROM arr) + 1 - t AS t, src, dst FROM arr",
+    "by_node": "SELECT row_number() OVER (ORDER BY least(src, dst), greatest(src, dst), t) AS t, src, dst FROM arr",
+    "shuffled": f"SELECT row_number() OVER (ORDER BY {hash_sql(7, 't')}, t) AS t, src, dst FROM arr",
+}
+
+
+def _order_sql() -> str:
+    q, rows = _sql("event"), []
+    for how, sql in _ORDERS.items():
+        q.add(f"a_{how}", sql).facts(f"f_{how}", f"a_{how}").hashed(_k, f"h_{how}", f"f_{how}").sample(f"s_{how}", f"h_{how}").triangles(f"s_{how}", f"tri_{how}")
+        q.timeline(f"tl_{how}", f"h_{how}").log(_k, f"lg_{how}", f"tl_{how}")
+        rows.append(f"SELECT '{how}' AS arrival_order, (SELECT count(*) FROM tri_{how}) AS phi, (SELECT count(*) FROM s_{how}) AS nonempty, (SELECT max(n_hat) FROM lg_{how}) AS n_hat")
+    return q.add("rows", " UNION ALL ".join(rows)).done(f"SELECT arrival_order, phi, nonempty, round(n_hat, 3) AS n_hat, round({scaled_sql()}, 3) AS tau_hat FROM rows")
+
+
+_add("order_sweep", lambda spark, d: workloads.order_sweep(spark, d).select("arrival_order", "phi", "nonempty", *_r("n_hat", "tau_hat", digits=3)), _order_sql())
+_POPULAR = Sql().arrivals("knn", "arr0").add("arr", "SELECT row_number() OVER (ORDER BY n DESC, dst, t) AS t, src, dst FROM arr0 JOIN (SELECT dst, count(*) AS n FROM arr0 GROUP BY dst) USING (dst)")
+_add("popular_first_directed", lambda spark, d: workloads.popular_first(spark, d, K["knn"]).select(*_DIRECTED_COLUMNS, *_r("tau_hat", digits=3)), _directed_curve_sql(_POPULAR))
 _add("mape_by_method", workloads.mape_by_method, None)
 _add("methods_equal_memory", workloads.methods_equal_memory, None)
 _add("methods_all_streams", workloads.methods_all_streams, None)
