@@ -7,7 +7,7 @@ import os
 import time
 
 from tristream.operators import bucketmin, edges, estimate, triangles
-from tristream.operators.baselines import bottomk, others
+from tristream.operators.baselines import bottomk, curves, others
 from tristream.session import local_session
 from tristream.sources import streams
 from tristream.sources.tables import run_to_nowhere, settled
@@ -21,9 +21,10 @@ def main() -> None:
     spark = local_session(CPUS, max(8, CPUS))
     seconds: dict[str, float] = {}
 
-    def timed(name: str, df) -> None:
+    def timed(name: str, make) -> None:
+        """Seconds to make and compute a result: some write a small table on the way."""
         began = time.perf_counter()
-        run_to_nowhere(df)
+        run_to_nowhere(make())
         seconds[name] = round(time.perf_counter() - began, 3)
 
     run_to_nowhere(spark.range(1000).groupBy("id").count())
@@ -37,16 +38,17 @@ def main() -> None:
         seconds[f"facts_{name}"] = round(time.perf_counter() - began, 3)
         built[name] = (arrivals, facts)
     for name, (arrivals, facts) in built.items():
-        timed(f"bucket_sample_{name}", bucketmin.bucket_sample(arrivals, K, impl="xx64"))
-        timed(f"bottom_k_sample_{name}", bottomk.bottom_k_sample(arrivals, K, impl="xx64"))
-        timed(f"estimate_final_{name}", estimate.estimate_final(arrivals, K, impl="xx64", n_method="harmonic"))
-        timed(f"bottom_k_final_{name}", bottomk.bottom_k_final(arrivals, K, impl="xx64"))
-        timed(f"fixed_p_hash_{name}", others.fixed_p_hash(facts, 0.05, impl="xx64"))
-        timed(f"estimate_over_time_{name}", estimate.curve_of(bucketmin.bucket_timeline(facts, K, impl="xx64"), K))
-        timed(f"exact_triangles_{name}", triangles.count_triangles(facts))
-    timed("estimate_directed_event", estimate.estimate_directed_final(built["event"][0], K, impl="xx64", n_method="harmonic"))
-    timed("edge_wedge_event", others.edge_wedge(built["event"][1], 0.1, 0.1, impl="xx64"))
-    timed("bottom_k_curve_event", bottomk.bottom_k_curve(built["event"][1], K, impl="xx64"))
+        timed(f"bucket_sample_{name}", lambda: bucketmin.bucket_sample(arrivals, K, impl="xx64"))
+        timed(f"bottom_k_sample_{name}", lambda: bottomk.bottom_k_sample(arrivals, K, impl="xx64"))
+        timed(f"estimate_final_{name}", lambda: estimate.estimate_final(arrivals, K))
+        timed(f"bottom_k_final_{name}", lambda: bottomk.bottom_k_final(arrivals, K, impl="xx64"))
+        timed(f"fixed_p_hash_{name}", lambda: others.fixed_p_hash(facts, 0.05, impl="xx64"))
+        timed(f"estimate_over_time_{name}", lambda: estimate.estimate_over_time(arrivals, K))
+        timed(f"bottom_k_curve_{name}", lambda: bottomk.bottom_k_curve(edges.edge_facts(arrivals), K, impl="xx64"))
+        timed(f"exact_triangles_{name}", lambda: triangles.count_triangles(facts))
+    timed("estimate_directed_event", lambda: estimate.estimate_directed_final(built["event"][0], K))
+    timed("edge_wedge_event", lambda: others.edge_wedge(built["event"][1], 0.1, 0.1, impl="xx64"))
+    timed("edge_wedge_curve_event", lambda: curves.edge_wedge_curve(built["event"][1], 0.1, 0.1, impl="xx64"))
     print(json.dumps({"metric": "headline_seconds", "value": round(sum(seconds.values()), 3), "unit": "sec", "queries": seconds, "sf": SF_DIR.rsplit("sf", 1)[-1]}))
     spark.stop()
 

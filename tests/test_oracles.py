@@ -30,7 +30,7 @@ def con():
     return con
 
 
-@pytest.mark.parametrize("key", KEYS[::3])
+@pytest.mark.parametrize("key", KEYS)
 def test_oracle(spark, con, key):
     df = catalog.queries()[key](spark, SF)
     columns = sorted(df.columns)

@@ -42,10 +42,14 @@ def test_running_sample(spark, folder):
 
 def test_windows(spark, folder):
     path, a = folder
+    want = {tuple(r) for r in sampler.windowed_sample(a, 16, "1 day").collect()}
+    every = drained(sampler.windowed_sample(read(spark, path), 16, "1 day", late="2 days"), "every_day", "complete", path)
+    assert {tuple(r) for r in every.collect()} == want
+    # in append mode a day is told once the watermark has passed its end: two days before the last arrival
     df = sampler.windowed_sample(read(spark, path), 16, "1 day", late="2 days")
     got = {tuple(r) for r in drained(df, "days", "append", path).collect()}
-    want = {tuple(r) for r in sampler.windowed_sample(a, 16, "1 day").collect()}
-    assert got and got <= want
+    passed = a.agg((F.max("ts") - F.expr("INTERVAL 3 DAYS")).alias("x")).first().x
+    assert got == {r for r in want if r[0] <= passed}
 
 
 def test_changes(spark, folder):
@@ -86,3 +90,16 @@ def test_dedup_enrichment_and_stream_join(spark, folder):
     assert sampler.with_attributes(a, nodes).where("name IS NULL").count() == 0
     e = a.select(F.col("src").alias("id"), "ts", F.lit(1).alias("key"))
     assert sampler.edges_between(e.limit(5), e.limit(5), "30 DAYS").count() >= 5
+
+
+def test_one_pass_over_many_batches(spark, folder, tmp_path):
+    """Curves from the log of changes equal those of the whole stream, undirected and by class."""
+    from tristream.operators import estimate
+
+    path, a = folder
+    q = sampler.one_pass(read(spark, path).select("t", "src", "dst"), K, f"{tmp_path}/log", 3, checkpoint=f"{tmp_path}/c")
+    q.awaitTermination()
+    assert len(q.recentProgress) >= 4
+    close = lambda df: {tuple(round(x, 6) if isinstance(x, float) else x for x in r) for r in df.collect()}
+    assert close(sampler.one_pass_curve(spark, f"{tmp_path}/log", K)) == close(estimate.estimate_over_time(a, K, impl="md5"))
+    assert close(sampler.one_pass_directed_curve(spark, f"{tmp_path}/log", K)) == close(estimate.estimate_directed_over_time(a, K, impl="md5"))

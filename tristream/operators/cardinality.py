@@ -17,11 +17,16 @@ def change_log(timeline: DataFrame, k: int, by: tuple = ()) -> DataFrame:
     The chance of a rise is the mean of 2^-level over buckets, 1 at first, so each rise adds its inverse.
     Both are running sums over rises, the second of a column that needs the first.
     """
+    log = rises_before(timeline, k, by).withColumn("step", 1 / F.col("q_before"))
+    return running_sums(log, "t", {"n_hat": "step"}, by).select(*by, "t", "q_before", "n_hat")
+
+
+def rises_before(timeline: DataFrame, k: int, by: tuple = ()) -> DataFrame:
+    """(by..., t, q_before): each rise of a bucket's level, and the chance of a rise before it."""
     rises = timeline.where("level > prev_level").select(*by, F.col("t_in").alias("t"), "level", "prev_level")
     dq = (F.pow(F.lit(2.0), -F.col("level")) - F.pow(F.lit(2.0), -F.col("prev_level"))) / k
     log = running_sums(rises.withColumn("dq", dq), "t", {"fallen": "dq"}, by, before=True)
-    log = log.withColumn("q_before", 1 + F.col("fallen")).withColumn("step", 1 / F.col("q_before"))
-    return running_sums(log, "t", {"n_hat": "step"}, by).select(*by, "t", "q_before", "n_hat")
+    return log.select(*by, "t", (1 + F.col("fallen")).alias("q_before"))
 
 
 def martingale(timeline: DataFrame, k: int, by: tuple = ()) -> DataFrame:
@@ -29,9 +34,9 @@ def martingale(timeline: DataFrame, k: int, by: tuple = ()) -> DataFrame:
 
     The sum of inverses needs q before each rise but no running total of it.
     """
-    log = change_log(timeline, k, by)
+    log = rises_before(timeline, k, by)
     agg = log.groupBy(*by).agg(
-        F.max("n_hat").alias("n_hat"),
+        F.sum(1 / F.col("q_before")).alias("n_hat"),
         F.sum((1 - F.col("q_before")) / (F.col("q_before") * F.col("q_before"))).alias("s"),
         F.min("q_before").alias("q_min"),
     )

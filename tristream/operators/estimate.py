@@ -2,16 +2,18 @@
 
 from __future__ import annotations
 
+from functools import reduce
+
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from tristream.functions.hashing import level_of
 from tristream.functions.probability import beta, gamma
-from tristream.operators.bucketmin import arrival_timeline, first_conflict, hashed, nonempty_timeline, with_labels
-from tristream.operators.cardinality import change_log, harmonic, martingale
+from tristream.operators.bucketmin import arrival_timeline, first_conflict, hashed, with_labels
+from tristream.operators.cardinality import harmonic, martingale
 from tristream.operators.edges import canonical_edges, edge_facts
-from tristream.operators.prefix import filled_forward
-from tristream.operators.triangles import alive, class_counts, count_triangles, counter, directed_counter
+from tristream.operators.prefix import running_sums
+from tristream.operators.triangles import alive, class_counts, count_triangles, deltas, directed_counter
 from tristream.sources.tables import settled
 
 MODES = ("conditional", "beta", "known_n")
@@ -64,21 +66,33 @@ def estimate_directed_final(arrivals: DataFrame, k: int, seed: int = 0, impl: st
     return row.select("class_id", "class_name", "phi", scaled(F.col("phi"), F.col("nonempty"), F.col("n_hat"), k).alias("tau_hat"))
 
 
-def curve_of(timeline: DataFrame, k: int, by: tuple = (), mode: str = "conditional") -> DataFrame:
-    """(by..., t, phi, nonempty, n_hat, tau_hat) after each change of any of them."""
-    phi = counter(alive(timeline, by=by), by)
-    n = change_log(timeline, k, by).select(*by, "t", "n_hat")
-    c = nonempty_timeline(timeline, by)
-    return scaled_curve(phi, n, c, k, by, mode)
+def _events(timeline: DataFrame, k: int, by: tuple) -> list[DataFrame]:
+    """(by..., t, dq) of level rises and (by..., t, one) of first fills."""
+    dq = (F.pow(F.lit(2.0), -F.col("level")) - F.pow(F.lit(2.0), -F.col("prev_level"))) / k
+    rises = timeline.where("level > prev_level").select(*by, F.col("t_in").alias("t"), dq.alias("dq"))
+    return [rises, timeline.where("prev_rank IS NULL").select(*by, F.col("t_in").alias("t"), F.lit(1).alias("one"))]
 
 
-def scaled_curve(phi: DataFrame, n: DataFrame, c: DataFrame, k: int, by: tuple = (), mode: str = "conditional") -> DataFrame:
-    keys = [*by, "t"]
-    points = phi.unionByName(n, allowMissingColumns=True).unionByName(c, allowMissingColumns=True)
-    points = points.groupBy(*keys).agg(F.max("phi").alias("phi"), F.max("n_hat").alias("n_hat"), F.max("nonempty").alias("nonempty"))
-    points = filled_forward(points, "t", ["phi", "n_hat", "nonempty"], by)
-    points = points.withColumns({"phi": F.coalesce("phi", F.lit(0)), "n_hat": F.coalesce("n_hat", F.lit(0.0)), "nonempty": F.coalesce("nonempty", F.lit(0))})
-    return points.select(*keys, "phi", "nonempty", "n_hat", scaled(F.col("phi"), F.col("nonempty"), F.col("n_hat"), k, mode).alias("tau_hat"))
+def _state(parts: list[DataFrame], by: tuple, every: bool = False) -> DataFrame:
+    """(by..., t, phi, nonempty, n_hat) after each time at which one of them changes, or after every time that is named.
+
+    Changes of the counter (d), of the chance of a level rise (dq) and of the filled buckets (one) are summed in one pass; the count of
+    edges is a second running sum, of the inverse of that chance before each rise.
+    """
+    events = reduce(lambda x, y: x.unionByName(y, allowMissingColumns=True), parts)
+    sums = [F.coalesce(F.sum(c) if c in events.columns else F.lit(0), F.lit(0)).alias(c) for c in ("d", "dq", "one")]
+    events = events.groupBy(*by, "t").agg(*sums)
+    events = settled(events if every else events.where("d <> 0 OR dq <> 0 OR one <> 0"))
+    s = running_sums(events, "t", {"phi": "d", "fallen": "dq", "nonempty": "one"}, by)
+    s = s.withColumn("step", F.when(F.col("dq") != 0, 1 / (1 + F.col("fallen") - F.col("dq"))).otherwise(0.0))
+    s = running_sums(s, "t", {"n_hat": "step"}, by)
+    return s.select(*by, "t", F.col("phi").cast("long").alias("phi"), F.col("nonempty").cast("long").alias("nonempty"), F.col("n_hat").cast("double").alias("n_hat"))
+
+
+def curve_of(timeline: DataFrame, k: int, by: tuple = (), mode: str = "conditional") -> DataFrame:
+    """(by..., t, phi, nonempty, n_hat, tau_hat) after each change of any of them; the changes are written, by an action."""
+    points = _state([deltas(alive(timeline, by=by), by), *_events(timeline, k, by)], by)
+    return points.select("*", scaled(F.col("phi"), F.col("nonempty"), F.col("n_hat"), k, mode).alias("tau_hat"))
 
 
 def estimate_over_time(arrivals: DataFrame, k: int, seed: int = 0, impl: str = "xx64", mode: str = "conditional", lossless: bool = False) -> DataFrame:
@@ -103,10 +117,7 @@ def directed_curve_of(timeline: DataFrame, k: int) -> DataFrame:
     """The same from a timeline with t_fwd and t_bwd."""
     phi = settled(directed_counter(timeline))
     # every change of a class's counter is at a record or an upgrade; the latest scale at or before it holds
-    marks = phi.select("t").distinct().unionByName(change_log(timeline, k).select("t", "n_hat"), allowMissingColumns=True)
-    marks = marks.unionByName(nonempty_timeline(timeline), allowMissingColumns=True)
-    marks = marks.groupBy("t").agg(F.max("nonempty").alias("nonempty"), F.max("n_hat").alias("n_hat"))
-    marks = filled_forward(marks, "t", ["nonempty", "n_hat"])
+    marks = _state([phi.select("t"), *_events(timeline, k, ())], (), every=True).drop("phi")
     return phi.join(marks, "t").select("class_id", "class_name", "t", "phi", scaled(F.col("phi"), F.col("nonempty"), F.col("n_hat"), k).alias("tau_hat"))
 
 

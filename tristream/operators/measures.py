@@ -20,11 +20,13 @@ def mape(estimate: DataFrame, truth: DataFrame, t_max: DataFrame, by: tuple = ()
     """(by..., mape, steps, skipped): mean over every time of |tau - tau_hat| / tau.
 
     Both curves, (by..., t, tau_hat) and (t, tau), are constant between their changes, so each stretch counts by its length.
-    Times without triangles are skipped and counted.  t_max is a one-row table.
+    Times without triangles are skipped and counted.  t_max is a one-row table.  A truth that has the columns `by` goes with its own
+    group, any other with all.
     """
     e = estimate.select(*by, "t", "tau_hat")
-    tr = truth.select("t", "tau")
-    if by:
+    own = bool(by) and set(by) <= set(truth.columns)
+    tr = truth.select(*(by if own else ()), "t", "tau")
+    if by and not own:
         tr = tr.crossJoin(F.broadcast(e.select(*by).distinct()))
     points = e.unionByName(tr.select(*by, "t", "tau"), allowMissingColumns=True)
     points = points.groupBy(*by, "t").agg(F.max("tau_hat").alias("tau_hat"), F.max("tau").alias("tau"))
@@ -42,6 +44,21 @@ def mape(estimate: DataFrame, truth: DataFrame, t_max: DataFrame, by: tuple = ()
     return agg.select(*by, "mape", "steps", (F.col("t_max") - F.col("steps")).alias("skipped"))
 
 
+def sample_fraction(sampled: DataFrame, facts: DataFrame) -> DataFrame:
+    """One row: sampled edges, distinct edges, and their ratio."""
+    row = sampled.agg(F.count("*").alias("sampled")).crossJoin(facts.agg(F.count("*").alias("distinct_edges")))
+    return row.select("sampled", "distinct_edges", (F.col("sampled") / F.nullif(F.col("distinct_edges"), F.lit(0))).alias("fraction"))
+
+
+def on_grid(curve: DataFrame, column: str, by: tuple, points: DataFrame) -> DataFrame:
+    """(by..., t, column): a curve's value at the times of a small table (t)."""
+    groups = curve.select(*by).distinct()
+    marks = (groups.crossJoin(F.broadcast(points)) if by else points).withColumn("asked", F.lit(True))
+    both = curve.select(*by, "t", column).unionByName(marks.select(*by, "t", "asked"), allowMissingColumns=True)
+    both = both.groupBy(*by, "t").agg(F.max(column).alias(column), F.max("asked").alias("asked"))
+    return filled_forward(both, "t", [column], by).where("asked").select(*by, "t", F.coalesce(column, F.lit(0)).alias(column))
+
+
 def last_t(arrivals: DataFrame) -> DataFrame:
     return arrivals.agg(F.coalesce(F.max("t"), F.lit(0)).alias("t_max"))
 
@@ -65,6 +82,13 @@ def timed(df: DataFrame) -> float:
     return time.perf_counter() - began
 
 
+def timed_making(make) -> float:
+    """Seconds to make a result and compute every row of it."""
+    began = time.perf_counter()
+    run_to_nowhere(make())
+    return time.perf_counter() - began
+
+
 def memory_slots(k: int, method: str, fill: float = 0.7) -> float:
     """Edge slots that a sampler of size k takes: its buckets and the hash of their ends; three times that for a heap."""
     return {"bucket_min": k + 2 * k / fill, "bottom_k": 3 * (k + 2 * k / fill)}[method]

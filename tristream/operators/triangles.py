@@ -108,12 +108,16 @@ def alive(intervals: DataFrame, payload: tuple = (), by: tuple = (), orient: boo
     return t.where("t_close IS NULL OR t_open < t_close")
 
 
-def counter(spans: DataFrame, by: tuple = (), opens: str = "t_open", closes: str = "t_close", out: str = "phi") -> DataFrame:
-    """(by..., t, out): how many spans are open after each time at which that changes."""
+def deltas(spans: DataFrame, by: tuple = (), opens: str = "t_open", closes: str = "t_close") -> DataFrame:
+    """(by..., t, d): by how much the number of open spans changes."""
     spans = spans.select(*by, F.col(opens).alias("o"), F.col(closes).alias("c"))
     ends = F.array(F.struct(F.col("o").alias("t"), F.lit(1).alias("d")), F.struct(F.col("c").alias("t"), F.lit(-1).alias("d")))
-    deltas = spans.select(*by, F.inline(ends)).where("t IS NOT NULL").groupBy(*by, "t").agg(F.sum("d").alias("d")).where("d <> 0")
-    return running_sums(deltas, "t", {out: "d"}, by).select(*by, "t", F.col(out).cast("long").alias(out))
+    return spans.select(*by, F.inline(ends)).where("t IS NOT NULL").groupBy(*by, "t").agg(F.sum("d").alias("d")).where("d <> 0")
+
+
+def counter(spans: DataFrame, by: tuple = (), opens: str = "t_open", closes: str = "t_close", out: str = "phi") -> DataFrame:
+    """(by..., t, out): how many spans are open after each time at which that changes."""
+    return running_sums(deltas(spans, by, opens, closes), "t", {out: "d"}, by).select(*by, "t", F.col(out).cast("long").alias(out))
 
 
 def exact_intervals(facts: DataFrame) -> DataFrame:

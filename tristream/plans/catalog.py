@@ -411,7 +411,6 @@ _add("reservoir_weighted_curve", _on("event", lambda a: curves.reservoir_weighte
 
 # --- measures and experiments ---------------------------------------------------------------------------
 
-_add("ape_by_method", workloads.ape_by_method, None)
 _TM = "SELECT max(t) AS t_max FROM arr"
 _add("mape_bucketmin", _on("event", lambda a: measures.mape(estimate.estimate_over_time(a, _k, impl="md5"), _truth(a), measures.last_t(a)).select(F.round("mape", 6).alias("mape"), "steps", "skipped")),
      _sql("event").curve(_k).truth().done(f"SELECT round(mape, 6) AS mape, steps, skipped FROM ({mape_sql('curve', 'truth', _TM)})"))
@@ -466,8 +465,57 @@ def _order_sql() -> str:
 _add("order_sweep", lambda spark, d: workloads.order_sweep(spark, d).select("arrival_order", "phi", "nonempty", *_r("n_hat", "tau_hat", digits=3)), _order_sql())
 _POPULAR = Sql().arrivals("knn", "arr0").add("arr", "SELECT row_number() OVER (ORDER BY n DESC, dst, t) AS t, src, dst FROM arr0 JOIN (SELECT dst, count(*) AS n FROM arr0 GROUP BY dst) USING (dst)")
 _add("popular_first_directed", lambda spark, d: workloads.popular_first(spark, d, K["knn"]).select(*_DIRECTED_COLUMNS, *_r("tau_hat", digits=3)), _directed_curve_sql(_POPULAR))
-_add("mape_by_method", workloads.mape_by_method, None)
 _add("methods_equal_memory", workloads.methods_equal_memory, None)
+_add("methods_default_budget", workloads.methods_default_budget, None)
+_add("seconds_by_method", workloads.seconds_by_method, None)
+
+_MK, _MS = 1500, workloads.SEEDS
+
+
+def _seed_curves(k: int, seeds: int) -> Sql:
+    """Curves (seed, t, tau_hat) of the bucket sampler."""
+    return _sql("event").facts().truth().hashed_seeds(k, seeds).timeline(by="seed").log(k, by="seed").alive("tl", by="seed").counter("al", by="seed").nonempty(by="seed").scale(by="seed")
+
+
+def _mape_by_seed_sql() -> str:
+    q = _seed_curves(_MK, _MS)
+    q.add("sd", f"SELECT seed, 0 AS t, 0.0::DOUBLE AS tau_hat FROM range({_MS}) AS r(seed)")
+    q.add("fp", f"SELECT seed, lo, hi, t_first AS t_in, NULL::BIGINT AS t_out FROM h WHERE rank < {_PT}").alive("fp", "fpal", by="seed").counter("fpal", "fpc", by="seed")
+    q.add("ke", f"SELECT * FROM h WHERE rank < {int(round(ALPHA * (1 << 60)))}").add("adj", "SELECT seed, lo AS x, hi AS y, t_first FROM ke UNION ALL SELECT seed, hi, lo, t_first FROM ke")
+    q.add("wd", f"SELECT * FROM (SELECT p.seed, p.x, p.y AS lo, q.y AS hi, greatest(p.t_first, q.t_first) AS start FROM adj p JOIN adj q ON p.seed = q.seed AND p.x = q.x AND p.y < q.y) WHERE {hash_sql('seed + 71', 'x', 'lo', 'hi')} < {int(round(BETA * (1 << 60)))}")
+    q.add("ewc", f"SELECT seed, t, sum(c) OVER (PARTITION BY seed ORDER BY t {RUNNING}) / {ALPHA * ALPHA * BETA}::DOUBLE AS tau_hat FROM (SELECT seed, t_first AS t, count(*) AS c FROM wd JOIN facts USING (lo, hi) WHERE t_first > start GROUP BY ALL)")
+    q.add("c1", "SELECT seed, t, tau_hat FROM curve UNION ALL SELECT * FROM sd").add("c2", f"SELECT seed, t, phi / {P ** 3}::DOUBLE AS tau_hat FROM fpc UNION ALL SELECT * FROM sd").add("c3", "SELECT seed, t, tau_hat FROM ewc UNION ALL SELECT * FROM sd")
+    parts = []
+    for name, curve in (("bucket_min", "c1"), ("fixed_p_hash", "c2"), ("edge_wedge", "c3")):
+        ape = f"SELECT seed, abs(tau - tau_hat) / tau AS ape FROM (SELECT seed, arg_max(tau_hat, t) AS tau_hat FROM {curve} GROUP BY seed), (SELECT arg_max(tau, t)::DOUBLE AS tau FROM truth)"
+        parts.append(f"SELECT '{name}' AS method, seed::INT AS seed, round(mape, 6) AS mape, round(ape, 6) AS ape FROM ({mape_sql(curve, 'truth', _TM, 'seed')}) JOIN ({ape}) USING (seed)")
+    return q.done(" UNION ALL ".join(parts))
+
+
+_add("mape_by_seed", lambda spark, d: workloads.mape_by_seed(spark, d, _MK, P, ALPHA, BETA), _mape_by_seed_sql())
+_BAND = _seed_curves(_MK, _MS).add("grid", "SELECT DISTINCT i * t_max // 100 AS t FROM range(1, 101) AS r(i), (SELECT max(t) AS t_max FROM arr)").add(
+    "runs", "SELECT g.t, s.seed, coalesce((SELECT arg_max(tau_hat, c.t) FROM curve c WHERE c.seed = s.seed AND c.t <= g.t), 0) AS tau_hat FROM grid g, (SELECT DISTINCT seed FROM curve) s").done(
+    "SELECT g.t, coalesce((SELECT arg_max(tau, x.t) FROM truth x WHERE x.t <= g.t), 0)::BIGINT AS tau, round(min(tau_hat), 2) AS lowest, round(avg(tau_hat), 2) AS mean, round(max(tau_hat), 2) AS highest FROM grid g JOIN runs USING (t) GROUP BY g.t")
+_add("band_over_time", lambda spark, d: workloads.band_over_time(spark, d, _MK), _BAND)
+
+
+def _directed_truth(k: int) -> Sql:
+    """Class curves of the estimate (class_id, t, tau_hat) as `est` and of the truth (class_id, t, tau) as `tru`."""
+    q = _sql("knn").facts().hashed(k).timeline().log(k).nonempty().directed_spans("tl").counter("sp", by="class_id").add(
+        "m_p", "SELECT t, max(nonempty) AS nonempty, max(n_hat) AS n_hat FROM (SELECT t, NULL AS nonempty, NULL AS n_hat FROM phi UNION ALL SELECT t, NULL, n_hat FROM lg UNION ALL SELECT t, nonempty, NULL FROM ne) GROUP BY t").add(
+        "m", f"SELECT t, last_value(nonempty IGNORE NULLS) OVER (ORDER BY t {RUNNING}) AS nonempty, last_value(n_hat IGNORE NULLS) OVER (ORDER BY t {RUNNING}) AS n_hat FROM m_p").add(
+        "est", f"SELECT class_id, phi.t, {scaled_sql()} AS tau_hat FROM phi JOIN m ON phi.t = m.t")
+    q.add("ex", "SELECT lo, hi, t_fwd, t_bwd, t_first AS t_in, NULL::BIGINT AS t_out FROM facts").directed_spans("ex", "xs").counter("xs", "xphi", by="class_id")
+    return q.add("tru", "SELECT class_id, t, phi AS tau FROM xphi")
+
+
+_DK = 1024
+_add("directed_band", workloads.directed_band, _directed_truth(_DK).add("grid", "SELECT DISTINCT i * t_max // 50 AS t FROM range(1, 51) AS r(i), (SELECT max(t) AS t_max FROM arr)").done(f"""
+SELECT class_id, class_name, g.t, coalesce((SELECT arg_max(tau, x.t) FROM tru x WHERE x.class_id = c.class_id AND x.t <= g.t), 0)::BIGINT AS tau,
+  round(coalesce((SELECT arg_max(tau_hat, x.t) FROM est x WHERE x.class_id = c.class_id AND x.t <= g.t), 0), 3) AS tau_hat FROM grid g, {CLASS_TABLE} c""".replace(f"{CLASS_TABLE} c", f"(SELECT * FROM {CLASS_TABLE}) c")))
+_add("directed_mape", workloads.directed_mape, None)
+_add("sample_fraction", _on("event", lambda a: measures.sample_fraction(bucketmin.bucket_sample(a, K["event"]), edges.edge_facts(a)).select("sampled", "distinct_edges", F.round("fraction", 6).alias("fraction"))),
+     _sql("event").facts().hashed(K["event"]).sample().done("SELECT (SELECT count(*) FROM s) AS sampled, (SELECT count(*) FROM facts) AS distinct_edges, round((SELECT count(*) FROM s) / (SELECT count(*) FROM facts), 6) AS fraction"))
 _add("methods_all_streams", workloads.methods_all_streams, None)
 _add("same_k_sweep", workloads.same_k_sweep, None)
 _add("bloom_share_sweep", workloads.bloom_share_sweep, None)
@@ -479,6 +527,7 @@ _add("coverage_report", workloads.coverage_report, None)
 
 for _name, (_query, _oracle) in relational.ENTRIES.items():
     _add(_name, _query, _oracle)
+_add("stream_one_pass_directed", relational.stream_one_pass_directed, _ORACLES["estimate_directed_over_time"])
 
 
 def queries() -> dict[str, Query]:

@@ -9,7 +9,7 @@ from tristream.functions import sql as sql_functions
 from tristream.operators import bucketmin, edges, triangles, udfs
 from tristream.plans.oracle import CLASS_TABLE, RUNNING, Sql, class_sql, hash_sql
 from tristream.sources import streams
-from tristream.sources.tables import table
+from tristream.sources.tables import new_folder, settled, table
 from tristream.streaming import sampler
 
 K = 512
@@ -250,29 +250,74 @@ def udf_arrow_levels(spark, d):
     return udfs.levels_by_batches(bucketmin.hashed(_facts(spark, d), K))
 
 
+def _streamed(spark, d, arrivals=None):
+    """The event arrivals as a stream: written to the shared folder, and read back by readStream."""
+    a = settled(_arr(spark, d) if arrivals is None else arrivals)
+    a = a.withColumn("ts", F.col("ts").cast("timestamp")) if "ts" in a.columns else a
+    path = a.inputFiles()[0].rsplit("/", 1)[0]
+    stream = spark.readStream.schema(spark.read.parquet(path).schema).parquet(path)
+    return stream.withColumn("ts", F.col("ts").cast("timestamp")) if "ts" in stream.columns else stream
+
+
+def _drained(stream_of, spark, mode: str, name: str):
+    """Run a streaming query until it is drained, and return its memory table."""
+    import uuid
+
+    view = f"{name}_{uuid.uuid4().hex[:8]}"
+    q = stream_of.writeStream.format("memory").queryName(view).outputMode(mode).trigger(availableNow=True).start()
+    q.awaitTermination()
+    return spark.table(view)
+
+
 def windowed_tumbling(spark, d):
-    """Samples of each day, in batch form; the streaming form is the same function."""
-    return sampler.windowed_sample(_arr(spark, d), 64, "1 day").select(F.unix_micros(F.col("start").cast("timestamp")).alias("start_us"), "bucket", "rank", "lo", "hi")
+    """Samples of each day, from a stream."""
+    w = sampler.windowed_sample(_streamed(spark, d), 64, "1 day")
+    return _drained(w, spark, "complete", "tumbling").select(F.unix_micros("start").alias("start_us"), "bucket", "rank", "lo", "hi")
 
 
 def windowed_sliding(spark, d):
-    return sampler.windowed_sample(_arr(spark, d), 16, "1 day", "6 hours").select(F.unix_micros(F.col("start").cast("timestamp")).alias("start_us"), "bucket", "rank", "lo", "hi")
+    """Samples of each day from every sixth hour on, from a stream."""
+    w = sampler.windowed_sample(_streamed(spark, d), 16, "1 day", "6 hours")
+    return _drained(w, spark, "complete", "sliding").select(F.unix_micros("start").alias("start_us"), "bucket", "rank", "lo", "hi")
 
 
 def windowed_session(spark, d):
-    """Sessions of a source with gaps of 30 minutes: how many, and their arrivals."""
-    s = sampler.session_edges(_arr(spark, d).withColumn("ts", F.col("ts").cast("timestamp")), "30 minutes")
+    """Sessions of a source with gaps of 30 minutes, from a stream: how many, and their arrivals."""
+    s = _drained(sampler.session_edges(_streamed(spark, d), "30 minutes"), spark, "complete", "session")
     return s.groupBy("src").agg(F.count("*").alias("sessions"), F.sum("edges").alias("edges"))
 
 
-def _drained(stream_of, spark, d, mode: str, name: str):
-    """Run a streaming query over the events folder until it is drained, and return its memory table."""
-    import uuid
+def stream_deduplicated(spark, d):
+    """Distinct edges of a stream, by the state that holds them all."""
+    s = sampler.deduplicated(_streamed(spark, d).where("src <> dst"), "3650 days").select("lo", "hi")
+    return _drained(s, spark, "append", "dedup")
 
-    view = f"{name}_{uuid.uuid4().hex[:8]}"
-    q = stream_of.writeStream.format("memory").queryName(view).outputMode(mode).trigger(availableNow=True).start()
-    q.awaitTermination()
-    return spark.table(view)
+
+def stream_edges_between(spark, d):
+    """Clicks and the purchases of the same user within two hours after, from two streams."""
+    e = table(spark, d, "events").withColumn("ts", F.col("ts").cast("timestamp"))
+    sides = [_streamed(spark, d, e.where(F.col("event_type") == x).select(F.col("event_id").alias("id"), "ts", F.col("user_id").alias("key"))) for x in ("click", "purchase")]
+    s = sampler.edges_between(*sides, "2 HOURS", "3650 days").select("src", "dst")
+    return _drained(s, spark, "append", "between")
+
+
+def _one_pass(spark, d, arrivals, curve):
+    stream = _streamed(spark, d, arrivals.select("t", "src", "dst"))
+    path = new_folder(spark)
+    sampler.one_pass(stream, K, path).awaitTermination()
+    return curve(spark, path, K)
+
+
+def stream_one_pass(spark, d):
+    """Task 1 by the one-pass sampler on a stream: counters, count of edges and estimate after each change."""
+    c = _one_pass(spark, d, _arr(spark, d), sampler.one_pass_curve)
+    return c.select("t", "phi", "nonempty", F.round("n_hat", 3).alias("n_hat"), F.round("tau_hat", 3).alias("tau_hat"))
+
+
+def stream_one_pass_directed(spark, d):
+    """Task 3 by the one-pass sampler on a stream."""
+    c = _one_pass(spark, d, streams.knn(spark, d), sampler.one_pass_directed_curve)
+    return c.select("class_id", "class_name", "t", "phi", F.round("tau_hat", 3).alias("tau_hat"))
 
 
 def stream_bucket_sample(spark, d):
@@ -280,7 +325,7 @@ def stream_bucket_sample(spark, d):
     schema = table(spark, d, "lineitem").schema
     lines = spark.readStream.schema(schema).parquet(f"{d}/lineitem.parquet*")
     arrivals = lines.select((F.col("l_partkey") * 2).alias("src"), (F.col("l_suppkey") * 2 + 1).alias("dst"))
-    return _drained(sampler.running_sample(arrivals, K), spark, d, "complete", "stream_sample").select("bucket", "rank", "lo", "hi")
+    return _drained(sampler.running_sample(arrivals, K), spark, "complete", "stream_sample").select("bucket", "rank", "lo", "hi")
 
 
 _HALF = "SELECT DISTINCT least(src, dst) AS lo, greatest(src, dst) AS hi FROM arr WHERE src <> dst AND t {} 5000"
@@ -332,5 +377,8 @@ ENTRIES = {
     "stream_tumbling": (windowed_tumbling, _windows(24, 24, 64)),
     "stream_sliding": (windowed_sliding, _windows(24, 6, 16)),
     "stream_session": (windowed_session, Sql().arrivals("event").add("g", _TS_ARR).add("b", "SELECT src, us, CASE WHEN us - lag(us) OVER (PARTITION BY src ORDER BY us) < 1800000000 THEN 0 ELSE 1 END AS fresh FROM g").done("SELECT src, sum(fresh)::BIGINT AS sessions, count(*) AS edges FROM b GROUP BY src")),
+    "stream_deduplicated": (stream_deduplicated, _e().done("SELECT lo, hi FROM facts")),
+    "stream_edges_between": (stream_edges_between, "SELECT c.event_id AS src, p.event_id AS dst FROM events c JOIN events p ON c.user_id = p.user_id AND c.event_type = 'click' AND p.event_type = 'purchase' AND p.ts >= c.ts AND p.ts <= c.ts + INTERVAL 2 HOURS"),
+    "stream_one_pass": (stream_one_pass, Sql().arrivals("event").curve(K).done("SELECT t, phi, nonempty, round(n_hat, 3) AS n_hat, round(tau_hat, 3) AS tau_hat FROM curve")),
     "stream_bucket_sample": (stream_bucket_sample, Sql().add("arr", "SELECT 1 AS t, l_partkey * 2 AS src, l_suppkey * 2 + 1 AS dst FROM lineitem").facts().hashed(K).sample().done("SELECT bucket, rank, lo, hi FROM s")),
 }

@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import math
 from functools import reduce
 
 from pyspark.sql import DataFrame, SparkSession
@@ -10,12 +11,12 @@ from pyspark.sql import functions as F
 from tristream.functions import probability as pr
 from tristream.operators import bucketmin, cardinality, estimate, measures, triangles
 from tristream.operators.baselines import bottomk, curves, others
-from tristream.operators.budget import edge_wedge_sizes
+from tristream.operators.budget import EDGE_BITS, edge_wedge_sizes
 from tristream.operators.edges import edge_facts
 from tristream.sources import streams
 from tristream.sources.tables import settled
 
-SEEDS = 20
+SEEDS, RUNS = 20, 100
 K_EVENT = 512
 
 
@@ -100,159 +101,230 @@ def seeds_band(spark: SparkSession, sf_dir: str, k: int = K_EVENT, seeds: int =
     return e.agg(F.count("*").alias("runs"), F.round(F.min("tau_hat"), 2).alias("lowest"), F.round(F.avg("tau_hat"), 2).alias("mean"), F.round(F.max("tau_hat"), 2).alias("highest"))
 
 
-def mape_by_seed(facts: DataFrame, arrivals: DataFrame, k: int, seeds: int) -> DataFrame:
-    """(seed, mape, steps, skipped) of the bucket sampler's curve."""
-    tl = bucketmin.timeline_of(bucketmin.hashed_for_seeds(facts, k, seeds, "xx64"), ("seed",))
-    truth = triangles.counter(triangles.alive(triangles.exact_intervals(facts)), out="tau")
-    return measures.mape(estimate.curve_of(tl, k, ("seed",)), truth, measures.last_t(arrivals), ("seed",))
+# --- comparisons ---------------------------------------------------------------------------
 
+Curves = dict[str, DataFrame]
 
-# --- comparisons ---------------------------------------------------------------------------
 
+def exact_curve(facts: DataFrame) -> DataFrame:
+    return triangles.counter(triangles.alive(triangles.exact_intervals(facts)), out="tau")
 
-def _final_errors(arrivals: DataFrame, facts: DataFrame, k: int, p: float, alpha: float, beta: float, heap_k: int, seeds: int, bloom: tuple | None = None, rest: float = 1.0) -> DataFrame:
-    """(method, seed, tau_hat) at the end for every method."""
-    one = []
-    passing = settled(others.passing_arrivals(arrivals, facts, "bloom", *bloom)) if bloom else None
-    for s in range(seeds):
-        one += [
-            _named(bottomk.bottom_k_final(arrivals, heap_k, s, "xx64").select("tau_hat"), method="bottom_k", seed=s),
-            _named(others.fixed_p_hash(facts, p, s, "xx64").select("tau_hat"), method="fixed_p_hash", seed=s),
-            _named(others.edge_wedge(facts, alpha, beta, seed=s, impl="xx64").select("tau_hat"), method="edge_wedge", seed=s),
-        ]
-        if bloom:
-            one += [
-                _named(others.reservoir_basic(passing, max(3, int(k * rest)), s, "xx64").select("tau_hat"), method="reservoir_basic", seed=s),
-                _named(others.reservoir_weighted(passing, max(3, int(k * rest)), s, "xx64").select("tau_hat"), method="reservoir_weighted", seed=s),
-                _named(others.fixed_p_improved(passing, p * rest, s, "xx64").select("tau_hat"), method="fixed_p_improved", seed=s),
-            ]
-    own = final_by_seed(facts, k, seeds, "xx64").select(F.lit("bucket_min").alias("method"), "seed", "tau_hat")
-    return _union([own, *one])
-
-
-def _errors(estimates: DataFrame, facts: DataFrame, by: tuple = ("method",)) -> DataFrame:
-    truth = triangles.count_triangles(facts).select(F.col("triangles").cast("double").alias("tau"))
-    return measures.ape(estimates, truth).groupBy(*by).agg(F.count("*").alias("runs"), F.round(F.avg("ape"), 6).alias("mean_ape"), F.round(F.avg(F.col("tau_hat") / F.col("tau")), 6).alias("mean_ratio"))
 
+def bucket_min_seeds(facts: DataFrame, k: int, seeds: int, impl: str = "xx64") -> DataFrame:
+    """(seed, t, tau_hat) of the bucket sampler for seeds 0 to seeds - 1."""
+    timeline = settled(bucketmin.timeline_of(bucketmin.hashed_for_seeds(facts, k, seeds, impl), ("seed",)))
+    return estimate.curve_of(timeline, k, ("seed",)).select("seed", "t", "tau_hat")
 
-def ape_by_method(spark: SparkSession, sf_dir: str, k: int = 1500, seeds: int = 3) -> DataFrame:
-    """(method, runs, mean_ape, mean_ratio) on the event stream under about equal memory."""
-    a, f = _stream(spark, sf_dir, "event")
-    return _errors(_final_errors(a, f, k, 0.23, 0.2, 0.1, k // 3, seeds), f)
 
+def errors_by_seed(arrivals: DataFrame, truth: DataFrame, made: Curves, seeds: int) -> DataFrame:
+    """(method, seed, mape, tau_hat, ape) of curves (seed, t, tau_hat).
+
+    Every curve starts at 0, so a run that finds no triangle counts with an error of 1.
+    """
+    spark = arrivals.sparkSession
+    start = spark.range(seeds).select(F.col("id").cast("int").alias("seed"), F.lit(0).cast("long").alias("t"), F.lit(0.0).alias("tau_hat"))
+    curves_ = settled(_union([_named(c.select(F.col("seed").cast("int").alias("seed"), "t", "tau_hat").union(start), method=m) for m, c in made.items()]))
+    by = ("method", "seed")
+    over_time = measures.mape(curves_, truth, measures.last_t(arrivals), by).select(*by, "mape")
+    final = measures.ape(curves_.groupBy(*by).agg(F.max_by("tau_hat", "t").alias("tau_hat")), truth.agg(F.max_by("tau", "t").cast("double").alias("tau")))
+    return over_time.join(final, list(by)).select(*by, "mape", "tau_hat", "ape", (F.col("tau_hat") / F.col("tau")).alias("ratio"))
 
-def _budget(facts: DataFrame, alpha: float, beta: float, runs: int = 5) -> tuple[int, int]:
-    """(slots, distinct edges): what edge-then-wedge takes; two numbers."""
+
+def summed_up(errors: DataFrame) -> DataFrame:
+    """(method, runs, mean_mape, mean_ape, mean_ratio) over seeds."""
+    means = [F.round(F.avg(c), 6).alias(f"mean_{c}") for c in ("mape", "ape", "ratio")]
+    return errors.groupBy("method").agg(F.count("*").alias("runs"), *means)
+
+
+def summed_by(arrivals: DataFrame, truth: DataFrame, made: dict[tuple, Curves], seeds: int, names: tuple, kind: str) -> DataFrame:
+    """(names..., method, runs, ...) over several settings of one stream, in one plan; settings are tuples of numbers of one kind."""
+    flat = {"|".join([*map(str, setting), method]): c for setting, curves_ in made.items() for method, c in curves_.items()}
+    e = summed_up(errors_by_seed(arrivals, truth, flat, seeds)).withColumn("_of", F.split("method", r"\|"))
+    e = e.select(*[F.col("_of")[i].cast(kind).alias(n) for i, n in enumerate(names)], F.element_at("_of", -1).alias("method"), *[c for c in e.columns if c not in ("method", "_of")])
+    return e
+
+
+def budget(facts: DataFrame, alpha: float, beta: float, runs: int = RUNS) -> tuple[int, int]:
+    """(slots, distinct edges): what edge-then-wedge takes on average over runs; two numbers."""
     m1, m2 = edge_wedge_sizes(facts, alpha, beta, runs, "xx64").first()
-    return int(m1 + 2 * m2), facts.count()
+    n = facts.count()
+    return max(9, min(n, int(m1 + 2 * m2))), n
 
 
-def methods_equal_memory(spark: SparkSession, sf_dir: str, alpha: float = 0.1, beta: float = 0.1, seeds: int = 2, share: float = 0.7) -> DataFrame:
-    """(method, runs, mean_ape, mean_ratio) of all seven methods with the slots that edge-then-wedge takes."""
-    a, f = _stream(spark, sf_dir, "event")
-    m, n = _budget(f, alpha, beta)
-    m = min(m, n)
-    return _errors(_final_errors(a, f, m, m / n, alpha, beta, max(3, m // 3), seeds, (max(64, int(m * share * 64)), 3), 1 - share), f)
+def main_methods(facts: DataFrame, m: int, n: int, alpha: float, beta: float, seeds: int, heap_k: int | None = None) -> Curves:
+    """The bucket sampler and the methods that need no filter, with the memory of m edge slots."""
+    return {
+        "bucket_min": bucket_min_seeds(facts, m, seeds),
+        "bottom_k": curves.bottom_k_seeds(facts, heap_k or max(3, m // 3), seeds),
+        "fixed_p_hash": curves.fixed_p_seeds(facts, m / n, seeds),
+        "edge_wedge": curves.edge_wedge_seeds(facts, alpha, beta, seeds),
+    }
+
 
+def guarded_methods(arrivals: DataFrame, facts: DataFrame, m: int, n: int, share: float, seeds: int) -> Curves:
+    """The methods behind a Bloom filter that takes a share of the memory."""
+    passing = settled(others.passing_arrivals(arrivals, facts, "bloom", max(64, int(m * share * EDGE_BITS)), 3))
+    sizes = {"reservoir_basic": max(3, int(m * (1 - share))), "reservoir_weighted": max(3, int(m * (1 - share))), "fixed_p_improved": (1 - share) * m / n}
+    return {name: curves.guarded_seeds(passing, name, size, seeds) for name, size in sizes.items()}
 
-def mape_by_method(spark: SparkSession, sf_dir: str, alpha: float = 0.1, beta: float = 0.1, share: float = 0.7) -> DataFrame:
-    """(method, mape, steps, skipped) over the whole event stream, all methods with the slots that edge-then-wedge takes."""
+
+def mape_by_seed(spark: SparkSession, sf_dir: str, k: int = 1500, p: float = 0.25, alpha: float = 0.3, beta: float = 0.3, seeds: int = SEEDS) -> DataFrame:
+    """(method, seed, mape, ape) of three methods on the event stream, by the hash that SQL engines share."""
     a, f = _stream(spark, sf_dir, "event")
-    m, n = _budget(f, alpha, beta)
-    m = min(m, n)
-    p, rest = m / n, max(3, int(m * (1 - share)))
-    truth = settled(triangles.counter(triangles.alive(triangles.exact_intervals(f)), out="tau"))
-    passing = settled(others.passing_arrivals(a, f, "bloom", max(64, int(m * share * 64)), 3))
     made = {
-        "bucket_min": estimate.curve_of(settled(bucketmin.bucket_timeline(f, m, impl="xx64")), m).select("t", "tau_hat"),
-        "bottom_k": bottomk.bottom_k_curve(f, max(3, m // 3), impl="xx64").select("t", "tau_hat"),
-        "fixed_p_hash": curves.fixed_p_curve(f, p, impl="xx64"),
-        "fixed_p_improved": curves.fixed_p_improved_curve(passing, p * (1 - share), impl="xx64"),
-        "reservoir_basic": curves.reservoir_basic_curve(passing, rest, impl="xx64"),
-        "reservoir_weighted": curves.reservoir_weighted_curve(passing, rest, impl="xx64"),
-        "edge_wedge": curves.edge_wedge_curve(f, alpha, beta, impl="xx64"),
+        "bucket_min": bucket_min_seeds(f, k, seeds, "md5"),
+        "fixed_p_hash": curves.fixed_p_seeds(f, p, seeds, "md5"),
+        "edge_wedge": curves.edge_wedge_seeds(f, alpha, beta, seeds, "md5"),
     }
-    end = measures.last_t(a)
-    return _union([_named(measures.mape(settled(c), truth, end), method=name) for name, c in made.items()])
+    return errors_by_seed(a, settled(exact_curve(f)), made, seeds).select("method", "seed", F.round("mape", 6).alias("mape"), F.round("ape", 6).alias("ape"))
+
+
+def band_over_time(spark: SparkSession, sf_dir: str, k: int = 1500, seeds: int = SEEDS, points: int = 100) -> DataFrame:
+    """(t, tau, lowest, mean, highest) at evenly spaced times: the truth and the band of the estimate over seeds."""
+    a, f = _stream(spark, sf_dir, "event")
+    grid = settled(_grid_times(a, points))
+    runs = measures.on_grid(bucket_min_seeds(f, k, seeds, "md5"), "tau_hat", ("seed",), grid)
+    band = runs.groupBy("t").agg(*[F.round(g("tau_hat"), 2).alias(x) for g, x in ((F.min, "lowest"), (F.avg, "mean"), (F.max, "highest"))])
+    return measures.on_grid(exact_curve(f), "tau", (), grid).join(band, "t").select("t", "tau", "lowest", "mean", "highest")
+
+
+def _grid_times(arrivals: DataFrame, points: int) -> DataFrame:
+    i = arrivals.sparkSession.range(1, points + 1)
+    return i.crossJoin(measures.last_t(arrivals)).select(F.expr(f"id * t_max div {points}").alias("t")).distinct()
+
+
+def methods_equal_memory(spark: SparkSession, sf_dir: str, alpha: float = 0.1, beta: float = 0.1, share: float = 0.7, seeds: int = SEEDS) -> DataFrame:
+    """(slots, sampled_share, method, runs, mean_mape, mean_ape, mean_ratio) of all seven methods on the event stream with the slots that edge-then-wedge takes."""
+    a, f = _stream(spark, sf_dir, "event")
+    m, n = budget(f, alpha, beta)
+    made = main_methods(f, m, n, alpha, beta, seeds) | guarded_methods(a, f, m, n, share, seeds)
+    return _named(summed_up(errors_by_seed(a, settled(exact_curve(f)), made, seeds)), slots=m, sampled_share=round(m / n, 6))
+
+
+def methods_default_budget(spark: SparkSession, sf_dir: str, seeds: int = SEEDS // 4) -> DataFrame:
+    """The same four methods at the usual alpha = 0.01 and beta = 0.1, on the stream with the most edges; few slots at a small scale."""
+    a, f = _stream(spark, sf_dir, "part")
+    m, n = budget(f, 0.01, 0.1)
+    return _named(summed_up(errors_by_seed(a, settled(exact_curve(f)), main_methods(f, m, n, 0.01, 0.1, seeds), seeds)), slots=m, sampled_share=round(m / n, 6))
 
 
-def methods_all_streams(spark: SparkSession, sf_dir: str, alpha: float = 0.1, beta: float = 0.1, seeds: int = 2) -> DataFrame:
-    """(stream, method, runs, mean_ape, mean_ratio) of four methods on the streams with triangles."""
+WITH_TRIANGLES = ("event", "event_type", "part", "supp", "knn", "bigram", "docline")
+
+
+def methods_all_streams(spark: SparkSession, sf_dir: str, alpha: float = 0.1, beta: float = 0.1, seeds: int = SEEDS) -> DataFrame:
+    """(stream, slots, sampled_share, method, runs, mean_mape, mean_ape, mean_ratio) of four methods on every stream with triangles.
+
+    The stream of parts, whose truth changes most often, has a quarter of the runs.
+    """
     rows = []
-    for name in ("event", "supp", "knn", "docline"):
+    for name in WITH_TRIANGLES:
         a, f = _stream(spark, sf_dir, name)
-        m, n = _budget(f, alpha, beta)
-        m = max(30, min(m, n))
-        rows.append(_named(_errors(_final_errors(a, f, m, m / n, alpha, beta, max(10, m // 3), seeds), f), stream=name))
+        m, n = budget(f, alpha, beta)
+        runs = seeds if name != "part" else max(1, seeds // 4)
+        e = summed_up(errors_by_seed(a, settled(exact_curve(f)), main_methods(f, m, n, alpha, beta, runs), runs))
+        rows.append(_named(e, stream=name, slots=m, sampled_share=round(m / n, 6)))
     return _union(rows)
 
 
-def bloom_share_sweep(spark: SparkSession, sf_dir: str, k: int = 1500, shares: tuple = (0.3, 0.7, 0.9)) -> DataFrame:
-    """(share, method, ...) of the Bloom-guarded methods as the filter takes more of the memory."""
-    a, f = _stream(spark, sf_dir, "event")
+def bloom_share_sweep(spark: SparkSession, sf_dir: str, shares: tuple = (0.3, 0.5, 0.7, 0.9), names: tuple = ("event", "supp"), seeds: int = SEEDS) -> DataFrame:
+    """(stream, share, method, ...) of the methods behind a Bloom filter as it takes more of the memory."""
     rows = []
-    for share in shares:
-        passing = settled(others.passing_arrivals(a, f, "bloom", int(k * share * 64), 3))
-        size = int(k * (1 - share))
-        e = [
-            _named(others.reservoir_basic(passing, size, 0, "xx64").select("tau_hat"), method="reservoir_basic"),
-            _named(others.reservoir_weighted(passing, size, 0, "xx64").select("tau_hat"), method="reservoir_weighted"),
-            _named(others.fixed_p_improved(passing, 0.23 * (1 - share), 0, "xx64").select("tau_hat"), method="fixed_p_improved"),
-        ]
-        rows.append(_named(_errors(_union(e), f), share=share))
+    for name in names:
+        a, f = _stream(spark, sf_dir, name)
+        m, n = budget(f, 0.1, 0.1)
+        made = {(share,): guarded_methods(a, f, m, n, share, seeds) for share in shares}
+        rows.append(_named(summed_by(a, settled(exact_curve(f)), made, seeds, ("share",), "double"), stream=name))
     return _union(rows)
 
 
-def same_k_sweep(spark: SparkSession, sf_dir: str, ks: tuple = (500, 1000, 2000, 4000), seeds: int = 3) -> DataFrame:
+def same_k_sweep(spark: SparkSession, sf_dir: str, ks: tuple = (250, 500, 750, 1000, 1500, 2000, 3000, 4000), seeds: int = SEEDS) -> DataFrame:
     """(k, method, ...): bucket-min against bottom-k of the same k, and against fixed p of the same memory."""
     a, f = _stream(spark, sf_dir, "event")
     n = f.count()
-    rows = []
-    for k in ks:
-        e = [final_by_seed(f, k, seeds, "xx64").select(F.lit("bucket_min").alias("method"), "seed", "tau_hat")]
-        for s in range(seeds):
-            e.append(_named(bottomk.bottom_k_final(a, k, s, "xx64").select("tau_hat"), method="bottom_k", seed=s))
-            e.append(_named(others.fixed_p_hash(f, min(1.0, k / n), s, "xx64").select("tau_hat"), method="fixed_p_hash", seed=s))
-        rows.append(_named(_errors(_union(e), f), k=k))
-    return _union(rows)
+    made = {(k,): {"bucket_min": bucket_min_seeds(f, k, seeds), "bottom_k": curves.bottom_k_seeds(f, k, seeds), "fixed_p_hash": curves.fixed_p_seeds(f, min(1.0, k / n), seeds)} for k in ks}
+    return summed_by(a, settled(exact_curve(f)), made, seeds, ("k",), "int")
 
 
-def alpha_beta_grid(spark: SparkSession, sf_dir: str, alphas: tuple = (0.1, 0.2, 0.3), betas: tuple = (0.1, 0.3)) -> DataFrame:
-    """(alpha, beta, slots, method, ...): edge-then-wedge against bucket-min of the same slots.
+def seconds_by_method(spark: SparkSession, sf_dir: str, stream: str = "part", ks: tuple = (2048, 8192, 16384), repeats: int = 2) -> DataFrame:
+    """(k, task, method, seconds, times_bucket_min): time to the estimate over time (1) and at the end (2); the best of some runs."""
+    a, f = _stream(spark, sf_dir, stream)
+    n, rows = f.count(), []
+    for k in ks:
+        tasks = {
+            (1, "bucket_min"): lambda k=k: estimate.estimate_over_time(a, k),
+            (1, "bottom_k"): lambda k=k: bottomk.bottom_k_curve(edge_facts(a), k, impl="xx64"),
+            (1, "fixed_p_hash"): lambda k=k: curves.fixed_p_curve(edge_facts(a), k / n, impl="xx64"),
+            (1, "edge_wedge"): lambda k=k: curves.edge_wedge_curve(edge_facts(a), math.sqrt(k / n), 0.1, impl="xx64"),
+            (2, "bucket_min"): lambda k=k: estimate.estimate_final(a, k),
+            (2, "bottom_k"): lambda k=k: bottomk.bottom_k_final(a, k, impl="xx64"),
+            (2, "fixed_p_hash"): lambda k=k: others.fixed_p_hash(edge_facts(a), k / n, impl="xx64"),
+            (2, "edge_wedge"): lambda k=k: others.edge_wedge(edge_facts(a), math.sqrt(k / n), 0.1, impl="xx64"),
+        }
+        best = {name: min(measures.timed_making(make) for _ in range(repeats)) for name, make in tasks.items()}
+        rows += [(k, task, method, round(s, 3), round(s / best[task, "bucket_min"], 3)) for (task, method), s in best.items()]
+    return spark.createDataFrame(rows, "k int, task int, method string, seconds double, times_bucket_min double")
+
+
+def alpha_beta_grid(spark: SparkSession, sf_dir: str, alphas: tuple = (0.1, 0.2, 0.3), betas: tuple = (0.1, 0.2, 0.3), seeds: int = SEEDS) -> DataFrame:
+    """(alpha, beta, slots, method, ..., seconds): edge-then-wedge against bucket-min of the same slots; seconds of one run over time.
 
     Cells that need more slots than there are distinct edges are left out.
     """
     a, f = _stream(spark, sf_dir, "event")
-    rows = []
+    made, costs = {}, []
     for alpha in alphas:
         for beta in betas:
-            m, n = _budget(f, alpha, beta, 3)
-            if m > n:
+            m, n = budget(f, alpha, beta)
+            if m >= n:
                 continue
-            e = [_named(others.edge_wedge(f, alpha, beta, seed=s, impl="xx64").select("tau_hat"), method="edge_wedge", seed=s) for s in range(2)]
-            e.append(final_by_seed(f, m, 2, "xx64").select(F.lit("bucket_min").alias("method"), "seed", "tau_hat"))
-            rows.append(_named(_errors(_union(e), f), alpha=alpha, beta=beta, slots=m))
-    return _union(rows)
+            made[alpha, beta] = {"edge_wedge": curves.edge_wedge_seeds(f, alpha, beta, seeds), "bucket_min": bucket_min_seeds(f, m, seeds)}
+            one = {"edge_wedge": lambda x=alpha, y=beta: curves.edge_wedge_curve(edge_facts(a), x, y, impl="xx64"), "bucket_min": lambda k=m: estimate.estimate_over_time(a, k)}
+            costs += [(alpha, beta, m, name, round(measures.timed_making(make), 3)) for name, make in one.items()]
+    e = summed_by(a, settled(exact_curve(f)), made, seeds, ("alpha", "beta"), "double")
+    return e.join(F.broadcast(spark.createDataFrame(costs, "alpha double, beta double, slots int, method string, seconds double")), ["alpha", "beta", "method"])
 
 
-def duplication_sweep(spark: SparkSession, sf_dir: str, bs: tuple = (1.0, 2.0, 4.0, 8.0), k: int = 1500) -> DataFrame:
-    """(b, arrivals, method, ...) as each edge repeats b times on average, in shuffled order."""
+def duplication_sweep(spark: SparkSession, sf_dir: str, bs: tuple = (1.0, 2.0, 4.0, 8.0), alpha: float = 0.1, beta: float = 0.1, seeds: int = SEEDS) -> DataFrame:
+    """(b, arrivals, method, ...) as each edge repeats b times on average, in shuffled order, with equal memory.
+
+    reservoir_raw takes repeats for new edges, edge_wedge_any_later counts a wedge at any later arrival of its closing edge.
+    """
     f = _stream(spark, sf_dir, "event")[1]
     rows = []
     for b in bs:
         a = settled(streams.repeat_and_shuffle(f, b))
         g = settled(edge_facts(a))
-        e = [
-            final_by_seed(g, k, 2, "xx64").select(F.lit("bucket_min").alias("method"), "tau_hat"),
-            _named(others.edge_wedge(g, 0.2, 0.1, "any_later", impl="xx64").select("tau_hat"), method="edge_wedge_any_later"),
-            _named(others.edge_wedge(g, 0.2, 0.1, impl="xx64").select("tau_hat"), method="edge_wedge"),
-            _named(others.reservoir_basic(others.passing_arrivals(a, g, "none"), k, 0, "xx64").select("tau_hat"), method="reservoir_raw"),
-            _named(bottomk.bottom_k_final(a, k // 3, 0, "xx64").select("tau_hat"), method="bottom_k"),
-        ]
-        rows.append(_named(_errors(_union(e), f).crossJoin(a.agg(F.count("*").alias("arrivals"))), b=b))
+        truth = settled(exact_curve(g))
+        m, n = budget(g, alpha, beta)
+        raw = settled(others.passing_arrivals(a, g, "none"))
+        made = main_methods(g, m, n, alpha, beta, seeds) | {"reservoir_raw": curves.guarded_seeds(raw, "reservoir_basic", m, seeds)}
+        e = summed_up(errors_by_seed(a, truth, made, seeds))
+        tau = truth.agg(F.max_by("tau", "t").cast("double").alias("tau"))
+        late = [others.edge_wedge(g, alpha, beta, "any_later", seed=x, impl="xx64").select("tau_hat") for x in range(3)]
+        late = measures.ape(_union(late), tau).agg(F.lit("edge_wedge_any_later").alias("method"), F.count("*").alias("runs"), F.lit(None).cast("double").alias("mean_mape"), F.round(F.avg("ape"), 6).alias("mean_ape"), F.round(F.avg(F.col("tau_hat") / F.col("tau")), 6).alias("mean_ratio"))
+        rows.append(_named(e.unionByName(late).crossJoin(a.agg(F.count("*").alias("arrivals"))), b=b))
     return _union(rows)
 
 
+def directed_band(spark: SparkSession, sf_dir: str, stream: str = "knn", k: int = 1024, points: int = 50) -> DataFrame:
+    """(class_id, class_name, t, tau, tau_hat) at evenly spaced times: estimate and truth of every class."""
+    a, f = _stream(spark, sf_dir, stream)
+    grid = settled(_grid_times(a, points))
+    truth = triangles.directed_counter(triangles.exact_intervals(f)).withColumnRenamed("phi", "tau")
+    every = triangles.class_table(spark).crossJoin(grid)
+    t = measures.on_grid(truth, "tau", ("class_id",), grid)
+    e = measures.on_grid(estimate.estimate_directed_over_time(a, k, impl="md5"), "tau_hat", ("class_id",), grid)
+    rows = every.join(t, ["class_id", "t"], "left").join(e, ["class_id", "t"], "left")
+    return rows.select("class_id", "class_name", "t", F.coalesce("tau", F.lit(0)).alias("tau"), F.round(F.coalesce("tau_hat", F.lit(0.0)), 3).alias("tau_hat"))
+
+
+def directed_mape(spark: SparkSession, sf_dir: str, stream: str = "knn", k: int = 1024) -> DataFrame:
+    """(class_id, mape, steps, skipped) of the directed curves."""
+    a, f = _stream(spark, sf_dir, stream)
+    truth = triangles.directed_counter(triangles.exact_intervals(f)).select("class_id", "t", F.col("phi").alias("tau"))
+    return measures.mape(estimate.estimate_directed_over_time(a, k, impl="md5"), settled(truth), measures.last_t(a), ("class_id",)).select("class_id", F.round("mape", 6).alias("mape"), "steps", "skipped")
+
+
 def order_sweep(spark: SparkSession, sf_dir: str, k: int = K_EVENT) -> DataFrame:
     """(arrival_order, phi, nonempty, n_hat, tau_hat): the sample is the same in any order, the count of edges need not be."""
     a = _stream(spark, sf_dir, "event")[0].select("t", "src", "dst")
@@ -279,7 +351,7 @@ def directed_errors(spark: SparkSession, sf_dir: str) -> DataFrame:
     return _union(rows)
 
 
-def distinct_by_k(spark: SparkSession, sf_dir: str, ks: tuple = (128, 256, 512, 1024), seeds: int = SEEDS) -> DataFrame:
+def distinct_by_k(spark: SparkSession, sf_dir: str, ks: tuple = (128, 256, 512, 1024, 2048, 4096), seeds: int = SEEDS) -> DataFrame:
     """(k, level_offset, runs, mean_ratio, sd_ratio, predicted_sd): the distinct count against the truth."""
     f = _stream(spark, sf_dir, "event")[1]
     n = f.count()
@@ -292,6 +364,11 @@ def distinct_by_k(spark: SparkSession, sf_dir: str, ks: tuple = (128, 256, 512,
     return _union(rows)
 
 
+def _errors(estimates: DataFrame, facts: DataFrame, by: tuple) -> DataFrame:
+    truth = triangles.count_triangles(facts).select(F.col("triangles").cast("double").alias("tau"))
+    return measures.ape(estimates, truth).groupBy(*by).agg(F.count("*").alias("runs"), F.round(F.avg("ape"), 6).alias("mean_ape"), F.round(F.avg(F.col("tau_hat") / F.col("tau")), 6).alias("mean_ratio"))
+
+
 def estimator_ablation(spark: SparkSession, sf_dir: str, ks: tuple = (256, 1024, 4096), seeds: int = SEEDS) -> DataFrame:
     """(k, mode, mean_ape, mean_ratio): scaling by non-empty buckets, by all buckets, and with the true number of edges."""
     f = _stream(spark, sf_dir, "event")[1]

@@ -37,22 +37,25 @@ def read_arrival_stream(spark: SparkSession, path: str, schema: T.StructType, fi
     return spark.readStream.schema(schema).option("maxFilesPerTrigger", files_per_trigger).parquet(path)
 
 
-def settled(df: DataFrame) -> DataFrame:
-    """Write a result that several parts of a plan share to the shared folder, and read it back.
+def new_folder(spark: SparkSession) -> str:
+    """A new folder below spark.checkpoint.dir.
 
-    The folder is below spark.checkpoint.dir.  Where that is unset, a temporary one is set in local mode; on a cluster it is an
-    error, as executors share no local folder.
+    Where that is unset, a temporary one is set in local mode; on a cluster it is an error, as executors share no local folder.
     """
-    spark = df.sparkSession
     base = spark.conf.get("spark.checkpoint.dir", None)
     if not base:
         if not spark.conf.get("spark.master", "local").startswith("local"):
             raise RuntimeError("set spark.checkpoint.dir to a folder that the driver and all executors share")
         base = tempfile.mkdtemp(prefix="tristream-")
         spark.conf.set("spark.checkpoint.dir", base)
-    path = f"{base.rstrip('/')}/tristream/{uuid.uuid4().hex}"
+    return f"{base.rstrip('/')}/tristream/{uuid.uuid4().hex}"
+
+
+def settled(df: DataFrame) -> DataFrame:
+    """Write a result that several parts of a plan share to a new shared folder, and read it back."""
+    path = new_folder(df.sparkSession)
     df.write.parquet(path)
-    return spark.read.schema(df.schema).parquet(path)
+    return df.sparkSession.read.schema(df.schema).parquet(path)
 
 
 def run_to_nowhere(df: DataFrame) -> None:

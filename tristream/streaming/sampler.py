@@ -5,14 +5,16 @@ from __future__ import annotations
 from collections.abc import Iterator
 
 import pandas as pd
-from pyspark.sql import DataFrame
+from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 from pyspark.sql.streaming.state import GroupState, GroupStateTimeout
 
 from tristream.functions.hashing import BUCKET_SEED, RANK_SEED, edge_bucket, edge_rank, level_of
 from tristream.functions.probability import gamma
 from tristream.operators.cardinality import harmonic
+from tristream.operators.estimate import curve_of, directed_curve_of
 from tristream.operators.triangles import count_triangles
+from tristream.sources.tables import settled
 
 
 def edge_columns(stream: DataFrame, k: int, seed: int = 0, impl: str = "md5") -> DataFrame:
@@ -96,6 +98,48 @@ def change_stream(stream: DataFrame, k: int, shards: int = 8, seed: int = 0) ->
     return e.groupBy("shard").applyInPandasWithState(step, CHANGES, STATE, "append", GroupStateTimeout.NoTimeout)
 
 
+def changes_sink(path: str):
+    """foreachBatch function for a `change_stream`: appends the changes to `path`, a few a bucket however long the stream."""
+
+    def write(changes: DataFrame, batch: int) -> None:
+        changes.write.mode("append").parquet(path)
+
+    return write
+
+
+def timeline_from_changes(changes: DataFrame) -> DataFrame:
+    """The timeline that a log of changes tells: what `bucket_timeline` gives of the whole stream, without a second look at it.
+
+    A sampled edge has the direction it came with until its upgrade.
+    """
+    w = Window.partitionBy("bucket").orderBy("t")
+    ins = changes.where("kind = 'insert'").withColumns({"prev_rank": F.lag("rank").over(w), "t_out": F.lead("t").over(w), "prev_level": F.coalesce(F.lag("level").over(w), F.lit(0))})
+    ups = changes.where("kind = 'relabel'").groupBy("bucket", "lo", "hi").agg(F.min("t").alias("up"))
+    both = ins.join(ups, ["bucket", "lo", "hi"], "left")
+    one = lambda bit: F.when(F.col("label") == bit, F.col("t")).otherwise(F.col("up"))
+    return both.select("bucket", "lo", "hi", "rank", "prev_rank", "level", "prev_level", F.col("t").alias("t_in"), "t_out", one(1).alias("t_fwd"), one(2).alias("t_bwd"))
+
+
+def one_pass(stream: DataFrame, k: int, path: str, shards: int = 8, seed: int = 0, checkpoint: str | None = None):
+    """Start the one-pass sampler on a stream of (t, src, dst): a query that logs changes below `path`.
+
+    At any time `one_pass_curve` and `one_pass_directed_curve` of the log give the counters, the count of edges and the estimates
+    over time up to then.
+    """
+    writer = change_stream(stream, k, shards, seed).writeStream.foreachBatch(changes_sink(path)).trigger(availableNow=True)
+    return (writer.option("checkpointLocation", checkpoint) if checkpoint else writer).start()
+
+
+def one_pass_curve(spark, path: str, k: int) -> DataFrame:
+    """(t, phi, nonempty, n_hat, tau_hat) from a log of changes."""
+    return curve_of(settled(timeline_from_changes(spark.read.parquet(path))), k)
+
+
+def one_pass_directed_curve(spark, path: str, k: int) -> DataFrame:
+    """(class_id, class_name, t, phi, tau_hat) from a log of changes."""
+    return directed_curve_of(settled(timeline_from_changes(spark.read.parquet(path))), k)
+
+
 def refreshed_estimate(sample: DataFrame, k: int) -> DataFrame:
     """One row (phi, nonempty, n_hat, tau_hat) of a sample as it stands, for use in foreachBatch."""
     s = sample.withColumn("level", level_of(F.col("rank")))
