@@ -22,12 +22,13 @@ import json
 import unicodedata
 from collections.abc import Iterable, Iterator
 
+import numpy as np
 import pyarrow as pa
 import regex
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from tristream.llm.common import sliced
+from tristream.llm.common import lean, sliced
 
 SLICE_CHARS = 1 << 16
 MEMO_PIECES, MEMO_LENGTH = 150_000, 48
@@ -442,11 +443,14 @@ def stage_encode(spark, docs: DataFrame, sf_dir: str) -> DataFrame:
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         codec = Codec(*spec.value)
         for batch in sliced(batches, 100):
-            texts = [t or "" for t in batch.column(2).to_pylist()]
-            ids = [codec.remembered(t) for t in texts]
-            same = [codec.decode(x) == t for x, t in zip(ids, texts, strict=True)]
+            ids, same = [], []
+            for text in batch.column(2):
+                text = text.as_py() or ""
+                found = codec.remembered(text)
+                same.append(codec.decode(found) == text)
+                ids.append(np.array(found, np.int32))
             columns = [batch.column(0), batch.column(1), pa.array([len(x) for x in ids], pa.int64()), pa.array(ids, pa.list_(pa.int32())), pa.array(same)]
             yield pa.RecordBatch.from_arrays(columns, ["doc_id", "source", "n_tokens", "ids", "same"])
 
     rows = docs.select(F.col("doc_id").cast("long").alias("doc_id"), "source", "text")
-    return rows.mapInArrow(run, "doc_id long, source string, n_tokens long, ids array<int>, same boolean")
+    return rows.mapInArrow(lean(run), "doc_id long, source string, n_tokens long, ids array<int>, same boolean")

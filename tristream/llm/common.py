@@ -2,6 +2,9 @@
 
 from __future__ import annotations
 
+import contextlib
+import ctypes
+import gc
 import re
 import tempfile
 import uuid
@@ -64,6 +67,25 @@ def join_heavy(rows: DataFrame, facts: DataFrame, key: str, size: str, total: in
     return hot.unionByName(cold)
 
 
+def given_back() -> None:
+    """Return memory that this process holds but does not use: a Python worker serves one stage after another and keeps it otherwise."""
+    gc.collect()
+    pa.default_memory_pool().release_unused()
+    with contextlib.suppress(OSError, AttributeError):  # only glibc has it
+        ctypes.CDLL("libc.so.6").malloc_trim(0)
+
+
+def lean(run):
+    """A mapInArrow function that gives memory back before its first and after its last batch."""
+
+    def wrapped(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        given_back()
+        yield from run(batches)
+        given_back()
+
+    return wrapped
+
+
 def sliced(batches: Iterator[pa.RecordBatch], rows: int = 500) -> Iterator[pa.RecordBatch]:
     """Arrow batches in slices, so that only few rows at a time are Python objects."""
     for batch in batches:

@@ -20,7 +20,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from tristream.llm.boosting import BoostedTrees, Isotonic
-from tristream.llm.common import WORD, labelled_sample, sliced
+from tristream.llm.common import WORD, labelled_sample, lean, sliced
 
 #: Common insults, and second-person pronouns, of four languages.
 INSULTS = frozenset(
@@ -115,23 +115,24 @@ def features(text: str | None, learned: dict[str, float]) -> list[float]:
 
 
 def _word_counts(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-    """(word, fold, toxic, clean): documents of a fold that hold the word."""
-    counts: Counter = Counter()
-    most = 400_000
-
-    def out() -> pa.RecordBatch:
-        keys = list({k[:2] for k in counts})
-        columns = [pa.array([k[0] for k in keys], pa.string()), pa.array([k[1] for k in keys], pa.int32())]
-        columns += [pa.array([counts[(*k, side)] for k in keys], pa.int64()) for side in (True, False)]
-        counts.clear()
-        return pa.RecordBatch.from_arrays(columns, ["word", "fold", "toxic", "clean"])
+    """(word, fold, toxic, clean): documents of a fold that hold the word; partial counts, as few words at a time are held."""
+    counts: list[tuple[Counter, Counter]] = [(Counter(), Counter()) for _ in range(FOLDS)]
+    most = 100_000
+
+    def out() -> Iterator[pa.RecordBatch]:
+        for fold, sides in enumerate(counts):
+            for side, found in enumerate(sides):
+                n, none = pa.array(list(found.values()), pa.int64()), pa.array([0] * len(found), pa.int64())
+                columns = [pa.array(list(found), pa.string()), pa.array([fold] * len(found), pa.int32()), n if side else none, none if side else n]
+                yield pa.RecordBatch.from_arrays(columns, ["word", "fold", "toxic", "clean"])
+                found.clear()
 
     for batch in sliced(batches):
         for text, label, fold in zip(*(batch.column(i).to_pylist() for i in range(3)), strict=True):
-            counts.update((w, fold, label > 0) for w in set(WORD.findall((text or "").lower())))
-            if len(counts) > most:
-                yield out()
-    yield out()
+            counts[fold][int(label > 0)].update(set(WORD.findall((text or "").lower())))
+            if sum(len(c) for sides in counts for c in sides) > most:
+                yield from out()
+    yield from out()
 
 
 def learn_lexicons(sample: DataFrame) -> list[dict[str, float]]:
@@ -141,7 +142,7 @@ def learn_lexicons(sample: DataFrame) -> list[dict[str, float]]:
     """
     totals = sample.groupBy("fold").agg(F.sum((F.col("label") > 0).cast("int")).alias("toxic"), F.sum((F.col("label") <= 0).cast("int")).alias("clean")).collect()
     sizes = [tuple(sum(r[c] for r in totals if r.fold != without) for c in ("toxic", "clean")) for without in (-1, *range(FOLDS))]
-    counts = sample.select("text", "label", "fold").mapInArrow(_word_counts, "word string, fold int, toxic long, clean long")
+    counts = sample.select("text", "label", "fold").mapInArrow(lean(_word_counts), "word string, fold int, toxic long, clean long")
     part = lambda c, f: F.coalesce(F.sum(F.when(F.col("fold") != f, F.col(c))), F.lit(0))
     sums = [F.struct(F.lit(i).alias("i"), part("toxic", f).alias("toxic"), part("clean", f).alias("clean")) for i, f in enumerate((-1, *range(FOLDS)))]
     counts = counts.groupBy("word").agg(F.array(*sums).alias("sums")).select("word", F.inline("sums")).where(F.col("toxic") >= LEAST_DOCS)
@@ -184,7 +185,7 @@ def _feature_rows(sample: DataFrame, lexicons: list[dict[str, float]]) -> tuple[
                     x[-1] = x[-1] + [own[i] for i in _DEPENDENT]
             yield pa.RecordBatch.from_arrays([b.column(1), b.column(2), pa.array(x, pa.list_(pa.float32()))], ["label", "fold", "x"])
 
-    rows = sample.select("text", "label", "fold").mapInArrow(run, "label int, fold int, x array<float>").toArrow().combine_chunks()
+    rows = sample.select("text", "label", "fold").mapInArrow(lean(run), "label int, fold int, x array<float>").toArrow().combine_chunks()
     wide = rows["x"].combine_chunks().flatten().to_numpy().astype(float).reshape(len(rows), len(NAMES) + FOLDS * len(DEPENDENT))
     y, fold = rows["label"].to_numpy() > 0, rows["fold"].to_numpy()
     order = np.lexsort((*wide.T, fold, y))  # the same model whatever the order of rows
@@ -226,7 +227,7 @@ def score_documents(docs: DataFrame, model: Model, doc_id: str = "doc_id", text:
             yield pa.RecordBatch.from_arrays([b.column(0), pa.array(s, pa.float64()), pa.array((s >= REJECT).astype(np.int32))], ["doc_id", "score", "predicted"])
 
     rows = docs.select(F.col(doc_id).cast("long").alias("doc_id"), F.col(text).alias("text"))
-    return rows.mapInArrow(run, "doc_id long, score double, predicted int")
+    return rows.mapInArrow(lean(run), "doc_id long, score double, predicted int")
 
 
 def _held_out(doc_id: str):
@@ -250,4 +251,4 @@ def stage_toxicity(spark, docs: DataFrame, sf_dir: str) -> DataFrame:
         for b in sliced(batches):
             yield b.filter(pa.array(shared.value.score(b.column(at).to_pylist()) < REJECT))
 
-    return docs.mapInArrow(run, docs.schema)
+    return docs.mapInArrow(lean(run), docs.schema)
