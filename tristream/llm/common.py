@@ -13,6 +13,7 @@ from collections.abc import Iterator
 import numpy as np
 import pyarrow as pa
 import xxhash
+from pyspark import SparkContext
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
@@ -70,6 +71,8 @@ def join_heavy(rows: DataFrame, facts: DataFrame, key: str, size: str, total: in
 def given_back() -> None:
     """Return memory that this process holds but does not use: a Python worker serves one stage after another and keeps it otherwise."""
     gc.collect()
+    if (context := SparkContext._active_spark_context) is not None:  # on the driver, the JVM too: it holds what finished plans left
+        context._jvm.System.gc()
     pa.default_memory_pool().release_unused()
     with contextlib.suppress(OSError, AttributeError):  # only glibc has it
         ctypes.CDLL("libc.so.6").malloc_trim(0)

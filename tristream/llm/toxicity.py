@@ -20,7 +20,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from tristream.llm.boosting import BoostedTrees, Isotonic
-from tristream.llm.common import WORD, labelled_sample, lean, sliced
+from tristream.llm.common import WORD, given_back, labelled_sample, lean, sliced
 
 #: Common insults, and second-person pronouns, of four languages.
 INSULTS = frozenset(
@@ -204,7 +204,13 @@ def fit(docs: DataFrame, labels: DataFrame, column: str = "toxic", most: int = M
     sample = rows.join(F.broadcast(picked), "doc_id")
     sample = sample.select("text", "label", F.pmod(F.xxhash64("doc_id"), F.lit(FOLDS)).cast("int").alias("fold"))
     lexicons = learn_lexicons(sample)
-    x, dependent, y, fold = _feature_rows(sample, lexicons)
+    try:
+        return _fitted(lexicons, *_feature_rows(sample, lexicons))
+    finally:
+        given_back()
+
+
+def _fitted(lexicons: list[dict[str, float]], x: np.ndarray, dependent: np.ndarray, y: np.ndarray, fold: np.ndarray) -> Model:
     if not len(y) or y.min() == y.max():
         return Model(lexicons[0], None, None, float(y.mean()) if len(y) else 0.0)
     held = np.empty(len(y))
