@@ -223,6 +223,20 @@ def test_idf_counts_documents_but_not_copies(spark, docs, words):
     assert own == pytest.approx(np.log1p(w.docs), abs=0.01) and copied > 0.75 * own
 
 
+def test_every_document_counts_in_idf(spark, docs, words):
+    """A passage that only near copies hold, one in each of 40 pairs: none of its holders is the first of its pair."""
+    from tristream.llm.common import WordHashes
+
+    passage = "these five words come often"
+    own = [" ".join(words(100, 50 + i)) for i in range(40)]
+    d = docs([(2 * i + k, t + k * f" {passage}") for i, t in enumerate(own) for k in range(2)])
+    w = minhash.fit_weights(stored(d))
+    h = lambda t: minhash.shingle_counts(t, WordHashes())[0]
+    assert w.docs == pytest.approx(40, rel=0.1) and w.of(h(passage))[0] == pytest.approx(np.log1p(2), abs=0.2)
+    # each document brings all its shingles to both rows of the table, by its share
+    assert w.counts.sum() == pytest.approx(2 * sum(len(h(t)) + len(h(f"{t} {passage}")) for t in own) / 2, rel=0.1)
+
+
 def weighted_truth(texts, threshold=0.8):
     """Pairs of rows by weighted Jaccard similarity, df counted exactly over documents that share no min-hash with an earlier one."""
     from tristream.llm.common import WordHashes, mix

@@ -5,11 +5,11 @@ one (shingle, level) pair so that two documents agree with a chance equal to
 their weighted Jaccard similarity; rows of samples form bands, equal bands form
 buckets, and pairs out of the buckets are verified on the whole shingle sets.
 
-Weights.  tf * log(1 + N / df).  Documents that are copies of one another count once in N and df: of those
-that share any of SKETCHES min-hashes of their shingles, only the first is counted.  So a shingle weighs little
-if many different documents hold it, and a group of near copies stays whole however large it is.  df comes from a two-row
-count table of fixed width over all counted documents, whose error is (mean shingles a document) / width of the documents
-at any size: shares below some 0.1 % of the documents weigh about alike.
+Weights.  tf * log(1 + N / df).  Every document counts in N and df, with all of its shingles, but n documents that are
+copies of one another count for one together: each counts 1 / n, n the most documents that share one of its SKETCHES
+min-hashes.  So a shingle weighs little if many different documents hold it, and a group of near copies stays whole
+however large it is.  df comes from a two-row count table of fixed width over all documents, whose error is
+(mean shingles a document) / width of N at any size: shares below some 0.1 % of N weigh about alike.
 
 Rows are told apart by a number of their own, not by doc_id, so rows that repeat an id with different texts
 are documents by themselves.  Equal texts are one class beforehand.  Buckets never expand into all pairs: each first links
@@ -41,6 +41,8 @@ LANES, PRINT_BITS = 9, 6
 BLOCK = 256
 WIDTH = 1 << 18
 SKETCHES = 3
+#: Parts of one document in the counts; sums stay exact up to 2 ** 31 documents.
+ONE = 1 << 32
 _SKETCH_KEYS = tuple(np.uint64(k) for k in (0x9FB21C651E98DF25, 0xD6E8FEB86659FD93, 0xC2B2AE3D27D4EB4F))
 _DRAWS = 1 << 16
 #: Shingles are kept as hashes of 48 bits, six bytes each.
@@ -86,25 +88,30 @@ def shingled(docs: DataFrame) -> DataFrame:
     return docs.select("row", "doc_id", "text_key", "text").mapInArrow(lean(run), "row long, doc_id long, text_key string, h binary, tf binary, sketch array<long>")
 
 
-def counted_rows(vectors: DataFrame) -> DataFrame:
-    """(row): the documents that count in N and df: the first row of each of its min-hash groups; copies and near copies are not."""
-    groups = vectors.where("sketch IS NOT NULL").select("row", F.posexplode("sketch").alias("i", "low"))
-    firsts = groups.groupBy("i", "low").agg(F.min("row").alias("row"))
-    return firsts.groupBy("row").agg(F.count("*").alias("n")).where(F.col("n") == SKETCHES).select("row")
+def copies(vectors: DataFrame) -> DataFrame:
+    """(row, n) of the documents that share a min-hash with others: n is the size of the largest such group, itself included."""
+    groups = vectors.where("sketch IS NOT NULL").select("row", F.posexplode("sketch").alias("i", "low")).select("row", F.xxhash64("i", "low").alias("group"))
+    sizes = cut(groups.groupBy("group").agg(F.count("*").alias("n")).where("n > 1"))
+    total = sizes.agg(F.coalesce(F.sum("n"), F.lit(0))).first()[0]
+    return join_heavy(groups, sizes, "group", "n", total).groupBy("row").agg(F.max("n").alias("n"))
 
 
 def _count_cells(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-    counts, held, units = np.zeros(2 * WIDTH, np.int64), [], 0
+    """Sums of shares by cell of (h, n), in whole parts of 1 / ONE so that no order of rows changes them; the last cell is N."""
+    counts, held, shares, units = np.zeros(2 * WIDTH + 1, np.int64), [], [], 0
 
     def add() -> None:
-        one, two = _cells(np.concatenate(held))
-        np.add(counts, np.bincount(one, minlength=2 * WIDTH), out=counts)
-        np.add(counts, np.bincount(two, minlength=2 * WIDTH), out=counts)
+        each = np.repeat(np.array(shares, float), [len(h) for h in held])
+        for cells in _cells(np.concatenate(held)):
+            np.add(counts, np.bincount(cells, each, 2 * WIDTH + 1).astype(np.int64), out=counts)
+        counts[-1] += sum(shares)
         held.clear()
+        shares.clear()
 
     for batch in sliced(batches):
-        for b in batch.column(0).to_pylist():
+        for b, n in zip(batch.column(0).to_pylist(), batch.column(1).to_pylist(), strict=True):
             held.append(_loaded(b, None)[0])
+            shares.append(ONE // n)
             units += len(held[-1])
             if units >= 1 << 20:
                 add()
@@ -118,7 +125,7 @@ def _count_cells(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
 class Weights:
     """idf of shingles from the count table."""
 
-    def __init__(self, docs: int, counts: np.ndarray):
+    def __init__(self, docs: float, counts: np.ndarray):
         self.docs, self.counts = docs, counts
 
     def of(self, h: np.ndarray) -> np.ndarray:
@@ -138,16 +145,16 @@ class Weights:
 
 
 def fit_weights(vectors: DataFrame) -> Weights:
-    """Document frequencies over all counted documents; a table of 2 * WIDTH counts comes to the driver, whatever the corpus."""
-    counted = cut(counted_rows(vectors))
-    docs = counted.count()
-    some = keep_ids(vectors.select("row", "h"), counted, "row", docs)
-    cells = some.select("h").mapInArrow(lean(_count_cells), "cell int, n long").groupBy("cell").agg(F.sum("n").alias("n")).toArrow()
-    counts = np.zeros(2 * WIDTH, np.int64)
-    counts[cells["cell"].to_numpy()] = cells["n"].to_numpy()
+    """Document frequencies over all documents; a table of 2 * WIDTH counts comes to the driver, whatever the corpus."""
+    alike = cut(copies(vectors))
+    side = F.broadcast(alike) if alike.count() <= BROADCAST_IDS // 2 else alike
+    every = vectors.where("octet_length(h) > 0").select("row", "h").join(side, "row", "left").select("h", F.coalesce("n", F.lit(1)).alias("n"))
+    cells = every.mapInArrow(lean(_count_cells), "cell int, n long").groupBy("cell").agg(F.sum("n").alias("n")).toArrow()
+    sums = np.zeros(2 * WIDTH + 1, np.int64)
+    sums[cells["cell"].to_numpy()] = cells["n"].to_numpy()
     del cells
     given_back()
-    return Weights(max(1, docs), counts)
+    return Weights(max(1.0, sums[-1] / ONE), sums[:-1] / ONE)
 
 
 def _draws() -> tuple[np.ndarray, np.ndarray, np.ndarray]:
