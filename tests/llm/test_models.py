@@ -404,3 +404,17 @@ def test_encoded_rows_without_text(spark, docs):
 
     out = sorted((r.doc_id or 0, r.source, r.n_tokens, r.ids, r.same) for r in stage_encode(spark, docs([(1, None), (2, ""), (None, "a a", "b")]), "").collect())
     assert out[1:] == [(1, "a", 0, [], True), (2, "a", 0, [], True)] and out[0][1] == "b" and out[0][2] == len(out[0][3]) > 0
+
+
+def test_stages_with_workers_ask_executors_for_memory(spark, docs):
+    """In local mode the driver's JVM is the executor's: each stage has its whole heap collected before its own tasks run."""
+    from tristream.llm.bpe import stage_encode
+    from tristream.llm.minhash import stage_dedup
+
+    beans = spark._jvm.java.lang.management.ManagementFactory.getGarbageCollectorMXBeans()
+    whole = lambda: sum(b.getCollectionCount() for b in beans if "Young" not in b.getName())
+    d, at = docs([(1, "a b c"), (2, None)]), whole()
+    encoded = stage_encode(spark, d, "")
+    assert whole() > at and encoded.count() == 2
+    at = whole()
+    assert stage_dedup(spark, d, "").count() == 2 and whole() > at

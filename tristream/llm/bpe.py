@@ -28,7 +28,7 @@ import regex
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from tristream.llm.common import lean, sliced
+from tristream.llm.common import heaps_given_back, lean, sliced
 
 SLICE_CHARS = 1 << 16
 MEMO_PIECES, MEMO_LENGTH = 150_000, 48
@@ -438,6 +438,7 @@ def stage_encode(spark, docs: DataFrame, sf_dir: str) -> DataFrame:
     ids are the token ids of the whole text; same tells whether they decode to it, which a normalising tokenizer need not do.
     A null text has no ids.
     """
+    heaps_given_back(spark)
     spec = spark.sparkContext.broadcast((tokenizer_text(), misread()))
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:

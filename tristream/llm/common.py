@@ -78,6 +78,15 @@ def given_back() -> None:
         ctypes.CDLL("libc.so.6").malloc_trim(0)
 
 
+def heaps_given_back(spark: SparkSession) -> None:
+    """Return memory that the executors' JVMs hold but do not use, by one small task a core that asks for a collection.
+
+    Otherwise a heap stays as large as the fullest stage made it, beside the Python workers of the next stage.
+    """
+    cores = spark.sparkContext.defaultParallelism
+    spark.range(0, cores, 1, cores).select(F.expr("java_method('java.lang.System', 'gc')")).collect()
+
+
 def lean(run):
     """A mapInArrow function that gives memory back before its first and after its last batch."""
 

@@ -29,7 +29,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from tristream.llm.common import BROADCAST_IDS, WordHashes, cut, given_back, join_heavy, keep_ids, lean, mix, shingles, sliced, word_hashes
+from tristream.llm.common import BROADCAST_IDS, WordHashes, cut, given_back, heaps_given_back, join_heavy, keep_ids, lean, mix, shingles, sliced, word_hashes
 from tristream.llm.components import connected_components
 
 SHINGLE_WORDS = 5
@@ -508,6 +508,7 @@ def stage_dedup(spark, docs: DataFrame, sf_dir: str) -> DataFrame:
 
     Rows that repeat a doc_id and its text stay once; rows without a doc_id stay.
     """
+    heaps_given_back(spark)
     kept = cut(classify(docs).where("kept").select(F.col("doc_id").alias("_kept_id"), F.xxhash64("text_key").alias("_kept_key")))
     ids = cut(kept.distinct())
     n, repeated = ids.count(), kept.count()
