@@ -102,3 +102,15 @@ def test_plans(spark, sf):
     assert "CartesianProduct" not in p and "BroadcastNestedLoopJoin" not in p
     li = spark.read.parquet(f"{sf}/lineitem.parquet").where("l_quantity > 30").select("l_partkey")
     assert "PushedFilters: [IsNotNull(l_quantity), GreaterThan(l_quantity,30.0)]" in plan(li)
+
+
+def test_thinned_for_seeds_keeps_every_record_and_little_else(spark, sf):
+    f = settled(edges.edge_facts(streams.part(spark, sf)))
+    ks, seeds = (16, 200), 3
+    got = rows(bucketmin.timelines_for_seeds(f, ks, seeds, "xx64"))
+    plain = [bucketmin.timeline_of(bucketmin.hashed_for_seeds(f.select("t_first", "lo", "hi"), k, seeds, "xx64"), ("seed",)).select(F.lit(k).alias("k"), "*") for k in ks]
+    assert got == rows(plain[0].union(plain[1]))
+    kept = bucketmin.thinned_for_seeds(f, ks, seeds, "xx64").groupBy("k").count().collect()
+    assert f.count() > 5000 and all(r["count"] < 0.6 * seeds * f.count() for r in kept)
+    zero = bucketmin.with_levels(bucketmin.timelines_for_seeds(f, (16,), 1, "xx64"), 0).drop("k", "seed")
+    assert rows(zero) == rows(bucketmin.bucket_timeline(f.select("t_first", "lo", "hi"), 16, impl="xx64", offset=0))
