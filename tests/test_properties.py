@@ -1,6 +1,7 @@
 """Order independence, merging, statistics, measures and plan shapes."""
 
 import math
+import random
 
 import pytest
 from pyspark.sql import functions as F
@@ -114,3 +115,20 @@ def test_thinned_for_seeds_keeps_every_record_and_little_else(spark, sf):
     assert f.count() > 5000 and all(r["count"] < 0.6 * seeds * f.count() for r in kept)
     zero = bucketmin.with_levels(bucketmin.timelines_for_seeds(f, (16,), 1, "xx64"), 0).drop("k", "seed")
     assert rows(zero) == rows(bucketmin.bucket_timeline(f.select("t_first", "lo", "hi"), 16, impl="xx64", offset=0))
+
+
+def test_mape_of_a_rising_truth_equals_mape(spark):
+    some = random.Random(8)
+    tau, truth = 0, []
+    for t in sorted(some.sample(range(5, 20000), 900)):
+        tau += some.randrange(1, 9)
+        truth.append((t, tau))
+    curve = [(m, s, t, 0.0 if not t else some.choice([0.0, 2.0, float(tau), 9.0 * tau, 5000 * some.random()])) for m in "ab" for s in range(3) for t in [0, *sorted(some.sample(range(1, 20500), (4, 400, 3000)[s]))]]
+    e, truth = spark.createDataFrame(curve, "method string, seed int, t long, tau_hat double"), spark.createDataFrame(truth, "t long, tau long")
+    for end in (20500, 60000):
+        t_max = spark.createDataFrame([(end,)], "t_max long")
+        want = {(r.method, r.seed): r.mape for r in measures.mape(e, truth, t_max, ("method", "seed")).collect()}
+        got = {(r.method, r.seed): r.mape for r in measures.mape_of_rising(e, truth, t_max, ("method", "seed")).collect()}
+        assert got == pytest.approx(want, rel=1e-9) and len(got) == 6
+    none = {r.mape for r in measures.mape_of_rising(e, truth.limit(0), t_max, ("method", "seed")).collect()}
+    assert none == {None}
