@@ -132,3 +132,13 @@ def test_mape_of_a_rising_truth_equals_mape(spark):
         assert got == pytest.approx(want, rel=1e-9) and len(got) == 6
     none = {r.mape for r in measures.mape_of_rising(e, truth.limit(0), t_max, ("method", "seed")).collect()}
     assert none == {None}
+
+
+def test_bigrams_find_the_words_of_a_text_once(spark, tmp_path):
+    texts = ["one two three two", "", None, "One", "a,b", "..."]
+    spark.createDataFrame([(i, 0, "user", t) for i, t in enumerate(texts)], "conv_id long, turn long, role string, text string").write.parquet(f"{tmp_path}/conversations.parquet")
+    a = streams.bigram(spark, str(tmp_path))
+    assert "regexp_extract_all" not in plan(a).split("Generate")[0]  # above it, once a pair
+    word = {r.w: r.id for r in spark.createDataFrame([(w,) for w in ("one", "two", "three", "a", "b")], "w string").select("w", streams.word_id(F.col("w")).alias("id")).collect()}
+    want = [("one", "two"), ("two", "three"), ("three", "two"), ("a", "b")]
+    assert rows(a) == {(i + 1, word[x], word[y]) for i, (x, y) in enumerate(want)}
