@@ -17,6 +17,8 @@ from pyspark import SparkContext
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
+from tristream.sources.tables import driver_kept_small, native_memory_given_back
+
 #: Rows of ids that may be broadcast: 16 MB of longs.  Beyond it the join shuffles.
 BROADCAST_IDS = 2_000_000
 #: Keys that may hold more than one part in so many of all rows: as many at most, so their facts can be broadcast.
@@ -45,6 +47,7 @@ def work_dir(spark: SparkSession) -> str:
 def cut(df: DataFrame) -> DataFrame:
     """Write to the shared folder and read back: short lineage that survives lost executors."""
     spark = df.sparkSession
+    driver_kept_small(spark)
     path = work_dir(spark)
     df.write.parquet(path)
     return spark.read.schema(df.schema).parquet(path)
@@ -73,6 +76,7 @@ def given_back() -> None:
     gc.collect()
     if (context := SparkContext._active_spark_context) is not None:  # on the driver, the JVM too: it holds what finished plans left
         context._jvm.System.gc()
+        native_memory_given_back(context)
     pa.default_memory_pool().release_unused()
     with contextlib.suppress(OSError, AttributeError):  # only glibc has it
         ctypes.CDLL("libc.so.6").malloc_trim(0)
