@@ -32,3 +32,21 @@ def test_every_stage_begins_with_a_small_driver(spark, monkeypatch):
         with pytest.raises(Exception):  # noqa: B017
             stage(spark, None, "nowhere")
     assert asked == [spark] * len(corpus_pipeline.STAGES)
+
+
+def test_dataset_summary_builds_each_stream_once(spark, monkeypatch):
+    from tristream.plans import workloads
+
+    runs = spark.sparkContext.accumulator(0)
+
+    def build(spark, sf_dir):
+        def run(batches):
+            runs.add(1)
+            yield from batches
+
+        rows = spark.createDataFrame([(1, 1, 2), (2, 2, 3), (3, 1, 3), (4, 3, 1)], "t long, src long, dst long").coalesce(1)
+        return rows.mapInArrow(run, rows.schema)
+
+    monkeypatch.setattr(workloads.streams, "BUILDERS", {"one": build})
+    assert [r.asDict() for r in workloads.dataset_summary(spark, "").collect()] == [{"stream": "one", "nodes": 3, "arrivals": 4, "distinct_edges": 3, "triangles": 1}]
+    assert runs.value == 1
