@@ -50,3 +50,14 @@ def test_dataset_summary_builds_each_stream_once(spark, monkeypatch):
     monkeypatch.setattr(workloads.streams, "BUILDERS", {"one": build})
     assert [r.asDict() for r in workloads.dataset_summary(spark, "").collect()] == [{"stream": "one", "nodes": 3, "arrivals": 4, "distinct_edges": 3, "triangles": 1}]
     assert runs.value == 1
+
+
+def test_little_of_the_heap_stays_free_after_giving_back(spark):
+    runtime = spark.sparkContext._jvm.java.lang.Runtime.getRuntime()
+    options = "MinHeapFreeRatio", "MaxHeapFreeRatio"
+    jvm = spark.sparkContext._jvm
+    bean = jvm.java.lang.management.ManagementFactory.getPlatformMXBean(jvm.java.lang.Class.forName("com.sun.management.HotSpotDiagnosticMXBean"))
+    before = [bean.getVMOption(o).getValue() for o in options]
+    tables.driver_given_back(spark)
+    assert runtime.freeMemory() <= runtime.totalMemory() * 0.4
+    assert [bean.getVMOption(o).getValue() for o in options] == before
